@@ -37,5 +37,24 @@ def op6_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     return read_tokens(write_tokens(docs, BYTE_PAIRS, end_id=0)).drop("ids")
 
 
-QUERIES = {"op6_token_files": op6_token_files, "op7_pieces": op7_pieces}
+def op3_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from crowdgrid.llm.langid import identify, is_held_out
+
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text", "lang")
+    return identify(docs).select("doc_id", is_held_out().alias("held_out"), "lang_pred", "score")
+
+
+def op9_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from crowdgrid.llm.decontaminate import contamination
+
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    return contamination(docs, table(spark, sf_dir, "benchmark")).drop("hit", "items")
+
+
+QUERIES = {
+    "op3_language": op3_language,
+    "op6_token_files": op6_token_files,
+    "op7_pieces": op7_pieces,
+    "op9_decontaminate": op9_decontaminate,
+}
 ORACLES: dict[str, str] = {}

@@ -41,7 +41,7 @@ def test_piece_documents_edges(spark):
 
 
 def test_token_files_round_trip(spark, texts):
-    rows = [(i * 3 - 20, t) for i, t in enumerate(texts)] + [(7, None), (7, None), (None, "no id")]
+    rows = [(i * 3 - 20, t) for i, t in enumerate(texts)] + [(8, None), (8, None), (None, "no id")]
     docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
     manifest = write_tokens(docs, BYTE_PAIRS, end_id=0, target=100_000)
     assert manifest.count() > 3
