@@ -51,10 +51,21 @@ def op9_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     return contamination(docs, table(spark, sf_dir, "benchmark")).drop("hit", "items")
 
 
+PII_KEY = "corpus-surrogates-1"
+
+
+def op10_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from crowdgrid.llm.pii import pseudonymize
+
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    return pseudonymize(docs, PII_KEY).withColumn("kinds", F.array_join("kinds", ","))
+
+
 QUERIES = {
     "op3_language": op3_language,
     "op6_token_files": op6_token_files,
     "op7_pieces": op7_pieces,
     "op9_decontaminate": op9_decontaminate,
+    "op10_pii": op10_pii,
 }
 ORACLES: dict[str, str] = {}
