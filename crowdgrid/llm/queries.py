@@ -30,6 +30,12 @@ def op7_pieces(spark: SparkSession, sf_dir: str) -> DataFrame:
     return encode_documents(docs, PIECES, keep_ids=False, keep_text=False).drop("text")
 
 
+def op4_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from crowdgrid.llm.warc import read_archive, write_archive
+
+    return read_archive(write_archive(table(spark, sf_dir, "pages"))).drop("url", "payload")
+
+
 def op6_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     from crowdgrid.llm.tokenfiles import read_tokens, write_tokens
 
@@ -37,6 +43,13 @@ def op6_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     return read_tokens(write_tokens(docs, BYTE_PAIRS, end_id=0)).drop("ids")
 
 
+def op2_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from crowdgrid.llm.neardup import near_duplicates
+
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    return near_duplicates(docs).select(F.col("k.id").alias("doc_id"), F.col("class_k.id").alias("class_id"))
+
+
 def op3_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     from crowdgrid.llm.langid import identify, is_held_out
 
@@ -62,10 +75,24 @@ def op10_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {
+    "op2_near_duplicates": op2_near_duplicates,
     "op3_language": op3_language,
+    "op4_warc": op4_warc,
     "op6_token_files": op6_token_files,
     "op7_pieces": op7_pieces,
     "op9_decontaminate": op9_decontaminate,
     "op10_pii": op10_pii,
 }
-ORACLES: dict[str, str] = {}
+# Base32 of a digest: each five hex digits are four characters.
+_BASE32 = """array_to_string(list_transform(range(8), lambda g: array_to_string(list_transform([15, 10, 5, 0], lambda b: 
+  substr('ABCDEFGHIJKLMNOPQRSTUVWXYZ234567', 1 + ((('0x' || substr(hex, 5 * g + 1, 5))::BIGINT >> b) & 31)::INT, 1)), '')), '')"""
+
+ORACLES: dict[str, str] = {
+    "op4_warc": f"""
+WITH p AS (SELECT page_id, coalesce(html, '') AS body FROM pages),
+h AS (SELECT page_id, octet_length(encode(body))::BIGINT AS payload_bytes, sha1(body) AS hex FROM p),
+t AS (SELECT *, max(page_id) OVER (PARTITION BY hex) AS top FROM h)
+SELECT page_id, payload_bytes, {_BASE32} AS payload_digest,
+  CASE WHEN page_id = top THEN 'response' ELSE 'revisit' END AS record_type,
+  CASE WHEN page_id = top THEN NULL ELSE top END AS refers_to FROM t""",
+}

@@ -15,8 +15,11 @@ from pyspark.sql import functions as F
 MAX_BUCKETS = 1 << 16
 
 
-def plan_ranges(light: DataFrame, id_col: str, weight: Column, target: int) -> Callable[[DataFrame, str], DataFrame]:
-    """Find the ranges from light columns; the result deals any table with these ids: one partition per shard, sorted by id."""
+def plan_ranges(light: DataFrame, id_col: str, weight: Column, target: int, tie: list[str] | None = None) -> Callable[..., DataFrame]:
+    """Find the ranges from light columns; the result deals any table with these ids: one partition per shard, sorted by id.
+
+    Rows of one id stay together if they are equal in the ``tie`` columns (all, if none are named).
+    """
     spark, whole = light.sparkSession, "decimal(38,0)"
     i = F.col(id_col).cast(whole)
     lo, hi, total = light.agg(F.min(i), F.max(i), F.sum(weight)).first()
@@ -38,11 +41,10 @@ def plan_ranges(light: DataFrame, id_col: str, weight: Column, target: int) -> C
     n = max([1, *(s + p for _, s, p in rows)])
     ranges = spark.createDataFrame(rows, "_b long, _first int, _parts int")
 
-    def deal(df: DataFrame, c: str) -> DataFrame:
-        tie = F.xxhash64(*[F.col(x) for x in df.columns])
+    def deal(df: DataFrame, c: str, then: tuple[str, ...] | list[str] = ()) -> DataFrame:
         shard = (F.col("_first") + F.pmod(F.col("_tie"), F.col("_parts").cast("long"))).cast("int")
-        placed = df.withColumn("_tie", tie).withColumn("_b", bucket(c)).join(F.broadcast(ranges), "_b").withColumn("_shard", shard)
-        return placed.drop("_b", "_first", "_parts").repartitionById(n, F.col("_shard")).sortWithinPartitions("_shard", F.col(c).asc_nulls_first(), "_tie").drop("_tie")
+        placed = df.withColumn("_tie", F.xxhash64(*(tie or df.columns))).withColumn("_b", bucket(c)).join(F.broadcast(ranges), "_b").withColumn("_shard", shard)
+        return placed.drop("_b", "_first", "_parts").repartitionById(n, F.col("_shard")).sortWithinPartitions("_shard", F.col(c).asc_nulls_first(), *then, "_tie").drop("_tie")
 
     return deal
 
