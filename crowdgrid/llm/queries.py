@@ -36,6 +36,12 @@ def op4_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     return read_archive(write_archive(table(spark, sf_dir, "pages"))).drop("url", "payload")
 
 
+def op5_substrings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from crowdgrid.llm.substrings import remove_repeats
+
+    return remove_repeats(table(spark, sf_dir, "documents"), keep_text=False).drop("kept")
+
+
 def op6_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     from crowdgrid.llm.tokenfiles import read_tokens, write_tokens
 
@@ -78,6 +84,7 @@ QUERIES = {
     "op2_near_duplicates": op2_near_duplicates,
     "op3_language": op3_language,
     "op4_warc": op4_warc,
+    "op5_substrings": op5_substrings,
     "op6_token_files": op6_token_files,
     "op7_pieces": op7_pieces,
     "op9_decontaminate": op9_decontaminate,
