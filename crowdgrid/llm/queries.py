@@ -49,6 +49,14 @@ def op6_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     return read_tokens(write_tokens(docs, BYTE_PAIRS, end_id=0)).drop("ids")
 
 
+def op1_audio(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Recordings are rendered from the vectors; every one whose id is divisible by 20 is looked up among all."""
+    from crowdgrid.llm.audio import rendered, search
+
+    vectors = table(spark, sf_dir, "embeddings")
+    return search(rendered(vectors, vectors.columns[0], "embedding"), F.col("id") % 20 == 0).withColumnRenamed("id", "vec_id")
+
+
 def op2_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     from crowdgrid.llm.neardup import near_duplicates
 
@@ -63,6 +71,14 @@ def op3_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     return identify(docs).select("doc_id", is_held_out().alias("held_out"), "lang_pred", "score")
 
 
+def op8_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from crowdgrid.llm.resample import resample
+
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    good = table(spark, sf_dir, "labels").where("quality = 1").select("doc_id")
+    return resample(docs, good)
+
+
 def op9_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     from crowdgrid.llm.decontaminate import contamination
 
@@ -81,12 +97,14 @@ def op10_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {
+    "op1_audio": op1_audio,
     "op2_near_duplicates": op2_near_duplicates,
     "op3_language": op3_language,
     "op4_warc": op4_warc,
     "op5_substrings": op5_substrings,
     "op6_token_files": op6_token_files,
     "op7_pieces": op7_pieces,
+    "op8_quality": op8_quality,
     "op9_decontaminate": op9_decontaminate,
     "op10_pii": op10_pii,
 }
