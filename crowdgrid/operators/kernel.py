@@ -52,6 +52,23 @@ def every_square(px, py, x0, y0, w, h, l, n_min, taken) -> list[tuple[int, int,
     return found
 
 
+def block_squares(px, py, bx: int, by: int, l: int, side: int, n_min: int, taken) -> list[tuple[int, int, int]]:  # noqa: E741
+    """All squares of a block: those of its pairs of cells first, then those that need the whole block."""
+    found: list[tuple[int, int, int]] = []
+    taken = np.asarray(taken, np.int64).reshape(-1, 2)
+    for shape, part in ((2, 0), (2, 1), (3, 0), (3, 1), (4, 0)):
+        x0, y0, w, h = region_of(bx, by, shape, part, l, side)
+        inside = (px >= x0) & (px < x0 + w) & (py >= y0) & (py < y0 + h)
+        hits = every_square(px[inside], py[inside], x0, y0, w, h, l, n_min, taken)
+        for x, y, _ in hits:
+            left = ~((px >= x) & (px < x + l) & (py >= y) & (py < y + l))
+            px, py = px[left], py[left]
+        if hits:
+            taken = np.concatenate([taken, [[x, y] for x, y, _ in hits]])
+        found += hits
+    return found
+
+
 def shape_of(x: int, y: int, l: int) -> int:  # noqa: E741
     """1 to 4 by how many cells the square touches, from its place."""
     return {(True, True): 1, (False, True): 2, (True, False): 3, (False, False): 4}[x % l == 0, y % l == 0]

@@ -22,7 +22,7 @@ from crowdgrid.functions.grid import assign_cells
 from crowdgrid.functions.motion import live_at, positions_at
 from crowdgrid.operators.filtering import block_counts, candidates, dense_cells
 from crowdgrid.operators.histogram import count_cells
-from crowdgrid.operators.kernel import every_square, region_of, scan, shape_of
+from crowdgrid.operators.kernel import block_squares, scan, shape_of
 from crowdgrid.params import DenseQuery, TimeSpec
 from crowdgrid.workspace import written
 
@@ -69,8 +69,7 @@ def round_of(points: DataFrame, answers: DataFrame, query: DenseQuery, parity: t
             if z - a < n_min:
                 continue
             held = taken[a:z]
-            x0, y0, w, h = region_of(int(bx[a]), int(by[a]), 4, 0, l, side)
-            found += every_square(x[a:z][~held], y[a:z][~held], x0, y0, w, h, l, n_min, np.stack([x[a:z][held], y[a:z][held]], 1))
+            found += block_squares(x[a:z][~held], y[a:z][~held], int(bx[a]), int(by[a]), l, side, n_min, np.stack([x[a:z][held], y[a:z][held]], 1))
         return pa.table({"x0": pa.array([f[0] for f in found], pa.int64()), "y0": pa.array([f[1] for f in found], pa.int64()), "n": pa.array([f[2] for f in found], pa.int64()), "shape": pa.array([shape_of(f[0], f[1], l) for f in found], pa.int32())})
 
     return tiles.select("tx", "ty", "bx", "by", "x", "y", "taken").groupBy("tx", "ty").applyInArrow(search, FOUND)
@@ -202,8 +201,7 @@ def _tile_search(l: int, side: int):  # noqa: E741
                 if len(g) >= need:
                     held = g.taken.to_numpy() == 1
                     x, y = g.x.to_numpy(np.int64), g.y.to_numpy(np.int64)
-                    x0, y0, w, h = region_of(int(bx), int(by), 4, 0, l, side)
-                    rows += [(int(pdf.query_id.iloc[0]), *f, shape_of(f[0], f[1], l)) for f in every_square(x[~held], y[~held], x0, y0, w, h, l, need, np.stack([x[held], y[held]], 1))]
+                    rows += [(int(pdf.query_id.iloc[0]), *f, shape_of(f[0], f[1], l)) for f in block_squares(x[~held], y[~held], int(bx), int(by), l, side, need, np.stack([x[held], y[held]], 1))]
         return pd.DataFrame(rows, columns=["query_id", "x0", "y0", "n", "shape"])
 
     return search

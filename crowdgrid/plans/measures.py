@@ -86,14 +86,14 @@ def dense_anchors(positions: DataFrame, grid: GridSpec, n_min: int) -> DataFrame
 
 
 def audit(answers: DataFrame, positions: DataFrame, grid: GridSpec, n_min: int, anchors: DataFrame | None = None) -> DataFrame:
-    """One row of zeros if the answers are right: ``overlaps, below, wrong_n, outside, unrepresented`` (the last with anchors only)."""
+    """One row of zeros if the answers are right: ``overlap_pairs, below, wrong_n, outside, unrepresented`` (the last with anchors only)."""
     l = grid.l  # noqa: E741
     n = true_counts(answers, positions, l).join(answers.select("x0", "y0", "n"), ["x0", "y0"])
-    pairs = overlapping(answers, answers, l).where("x0 <> bx0 or y0 <> by0").agg((F.count("*") / 2).cast("long").alias("overlaps"))
+    pairs = overlapping(answers, answers, l).where("x0 <> bx0 or y0 <> by0").agg((F.count("*") / 2).cast("long").alias("overlap_pairs"))
     twice = answers.groupBy("x0", "y0").count().agg(F.coalesce(F.sum(F.col("count") - 1), F.lit(0)).alias("twice"))
     checks = n.agg(F.count_if(F.col("n_true") < n_min).alias("below"), F.count_if(F.col("n_true") != F.col("n")).alias("wrong_n"))
     outside = answers.agg(F.count_if((F.col("x0") < 0) | (F.col("y0") < 0) | (F.col("x0") + l > grid.side) | (F.col("y0") + l > grid.side)).alias("outside"))
-    out = pairs.crossJoin(twice).crossJoin(checks).crossJoin(outside).select((F.col("overlaps") + F.col("twice")).alias("overlaps"), "below", "wrong_n", "outside")
+    out = pairs.crossJoin(twice).crossJoin(checks).crossJoin(outside).select((F.col("overlap_pairs") + F.col("twice")).alias("overlap_pairs"), "below", "wrong_n", "outside")
     if anchors is not None:
         lost = anchors.select("x0", "y0").join(represented(anchors, answers, l), ["x0", "y0"], "left_anti").agg(F.count("*").alias("unrepresented"))
         out = out.crossJoin(lost)

@@ -199,16 +199,16 @@ def dense_cells(spark, d):
     return filtering.dense_cells(n, _q(n).n_min)
 
 
-@query(_with(M, P, C, N, NEED, B, CAND) + "SELECT bx, by, shape, part, n_upper FROM x, need WHERE n_upper >= k")
+@query(_with(M, P, C, N, NEED, B, CAND) + "SELECT bx AS block_x, by AS block_y, shape, part, n_upper FROM x, need WHERE n_upper >= k")
 def filter_candidates(spark, d):
     n = _counts(spark, d)
-    return filtering.candidates(n, _q(n))
+    return filtering.candidates(n, _q(n)).withColumnsRenamed({"bx": "block_x", "by": "block_y"})
 
 
-@query(_with(M, P, C, N, NEED, B) + "SELECT bx, by, n_block FROM b, need WHERE n_block < k")
+@query(_with(M, P, C, N, NEED, B) + "SELECT bx AS block_x, by AS block_y, n_block FROM b, need WHERE n_block < k")
 def pruned_blocks(spark, d):
     n = _counts(spark, d)
-    return filtering.pruned_blocks(n, _q(n))
+    return filtering.pruned_blocks(n, _q(n)).withColumnsRenamed({"bx": "block_x", "by": "block_y"})
 
 
 @query(_with(M, P, C, N, NEED, B, CAND) + """SELECT (SELECT count(*) FROM n) AS cells, (SELECT count(*) FROM b) AS blocks, (SELECT count(*) FROM b, need WHERE n_block >= k) AS blocks_left,
@@ -308,7 +308,7 @@ def dense_anchors(spark, d):
     return measures.dense_anchors(dense.placed(movers(spark, d, "customer"), q, None), GRID, 6)
 
 
-@query("SELECT 0::BIGINT AS overlaps, 0::BIGINT AS below, 0::BIGINT AS wrong_n, 0::BIGINT AS outside, 0::BIGINT AS unrepresented")
+@query("SELECT 0::BIGINT AS overlap_pairs, 0::BIGINT AS below, 0::BIGINT AS wrong_n, 0::BIGINT AS outside, 0::BIGINT AS unrepresented")
 def answer_audit(spark, d):
     """Zero faults in the answers over customers: nothing overlaps, all are dense, and no dense square is without a representative."""
     q = DenseQuery.of_count(6, AT, GRID)
@@ -317,7 +317,7 @@ def answer_audit(spark, d):
     return measures.audit(dense.dense_squares(m, q), p, GRID, 6, measures.dense_anchors(p, GRID, 6))
 
 
-@query("SELECT 0::BIGINT AS overlaps, 0::BIGINT AS below, 0::BIGINT AS wrong_n, 0::BIGINT AS outside")
+@query("SELECT 0::BIGINT AS overlap_pairs, 0::BIGINT AS below, 0::BIGINT AS wrong_n, 0::BIGINT AS outside")
 def answer_audit_orders(spark, d):
     m = _orders(spark, d)
     q = dense.query_by_mean(m, 20)
