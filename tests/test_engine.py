@@ -83,13 +83,14 @@ def test_conflict_geometry():
 
 
 def brute_square(px, py, x0, y0, w, h, l, n_min, taken):
-    xs = sorted({*px, x0 + w - l, *(t[0] - l for t in taken)})
-    ys = sorted({*py, y0 + h - l, *(t[1] - l for t in taken)})
-    for a, b in itertools.product(xs, ys):
-        if x0 <= a <= x0 + w - l and y0 <= b <= y0 + h - l:
-            n = sum(a <= x < a + l and b <= y < b + l for x, y in zip(px, py, strict=True))
-            if n >= n_min and all(abs(a - t[0]) >= l or abs(b - t[1]) >= l for t in taken):
-                return a, b, n
+    for a in sorted({*px, x0 + w - l, *(t[0] - l for t in taken)}):
+        inside = [y for x, y in zip(px, py, strict=True) if a <= x < a + l]
+        near = [t for t in taken if abs(a - t[0]) < l]
+        for b in sorted({*inside, y0 + h - l, *(t[1] - l for t in near)}):
+            if x0 <= a <= x0 + w - l and y0 <= b <= y0 + h - l:
+                n = sum(b <= y < b + l for y in inside)
+                if n >= n_min and all(abs(b - t[1]) >= l for t in near):
+                    return a, b, n
     return None
 
 
