@@ -16,8 +16,10 @@ Work, in order:
 2. in each bucket (band and key), every content is paired with the least one; pairs are verified by exact weighted Jaccard
    similarity (at least ``threshold``) and joined into components. That settles buckets of real copies in linear work;
 3. buckets that still hold more than one component are dealt into blocks of about ``BLOCK`` contents; pairs of blocks compare
-   signatures, and pairs from different components whose estimate reaches ``FLOOR`` (a true pair at the threshold falls
-   below it with a chance of about 1e-7) are verified too. No candidate is dropped by a cap.
+   signatures. A pair from different components is a candidate if at least ``FLOOR`` of its samples agree; with the bands
+   that finds 99.6 % of the pairs exactly at the threshold and 99.99 % at 0.85. First every content's best candidates are
+   verified, which joins most of a group of chained copies; then all candidates that are still in different components
+   are, so no candidate is dropped by a cap.
 
 Edge cases: a null text is a class of its own; texts without words are one class if they are equal; repeated rows share a
 class; null ids are kept; an empty table gives no rows. The class id is the least id of the class.
@@ -32,12 +34,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from xxhash import xxh3_128_digest
 
-from crowdgrid.llm.common import mix64, utf8_column, window_hashes, with_row_key, word_hashes, words_of, written
+from crowdgrid.llm.common import mix64, release, utf8_column, window_hashes, with_row_key, word_hashes, words_of, written
 from crowdgrid.llm.components import components
 
 SHINGLE, BANDS, ROWS, THRESHOLD = 5, 12, 4, 0.8
 BUCKETS = 1 << 18
-BLOCK, FLOOR = 256, 0.5
+BLOCK, FLOOR = 256, 0.65
+BEST = 3
 CHUNK = 2048
 
 
@@ -179,8 +182,8 @@ def verified(pairs: DataFrame, texts: DataFrame, idf, threshold: float) -> DataF
     return joined.mapInArrow(compare, f"a {kind}, b {kind}, similarity double")
 
 
-def unsettled_pairs(members: DataFrame) -> DataFrame:
-    """Pairs from different components in a bucket whose signatures agree in at least FLOOR; members: ``bucket, k, label, sig``."""
+def unsettled_pairs(members: DataFrame, best: bool = False) -> DataFrame:
+    """``a, b, agree``: candidates from different components in a bucket; members: ``bucket, k, label, sig``. With ``best``, a content's BEST in each pair of blocks."""
     sizes = members.groupBy("bucket").agg(F.count("*").alias("m"), F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi").select("bucket", F.ceil(F.col("m") / BLOCK).cast("int").alias("nb"))
     dealt = members.join(sizes, "bucket").withColumn("i", F.pmod(F.xxhash64("k"), F.col("nb").cast("long")).cast("int"))
     paired = dealt.select("bucket", "k", "label", "sig", "i", F.explode(F.sequence(F.lit(0), F.col("nb") - 1)).alias("j")).select("bucket", "k", "label", "sig", F.col("i").alias("own"), F.least("i", "j").alias("i"), F.greatest("i", "j").alias("j"))
@@ -190,22 +193,41 @@ def unsettled_pairs(members: DataFrame) -> DataFrame:
 
         sig = np.frombuffer(b"".join(table.column("sig").to_pylist()), "<u2").reshape(table.num_rows, -1)
         own, i, j = table.column("own").to_numpy(), table.column("i")[0].as_py(), table.column("j")[0].as_py()
-        labels = table.column("label").to_pylist()
-        number = {x: n for n, x in enumerate({(x["id"], x["h"]) for x in labels})}
-        label = np.array([number[x["id"], x["h"]] for x in labels])
+        labels = [(x["id"], x["h"]) for x in table.column("label").to_pylist()]
+        number = {x: n for n, x in enumerate(dict.fromkeys(labels))}
+        label = np.array([number[x] for x in labels])
         left, right = np.flatnonzero(own == i), np.flatnonzero(own == j)
         same = np.zeros((len(left), len(right)), np.int16)
         for c in range(sig.shape[1]):
             same += sig[left, c][:, None] == sig[right, c][None, :]
         ok = (same >= FLOOR * sig.shape[1]) & (label[left][:, None] != label[right][None, :])
-        if i == j:
+        if best:
+            same[~ok] = -1
+            rows, columns = np.argsort(-same, axis=1, kind="stable")[:, :BEST], np.argsort(-same, axis=0, kind="stable")[:BEST]
+            chosen = np.zeros_like(ok)
+            np.put_along_axis(chosen, rows, True, 1)
+            np.put_along_axis(chosen, columns, True, 0)
+            ok &= chosen
+        elif i == j:
             ok &= left[:, None] < right[None, :]
         x, y = np.nonzero(ok)
         k = table.column("k").combine_chunks()
-        return pa.table({"a": k.take(pa.array(left[x])), "b": k.take(pa.array(right[y]))})
+        return pa.table({"a": k.take(pa.array(left[x])), "b": k.take(pa.array(right[y])), "agree": pa.array(same[x, y].astype(np.int32))})
 
     kind = members.schema["k"].dataType.simpleString()
-    return paired.groupBy("bucket", "i", "j").applyInArrow(compare, f"a {kind}, b {kind}").distinct()
+    found = paired.groupBy("bucket", "i", "j").applyInArrow(compare, f"a {kind}, b {kind}, agree int")
+    return found.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"), "agree").distinct()
+
+
+def best_of_each(pairs: DataFrame) -> DataFrame:
+    """The pairs that are the best of one of their ends."""
+    ends = pairs.select(F.col("a").alias("x"), "a", "b", "agree").unionByName(pairs.select(F.col("b").alias("x"), "a", "b", "agree"))
+    return ends.groupBy("x").agg(F.max(F.struct("agree", "a", "b")).alias("p")).select("p.a", "p.b").distinct()
+
+
+def texts_of(keyed: DataFrame, pairs: DataFrame) -> DataFrame:
+    """The texts that pairs need, once each."""
+    return keyed.join(pairs.select(F.explode(F.array("a", "b")).alias("k")).distinct(), "k", "left_semi").dropDuplicates(["k"])
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshold: float = THRESHOLD) -> DataFrame:
@@ -219,16 +241,20 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     heads = banded.groupBy("bucket").agg(F.min("k").alias("a"), F.count("*").alias("n")).where("n > 1").select("bucket", "a")
     crowded = written(banded.join(heads, "bucket"), "buckets")
     stars = written(crowded.where("k <> a").select("a", F.col("k").alias("b")).distinct(), "stars")
-    texts = keyed.join(stars.select(F.col("a").alias("k")).unionByName(stars.select(F.col("b").alias("k"))).distinct(), "k", "left_semi").dropDuplicates(["k"])
-    links = written(verified(stars, texts, idf, threshold), "links")
+    tried = stars
+    links = written(verified(stars, texts_of(keyed, stars), idf, threshold), "links")
     labels = components(links)
-    named = crowded.select("bucket", "k").join(labels.withColumnRenamed("node", "k"), "k", "left").withColumn("label", F.coalesce("label", "k"))
-    open_pairs = unsettled_pairs(named.join(contents.select("k", "sig"), "k"))
-    # A star's pairs are known already.
-    more = written(open_pairs.join(stars, ["a", "b"], "left_anti").join(stars.select(F.col("a").alias("b"), F.col("b").alias("a")), ["a", "b"], "left_anti"), "pairs")
-    if not more.isEmpty():
-        texts = keyed.join(more.select(F.col("a").alias("k")).unionByName(more.select(F.col("b").alias("k"))).distinct(), "k", "left_semi").dropDuplicates(["k"])
-        labels = components(links.unionByName(written(verified(more, texts, idf, threshold), "links")))
+    signed_members = crowded.select("bucket", "k").join(contents.select("k", "sig"), "k")
+    for best in (True, False):
+        named = signed_members.join(labels.withColumnRenamed("node", "k"), "k", "left").withColumn("label", F.coalesce("label", "k"))
+        pairs = unsettled_pairs(named, best)
+        pairs = written(best_of_each(pairs) if best else pairs.select("a", "b").join(tried, ["a", "b"], "left_anti"), "pairs")
+        if pairs.isEmpty():
+            break
+        release(spark)
+        links = links.unionByName(written(verified(pairs, texts_of(keyed, pairs), idf, threshold), "links"))
+        tried = tried.unionByName(pairs)
+        labels = components(links)
     classes = contents.select("content", "k").join(labels.withColumnRenamed("node", "k"), "k", "left").select("content", F.coalesce("label", "k").alias("class_k"))
     return signed.select("k", "content").join(classes, "content", "left").select("k", F.coalesce("class_k", "k").alias("class_k"))
 

@@ -96,8 +96,9 @@ def test_chained_bucket_is_settled(spark, monkeypatch):
     same = {3: 9, 4: 9, 6: 9}
     rows = [(("b", 1), (i, 0), (c, 0), sig(same.get(i, i))) for i, c in labels] + [(("b", 2), (8, 0), (8, 0), sig(1)), (("b", 2), (9, 0), (8, 0), sig(1))]
     members = spark.createDataFrame(rows, "bucket struct<band:string,key:long>, k struct<id:long,h:long>, label struct<id:long,h:long>, sig binary")
-    got = {tuple(sorted((r.a.id, r.b.id))) for r in n.unsettled_pairs(members).collect()}
+    got = {(r.a.id, r.b.id) for r in n.unsettled_pairs(members).collect()}
     assert got == {(3, 4), (3, 6), (4, 6)}
+    assert {(r.a.id, r.b.id) for r in n.unsettled_pairs(members, best=True).collect()} <= got
 
 
 def test_whole_table(spark, sf):
