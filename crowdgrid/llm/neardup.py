@@ -183,10 +183,10 @@ def verified(pairs: DataFrame, texts: DataFrame, idf, threshold: float) -> DataF
 
 
 def unsettled_pairs(members: DataFrame, best: bool = False) -> DataFrame:
-    """``a, b, agree``: candidates from different components in a bucket; members: ``bucket, k, label, sig``. With ``best``, a content's BEST in each pair of blocks."""
+    """``a, b, agree``: candidates from different components in a bucket; members: ``bucket, k, label, sig, bands``. A pair comes from the first bucket that it shares only. With ``best``, a content's BEST in each pair of blocks."""
     sizes = members.groupBy("bucket").agg(F.count("*").alias("m"), F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi").select("bucket", F.ceil(F.col("m") / BLOCK).cast("int").alias("nb"))
     dealt = members.join(sizes, "bucket").withColumn("i", F.pmod(F.xxhash64("k"), F.col("nb").cast("long")).cast("int"))
-    paired = dealt.select("bucket", "k", "label", "sig", "i", F.explode(F.sequence(F.lit(0), F.col("nb") - 1)).alias("j")).select("bucket", "k", "label", "sig", F.col("i").alias("own"), F.least("i", "j").alias("i"), F.greatest("i", "j").alias("j"))
+    paired = dealt.select("bucket", "k", "label", "sig", "bands", "i", F.explode(F.sequence(F.lit(0), F.col("nb") - 1)).alias("j")).select("bucket", "k", "label", "sig", "bands", F.col("i").alias("own"), F.least("i", "j").alias("i"), F.greatest("i", "j").alias("j"))
 
     def compare(table):
         import pyarrow as pa
@@ -201,6 +201,9 @@ def unsettled_pairs(members: DataFrame, best: bool = False) -> DataFrame:
         for c in range(sig.shape[1]):
             same += sig[left, c][:, None] == sig[right, c][None, :]
         ok = (same >= FLOOR * sig.shape[1]) & (label[left][:, None] != label[right][None, :])
+        bands = np.array(table.column("bands").to_pylist(), np.int64)
+        for c in range(table.column("bucket")[0].as_py()["band"]):
+            ok &= bands[left, c][:, None] != bands[right, c][None, :]
         if best:
             same[~ok] = -1
             rows, columns = np.argsort(-same, axis=1, kind="stable")[:, :BEST], np.argsort(-same, axis=0, kind="stable")[:BEST]
@@ -244,13 +247,14 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     tried = stars
     links = written(verified(stars, texts_of(keyed, stars), idf, threshold), "links")
     labels = components(links)
-    signed_members = crowded.select("bucket", "k").join(contents.select("k", "sig"), "k")
-    for best in (True, False):
+    signed_members = crowded.select("bucket", "k").join(contents.select("k", "sig", "bands"), "k")
+    for best in (True, True, False):
         named = signed_members.join(labels.withColumnRenamed("node", "k"), "k", "left").withColumn("label", F.coalesce("label", "k"))
         pairs = unsettled_pairs(named, best)
-        pairs = written(best_of_each(pairs) if best else pairs.select("a", "b").join(tried, ["a", "b"], "left_anti"), "pairs")
+        pairs = pairs.join(tried, ["a", "b"], "left_anti")
+        pairs = written(best_of_each(pairs) if best else pairs.select("a", "b"), "pairs")
         if pairs.isEmpty():
-            break
+            continue
         release(spark)
         links = links.unionByName(written(verified(pairs, texts_of(keyed, pairs), idf, threshold), "links"))
         tried = tried.unionByName(pairs)

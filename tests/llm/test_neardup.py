@@ -94,8 +94,9 @@ def test_chained_bucket_is_settled(spark, monkeypatch):
     labels = [(1, 1), (2, 1), (3, 3), (4, 4), (5, 5), (6, 6), (7, 7)]
     sig = lambda k: np.full(48, k, "<u2").tobytes()
     same = {3: 9, 4: 9, 6: 9}
-    rows = [(("b", 1), (i, 0), (c, 0), sig(same.get(i, i))) for i, c in labels] + [(("b", 2), (8, 0), (8, 0), sig(1)), (("b", 2), (9, 0), (8, 0), sig(1))]
-    members = spark.createDataFrame(rows, "bucket struct<band:string,key:long>, k struct<id:long,h:long>, label struct<id:long,h:long>, sig binary")
+    rows = [((0, 1), (i, 0), (c, 0), sig(same.get(i, i)), [1, i]) for i, c in labels] + [((1, 2), (8, 0), (8, 0), sig(1), [5, 2]), ((1, 2), (9, 0), (8, 0), sig(1), [6, 2])]
+    rows += [((1, 7), (20, 0), (20, 0), sig(3), [9, 7]), ((1, 7), (21, 0), (21, 0), sig(3), [9, 7])]  # their first shared bucket is another
+    members = spark.createDataFrame(rows, "bucket struct<band:int,key:long>, k struct<id:long,h:long>, label struct<id:long,h:long>, sig binary, bands array<long>")
     got = {(r.a.id, r.b.id) for r in n.unsettled_pairs(members).collect()}
     assert got == {(3, 4), (3, 6), (4, 6)}
     assert {(r.a.id, r.b.id) for r in n.unsettled_pairs(members, best=True).collect()} <= got
