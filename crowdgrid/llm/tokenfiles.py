@@ -27,10 +27,12 @@ import bisect
 import re
 import struct
 import zlib
+from array import array
 from collections.abc import Callable, Iterator
 from itertools import chain
 
 import numpy as np
+import regex
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from xxhash import xxh3_64_intdigest
@@ -204,50 +206,76 @@ class ShardReader:
 class WordTokenizer:
     """A byte-level tokenizer of the tokenizers library behind a memo of words.
 
-    The vocabulary's splitting rule always cuts before a space that other text follows, so a text in which every space
-    is followed by something else can be encoded word by word; each new word is given to the library once per worker.
-    Any other text, and one that holds a special token's string, goes to the library whole.
+    The vocabulary's splitting rule always cuts before a space that other text follows, and around a line feed that
+    stands between other text. So a text in which every space or line feed is followed and preceded by something else is
+    encoded word by word. A word that is new is cut by the same rule (letters, digits and other marks apart) and each new
+    part is given to the library once per worker. Any other text (a word that is empty or has white space at an end is
+    remembered as None), and one that holds a special token's string, goes to the library whole.
     """
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
-        special = sorted((t.content for t in self.library.get_added_tokens_decoder().values()), key=len, reverse=True)
-        self.special = re.compile("|".join(map(re.escape, special))) if special else None
+        self.special = [t.content for t in self.library.get_added_tokens_decoder().values()]
         self.width = 2 if self.library.get_vocab_size(with_added_tokens=True) <= 1 << 16 else 4
-        self.memo: dict[str, bytes] = {}
+        self.code = "H" if self.width == 2 else "I"
+        self.line_feed = self._library(["\n"])[0]
+        self.letters = self._letters()
+        self.first: dict[str, bytes | None] = {}  # words at a line's start
+        self.later: dict[str, bytes | None] = {}  # words behind a space
+        self.parts: dict[str, bytes] = {}
+
+    def _letters(self) -> dict[int, str]:
+        """The letter that stands for each byte, asked of the library's own byte-level step."""
+        from tokenizers import pre_tokenizers
+
+        own = pre_tokenizers.ByteLevel.alphabet()
+        plain = [b for b in range(256) if chr(b) in own]  # bytes that stand for themselves; the others follow from 256 up
+        rest = iter(range(256, 512))
+        return {b: chr(b) if b in set(plain) else chr(next(rest)) for b in range(256)}
 
     def _library(self, texts: list[str]) -> list[bytes]:
-        return [np.array(e.ids, f"<u{self.width}").tobytes() for e in self.library.encode_batch(texts, add_special_tokens=False)]
+        return [array(self.code, e.ids).tobytes() for e in self.library.encode_batch_fast(texts, add_special_tokens=False)]
+
+    def _parts(self, parts: list[str]) -> list[bytes]:
+        """Ids of parts that the splitting rule leaves whole: the library's byte-level letters and its model, without what it adds for offsets."""
+        tokenize, letters = self.library.model.tokenize, self.letters
+        return [array(self.code, [t.id for t in tokenize(p.encode().decode("latin-1").translate(letters))]).tobytes() for p in parts]
+
+    def _learn(self, memo: dict[str, bytes | None], lead: str, words: set[str]) -> None:
+        new = list(words.difference(memo))
+        cuts = [_PARTS.findall(lead + w) if w and not w[0].isspace() and not w[-1].isspace() else None for w in new]
+        parts = list(set().union(*(x for x in cuts if x)).difference(self.parts))
+        self.parts.update(zip(parts, self._parts(parts), strict=True))
+        get = self.parts.__getitem__
+        memo.update((w, None if x is None else b"".join(map(get, x))) for w, x in zip(new, cuts, strict=True))
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """Each text's ids as packed integers."""
-        if len(self.memo) > MEMO:
-            self.memo.clear()
-        cuts: list[list[str] | None] = []
-        for t in texts:
-            words = t.split(" ")
-            whole = any(not w or w[0].isspace() for w in words[1:]) or self.special and self.special.search(t)
-            cuts.append(None if whole else words)
-        # A first word has no space before it; it is remembered under itself, the others behind a space.
-        first = {x[0] for x in cuts if x and x[0]}
-        new = [w for w in first if "\0" + w not in self.memo]
-        self.memo.update(zip(["\0" + w for w in new], self._library(new), strict=True))
-        new = list(set().union(*(x[1:] for x in cuts if x)).difference(self.memo))
-        # "\0" can start a word too: such words are encoded afresh, as their keys may be a first word's.
-        clash = {w for x in cuts if x for w in x[1:] if w[0] == "\0"}
-        new = [w for w in new if w[0] != "\0"]
-        self.memo.update(zip(new, self._library([" " + w for w in new]), strict=True))
-        get, out = self.memo.__getitem__, []
-        for t, x in zip(texts, cuts, strict=True):
-            if x is None or clash and not clash.isdisjoint(x):
+        for memo in (self.first, self.later, self.parts):
+            if len(memo) > MEMO:
+                memo.clear()
+        lines = [[x.split(" ") for x in t.split("\n")] for t in texts]
+        self._learn(self.first, "", {w[0] for x in lines for w in x})
+        self._learn(self.later, " ", set().union(*(w[1:] for x in lines for w in x)))
+        first, later, out = self.first, self.later.__getitem__, []
+        for t, x in zip(texts, lines, strict=True):
+            whole = any(c in t for c in self.special)
+            if not whole:
+                try:
+                    out.append(self.line_feed.join([first[w[0]] + b"".join(map(later, w[1:])) for w in x]))
+                except TypeError:  # a None: white space that doesn't stand alone
+                    whole = True
+            if whole:
                 out.append(self._library([t])[0])
-            else:
-                out.append((get("\0" + x[0]) if x[0] else b"") + b"".join(map(get, x[1:])))
         return out
 
 
+# The byte-level splitting rule of the vocabulary.
+_PARTS = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+")
+
+
 _LOADED: dict[str, WordTokenizer] = {}
 
 
