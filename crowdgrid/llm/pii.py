@@ -51,7 +51,11 @@ CARD = r"(?<![\p{L}\p{N}])(?:[0-9]{13,19}|[0-9]{4}(?:[ \-][0-9]{4}){2}[ \-][0-9]
 SSN = r"(?<![\p{L}\p{N}\-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![\p{L}\p{N}\-])"
 PHONE = r"(?<![\p{L}\p{N}+])(?:\+[0-9]{1,3}[ .\-]?(?:\([0-9]{1,4}\)[ .\-]?)?[0-9]{2,4}(?:[ .\-]?[0-9]{2,4}){1,4}|\([0-9]{2,4}\)[ .\-]?[0-9]{3,4}[ .\-][0-9]{3,4}|[0-9]{3}[.\-][0-9]{3}[.\-][0-9]{4})(?![\p{L}\p{N}])"
 NAME = rf"(?<![\p{{L}}\p{{N}}])(?:(?:{'|'.join(TITLES_MALE + TITLES_FEMALE + TITLES_OPEN)})\.? {_NAME}(?: {_NAME})?|(?:{'|'.join(GIVEN_MALE + GIVEN_FEMALE + CYRILLIC_MALE + CYRILLIC_FEMALE)}) {_NAME})"
-PATTERN = "|".join([EMAIL, SECRET, IP, CARD, SSN, PHONE, NAME])
+# Each alternative is led by a test of one character, so most places of a text are passed at once.
+_NUMBER = rf"(?=[0-9+(])(?:{IP}|{CARD}|{SSN}|{PHONE})"
+_PERSON = rf"(?=[\p{{Lu}}г])(?:{NAME})"
+#: By what a text holds: with @, else with digits, else neither. A pattern leaves out only what such a text can't have.
+PATTERNS = ("|".join([EMAIL, SECRET, _NUMBER, _PERSON]), "|".join([SECRET, _NUMBER, _PERSON]), "|".join([SECRET, _PERSON]))
 ROUNDS = 20
 
 
@@ -179,9 +183,15 @@ def surrogate(m: Column, kind: Column, normal: Column, turn: Column, key: str) -
     )
 
 
+def _by_content(text: Column, made) -> Column:
+    """``made(pattern)`` for the pattern that the text needs; only that one is evaluated."""
+    full, numbers, words = (made(p) for p in PATTERNS)
+    return F.when(F.contains(text, F.lit("@")), full).when(text.rlike("[0-9]"), numbers).otherwise(words)
+
+
 def matches_of(text: Column) -> Column:
     """Matches in order: array of struct(m, kind, normal)."""
-    found = F.when(F.coalesce(text.rlike(r"[0-9@]|\p{Lu}"), F.lit(False)), F.regexp_extract_all(text, F.lit(PATTERN), F.lit(0))).otherwise(F.array().cast("array<string>"))
+    found = F.coalesce(_by_content(text, lambda p: F.regexp_extract_all(text, F.lit(p), F.lit(0))), F.array().cast("array<string>"))
     kinds = F.transform(found, lambda m: F.struct(m.alias("m"), kind_of(m).alias("kind")))
     return F.transform(kinds, lambda x: F.struct(x["m"].alias("m"), x["kind"].alias("kind"), normal_of(x["m"], x["kind"]).alias("normal")))
 
@@ -215,7 +225,7 @@ def pseudonymize(docs: DataFrame, key: str, id_col: str = "doc_id", text_col: st
     carried = [c for c in docs.columns if c.lower() not in ("n_entities", "kinds")]
     docs = docs.select(*carried)
     odd = exceptions_of(written(entities_of(docs, text_col), "entities"), key)
-    found = docs.withColumn("_e", matches_of(F.col(text_col)))
+    found = docs
     if odd.isEmpty():
         turn = lambda e: F.lit(0)
     else:
@@ -226,9 +236,16 @@ def pseudonymize(docs: DataFrame, key: str, id_col: str = "doc_id", text_col: st
         maps = held.groupBy("_row").agg(F.map_from_entries(F.collect_list(F.struct(F.concat_ws("|", "kind", "normal"), "turn"))).alias("_turns"))
         found = found.join(maps, "_row", "left")
         turn = lambda e: F.coalesce(F.try_element_at(F.col("_turns"), F.concat_ws("|", e["kind"], e["normal"])), F.lit(0))
-    put = F.transform(F.col("_e"), lambda e: surrogate(e["m"], e["kind"], e["normal"], turn(e), key))
-    gaps = F.split(F.col(text_col), PATTERN, -1)
-    whole = F.array_join(F.flatten(F.zip_with(gaps, F.array_append(put, F.lit("")), lambda g, s: F.array(g, s))), "")
-    real = F.filter(F.col("_e"), lambda e: e["kind"] != "none")
-    text = F.when(F.size(real) > 0, whole).otherwise(F.col(text_col))
-    return found.select(*[text.alias(c) if c == text_col else F.col(c) for c in carried], F.size(real).cast("long").alias("n_entities"), F.array_sort(F.array_distinct(F.transform(real, lambda e: e["kind"]))).alias("kinds"))
+    text = F.col(text_col)
+
+    def rewritten(e: Column) -> Column:
+        """New text, number and kinds from a text's matches, which are found once for all three."""
+        put = F.transform(e, lambda x: surrogate(x["m"], x["kind"], x["normal"], turn(x), key))
+        gaps = _by_content(text, lambda p: F.split(text, p, -1))
+        whole = F.array_join(F.flatten(F.zip_with(gaps, F.array_append(put, F.lit("")), lambda g, s: F.array(g, s))), "")
+        real = F.filter(e, lambda x: x["kind"] != "none")
+        kinds = F.array_sort(F.array_distinct(F.transform(real, lambda x: x["kind"])))
+        return F.struct(F.when(F.size(real) > 0, whole).otherwise(text).alias("text"), F.size(real).cast("long").alias("n"), kinds.alias("kinds"))
+
+    done = found.withColumn("_r", F.element_at(F.transform(F.array(matches_of(text)), rewritten), 1))
+    return done.select(*[F.col("_r.text").alias(c) if c == text_col else F.col(c) for c in carried], F.col("_r.n").alias("n_entities"), F.col("_r.kinds").alias("kinds"))
