@@ -13,13 +13,16 @@ quantile tables. Texts that share a band are candidates.
 Work, in order:
 
 1. texts with equal words are one content (its representative is the least row key);
-2. in each bucket (band and key), every content is paired with the least one; pairs are verified by exact weighted Jaccard
+2. in each bucket (band and key), every content is paired with the least one. A content keeps the partner that it meets in
+   most buckets, at most one in each of ``STAR_ROUNDS`` rounds; these pairs are verified by exact weighted Jaccard
    similarity (at least ``threshold``) and joined into components. That settles buckets of real copies in linear work;
-3. buckets that still hold more than one component are dealt into blocks of about ``BLOCK`` contents; pairs of blocks compare
-   signatures. A pair from different components is a candidate if at least ``FLOOR`` of its samples agree; with the bands
-   that finds 99.6 % of the pairs exactly at the threshold and 99.99 % at 0.85. First every content's best candidates are
-   verified, which joins most of a group of chained copies; then all candidates that are still in different components
-   are, so no candidate is dropped by a cap.
+3. buckets that still hold more than one component are dealt into blocks of about ``BLOCK`` contents (and ``BLOCK_BYTES``);
+   a task gets a pair of blocks and compares signatures. A pair from different components is a candidate if at least
+   ``FLOOR`` of its samples agree; with the bands that finds 99.6 % of the pairs exactly at the threshold and 99.99 % at
+   0.85. Only contents with a candidate come back with their texts; the task then verifies candidates in memory, best
+   first, joining components as it goes, and gives out the links that joined two: fewer than its contents, whatever the
+   number of candidates. A pair belongs to the first bucket that it shares. The bands come in ``BATCHES``, so most of a
+   group is settled before the later ones. No candidate is dropped by a cap.
 
 Edge cases: a null text is a class of its own; texts without words are one class if they are equal; repeated rows share a
 class; null ids are kept; an empty table gives no rows. The class id is the least id of the class.
@@ -39,8 +42,8 @@ from crowdgrid.llm.components import components
 
 SHINGLE, BANDS, ROWS, THRESHOLD = 5, 12, 4, 0.8
 BUCKETS = 1 << 18
-BLOCK, FLOOR = 256, 0.65
-BEST = 3
+BLOCK, BLOCK_BYTES, FLOOR = 512, 8 << 20, 0.65
+STAR_ROUNDS, BATCHES = 2, ((0, 3), (3, BANDS))
 CHUNK = 2048
 
 
@@ -133,17 +136,18 @@ def inverse_frequencies(docs: DataFrame, text_col: str) -> np.ndarray:
 
 
 def signatures(keyed: DataFrame, text_col: str, idf) -> DataFrame:
-    """``k, content`` (16 bytes; null for null text), ``bands`` (array<long>), ``sig`` (16 bits of each sample)."""
+    """``k, content`` (16 bytes; null for null text), ``bands`` (array<long>), ``sig`` (16 bits of each sample), ``size`` (bytes)."""
 
     def sign(batches: Iterator) -> Iterator:
         import pyarrow as pa
 
         weights = idf.value
         for batch in batches:
-            content, bands, sig = [], [], []
+            content, bands, sig, size = [], [], [], []
             valid = batch.column(1).is_valid().to_pylist()
             for data, ok in zip(utf8_column(batch.column(1)), valid, strict=True):
                 words = words_of(data)
+                size.append(len(data))
                 content.append((xxh3_128_digest(b" ".join(words) if words else b"\0" + data)) if ok else None)
                 if words:
                     ids = sample(*shingle_weights(word_hashes(data), weights))
@@ -155,10 +159,10 @@ def signatures(keyed: DataFrame, text_col: str, idf) -> DataFrame:
                 else:
                     bands.append([])
                     sig.append(b"")
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(content, pa.binary()), pa.array(bands, pa.list_(pa.int64())), pa.array(sig, pa.binary())], names=["k", "content", "bands", "sig"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(content, pa.binary()), pa.array(bands, pa.list_(pa.int64())), pa.array(sig, pa.binary()), pa.array(size, pa.int64())], names=["k", "content", "bands", "sig", "size"])
 
     kind = keyed.schema["k"].dataType.simpleString()
-    return keyed.select("k", text_col).mapInArrow(sign, f"k {kind}, content binary, bands array<long>, sig binary")
+    return keyed.select("k", text_col).mapInArrow(sign, f"k {kind}, content binary, bands array<long>, sig binary, size long")
 
 
 def verified(pairs: DataFrame, texts: DataFrame, idf, threshold: float) -> DataFrame:
@@ -182,55 +186,94 @@ def verified(pairs: DataFrame, texts: DataFrame, idf, threshold: float) -> DataF
     return joined.mapInArrow(compare, f"a {kind}, b {kind}, similarity double")
 
 
-def unsettled_pairs(members: DataFrame, best: bool = False) -> DataFrame:
-    """``a, b, agree``: candidates from different components in a bucket; members: ``bucket, k, label, sig, bands``. A pair comes from the first bucket that it shares only. With ``best``, a content's BEST in each pair of blocks."""
-    sizes = members.groupBy("bucket").agg(F.count("*").alias("m"), F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi").select("bucket", F.ceil(F.col("m") / BLOCK).cast("int").alias("nb"))
-    dealt = members.join(sizes, "bucket").withColumn("i", F.pmod(F.xxhash64("k"), F.col("nb").cast("long")).cast("int"))
-    paired = dealt.select("bucket", "k", "label", "sig", "bands", "i", F.explode(F.sequence(F.lit(0), F.col("nb") - 1)).alias("j")).select("bucket", "k", "label", "sig", "bands", F.col("i").alias("own"), F.least("i", "j").alias("i"), F.greatest("i", "j").alias("j"))
-
-    def compare(table):
+def star_pairs(votes: DataFrame, labels: DataFrame | None, tried: DataFrame | None) -> DataFrame:
+    """``a, b``: for each content ``b`` the bucket head ``a`` that it meets most often, of those untried and in another component."""
+    if labels is not None:
+        mine, theirs = (labels.select(F.col("node").alias(x), F.col("label").alias(f"{x}_label")) for x in ("a", "b"))
+        votes = votes.join(tried, ["a", "b"], "left_anti").join(mine, "a", "left").join(theirs, "b", "left")
+        votes = votes.where(F.coalesce("a_label", "a") != F.coalesce("b_label", "b"))
+    return votes.groupBy("b").agg(F.max(F.struct("n", "a")).alias("best")).select("best.a", "b")
+
+
+def block_pairs(crowded: DataFrame, labels: DataFrame, contents: DataFrame) -> DataFrame:
+    """``bucket, i, j, own, k, label, sig, bands``: the contents of buckets with several components, once in each pair of blocks."""
+    named = crowded.join(labels.withColumnRenamed("node", "k"), "k", "left").select("bucket", "k", "size", F.coalesce("label", "k").alias("label"))
+    blocks = F.ceil(F.greatest(F.count("*") / BLOCK, F.sum("size") / BLOCK_BYTES, F.lit(1.0))).cast("int")
+    open_buckets = named.groupBy("bucket").agg(blocks.alias("nb"), F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi").select("bucket", "nb")
+    dealt = named.join(open_buckets, "bucket").withColumn("own", F.pmod(F.xxhash64("k"), F.col("nb").cast("long")).cast("int"))
+    held = dealt.select("bucket", "k", "label", "own", "nb").join(contents.select("k", "sig", "bands"), "k")
+    paired = held.select("*", F.explode(F.sequence(F.lit(0), F.col("nb") - 1)).alias("other"))
+    return paired.select("bucket", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "k", "label", "sig", "bands")
+
+
+def agreeing(table) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Of one pair of blocks: each row's component number, and the candidates' rows and agreement."""
+    sig = np.frombuffer(b"".join(table.column("sig").to_pylist()), "<u2").reshape(table.num_rows, -1)
+    bands = np.array(table.column("bands").to_pylist(), np.int64)
+    own, i, j = table.column("own").to_numpy(), table.column("i")[0].as_py(), table.column("j")[0].as_py()
+    labels = [(x["id"], x["h"]) for x in table.column("label").to_pylist()]
+    number = {x: n for n, x in enumerate(dict.fromkeys(labels))}
+    label = np.array([number[x] for x in labels])
+    left, right = np.flatnonzero(own == i), np.flatnonzero(own == j)
+    same = np.zeros((len(left), len(right)), np.int16)
+    for c in range(sig.shape[1]):
+        same += sig[left, c][:, None] == sig[right, c][None, :]
+    ok = (same >= FLOOR * sig.shape[1]) & (label[left][:, None] != label[right][None, :])
+    for c in range(table.column("bucket")[0].as_py()["band"]):  # pairs of an earlier bucket
+        ok &= bands[left, c][:, None] != bands[right, c][None, :]
+    if i == j:
+        ok &= left[:, None] < right[None, :]
+    x, y = np.nonzero(ok)
+    return label, left[x], right[y], same[x, y]
+
+
+def with_candidates(paired: DataFrame) -> DataFrame:
+    """The rows of ``block_pairs`` that are in a candidate of their pair of blocks."""
+
+    def keep(table):
+        _, x, y, _ = agreeing(table)
+        return table.take(np.union1d(x, y))
+
+    kinds = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in paired.schema)
+    return paired.groupBy("bucket", "i", "j").applyInArrow(keep, kinds)
+
+
+def settled_links(candidates: DataFrame, texts: DataFrame, idf, threshold: float) -> DataFrame:
+    """``a, b, similarity``: verified pairs that joined two components of their pair of blocks."""
+
+    def settle(table):
         import pyarrow as pa
 
-        sig = np.frombuffer(b"".join(table.column("sig").to_pylist()), "<u2").reshape(table.num_rows, -1)
-        own, i, j = table.column("own").to_numpy(), table.column("i")[0].as_py(), table.column("j")[0].as_py()
-        labels = [(x["id"], x["h"]) for x in table.column("label").to_pylist()]
-        number = {x: n for n, x in enumerate(dict.fromkeys(labels))}
-        label = np.array([number[x] for x in labels])
-        left, right = np.flatnonzero(own == i), np.flatnonzero(own == j)
-        same = np.zeros((len(left), len(right)), np.int16)
-        for c in range(sig.shape[1]):
-            same += sig[left, c][:, None] == sig[right, c][None, :]
-        ok = (same >= FLOOR * sig.shape[1]) & (label[left][:, None] != label[right][None, :])
-        bands = np.array(table.column("bands").to_pylist(), np.int64)
-        for c in range(table.column("bucket")[0].as_py()["band"]):
-            ok &= bands[left, c][:, None] != bands[right, c][None, :]
-        if best:
-            same[~ok] = -1
-            rows, columns = np.argsort(-same, axis=1, kind="stable")[:, :BEST], np.argsort(-same, axis=0, kind="stable")[:BEST]
-            chosen = np.zeros_like(ok)
-            np.put_along_axis(chosen, rows, True, 1)
-            np.put_along_axis(chosen, columns, True, 0)
-            ok &= chosen
-        elif i == j:
-            ok &= left[:, None] < right[None, :]
-        x, y = np.nonzero(ok)
+        label, x, y, same = agreeing(table)
+        parent = list(range(int(label.max()) + 1))
+        texts, vectors, links = utf8_column(table.column("text")), {}, []
+
+        def root(c: int) -> int:
+            while parent[c] != c:
+                parent[c] = c = parent[parent[c]]
+            return c
+
+        def vector(n: int):
+            if n not in vectors:
+                vectors[n] = shingle_weights(word_hashes(texts[n]), idf.value)
+            return vectors[n]
+
+        for t in np.argsort(-same, kind="stable").tolist():
+            p, q = root(label[x[t]]), root(label[y[t]])
+            if p != q and (s := weighted_jaccard(vector(x[t]), vector(y[t]))) >= threshold - 1e-9:
+                parent[q] = p
+                links.append((x[t], y[t], s))
         k = table.column("k").combine_chunks()
-        return pa.table({"a": k.take(pa.array(left[x])), "b": k.take(pa.array(right[y])), "agree": pa.array(same[x, y].astype(np.int32))})
-
-    kind = members.schema["k"].dataType.simpleString()
-    found = paired.groupBy("bucket", "i", "j").applyInArrow(compare, f"a {kind}, b {kind}, agree int")
-    return found.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"), "agree").distinct()
+        a, b, s = zip(*links, strict=True) if links else ((), (), ())
+        return pa.table({"a": k.take(pa.array(a, pa.int64())), "b": k.take(pa.array(b, pa.int64())), "similarity": pa.array(s, pa.float64())})
 
+    kind = candidates.schema["k"].dataType.simpleString()
+    return candidates.join(texts, "k").groupBy("bucket", "i", "j").applyInArrow(settle, f"a {kind}, b {kind}, similarity double")
 
-def best_of_each(pairs: DataFrame) -> DataFrame:
-    """The pairs that are the best of one of their ends."""
-    ends = pairs.select(F.col("a").alias("x"), "a", "b", "agree").unionByName(pairs.select(F.col("b").alias("x"), "a", "b", "agree"))
-    return ends.groupBy("x").agg(F.max(F.struct("agree", "a", "b")).alias("p")).select("p.a", "p.b").distinct()
 
-
-def texts_of(keyed: DataFrame, pairs: DataFrame) -> DataFrame:
-    """The texts that pairs need, once each."""
-    return keyed.join(pairs.select(F.explode(F.array("a", "b")).alias("k")).distinct(), "k", "left_semi").dropDuplicates(["k"])
+def texts_of(keyed: DataFrame, keys: DataFrame) -> DataFrame:
+    """The texts of the keys ``k``, once each."""
+    return keyed.join(keys.select("k").distinct(), "k", "left_semi").dropDuplicates(["k"])
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshold: float = THRESHOLD) -> DataFrame:
@@ -239,26 +282,24 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     keyed = with_row_key(docs.select(F.col(id_col), F.col(text_col)), id_col, text_col, "k").select("k", F.col(text_col).alias("text"))
     idf = spark.sparkContext.broadcast(inverse_frequencies(keyed, "text"))
     signed = written(signatures(keyed, "text", idf), "signatures")
-    contents = written(signed.where("content is not null").groupBy("content").agg(F.min(F.struct("k", "bands", "sig")).alias("r")).select("content", "r.*"), "contents")
-    banded = contents.select("k", F.posexplode("bands").alias("band", "key")).select(F.struct("band", "key").alias("bucket"), "k")
+    contents = written(signed.where("content is not null").groupBy("content").agg(F.min(F.struct("k", "bands", "sig", "size")).alias("r")).select("content", "r.*"), "contents")
+    banded = contents.select("k", "size", F.posexplode("bands").alias("band", "key")).select(F.struct("band", "key").alias("bucket"), "k", "size")
     heads = banded.groupBy("bucket").agg(F.min("k").alias("a"), F.count("*").alias("n")).where("n > 1").select("bucket", "a")
     crowded = written(banded.join(heads, "bucket"), "buckets")
-    stars = written(crowded.where("k <> a").select("a", F.col("k").alias("b")).distinct(), "stars")
-    tried = stars
-    links = written(verified(stars, texts_of(keyed, stars), idf, threshold), "links")
-    labels = components(links)
-    signed_members = crowded.select("bucket", "k").join(contents.select("k", "sig", "bands"), "k")
-    for best in (True, True, False):
-        named = signed_members.join(labels.withColumnRenamed("node", "k"), "k", "left").withColumn("label", F.coalesce("label", "k"))
-        pairs = unsettled_pairs(named, best)
-        pairs = pairs.join(tried, ["a", "b"], "left_anti")
-        pairs = written(best_of_each(pairs) if best else pairs.select("a", "b"), "pairs")
-        if pairs.isEmpty():
-            continue
+    votes = written(crowded.where("k <> a").groupBy("a", F.col("k").alias("b")).agg(F.count("*").alias("n")), "votes")
+    links = tried = labels = None
+    for _ in range(STAR_ROUNDS):
+        pairs = written(star_pairs(votes, labels, tried), "pairs")
+        found = written(verified(pairs, texts_of(keyed, pairs.select(F.explode(F.array("a", "b")).alias("k"))), idf, threshold), "links")
+        links, tried = (found, pairs) if links is None else (links.unionByName(found), tried.unionByName(pairs))
+        labels = components(links)
         release(spark)
-        links = links.unionByName(written(verified(pairs, texts_of(keyed, pairs), idf, threshold), "links"))
-        tried = tried.unionByName(pairs)
+    for first, end in BATCHES:
+        part = crowded.where((F.col("bucket.band") >= first) & (F.col("bucket.band") < end))
+        left = written(with_candidates(block_pairs(part, labels, contents)), "candidates")
+        release(spark)
+        links = links.unionByName(written(settled_links(left, texts_of(keyed, left), idf, threshold), "links"))
         labels = components(links)
+        release(spark)
     classes = contents.select("content", "k").join(labels.withColumnRenamed("node", "k"), "k", "left").select("content", F.coalesce("label", "k").alias("class_k"))
     return signed.select("k", "content").join(classes, "content", "left").select("k", F.coalesce("class_k", "k").alias("class_k"))
-

@@ -91,15 +91,25 @@ def test_classes_against_brute_force(spark):
 def test_chained_bucket_is_settled(spark, monkeypatch):
     """Contents that are unlike their bucket's head but like each other are linked by the block step."""
     monkeypatch.setattr(n, "BLOCK", 3)
-    labels = [(1, 1), (2, 1), (3, 3), (4, 4), (5, 5), (6, 6), (7, 7)]
+    key = lambda k: (k, 0)
     sig = lambda k: np.full(48, k, "<u2").tobytes()
     same = {3: 9, 4: 9, 6: 9}
-    rows = [((0, 1), (i, 0), (c, 0), sig(same.get(i, i)), [1, i]) for i, c in labels] + [((1, 2), (8, 0), (8, 0), sig(1), [5, 2]), ((1, 2), (9, 0), (8, 0), sig(1), [6, 2])]
-    rows += [((1, 7), (20, 0), (20, 0), sig(3), [9, 7]), ((1, 7), (21, 0), (21, 0), sig(3), [9, 7])]  # their first shared bucket is another
-    members = spark.createDataFrame(rows, "bucket struct<band:int,key:long>, k struct<id:long,h:long>, label struct<id:long,h:long>, sig binary, bands array<long>")
-    got = {(r.a.id, r.b.id) for r in n.unsettled_pairs(members).collect()}
-    assert got == {(3, 4), (3, 6), (4, 6)}
-    assert {(r.a.id, r.b.id) for r in n.unsettled_pairs(members, best=True).collect()} <= got
+    contents = [(key(k), sig(same.get(k, k)), [1, k]) for k in range(1, 8)] + [(key(k), sig(1), [k, 2]) for k in (8, 9)] + [(key(k), sig(3), [9, 7]) for k in (20, 21)]
+    crowded = [((0, 1), key(k), 50) for k in range(1, 8)] + [((1, 2), key(k), 50) for k in (8, 9)] + [((1, 7), key(k), 50) for k in (20, 21)]  # the first shared bucket of 20 and 21 is another
+    labels = [(key(2), key(1)), (key(1), key(1)), (key(8), key(8)), (key(9), key(8))]
+    kind = "struct<id:long,h:long>"
+    paired = n.block_pairs(
+        spark.createDataFrame(crowded, f"bucket struct<band:int,key:long>, k {kind}, size long"),
+        spark.createDataFrame(labels, f"node {kind}, label {kind}"),
+        spark.createDataFrame(contents, f"k {kind}, sig binary, bands array<long>"),
+    )
+    left = n.with_candidates(paired)
+    assert {r.k.id for r in left.collect()} == {3, 4, 6}
+    idf = spark.sparkContext.broadcast(np.ones(n.BUCKETS, np.float32))
+    base = " ".join(f"w{k}" for k in range(100))
+    texts = spark.createDataFrame([(key(3), base), (key(4), base + " x"), (key(6), "other words of a text that only has the samples")], f"k {kind}, text string")
+    links = n.settled_links(left, texts, idf, 0.8).collect()
+    assert [{r.a.id, r.b.id} for r in links] == [{3, 4}] and links[0].similarity > 0.9
 
 
 def test_whole_table(spark, sf):
