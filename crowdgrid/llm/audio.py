@@ -10,17 +10,18 @@ interpolation):
    ``ln((1 + sum of plus parts) / (1 + sum of minus parts))``, quantised by three thresholds to two Gray-coded bits;
 4. the 16 pairs of bits of each place are packed into one 32-bit integer.
 
-Alignment of two fingerprints: integers that agree in their high bits vote for the offset between their places; the best
-offset's overlap is compared by bit errors. A pair is linked if its error rate is at most ``MAX_ERROR`` over an overlap of
-at least ``MIN_OVERLAP`` integers.
+Alignment of two fingerprints: at each offset the overlap is compared by bit errors. A pair is linked if at some offset
+the error rate is at most ``MAX_ERROR`` over an overlap of at least ``MIN_OVERLAP`` integers; the offset with the least rate
+(then the longest overlap, then the nearest) is reported, with its ``votes``: places where both start a run of equal high bits
+that agree.
 
-Search: queries against all recordings, by an inverted index of high bits. Recordings with equal fingerprints are one
-class, so copies are looked up once, and places of one class that share high bits count once; a posting list that a third
-of all recordings share is a skewed join key, not a group in a task. Votes are counted by (pair, offset) with partial
-aggregation; the best offsets are verified on the fingerprints.
+Search: every query is compared with every recording at all offsets, so no link is missed. An index cannot promise that:
+a pair at the limit need share no more than 6 or 7 error-free bits at one place, which nearly all pairs do. Recordings with equal
+fingerprints are one class, so copies are compared once. Classes are packed into blocks, and a task compares a block of
+queries with a block of classes; work grows with query classes times classes times the square of their length.
 
 Edge cases: null, broken or too short recordings have an empty fingerprint and no links; silence gives one constant
-integer, which is a fingerprint like any other; repeated rows share a class; null ids are kept; an empty table gives none.
+integer, which is a fingerprint like any other; fingerprints shorter than ``MIN_OVERLAP`` have no links; repeated rows share a class; null ids are kept; an empty table gives none.
 """
 
 from __future__ import annotations
@@ -38,7 +39,9 @@ from crowdgrid.llm.common import written
 RATE, FRAME, HOP = 11025, 4096, 1365
 LOW, HIGH = 28.0, 3520.0
 HIGH_BITS = 20
-MAX_ERROR, MIN_OVERLAP, MIN_VOTES = 0.15, 12, 2
+MAX_ERROR, MIN_OVERLAP = 0.15, 12
+MIN_VOTES = 2  # of a search by votes, with which tests compare; links need no vote here
+BLOCK, BLOCK_CODES = 512, 1 << 20  # fingerprints, and about their integers, of a block
 SMOOTH = np.array([0.25, 0.75, 1.0, 0.75, 0.25])
 WIDTH = 16  # frames of the widest filter
 STEPS = (-0.25, 0.0, 0.25)
@@ -142,47 +145,105 @@ def fingerprints(recordings: DataFrame, id_col: str, audio_col: str) -> DataFram
     return recordings.select(F.col(id_col), F.col(audio_col)).mapInArrow(make, f"id {kind}, fp binary")
 
 
-def postings(classes: DataFrame) -> DataFrame:
-    """``class, key, at``: the high bits at each place; of equal bits in a row only the first place stays."""
+def packed(classes: DataFrame) -> DataFrame:
+    """Blocks of ``class, fp, members`` as arrays of the same names."""
 
-    def explode(batches: Iterator) -> Iterator:
+    def pack(batches: Iterator) -> Iterator:
         import pyarrow as pa
 
+        def block(rows: list) -> pa.RecordBatch:
+            whole = pa.concat_tables([pa.Table.from_batches([x]) for x in rows]).combine_chunks()
+            lists = [pa.ListArray.from_arrays(pa.array([0, whole.num_rows], pa.int32()), whole.column(k).combine_chunks()) for k in range(3)]
+            return pa.RecordBatch.from_arrays(lists, names=["class", "fp", "members"])
+
+        held, rows, codes = [], 0, 0
         for batch in batches:
-            who, keys, places = [], [], []
-            for k, fp in enumerate(batch.column(1).to_pylist()):
-                key = (np.frombuffer(fp, "<u4") >> np.uint32(32 - HIGH_BITS)).astype(np.int64)
-                first = np.flatnonzero(np.diff(key, prepend=-1))
-                who.append(np.full(len(first), k))
-                keys.append(key[first])
-                places.append(first)
-            if who:
-                yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(np.concatenate(who))), pa.array(np.concatenate(keys)), pa.array(np.concatenate(places).astype(np.int32))], names=["class", "key", "at"])
+            sizes = [len(x) // 4 for x in batch.column(1).to_pylist()]
+            start = 0
+            for at, size in enumerate(sizes):
+                if rows and (rows >= BLOCK or codes + size > BLOCK_CODES):
+                    if at > start:
+                        held.append(batch.slice(start, at - start))
+                    yield block(held)
+                    held, rows, codes, start = [], 0, 0, at
+                rows, codes = rows + 1, codes + size
+            if len(sizes) > start:
+                held.append(batch.slice(start))
+        if held:
+            yield block(held)
+
+    kind = classes.schema["class"].dataType.simpleString()
+    return classes.select("class", "fp", F.col("members").cast("long")).mapInArrow(pack, f"class array<{kind}>, fp array<binary>, members array<long>")
 
-    return classes.select("class", "fp").mapInArrow(explode, f"class {classes.schema['class'].dataType.simpleString()}, key long, at int")
+
+def alignments(q: np.ndarray, block: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Least error rate of ``q`` against each column of ``block`` (places by fingerprints) over all offsets, and its offset.
+
+    The rate is infinite where no overlap is long enough. Equal rates: the longest overlap, then the nearest offset, then the later.
+    """
+    n, size = len(q), len(block)
+    shift = np.arange(1 - n, size)
+    overlap = np.minimum(n, size - shift) - np.maximum(0, -shift)
+    order = np.lexsort((-shift, np.abs(shift), -overlap))
+    order = order[overlap[order] >= MIN_OVERLAP]
+    if not len(order):
+        return np.full(block.shape[1], np.inf), np.zeros(block.shape[1], np.int64)
+    errors = np.zeros((len(shift), block.shape[1]), np.int32)
+    for i in range(n):  # place i meets place j at offset j - i
+        errors[n - 1 - i : n - 1 - i + size] += np.bitwise_count(block ^ q[i])
+    rate = errors[order] / (32 * overlap[order])[:, None]
+    best = rate.argmin(0)
+    return rate[best, np.arange(block.shape[1])], shift[order[best]]
+
+
+def votes_at(a: np.ndarray, b: np.ndarray, offset: int) -> int:
+    """Places of the overlap where both start a run of equal high bits, and those agree."""
+    x, y = ((z >> np.uint32(32 - HIGH_BITS)).astype(np.int64) for z in (a, b))
+    lo, hi = max(0, -offset), min(len(a), len(b) - offset)
+    first = (np.diff(x, prepend=-1)[lo:hi] != 0) & (np.diff(y, prepend=-1)[lo + offset : hi + offset] != 0)
+    return int((first & (x[lo:hi] == y[lo + offset : hi + offset])).sum())
 
 
 def linked(queries: DataFrame, classes: DataFrame) -> DataFrame:
-    """``q, class, at, error, overlap`` of query classes (``class, fp``) and classes that align; a class links to itself."""
-    left = postings(queries).select(F.col("class").alias("q"), "key", F.col("at").alias("q_at"))
-    votes = left.join(postings(classes), "key").groupBy("q", "class", (F.col("at") - F.col("q_at")).alias("shift")).agg(F.count("*").alias("n"))
-    best = votes.where(F.col("n") >= MIN_VOTES).groupBy("q", "class").agg(F.max(F.struct("n", (-F.abs("shift")).alias("near"), "shift")).alias("v")).select("q", "class", "v.shift", "v.n")
-    both = best.join(classes.select("class", "fp"), "class").join(queries.select(F.col("class").alias("q"), F.col("fp").alias("q_fp")), "q").select("q", "class", "shift", "n", "q_fp", "fp")
+    """``q, class, q_fp, fp, members, shift, votes, error, overlap`` of classes that align; a class links to itself.
+
+    Both inputs hold ``class, fp, members``; ``members`` is of the class found.
+    """
+    spread = max(int(classes.sparkSession.conf.get("spark.sql.shuffle.partitions")), classes.rdd.getNumPartitions())
+    both = packed(classes).repartition(spread).crossJoin(packed(queries).select(F.col("class").alias("q"), F.col("fp").alias("q_fp")))
 
-    def check(batches: Iterator) -> Iterator:
+    def compare(batches: Iterator) -> Iterator:
         import pyarrow as pa
 
         for batch in batches:
-            err, size = [], []
-            for shift, a, b in zip(*(batch.column(k).to_pylist() for k in (2, 4, 5)), strict=True):
-                e, n = bit_errors(np.frombuffer(a, "<u4"), np.frombuffer(b, "<u4"), shift)
-                err.append(e)
-                size.append(n)
-            ok = pa.array([e <= MAX_ERROR and n >= MIN_OVERLAP for e, n in zip(err, size, strict=True)])
-            yield pa.RecordBatch.from_arrays([*batch.columns[:4], pa.array(err, pa.float64()), pa.array(size, pa.int32())], names=["q", "class", "shift", "votes", "error", "overlap"]).filter(ok)
+            for names, prints, members, asked, forms in zip(*(batch.column(k) for k in range(5)), strict=True):
+                fps = prints.as_py()
+                lengths = np.array([len(x) // 4 for x in fps])
+                groups = []
+                for size in np.unique(lengths):
+                    at = np.flatnonzero(lengths == size)
+                    step = max(1, (1 << 17) // int(size))
+                    for part in (at[k : k + step] for k in range(0, len(at), step)):
+                        groups.append((part, np.ascontiguousarray(np.frombuffer(b"".join(fps[k] for k in part), "<u4").reshape(len(part), size).T)))
+                of, to, shifts, votes, errs, sizes = [], [], [], [], [], []
+                for j, data in enumerate(forms.as_py()):
+                    q = np.frombuffer(data, "<u4")
+                    for part, block in groups:
+                        rate, shift = alignments(q, block)
+                        for k in np.flatnonzero(rate <= MAX_ERROR):
+                            s = int(shift[k])
+                            of.append(j)
+                            to.append(part[k])
+                            shifts.append(s)
+                            votes.append(votes_at(q, block[:, k], s))
+                            errs.append(rate[k])
+                            sizes.append(min(len(q), len(block) - s) - max(0, -s))
+                of, to = pa.array(of, pa.int64()), pa.array(to, pa.int64())
+                found = [asked.values.take(of), names.values.take(to), forms.values.take(of), prints.values.take(to), members.values.take(to)]
+                yield pa.RecordBatch.from_arrays([*found, pa.array(shifts, pa.int32()), pa.array(votes, pa.int64()), pa.array(errs, pa.float64()), pa.array(sizes, pa.int32())], names=["q", "class", "q_fp", "fp", "members", "shift", "votes", "error", "overlap"])
 
     kind = classes.schema["class"].dataType.simpleString()
-    return both.mapInArrow(check, f"q {kind}, class {kind}, shift int, votes long, error double, overlap int")
+    return both.select("class", "fp", "members", "q", "q_fp").mapInArrow(compare, f"q {kind}, class {kind}, q_fp binary, fp binary, members long, shift int, votes long, error double, overlap int")
 
 
 def classes_of(found: DataFrame) -> DataFrame:
@@ -198,11 +259,10 @@ def search(recordings: DataFrame, is_query, id_col: str = "id", audio_col: str =
     """
     found = written(fingerprints(recordings, id_col, audio_col), "fingerprints").withColumn("is_query", is_query)
     classes = written(classes_of(found), "classes")
-    asked = found.where("is_query").select("fp").distinct().join(classes, "fp").select("class", "fp")
-    links = linked(asked, classes).join(classes.select("class", "members"), "class")
+    asked = written(found.where("is_query").select("fp").distinct().join(classes, "fp"), "queries")
     order = F.struct("error", "class")
-    per = links.groupBy("q").agg((F.sum("members") - 1).alias("n_links"), F.min(F.when(F.col("q") != F.col("class"), order)).alias("b")).select(F.col("q").alias("class"), "n_links", F.col("b.class").alias("best"), F.round("b.error", 6).alias("best_error"))
-    named = classes.select("fp", "class").join(per, "class", "left")
+    per = linked(asked, classes).groupBy("q_fp").agg((F.sum("members") - 1).alias("n_links"), F.min(F.when(F.col("q_fp") != F.col("fp"), order)).alias("b")).select(F.col("q_fp").alias("fp"), "n_links", F.col("b.class").alias("best"), F.round("b.error", 6).alias("best_error"))
+    named = classes.select("fp", "class").join(per, "fp", "left")
     out = found.join(named, "fp", "left")
     mine = lambda c: F.when(F.col("is_query"), F.col(c))
     return out.select("id", "class", F.floor(F.octet_length("fp") / 4).cast("long").alias("n_codes"), "is_query", F.when(F.col("is_query"), F.coalesce("n_links", F.lit(0))).cast("long").alias("n_links"), mine("best").alias("best"), mine("best_error").alias("best_error"))
@@ -212,7 +272,8 @@ def pair_links(recordings: DataFrame, is_query, id_col: str = "id", audio_col: s
     """The links themselves, between classes: ``q, class, shift, votes, error, overlap``."""
     found = written(fingerprints(recordings, id_col, audio_col), "fingerprints").withColumn("is_query", is_query)
     classes = written(classes_of(found), "classes")
-    return linked(found.where("is_query").select("fp").distinct().join(classes, "fp").select("class", "fp"), classes)
+    asked = written(found.where("is_query").select("fp").distinct().join(classes, "fp"), "queries")
+    return linked(asked, classes).drop("q_fp", "fp", "members")
 
 
 # ---------------------------------------------------------------------------------------------------------------------

@@ -90,3 +90,33 @@ def test_search_equals_brute_force(spark):
     assert by[0].n_links == sum(size[c] for q, c in expect if q == 0) - 1 and by[0].best in (1, 20)
     assert by[40]["class"] is not None and by[4].n_codes == 0 and by[4].n_links is None
     assert a.search(table.limit(0), asked).count() == 0
+
+
+def test_every_link_within_the_error_is_found(spark):
+    """Against a brute force over all offsets that uses bit errors only: independent errors up to the limit, and few high bits."""
+    rng = np.random.default_rng(7)
+    base = rng.integers(0, 1 << 32, (6, 25), dtype=np.uint64).astype(np.uint32)
+    fps = [*base, *(np.full(n, 77, np.uint32) for n in (12, 20, 11))]
+    for share in (0.1, 0.13, 0.15):
+        for k in range(30):
+            bits = rng.random((25, 32)) < share
+            noise = (bits * (1 << np.arange(32, dtype=np.uint64))).sum(1).astype(np.uint32)
+            fps.append((base[k % 6] ^ noise)[k % 5 :])
+    rows = [(k, x.astype("<u4").tobytes(), 1 + k % 3) for k, x in enumerate(fps)]
+    classes = spark.createDataFrame(rows, "class long, fp binary, members long").repartition(3)
+    expect = {}
+    for q in range(9):
+        for k, b in enumerate(fps):
+            tried = [a.bit_errors(fps[q], b, s) for s in range(-len(fps[q]), len(b))]
+            rates = [e for e, n in tried if n >= a.MIN_OVERLAP and e <= a.MAX_ERROR]
+            if rates:
+                expect[q, k] = round(min(rates), 9)
+    got = {(r.q, r["class"]): round(r.error, 9) for r in a.linked(classes.where("class < 9"), classes).collect()}
+    assert got == expect and len(expect) > 80 and (6, 7) in got and (8, 8) not in got
+
+
+def test_copies_of_silence_are_linked(spark):
+    quiet, longer = wav(np.zeros(8 * a.RATE)), wav(np.zeros(9 * a.RATE))
+    table = spark.createDataFrame([(0, quiet), (1, quiet), (2, quiet), (3, longer), (4, a.render(tune(9)))], "id long, audio binary")
+    out = {r.id: r for r in a.search(table, F.col("id") == 0).collect()}
+    assert (out[0].n_links, out[0].best, out[0].best_error) == (3, 3, 0.0) and out[1].n_links is None
