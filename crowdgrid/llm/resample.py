@@ -4,8 +4,9 @@ Features are a text's words and word pairs, hashed into ``BUCKETS`` buckets. Two
 (texts labelled good) and the raw corpus's (all texts), each a distribution over buckets from summed counts with additive
 smoothing. A text's log weight is the sum over its features of ``ln target - ln raw``. Sampling without replacement in
 proportion to the weights takes the k texts with the largest ``log weight + Gumbel noise``; the noise comes from a keyed
-hash of the row, so a rerun, a retry or another partitioning draws the same sample. Log weights may be divided by the
-number of features (``per_feature``), which stops long texts from having the extreme weights only by their length.
+hash of the row, so a rerun, a retry or another partitioning draws the same sample. The draw is by the undivided ratio of the
+two models; ``per_feature`` only divides the log weights that are returned by the number of features, to compare texts of
+different lengths.
 
 The k-th largest key is found without sorting the corpus: rounds of one aggregation over 4,096 equal ranges narrow the
 range that holds it, until one distinct key is left; ties at the last key go by id.
@@ -115,7 +116,9 @@ def weigh(docs: DataFrame, good: DataFrame, id_col: str = "doc_id", text_col: st
 
 def resample(docs: DataFrame, good: DataFrame, share: float = 0.5, seed: int = 1, id_col: str = "doc_id", text_col: str = "text", per_feature: bool = True) -> DataFrame:
     """``doc_id, n_features, log_weight, sample_key, selected``: ``selected`` marks the drawn share of all rows."""
-    keyed = weigh(docs, good, id_col, text_col, per_feature).withColumn("sample_key", F.col("log_weight") + gumbel(F.col("doc_id"), seed))
+    keyed = weigh(docs, good, id_col, text_col).withColumn("sample_key", F.col("log_weight") + gumbel(F.col("doc_id"), seed))
+    if per_feature:
+        keyed = keyed.withColumn("log_weight", F.col("log_weight") / F.greatest(F.col("n_features"), F.lit(1)))
     keyed = written(keyed, "weights")
     k = int(keyed.count() * share)
     if k == 0:

@@ -47,3 +47,16 @@ def test_edges(spark):
     assert {x.log_weight for x in r.weigh(docs, good.limit(0)).collect()} == {0.0}
     assert all(x.log_weight == 0 for x in out if x.n_features == 0)
     assert r.resample(docs.limit(0), good).count() == 0
+
+
+def test_draw_is_by_the_undivided_ratio(spark):
+    """Keys hold the whole log weight, so long texts of the target's words go before long texts of other words."""
+    from pyspark.sql import functions as F
+
+    rows = [(k, " ".join(f"{'fine' if k % 2 else 'poor'}{(k + 7 * j) % 40}" for j in range(200))) for k in range(100)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    good = docs.where("doc_id % 2 = 1 and doc_id < 40").select("doc_id")
+    out = r.resample(docs, good).withColumn("noise", r.gumbel(F.col("doc_id"), 1)).collect()
+    for x in out:
+        assert abs(x.sample_key - x.noise - x.log_weight * x.n_features) < 1e-6
+    assert {x.doc_id for x in out if x.selected} == {k for k in range(100) if k % 2}
