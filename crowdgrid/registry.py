@@ -16,6 +16,7 @@ from crowdgrid.operators.index import MotionIndex
 from crowdgrid.params import DenseQuery, GridSpec, TimeSpec
 from crowdgrid.plans import baselines, dense, measures, workloads
 from crowdgrid.streaming import updates as streams
+from crowdgrid.workspace import written
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
@@ -421,10 +422,10 @@ def maintain_one(spark, d):
 
 @query()
 def maintain_batches(spark, d):
-    """The event stream's reports in batches of 1,000, on cells of 50 units."""
-    pairs = maintain.update_pairs(_reports(spark, d))
+    """All of the event stream's reports in batches of 1,000, on cells of 50 units."""
+    pairs = written(maintain.update_pairs(_reports(spark, d)), "pairs")
     last = pairs.agg(F.max("batch_no")).first()[0]
-    return maintain.run_batches(maintain.empty_spectra(spark), pairs, GridSpec(50_000), TIME, 20, min(12, last + 1))
+    return maintain.run_batches(maintain.empty_spectra(spark), pairs, GridSpec(50_000), TIME, 20, 0 if last is None else last + 1)
 
 
 @query()

@@ -261,3 +261,12 @@ def test_plans_stay_free_of_python_and_nested_loops(spark, sf):
     physical = plan[plan.index("== Physical Plan =="):]
     assert not any(x in physical for x in ("Python", "Arrow", "NestedLoop", "Cartesian"))
     assert "ReadSchema" in physical and "o_comment" not in physical
+
+
+def test_maintain_batches_takes_the_whole_stream(spark, monkeypatch):
+    from crowdgrid import registry
+
+    asked = {}
+    monkeypatch.setattr(registry.maintain, "run_batches", lambda spectra, pairs, grid, time, g, batches: asked.update(batches=batches, last=pairs.agg(F.max("batch_no")).first()[0]) or spectra)
+    registry.QUERIES["maintain_batches"](spark, "/root/testdata/sf0.1")
+    assert asked == {"batches": 100, "last": 99}
