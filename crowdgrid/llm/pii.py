@@ -11,7 +11,9 @@ become subdomains of ``example``, titles are kept and given names come from the
 same entity has the same surrogate in every document (coreference), whatever its format there.
 
 Collision checks keep entities distinct: over the table of different entities, those whose surrogate another entity has
-too, or which is an entity of the corpus itself, take the next round until none is left. Only such exceptions are joined
+too, or which is an entity of the corpus itself, take the next round until none is left. The first ``PLAIN`` rounds keep the
+form; later ones widen it with the round (a mail address gets a host label, a name more syllables, a secret more letters), so
+small spaces do not end the rounds. Numbers have fixed forms that cannot be widened: they take new rounds until a free one is found. Only such exceptions are joined
 back to documents; all others are replaced in a narrow pass.
 
 Edge cases: null text stays null, with no entities; empty and very long texts are handled whole; null ids are kept;
@@ -56,7 +58,7 @@ _NUMBER = rf"(?=[0-9+(])(?:{IP}|{CARD}|{SSN}|{PHONE})"
 _PERSON = rf"(?=[\p{{Lu}}г])(?:{NAME})"
 #: By what a text holds: with @, else with digits, else neither. A pattern leaves out only what such a text can't have.
 PATTERNS = ("|".join([EMAIL, SECRET, _NUMBER, _PERSON]), "|".join([SECRET, _NUMBER, _PERSON]), "|".join([SECRET, _PERSON]))
-ROUNDS = 20
+PLAIN = 3  # rounds before surrogates are widened
 
 
 def _digits(c: Column) -> Column:
@@ -103,14 +105,14 @@ def _pick(alphabet: str, n: Column) -> Column:
 
 
 def _recast(text: Column, stream: Column, from_end: bool = False, skip: Column | None = None) -> Column:
-    """Each letter and digit by another of its own alphabet; byte numbers count letters and digits, from the end if asked."""
+    """Each letter and digit by another of its own alphabet (of the Latin one, in scripts without a table); byte numbers count letters and digits, from the end if asked."""
     chars = F.split(text, "")
 
     def other(c: Column, i: Column) -> Column:
         pos = (F.length(text) - 1 - i) if from_end else i
         b = _byte(stream, pos.cast("int"))
         out = reduce(lambda got, a: got.when(F.contains(F.lit(a), c), _pick(a, b)), ALPHABETS[1:], F.when(F.contains(F.lit(ALPHABETS[0]), c), _pick(ALPHABETS[0], b)))
-        out = out.otherwise(c)
+        out = out.when(c.rlike(r"^\p{Lu}$"), _pick(ALPHABETS[1], b)).when(c.rlike(r"^\p{L}$"), _pick(ALPHABETS[0], b)).when(c.rlike(r"^\p{N}$"), _pick(ALPHABETS[2], b)).otherwise(c)
         return out if skip is None else F.when(i < skip, c).otherwise(out)
 
     return F.array_join(F.transform(chars, other), "")
@@ -134,8 +136,15 @@ def _stream_digits(stream: Column, n: Column, first: Column | None = None) -> Co
     return made if first is None else F.concat(first, F.substring(made, F.lit(2), n - 1))
 
 
-def _name(m: Column, stream: Column) -> Column:
-    """Title kept; given name by gender and script, surname of three syllables."""
+def _wider(stream: Column, turn: Column, items: list[str]) -> Column:
+    """Nothing in the plain rounds, then two items more for each round, from the end of the stream."""
+    values = F.array(*map(F.lit, items))
+    more = F.transform(F.sequence(F.lit(1), F.greatest(turn - PLAIN + 1, F.lit(1)) * 2), lambda i: F.element_at(values, F.pmod(_byte(stream, F.lit(128) - i), F.lit(len(items))) + 1))
+    return F.when(turn >= PLAIN, F.array_join(more, "")).otherwise("")
+
+
+def _name(m: Column, stream: Column, turn: Column) -> Column:
+    """Title kept; given name by gender and script, surname of four syllables or, in later rounds, more."""
     title = F.regexp_extract(m, rf"^(?:{'|'.join(TITLES_MALE + TITLES_FEMALE + TITLES_OPEN)})\.? ", 0)
     words = F.split(F.substring(m, F.length(title) + 1, F.length(m)), " ")
     bare = F.regexp_replace(title, r"[. ]", "")
@@ -149,6 +158,7 @@ def _name(m: Column, stream: Column) -> Column:
 
     given = F.when(female, F.when(cyrillic, item(CYRILLIC_FEMALE, 0)).otherwise(item(GIVEN_FEMALE, 0))).otherwise(F.when(cyrillic, item(CYRILLIC_MALE, 0)).otherwise(item(GIVEN_MALE, 0)))
     parts = F.when(cyrillic, F.concat(*[item(CYRILLIC_SYLLABLES, k) for k in (1, 2, 3, 4)])).otherwise(F.concat(*[item(SYLLABLES, k) for k in (1, 2, 3, 4)]))
+    parts = F.concat(parts, F.when(cyrillic, _wider(stream, turn, CYRILLIC_SYLLABLES)).otherwise(_wider(stream, turn, SYLLABLES)))
     surname = F.initcap(parts)
     return F.concat(title, F.when(F.size(words) > 1, F.concat(given, F.lit(" "), surname)).otherwise(surname))
 
@@ -165,6 +175,8 @@ def surrogate(m: Column, kind: Column, normal: Column, turn: Column, key: str) -
         ),
         ".",
     )
+    label = _wider(s, turn, SYLLABLES)
+    domain = F.when(turn >= PLAIN, F.concat(F.when(host.rlike(r"\p{Ll}"), label).otherwise(F.upper(label)), F.lit("."), domain)).otherwise(domain)
     octets = F.array_join(F.array(*[(_byte(s, F.lit(2 * k)) % 223 + 1).cast("string") for k in range(4)]), ".")
     n = F.length(_digits(m))
     head = _stream_digits(s, n - 1, F.left(_digits(m), F.lit(1)))
@@ -177,8 +189,8 @@ def surrogate(m: Column, kind: Column, normal: Column, turn: Column, key: str) -
         .when(kind == "card", _numbered(m, card))
         .when(kind == "ssn", _numbered(m, _stream_digits(s, F.lit(9))))
         .when(kind == "phone", _numbered(m, _stream_digits(s, F.least(n, F.lit(10)))))
-        .when(kind == "secret", F.when(m.rlike("^[0-9A-F]+$"), upper).when(m.rlike("^[0-9a-f]+$"), hexed).otherwise(_recast(m, s)))
-        .when(kind == "name", _name(m, s))
+        .when(kind == "secret", F.when(m.rlike("^[0-9A-F]+$"), upper).when(m.rlike("^[0-9a-f]+$"), hexed).otherwise(F.concat(_recast(m, s), _wider(s, turn, list("abcdefghijklmnop")))))
+        .when(kind == "name", _name(m, s, turn))
         .otherwise(m)
     )
 
@@ -204,10 +216,9 @@ def entities_of(docs: DataFrame, text_col: str) -> DataFrame:
 
 def exceptions_of(entities: DataFrame, key: str) -> DataFrame:
     """Entities that need a later round: ``kind, normal, turn`` (turn > 0)."""
-    spark = entities.sparkSession
     turns = entities.withColumn("turn", F.lit(0))
     known = entities.select("kind", F.col("normal").alias("s"))
-    for _ in range(ROUNDS):
+    while True:
         made = turns.withColumn("s", surrogate(F.col("m"), F.col("kind"), F.col("normal"), F.col("turn"), key))
         made = written(made.withColumn("s", normal_of(F.col("s"), F.col("kind"))), "surrogates")
         order = Window.partitionBy("kind", "s").orderBy("turn", "normal")
@@ -217,7 +228,6 @@ def exceptions_of(entities: DataFrame, key: str) -> DataFrame:
         if again.isEmpty():
             return made.where("turn > 0").select("kind", "normal", "turn")
         turns = made.drop("s").join(again, ["kind", "normal"], "left").withColumn("turn", F.col("turn") + F.coalesce("again", F.lit(0))).drop("again")
-    raise RuntimeError(f"{spark.sparkContext.appName}: surrogates still collide after {ROUNDS} rounds")
 
 
 def pseudonymize(docs: DataFrame, key: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

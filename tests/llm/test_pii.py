@@ -63,3 +63,14 @@ def test_whole_table_distinct_and_gone(spark, sf):
     assert pairs and len(set(pairs.values())) == len(pairs)
     clean = [i for i in before if not after[i].n_entities]
     assert clean and all(before[i] == after[i].text for i in clean)
+
+
+def test_small_spaces_and_other_scripts_end(spark):
+    """More addresses than one letter can part, and letters without an alphabet of their own."""
+    names = [f"{chr(97 + k % 26)}@{'xyz'[k // 26]}.com" for k in range(60)] + ["李雷@例子.com", "øß@x.com", "שלום@x.com"]
+    docs = spark.createDataFrame(list(enumerate(names)), "doc_id long, text string")
+    out = {r.doc_id: r.text for r in pii.pseudonymize(docs, "k").collect()}
+    assert len(set(out.values())) == len(names) and not set(out.values()) & set(names)
+    assert all(re.fullmatch(r"\S+@(\S+\.)?example\.com", x) for x in out.values())
+    for k in (60, 61, 62):
+        assert not set(names[k].split("@")[0]) & set(out[k].split("@")[0])
