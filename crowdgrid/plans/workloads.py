@@ -4,14 +4,14 @@ from __future__ import annotations
 
 import time as clock
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from crowdgrid.carriers import movers
 from crowdgrid.functions.dct import compress, counts_at, restore_all, truncate
 from crowdgrid.operators.filtering import candidates, dense_cells
 from crowdgrid.operators.histogram import build_tally, count_cells, pack, tally_at
-from crowdgrid.operators.maintain import empty_spectra, maintain, maintenance_cost
+from crowdgrid.operators.maintain import empty_spectra, maintain, maintenance_cost, run_batches
 from crowdgrid.params import PARAMS, DenseQuery, GridSpec, TimeSpec
 from crowdgrid.plans.baselines import cells_only, io_counters
 from crowdgrid.plans.dense import dense_squares, placed, query_by_mean, threshold
@@ -74,7 +74,7 @@ def coef_sweep(spark: SparkSession, sf_dir: str, gs: tuple[int, ...] = (1, 2, 5,
     return spark.createDataFrame(rows, "g int, error_factor double, tenths int, fp_rate double, fn_rate double, fetched long, windows long")
 
 
-def error_factor_sweep(spark: SparkSession, sf_dir: str, gs: tuple[int, ...] = (1, 5, 10, 20), factors: tuple[float, ...] = (0.0, 0.25, 0.5, 0.75, 1.0)) -> DataFrame:
+def error_factor_sweep(spark: SparkSession, sf_dir: str, gs: tuple[int, ...] = (1, 2, 5, 10, 15, 20, 45, 90), factors: tuple[float, ...] = (0.0, 0.25, 0.5, 0.75, 1.0)) -> DataFrame:
     return coef_sweep(spark, sf_dir, gs, (20,), factors)
 
 
@@ -91,19 +91,29 @@ def re_reports(m: DataFrame, rounds: int, update: int) -> DataFrame:
     return out
 
 
-def drift_sweep(spark: SparkSession, sf_dir: str, g: int = 20, rounds: int = 4, steps: int = 4, tenths: int = 20) -> DataFrame:
-    """``tick, fp_rate, fn_rate, carry``: accuracy while spectra are kept up to date by batches, probed after each update interval."""
+def in_batches(reports: DataFrame, size: int) -> DataFrame:
+    """Reports of one round with ``batch_no`` anew: runs of ``size`` in the order of their ticks, then movers.
+
+    Ranks are taken within a tick; the counts of earlier ticks, at most one row for each tick, are added.
+    """
+    ticks = reports.groupBy(F.col("new_m.t_upd").alias("_t")).agg(F.count("*").alias("_n"))
+    before = ticks.select("_t", (F.sum("_n").over(Window.orderBy("_t")) - F.col("_n")).alias("_before"))
+    rank = F.row_number().over(Window.partitionBy("_t").orderBy("mover_id")) - 1
+    ranked = reports.withColumn("_t", F.col("new_m.t_upd")).join(F.broadcast(before), "_t").withColumn("_rank", rank + F.col("_before"))
+    return ranked.withColumn("batch_no", F.floor(F.col("_rank") / size).cast("int")).drop("_t", "_before", "_rank")
+
+
+def drift_sweep(spark: SparkSession, sf_dir: str, g: int = 20, rounds: int = 4, batch: int = 1000, tenths: int = 20) -> DataFrame:
+    """``tick, fp_rate, fn_rate, carry``: accuracy while spectra are kept up to date by batches of updates, probed after each update interval."""
     grid, time = GridSpec(), TimeSpec()
     m = movers(spark, sf_dir, "orders")
     _, full = full_spectra(m, grid, time)
     spectra = written(truncate(full, g), "spectra")
     rows, pairs = [], written(re_reports(m, rounds, time.update), "reports")
     for k in range(rounds):
-        mine = pairs.where(F.col("batch_no") == k)
-        width = time.update // steps
-        for s in range(steps):  # reports arrive in the order of their ticks
-            lo, hi = k * time.update + s * width, k * time.update + (s + 1) * width
-            spectra = written(maintain(spectra, mine.where(F.col("new_m.t_upd").between(lo + 1 - (s == 0), hi - (s == steps - 1))), grid, time, hi - (s == steps - 1), g), "spectra")
+        mine = written(in_batches(pairs.where(F.col("batch_no") == k), batch), "round")
+        last = mine.agg(F.max("batch_no")).first()[0]
+        spectra = run_batches(spectra, mine, grid, time, g, 0 if last is None else last + 1)
         at = (k + 1) * time.update - 1 + 10
         live = pairs.where(F.col("batch_no") == k).select("mover_id", "new_m.*")
         exact = written(count_cells(live, at, grid), "counts")

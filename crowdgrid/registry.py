@@ -566,17 +566,17 @@ def w_fidelity_curve(spark, d):
 
 @query()
 def w_coef_sweep(spark, d):
-    return workloads.coef_sweep(spark, d, (1, 5, 10, 20), (20, 24))
+    return workloads.coef_sweep(spark, d)
 
 
 @query()
 def w_error_factor(spark, d):
-    return workloads.error_factor_sweep(spark, d, (1, 10), (0.0, 0.5, 1.0))
+    return workloads.error_factor_sweep(spark, d)
 
 
 @query()
 def w_drift(spark, d):
-    return workloads.drift_sweep(spark, d, rounds=2, steps=2)
+    return workloads.drift_sweep(spark, d)
 
 
 @query()
@@ -586,7 +586,7 @@ def w_pruning(spark, d):
 
 @query()
 def w_loss(spark, d):
-    return workloads.loss_compare(spark, d, (16, 24, 40))
+    return workloads.loss_compare(spark, d)
 
 
 @query()
