@@ -33,7 +33,7 @@ from crowdgrid.llm.common import utf8_column, words_of, written
 SEGMENT = 1 << 20
 BLOCK_WORDS = 2_000_000
 WINDOW = 10
-INDEX = "docs array<long>, starts array<int>, sizes array<int>, terms array<long>, ends array<int>, places binary"
+INDEX = "docs array<long>, starts array<int>, sizes array<int>, terms array<long>, ends array<int>, places binary, hashes array<long>"
 
 
 def term_key(word: bytes) -> int:
@@ -52,7 +52,7 @@ def build_index(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
 
         number = known.value
 
-        def row(ids: list, sizes: list[int], kept: list[np.ndarray]):
+        def row(ids: list, sizes: list[int], kept: list[np.ndarray], hashes: list[int]):
             size = np.array(sizes, np.int64)
             starts = np.cumsum(size + gap) - size - gap
             term = np.concatenate(kept)
@@ -72,29 +72,31 @@ def build_index(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
                     pa.array([names.tolist()], pa.list_(pa.int64())),
                     pa.array([ends.tolist()], pa.list_(pa.int32())),
                     pa.array([inside[order].astype("<i4").tobytes()], pa.binary()),
+                    pa.array([hashes], pa.list_(pa.int64())),
                 ],
-                names=["docs", "starts", "sizes", "terms", "ends", "places"],
+                names=["docs", "starts", "sizes", "terms", "ends", "places", "hashes"],
             )
 
-        ids, sizes, kept, total = [], [], [], 0
+        ids, sizes, kept, hashes, total = [], [], [], [], 0
         for batch in batches:
-            for i, data in zip(batch.column(0).to_pylist(), utf8_column(batch.column(1)), strict=True):
+            for i, data, mark in zip(batch.column(0).to_pylist(), utf8_column(batch.column(1)), batch.column(2).to_pylist(), strict=True):
                 words = words_of(data)
                 if number is None:
                     term = np.fromiter(map(term_key, words), np.int64, len(words))
                 else:
                     term = np.fromiter(map(number.get, words, repeat(-1)), np.int32, len(words))
                 if total and total + len(words) > SEGMENT:
-                    yield row(ids, sizes, kept)
-                    ids, sizes, kept, total = [], [], [], 0
+                    yield row(ids, sizes, kept, hashes)
+                    ids, sizes, kept, hashes, total = [], [], [], [], 0
                 ids.append(i)
                 sizes.append(len(words))
                 kept.append(term)
+                hashes.append(mark)
                 total += len(words) + gap
         if ids:
-            yield row(ids, sizes, kept)
+            yield row(ids, sizes, kept, hashes)
 
-    return docs.select(F.col(id_col).cast("long"), F.col(text_col)).mapInArrow(segments, INDEX)
+    return docs.select(F.col(id_col).cast("long"), F.col(text_col), F.xxhash64(F.col(text_col))).mapInArrow(segments, INDEX)
 
 
 class Segment:
@@ -139,7 +141,7 @@ def windows_of(items: list[tuple], size: int) -> dict[tuple[int, ...], list[int]
 
 
 def search(index: DataFrame, items: list[tuple], size: int = WINDOW, slop: int = 0) -> DataFrame:
-    """For each indexed document ``doc_id, n_words, hit`` (array of word places that matches cover), ``items`` (their ids, as text)."""
+    """For each indexed document ``doc_id, n_words, hit`` (array of word places that matches cover), ``items`` (their ids, as text), ``text_hash``."""
     found = index.sparkSession.sparkContext.broadcast(list(windows_of(items, size).items()))
     names = [str(i) for i, _ in items]
 
@@ -148,7 +150,7 @@ def search(index: DataFrame, items: list[tuple], size: int = WINDOW, slop: int =
 
         for batch in batches:
             for row in range(batch.num_rows):
-                ids, starts, sizes, terms, ends, places = (batch.column(k)[row].as_py() for k in range(6))
+                ids, starts, sizes, terms, ends, places, hashes = (batch.column(k)[row].as_py() for k in range(7))
                 segment = Segment(terms, ends, places)
                 starts = np.array(starts, np.int64)
                 cover = np.zeros(int(starts[-1]) + sizes[-1] + size + slop + 1, np.int32)
@@ -168,11 +170,12 @@ def search(index: DataFrame, items: list[tuple], size: int = WINDOW, slop: int =
                         pa.array(sizes, pa.int64()),
                         pa.array(held, pa.list_(pa.int32())),
                         pa.array([sorted({names[x] for x in named.get(k, ())}) for k in range(len(ids))], pa.list_(pa.string())),
+                        pa.array(hashes, pa.int64()),
                     ],
-                    names=["doc_id", "n_words", "hit", "items"],
+                    names=["doc_id", "n_words", "hit", "items", "text_hash"],
                 )
 
-    return index.mapInArrow(look, "doc_id long, n_words long, hit array<int>, items array<string>")
+    return index.mapInArrow(look, "doc_id long, n_words long, hit array<int>, items array<string>, text_hash long")
 
 
 def blocks_of(items: DataFrame, id_col: str, text_col: str) -> Iterator[list[tuple]]:
@@ -190,19 +193,19 @@ def blocks_of(items: DataFrame, id_col: str, text_col: str) -> Iterator[list[tup
 
 
 def contamination(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_id: str = "item_id", item_text: str = "text", size: int = WINDOW) -> DataFrame:
-    """Per document: ``doc_id, n_words, n_hit, n_items, items_sha256, contaminated``, and ``hit``, ``items``."""
+    """Per document: ``doc_id, n_words, n_hit, n_items, items_sha256, contaminated``, and ``hit``, ``items``, ``text_hash`` (with the id, a key of the row)."""
     blocks = list(blocks_of(items, item_id, item_text))
     terms = {w for _, text in blocks[0] for w in words_of((text or "").encode("utf-8", "surrogatepass"))} if len(blocks) == 1 else None
     index = written(build_index(docs, id_col, text_col, terms if blocks else set(), size), "index")
     found = search(index, blocks[0] if blocks else [], size)
-    if len(blocks) > 1:  # a row's hits from all blocks meet by its id and length: repeated rows share their (equal) hits
+    if len(blocks) > 1:  # a row's hits from all blocks meet by its id and its text's hash: repeated rows share their (equal) hits
         parts = [found, *(search(index, b, size) for b in blocks[1:])]
         every = parts[0]
         for p in parts[1:]:
             every = every.unionByName(p)
         every = written(every, "hits")
-        merged = every.groupBy("doc_id", "n_words").agg(F.array_sort(F.array_distinct(F.flatten(F.collect_list("hit")))).alias("hit"), F.array_sort(F.array_distinct(F.flatten(F.collect_list("items")))).alias("items"))
-        found = search(index, [], size).select("doc_id", "n_words").join(merged, ["doc_id", "n_words"], "left")
+        merged = every.groupBy(F.col("doc_id").alias("_i"), F.col("text_hash").alias("_h")).agg(F.array_sort(F.array_distinct(F.flatten(F.collect_list("hit")))).alias("hit"), F.array_sort(F.array_distinct(F.flatten(F.collect_list("items")))).alias("items"))
+        found = search(index, [], size).select("doc_id", "n_words", "text_hash").join(merged, F.col("doc_id").eqNullSafe(F.col("_i")) & (F.col("text_hash") == F.col("_h")))
     return found.select(
         "doc_id",
         "n_words",
@@ -212,6 +215,7 @@ def contamination(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", tex
         (F.size("hit") > 0).alias("contaminated"),
         "hit",
         "items",
+        "text_hash",
     )
 
 

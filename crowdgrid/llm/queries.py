@@ -83,7 +83,7 @@ def op9_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     from crowdgrid.llm.decontaminate import contamination
 
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
-    return contamination(docs, table(spark, sf_dir, "benchmark")).drop("hit", "items")
+    return contamination(docs, table(spark, sf_dir, "benchmark")).drop("hit", "items", "text_hash")
 
 
 PII_KEY = "corpus-surrogates-1"
