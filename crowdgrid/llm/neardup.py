@@ -18,8 +18,8 @@ Work, in order:
    similarity (at least ``threshold``) and joined into components. That settles buckets of real copies in linear work;
 3. buckets that still hold more than one component are dealt into blocks of about ``BLOCK`` contents (and ``BLOCK_BYTES``);
    a task gets a pair of blocks and compares signatures. A pair from different components is a candidate if at least
-   ``FLOOR`` of its samples agree; with the bands that finds 99.6 % of the pairs exactly at the threshold and 99.99 % at
-   0.85. Only contents with a candidate come back with their texts; the task then verifies candidates in memory, best
+   ``FLOOR`` of its samples agree; by the binomial that misses 0.02 % of the pairs exactly at the threshold and the bands
+   miss 0.18 %, so 99.8 % of those are found, and 99.98 % at 0.85. Only contents with a candidate come back with their texts; the task then verifies candidates in memory, best
    first, joining components as it goes, and gives out the links that joined two: fewer than its contents, whatever the
    number of candidates. A pair belongs to the first bucket that it shares. The bands come in ``BATCHES``, so most of a
    group is settled before the later ones. No candidate is dropped by a cap.
@@ -42,7 +42,7 @@ from crowdgrid.llm.components import components
 
 SHINGLE, BANDS, ROWS, THRESHOLD = 5, 12, 4, 0.8
 BUCKETS = 1 << 18
-BLOCK, BLOCK_BYTES, FLOOR = 512, 8 << 20, 0.65
+BLOCK, BLOCK_BYTES, FLOOR = 512, 8 << 20, 28 / 48
 STAR_ROUNDS, BATCHES = 2, ((0, 3), (3, BANDS))
 CHUNK = 2048
 

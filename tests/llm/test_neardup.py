@@ -119,3 +119,17 @@ def test_whole_table(spark, sf):
     got = {r.doc_id: r.class_id for r in op2_near_duplicates(spark, sf).collect()}
     wrong = [i for k, (i, _) in enumerate(rows) if got[i] != rows[expect[k]][0]]
     assert len(got) == len(rows) and not wrong
+
+
+def test_floor_keeps_pairs_that_only_few_samples_show():
+    """28 of 48 samples are enough for exact verification, 27 are not."""
+    import pyarrow as pa
+
+    from crowdgrid.llm import neardup
+
+    found = {}
+    for same in (27, 28, 31):
+        sig = [np.arange(48, dtype="<u2"), np.where(np.arange(48) < same, np.arange(48), 99).astype("<u2")]
+        rows = [{"bucket": {"band": 0}, "i": 0, "j": 0, "own": 0, "k": k, "label": {"id": k, "h": k}, "sig": x.tobytes(), "bands": [1] * 12} for k, x in enumerate(sig)]
+        found[same] = len(neardup.agreeing(pa.Table.from_pylist(rows))[1])
+    assert found == {27: 0, 28: 1, 31: 1}
