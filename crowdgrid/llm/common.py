@@ -13,6 +13,7 @@ import os
 import shutil
 import tempfile
 import uuid
+from collections.abc import Callable, Iterator
 
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
@@ -53,6 +54,37 @@ def written(df: DataFrame, what: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+#: Bits of a key filter at most: 16 MB, whatever the number of keys (with more keys it only lets more rows through).
+FILTER_BITS = 1 << 27
+
+
+def with_membership(df: DataFrame, keys: DataFrame, key: str, flag: str = "_maybe") -> DataFrame:
+    """Append ``flag``, false only where the row's ``key`` is surely not in ``keys`` (a table with a column of that name).
+
+    The keys become a bitmap of 32 bits or more for each key, up to FILTER_BITS, in pieces of 4 KB that are broadcast. So a join
+    that concerns few rows moves only these (and some more, by chance), and never the whole table; a null key is a value.
+    """
+    bits = min(FILTER_BITS, max(1 << 15, 1 << (32 * keys.count()).bit_length()))
+    place = lambda c: F.pmod(F.xxhash64(F.lit(17), c), F.lit(bits)) + 1
+    bitmap = keys.select(place(F.col(key)).alias("_p")).groupBy(F.bitmap_bucket_number("_p").alias("_b")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("_p")).alias("_map"))
+    bit = F.bitmap_bit_position(place(F.col(key)))
+    byte = F.conv(F.hex(F.substring("_map", (F.floor(bit / 8) + 1).cast("int"), F.lit(1))), 16, 10).cast("int")
+    held = F.coalesce(F.getbit(byte.cast("long"), F.pmod(bit, F.lit(8)).cast("int")) == 1, F.lit(False))
+    return df.withColumn("_b", F.bitmap_bucket_number(place(F.col(key)))).join(F.broadcast(bitmap), "_b", "left").withColumn(flag, held).drop("_b", "_map")
+
+
+def only_keys(df: DataFrame, keys: DataFrame, key: str) -> DataFrame:
+    """The rows of ``df`` whose ``key`` (not null) is in ``keys``; other rows are left before the shuffle."""
+    return with_membership(df, keys, key).where("_maybe").drop("_maybe").join(keys.select(key).distinct(), key, "left_semi")
+
+
+def without_keys(df: DataFrame, keys: DataFrame, key: str) -> DataFrame:
+    """The rows of ``df`` whose ``key`` is not in ``keys``; only rows that may be in it are shuffled."""
+    marked = with_membership(df, keys, key)
+    rest = marked.where("_maybe").drop("_maybe").join(keys.select(key).distinct(), key, "left_anti")
+    return marked.where("not _maybe").drop("_maybe").unionByName(rest.select(*df.columns))
+
+
 def release(spark: SparkSession) -> None:
     """Let Spark delete the shuffle files of plans that nothing refers to any more."""
     gc.collect()
@@ -139,3 +171,56 @@ def utf8_column(column) -> list[bytes]:
     import pyarrow as pa
 
     return [x or b"" for x in column.cast(pa.binary()).to_pylist()]
+
+
+SLICE_BYTES = 4 << 20
+
+
+def sliced(batches: Iterator, *at: int, limit: int = SLICE_BYTES) -> Iterator:
+    """The batches in slices whose columns ``at`` (text or binary) hold about ``limit`` bytes at most; a longer value is a slice of its own."""
+    import pyarrow as pa
+    import pyarrow.compute as pc
+
+    for batch in batches:
+        size = np.zeros(batch.num_rows, np.int64)
+        for k in at:
+            size += pc.fill_null(pc.binary_length(batch.column(k).cast(pa.binary())), 0).to_numpy(zero_copy_only=False)
+        total, start = np.cumsum(size), 0
+        while start < batch.num_rows:
+            end = max(start + 1, int(np.searchsorted(total, (total[start - 1] if start else 0) + limit, "right")))
+            yield batch.slice(start, end - start)
+            start = end
+
+
+def by_runs(df: DataFrame, keys: list[str], schema: str, make: Callable, then: tuple[str, ...] = ()) -> DataFrame:
+    """``make(table)`` (an Arrow table of ``schema``, or None) for all rows of each value of ``keys``, sorted by ``then``.
+
+    The rows are dealt by the keys and sorted, and a task holds one run at a time; callers bound the runs. Unlike a grouped
+    map, many small groups share one batch.
+    """
+
+    def walk(batches: Iterator) -> Iterator:
+        import pyarrow as pa
+
+        held, last = [], None
+
+        def done():
+            out = make(pa.Table.from_batches(held).combine_chunks())
+            return out.to_batches() if out is not None else ()
+
+        for batch in batches:
+            names = list(zip(*(batch.column(k).to_pylist() for k in keys), strict=True))
+            start = 0
+            for at, name in enumerate(names):
+                if name != last:
+                    if at > start:
+                        held.append(batch.slice(start, at - start))
+                    if held:
+                        yield from done()
+                    held, last, start = [], name, at
+            if len(names) > start:
+                held.append(batch.slice(start))
+        if held:
+            yield from done()
+
+    return df.repartition(*keys).sortWithinPartitions(*keys, *then).mapInArrow(walk, schema)

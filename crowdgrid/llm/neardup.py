@@ -13,17 +13,21 @@ quantile tables. Texts that share a band are candidates.
 Work, in order:
 
 1. texts with equal words are one content (its representative is the least row key);
-2. in each bucket (band and key), every content is paired with the least one. A content keeps the partner that it meets in
-   most buckets, at most one in each of ``STAR_ROUNDS`` rounds; these pairs are verified by exact weighted Jaccard
-   similarity (at least ``threshold``) and joined into components. That settles buckets of real copies in linear work;
-3. buckets that still hold more than one component are dealt into blocks of about ``BLOCK`` contents (and ``BLOCK_BYTES``);
-   a task gets a pair of blocks and compares signatures. A pair from different components is a candidate if at least
-   ``FLOOR`` of its samples agree; by the binomial that misses 0.02 % of the pairs exactly at the threshold and the bands
-   miss 0.18 %, so 99.8 % of those are found, and 99.98 % at 0.85. Only contents with a candidate come back with their texts; the task then verifies candidates in memory, best
-   first, joining components as it goes, and gives out the links that joined two: fewer than its contents, whatever the
-   number of candidates. A pair belongs to the first bucket that it shares. The bands come in ``BATCHES``, so most of a
+2. contents that meet in buckets (band and key), directly or over others, form a *region*; no candidate leaves it. Only the
+   texts of contents in a region are fetched, and each is sent once;
+3. a region of at most ``BLOCK`` contents and ``BLOCK_BYTES`` is settled by one task in memory: of the pairs that share a
+   band, those with ``FLOOR`` equal samples are verified by exact weighted Jaccard similarity (at least ``threshold``), best
+   first, leaving out pairs that are joined already;
+4. a larger region is taken apart. In ``STAR_ROUNDS`` rounds each content is verified against the head (least content) of
+   the bucket that it shares most with one, in groups of ``PART`` contents. That settles real copies in linear work. In each
+   bucket, contents that are still apart from its head's component are compared by signatures with all of the bucket, in
+   blocks; those of the head's component aren't compared among each other. Contents with candidates come back with their texts
+   and are verified as above. A pair belongs to the first band that it shares; the bands come in ``BATCHES``, so most of a
    group is settled before the later ones. No candidate is dropped by a cap.
 
+By the binomial ``FLOOR`` misses 0.02 % of the pairs exactly at the threshold and the bands miss 0.18 %, so 99.8 % of those
+are found, and 99.98 % at 0.85.
+
 Edge cases: a null text is a class of its own; texts without words are one class if they are equal; repeated rows share a
 class; null ids are kept; an empty table gives no rows. The class id is the least id of the class.
 """
@@ -37,13 +41,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from xxhash import xxh3_128_digest
 
-from crowdgrid.llm.common import mix64, release, utf8_column, window_hashes, with_row_key, word_hashes, words_of, written
+from crowdgrid.llm.common import by_runs, mix64, only_keys, release, sliced, utf8_column, window_hashes, with_row_key, word_hashes, words_of, written
 from crowdgrid.llm.components import components
 
 SHINGLE, BANDS, ROWS, THRESHOLD = 5, 12, 4, 0.8
 BUCKETS = 1 << 18
-BLOCK, BLOCK_BYTES, FLOOR = 512, 8 << 20, 28 / 48
-STAR_ROUNDS, BATCHES = 2, ((0, 3), (3, BANDS))
+BLOCK, BLOCK_BYTES, FLOOR = 2048, 16 << 20, 28 / 48
+STAR_ROUNDS, PART, BATCHES = 2, 256, ((0, 3), (3, BANDS))
 CHUNK = 2048
 
 
@@ -105,8 +109,12 @@ def shingle_weights(words: np.ndarray, idf: np.ndarray) -> tuple[np.ndarray, np.
 
 
 def weighted_jaccard(a: tuple[np.ndarray, np.ndarray], b: tuple[np.ndarray, np.ndarray]) -> float:
-    shared, i, j = np.intersect1d(a[0], b[0], assume_unique=True, return_indices=True)
-    least = float(np.minimum(a[1][i], b[1][j]).sum(dtype=np.float64))
+    if len(a[0]) > len(b[0]):
+        a, b = b, a
+    least = 0.0
+    if len(a[0]):
+        at = np.minimum(np.searchsorted(b[0], a[0]), len(b[0]) - 1)
+        least = float(np.minimum(a[1], b[1][at])[b[0][at] == a[0]].sum(dtype=np.float64))
     whole = float(a[1].sum(dtype=np.float64)) + float(b[1].sum(dtype=np.float64)) - least
     return least / whole if whole else 1.0
 
@@ -119,7 +127,7 @@ def inverse_frequencies(docs: DataFrame, text_col: str) -> np.ndarray:
 
         seen = np.zeros(BUCKETS, np.int64)
         n = 0
-        for batch in batches:
+        for batch in sliced(batches, 0):
             for data in utf8_column(batch.column(0)):
                 h = word_hashes(data) & np.uint64(BUCKETS - 1)
                 seen[np.unique(h).astype(np.int64)] += 1
@@ -136,54 +144,105 @@ def inverse_frequencies(docs: DataFrame, text_col: str) -> np.ndarray:
 
 
 def signatures(keyed: DataFrame, text_col: str, idf) -> DataFrame:
-    """``k, content`` (16 bytes; null for null text), ``bands`` (array<long>), ``sig`` (16 bits of each sample), ``size`` (bytes)."""
+    """``k, content`` (16 bytes; null for null text), ``sig`` (16 bits of each sample; empty without words), ``size`` (bytes)."""
 
     def sign(batches: Iterator) -> Iterator:
         import pyarrow as pa
 
         weights = idf.value
-        for batch in batches:
-            content, bands, sig, size = [], [], [], []
+        for batch in sliced(batches, 1):
+            content, sig, size = [], [], []
             valid = batch.column(1).is_valid().to_pylist()
             for data, ok in zip(utf8_column(batch.column(1)), valid, strict=True):
                 words = words_of(data)
                 size.append(len(data))
                 content.append((xxh3_128_digest(b" ".join(words) if words else b"\0" + data)) if ok else None)
-                if words:
-                    ids = sample(*shingle_weights(word_hashes(data), weights))
-                    key = np.arange(1, BANDS + 1, dtype=np.uint64)
-                    for k in range(ROWS):
-                        key = mix64(key * np.uint64(0x9E3779B97F4A7C15) + ids[k::ROWS])
-                    bands.append(key.view(np.int64).tolist())
-                    sig.append((ids & np.uint64(0xFFFF)).astype("<u2").tobytes())
-                else:
-                    bands.append([])
-                    sig.append(b"")
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(content, pa.binary()), pa.array(bands, pa.list_(pa.int64())), pa.array(sig, pa.binary()), pa.array(size, pa.int64())], names=["k", "content", "bands", "sig", "size"])
+                sig.append((sample(*shingle_weights(word_hashes(data), weights)) & np.uint64(0xFFFF)).astype("<u2").tobytes() if words else b"")
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(content, pa.binary()), pa.array(sig, pa.binary()), pa.array(size, pa.int64())], names=["k", "content", "sig", "size"])
 
     kind = keyed.schema["k"].dataType.simpleString()
-    return keyed.select("k", text_col).mapInArrow(sign, f"k {kind}, content binary, bands array<long>, sig binary, size long")
+    return keyed.select("k", text_col).mapInArrow(sign, f"k {kind}, content binary, sig binary, size long")
+
+
+def buckets_of(contents: DataFrame) -> DataFrame:
+    """``bucket, k, size, a``: contents of buckets with several, and the bucket's head ``a`` (its least content). A band's key is its samples."""
+    bands = F.transform(F.sequence(F.lit(0), F.lit(BANDS - 1)), lambda b: F.substring("sig", b * (2 * ROWS) + 1, F.lit(2 * ROWS)))
+    banded = contents.where(F.octet_length("sig") > 0).select("k", "size", F.posexplode(bands).alias("band", "key")).select(F.struct("band", "key").alias("bucket"), "k", "size")
+    heads = banded.groupBy("bucket").agg(F.min("k").alias("a"), F.count("*").alias("n")).where("n > 1").select("bucket", "a")
+    return banded.join(heads, "bucket")
+
+
+def _bands(sig: np.ndarray) -> np.ndarray:
+    return np.ascontiguousarray(sig).view("<u8") if ROWS == 4 else sig.reshape(len(sig), BANDS, ROWS)
+
+
+def _signature_rows(column) -> np.ndarray:
+    return np.frombuffer(b"".join(column.to_pylist()), "<u2").reshape(len(column), -1)
+
+
+def agreement(sig: np.ndarray, left: np.ndarray, right: np.ndarray) -> np.ndarray:
+    """Equal samples of each row of ``left`` with each of ``right``."""
+    same = np.zeros((len(left), len(right)), np.int16)
+    for c in range(sig.shape[1]):
+        same += sig[left, c][:, None] == sig[right, c][None, :]
+    return same
 
 
-def verified(pairs: DataFrame, texts: DataFrame, idf, threshold: float) -> DataFrame:
-    """``a, b, similarity`` of the pairs that reach the threshold. Rows come sorted by ``a``, whose shingles are kept between rows."""
-    joined = pairs.join(texts.select(F.col("k").alias("b"), F.col("text").alias("b_text")), "b").join(texts.select(F.col("k").alias("a"), F.col("text").alias("a_text")), "a").select("a", "b", "a_text", "b_text")
+def joined(x: np.ndarray, y: np.ndarray, same: np.ndarray, parent: list[int], of: list[int], texts: list[bytes], idf: np.ndarray, threshold: float) -> list[tuple[int, int, float]]:
+    """Verify the candidates, best first; ``parent`` holds components, ``of`` a row's. Returns the links that joined two."""
+    vectors, links = {}, []
 
-    def compare(batches: Iterator) -> Iterator:
+    def root(c: int) -> int:
+        while parent[c] != c:
+            parent[c] = c = parent[parent[c]]
+        return c
+
+    def vector(n: int):
+        if n not in vectors:
+            v = shingle_weights(word_hashes(texts[n]), idf)
+            vectors[n] = v, float(v[1].sum(dtype=np.float64))
+        return vectors[n]
+
+    for t in np.argsort(-same, kind="stable").tolist():
+        a, b = int(x[t]), int(y[t])
+        p, q = root(of[a]), root(of[b])
+        if p == q:
+            continue
+        (u, m), (v, n) = vector(a), vector(b)
+        if min(m, n) >= (threshold - 1e-6) * max(m, n) and (s := weighted_jaccard(u, v)) >= threshold - 1e-9:
+            parent[max(p, q)] = min(p, q)
+            links.append((a, b, s))
+    for n in range(len(parent)):
+        parent[n] = root(n)
+    return links
+
+
+def region_classes(rows: DataFrame, idf, threshold: float) -> DataFrame:
+    """``node, label`` of whole regions (``region, k, sig, text``); the label is the least content that it is linked with, over others."""
+
+    def settle(table):
         import pyarrow as pa
 
-        weights, last, held = idf.value, None, None
-        for batch in batches:
-            out = []
-            for a, b in zip(utf8_column(batch.column(2)), utf8_column(batch.column(3)), strict=True):
-                if a != last:
-                    last, held = a, shingle_weights(word_hashes(a), weights)
-                out.append(weighted_jaccard(held, shingle_weights(word_hashes(b), weights)))
-            keep = pa.array([x >= threshold - 1e-9 for x in out])
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(out, pa.float64())], names=["a", "b", "similarity"]).filter(keep)
+        sig = _signature_rows(table.column("sig"))
+        bands, n = _bands(sig), len(sig)
+        xs, ys, counts = [], [], []
+        for start in range(0, n, 512):
+            left, right = np.arange(start, min(n, start + 512)), np.arange(start, n)
+            same = agreement(sig, left, right)
+            ok = (same >= FLOOR * sig.shape[1]) & (left[:, None] < right[None, :])
+            i, j = np.nonzero(ok)
+            i, j, same = left[i], right[j], same[i, j]
+            shares = np.concatenate([(bands[i[k : k + 65536]] == bands[j[k : k + 65536]]).any(1) for k in range(0, len(i), 65536)]) if len(i) else np.zeros(0, bool)
+            xs.append(i[shares])
+            ys.append(j[shares])
+            counts.append(same[shares])
+        parent = list(range(n))
+        joined(np.concatenate(xs), np.concatenate(ys), np.concatenate(counts), parent, list(range(n)), utf8_column(table.column("text")), idf.value, threshold)
+        k = table.column("k").combine_chunks()
+        return pa.table({"node": k, "label": k.take(pa.array(parent, pa.int64()))})
 
-    kind = pairs.schema["a"].dataType.simpleString()
-    return joined.mapInArrow(compare, f"a {kind}, b {kind}, similarity double")
+    kind = rows.schema["k"].dataType.simpleString()
+    return by_runs(rows.select("region", "k", "sig", "text"), ["region"], f"node {kind}, label {kind}", settle, ("k",))
 
 
 def star_pairs(votes: DataFrame, labels: DataFrame | None, tried: DataFrame | None) -> DataFrame:
@@ -195,29 +254,54 @@ def star_pairs(votes: DataFrame, labels: DataFrame | None, tried: DataFrame | No
     return votes.groupBy("b").agg(F.max(F.struct("n", "a")).alias("best")).select("best.a", "b")
 
 
+def star_links(pairs: DataFrame, texts: DataFrame, idf, threshold: float) -> DataFrame:
+    """``a, b, similarity`` of the pairs that reach the threshold. A head is sent once to each part of about PART partners, these once."""
+
+    def compare(table):
+        import pyarrow as pa
+
+        texts = utf8_column(table.column("text"))
+        head = shingle_weights(word_hashes(texts[0]), idf.value)
+        found = [weighted_jaccard(head, shingle_weights(word_hashes(x), idf.value)) for x in texts[1:]]
+        keep = [n + 1 for n, x in enumerate(found) if x >= threshold - 1e-9]
+        if not keep:
+            return None
+        return pa.table({"a": table.column("a").take(pa.array(keep)), "b": table.column("k").take(pa.array(keep)), "similarity": pa.array([found[n - 1] for n in keep], pa.float64())})
+
+    kind = pairs.schema["a"].dataType.simpleString()
+    parts = pairs.groupBy("a").agg(F.ceil(F.count("*") / PART).alias("parts"))
+    dealt = pairs.join(parts, "a").select("a", F.pmod(F.xxhash64("b"), F.col("parts")).alias("part"), F.lit(1).alias("role"), F.col("b").alias("k"))
+    heads = parts.select("a", F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)).alias("part"), F.lit(0).alias("role"), F.col("a").alias("k"))
+    return by_runs(dealt.unionByName(heads).join(texts, "k").select("a", "part", "role", "k", "text"), ["a", "part"], f"a {kind}, b {kind}, similarity double", compare, ("role", "k"))
+
+
 def block_pairs(crowded: DataFrame, labels: DataFrame, contents: DataFrame) -> DataFrame:
-    """``bucket, i, j, own, k, label, sig, bands``: the contents of buckets with several components, once in each pair of blocks."""
-    named = crowded.join(labels.withColumnRenamed("node", "k"), "k", "left").select("bucket", "k", "size", F.coalesce("label", "k").alias("label"))
-    blocks = F.ceil(F.greatest(F.count("*") / BLOCK, F.sum("size") / BLOCK_BYTES, F.lit(1.0))).cast("int")
-    open_buckets = named.groupBy("bucket").agg(blocks.alias("nb"), F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi").select("bucket", "nb")
-    dealt = named.join(open_buckets, "bucket").withColumn("own", F.pmod(F.xxhash64("k"), F.col("nb").cast("long")).cast("int"))
-    held = dealt.select("bucket", "k", "label", "own", "nb").join(contents.select("k", "sig", "bands"), "k")
-    paired = held.select("*", F.explode(F.sequence(F.lit(0), F.col("nb") - 1)).alias("other"))
-    return paired.select("bucket", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "k", "label", "sig", "bands")
+    """``bucket, i, j, own, k, label, sig``: the contents of buckets with several components, once in each pair of blocks.
+
+    The first blocks hold contents apart from the head's component; a pair of blocks has at least one of these.
+    """
+    own = labels.withColumnRenamed("node", "k")
+    heads = crowded.where(F.col("k") == F.col("a")).select("bucket", "k").join(own, "k", "left").select("bucket", F.coalesce("label", "k").alias("head"))
+    named = crowded.join(own, "k", "left").select("bucket", "k", "size", F.coalesce("label", "k").alias("label")).join(heads, "bucket").withColumn("apart", F.col("label") != F.col("head"))
+    blocks = lambda c: F.ceil(F.greatest(F.sum(c.cast("int")) / BLOCK, F.sum(F.when(c, F.col("size")).otherwise(0)) / BLOCK_BYTES)).cast("int")
+    open_buckets = named.groupBy("bucket").agg(blocks(F.col("apart")).alias("na"), blocks(~F.col("apart")).alias("nh")).where("na > 0")
+    deal = lambda n: F.pmod(F.xxhash64("k"), F.greatest(n, F.lit(1)).cast("long")).cast("int")
+    dealt = named.join(open_buckets, "bucket").withColumn("own", F.when(F.col("apart"), deal(F.col("na"))).otherwise(F.col("na") + deal(F.col("nh"))))
+    held = dealt.select("bucket", "k", "label", "own", F.when(F.col("apart"), F.col("na") + F.col("nh")).otherwise(F.col("na")).alias("n")).join(contents.select("k", "sig"), "k")
+    paired = held.select("*", F.explode(F.sequence(F.lit(0), F.col("n") - 1)).alias("other"))
+    return paired.select("bucket", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "k", "label", "sig")
 
 
 def agreeing(table) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """Of one pair of blocks: each row's component number, and the candidates' rows and agreement."""
-    sig = np.frombuffer(b"".join(table.column("sig").to_pylist()), "<u2").reshape(table.num_rows, -1)
-    bands = np.array(table.column("bands").to_pylist(), np.int64)
+    sig = _signature_rows(table.column("sig"))
+    bands = _bands(sig)
     own, i, j = table.column("own").to_numpy(), table.column("i")[0].as_py(), table.column("j")[0].as_py()
     labels = [(x["id"], x["h"]) for x in table.column("label").to_pylist()]
     number = {x: n for n, x in enumerate(dict.fromkeys(labels))}
     label = np.array([number[x] for x in labels])
     left, right = np.flatnonzero(own == i), np.flatnonzero(own == j)
-    same = np.zeros((len(left), len(right)), np.int16)
-    for c in range(sig.shape[1]):
-        same += sig[left, c][:, None] == sig[right, c][None, :]
+    same = agreement(sig, left, right)
     ok = (same >= FLOOR * sig.shape[1]) & (label[left][:, None] != label[right][None, :])
     for c in range(table.column("bucket")[0].as_py()["band"]):  # pairs of an earlier bucket
         ok &= bands[left, c][:, None] != bands[right, c][None, :]
@@ -232,10 +316,10 @@ def with_candidates(paired: DataFrame) -> DataFrame:
 
     def keep(table):
         _, x, y, _ = agreeing(table)
-        return table.take(np.union1d(x, y))
+        return table.take(np.union1d(x, y)) if len(x) else None
 
     kinds = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in paired.schema)
-    return paired.groupBy("bucket", "i", "j").applyInArrow(keep, kinds)
+    return by_runs(paired, ["bucket", "i", "j"], kinds, keep)
 
 
 def settled_links(candidates: DataFrame, texts: DataFrame, idf, threshold: float) -> DataFrame:
@@ -245,61 +329,58 @@ def settled_links(candidates: DataFrame, texts: DataFrame, idf, threshold: float
         import pyarrow as pa
 
         label, x, y, same = agreeing(table)
-        parent = list(range(int(label.max()) + 1))
-        texts, vectors, links = utf8_column(table.column("text")), {}, []
-
-        def root(c: int) -> int:
-            while parent[c] != c:
-                parent[c] = c = parent[parent[c]]
-            return c
-
-        def vector(n: int):
-            if n not in vectors:
-                vectors[n] = shingle_weights(word_hashes(texts[n]), idf.value)
-            return vectors[n]
-
-        for t in np.argsort(-same, kind="stable").tolist():
-            p, q = root(label[x[t]]), root(label[y[t]])
-            if p != q and (s := weighted_jaccard(vector(x[t]), vector(y[t]))) >= threshold - 1e-9:
-                parent[q] = p
-                links.append((x[t], y[t], s))
+        links = joined(x, y, same, list(range(int(label.max()) + 1)), label.tolist(), utf8_column(table.column("text")), idf.value, threshold)
+        if not links:
+            return None
         k = table.column("k").combine_chunks()
-        a, b, s = zip(*links, strict=True) if links else ((), (), ())
+        a, b, s = zip(*links, strict=True)
         return pa.table({"a": k.take(pa.array(a, pa.int64())), "b": k.take(pa.array(b, pa.int64())), "similarity": pa.array(s, pa.float64())})
 
     kind = candidates.schema["k"].dataType.simpleString()
-    return candidates.join(texts, "k").groupBy("bucket", "i", "j").applyInArrow(settle, f"a {kind}, b {kind}, similarity double")
+    return by_runs(candidates.join(texts, "k").select(*candidates.columns, "text"), ["bucket", "i", "j"], f"a {kind}, b {kind}, similarity double", settle)
 
 
-def texts_of(keyed: DataFrame, keys: DataFrame) -> DataFrame:
-    """The texts of the keys ``k``, once each."""
-    return keyed.join(keys.select("k").distinct(), "k", "left_semi").dropDuplicates(["k"])
-
-
-def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshold: float = THRESHOLD) -> DataFrame:
-    """Per row: ``k`` (id and text hash) and ``class_k``, the least key of its class."""
-    spark = docs.sparkSession
-    keyed = with_row_key(docs.select(F.col(id_col), F.col(text_col)), id_col, text_col, "k").select("k", F.col(text_col).alias("text"))
-    idf = spark.sparkContext.broadcast(inverse_frequencies(keyed, "text"))
-    signed = written(signatures(keyed, "text", idf), "signatures")
-    contents = written(signed.where("content is not null").groupBy("content").agg(F.min(F.struct("k", "bands", "sig", "size")).alias("r")).select("content", "r.*"), "contents")
-    banded = contents.select("k", "size", F.posexplode("bands").alias("band", "key")).select(F.struct("band", "key").alias("bucket"), "k", "size")
-    heads = banded.groupBy("bucket").agg(F.min("k").alias("a"), F.count("*").alias("n")).where("n > 1").select("bucket", "a")
-    crowded = written(banded.join(heads, "bucket"), "buckets")
+def large_region_links(crowded: DataFrame, contents: DataFrame, texts: DataFrame, idf, threshold: float) -> DataFrame:
+    """``node, label`` of the contents of large regions that have a link: stars first, then blocks of what is still apart."""
+    spark = crowded.sparkSession
     votes = written(crowded.where("k <> a").groupBy("a", F.col("k").alias("b")).agg(F.count("*").alias("n")), "votes")
     links = tried = labels = None
     for _ in range(STAR_ROUNDS):
         pairs = written(star_pairs(votes, labels, tried), "pairs")
-        found = written(verified(pairs, texts_of(keyed, pairs.select(F.explode(F.array("a", "b")).alias("k"))), idf, threshold), "links")
+        found = written(star_links(pairs, texts, idf, threshold), "links")
         links, tried = (found, pairs) if links is None else (links.unionByName(found), tried.unionByName(pairs))
         labels = components(links)
         release(spark)
     for first, end in BATCHES:
         part = crowded.where((F.col("bucket.band") >= first) & (F.col("bucket.band") < end))
         left = written(with_candidates(block_pairs(part, labels, contents)), "candidates")
-        release(spark)
-        links = links.unionByName(written(settled_links(left, texts_of(keyed, left), idf, threshold), "links"))
+        links = links.unionByName(written(settled_links(left, texts, idf, threshold), "links"))
         labels = components(links)
         release(spark)
+    return labels
+
+
+def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshold: float = THRESHOLD) -> DataFrame:
+    """Per row: ``k`` (id and text hash) and ``class_k``, the least key of its class."""
+    spark = docs.sparkSession
+    keyed = with_row_key(docs.select(F.col(id_col), F.col(text_col)), id_col, text_col, "k").select("k", F.col(text_col).alias("text"))
+    idf = spark.sparkContext.broadcast(inverse_frequencies(keyed, "text"))
+    signed = written(signatures(keyed, "text", idf), "signatures")
+    contents = written(signed.where("content is not null").groupBy("content").agg(F.min(F.struct("k", "sig", "size")).alias("r")).select("content", "r.*"), "contents")
+    crowded = written(buckets_of(contents), "buckets")
+    release(spark)
+    regions = components(crowded.where("k <> a").select("a", F.col("k").alias("b")).distinct())
+    members = regions.select(F.col("node").alias("k"), F.col("label").alias("region")).join(contents.select("k", "sig", "size"), "k")
+    sizes = members.groupBy("region").agg(F.count("*").alias("n"), F.sum("size").alias("bytes"))
+    large = (F.col("n") > BLOCK) | (F.col("bytes") > BLOCK_BYTES)
+    members = written(members.join(sizes, "region").select("k", "region", "sig", large.alias("large")), "regions")
+    texts = written(only_keys(keyed, members.select("k"), "k").groupBy("k").agg(F.min("text").alias("text")), "texts")
+    release(spark)
+    labels = region_classes(members.where("not large").join(texts, "k"), idf, threshold)
+    if not members.where("large").isEmpty():
+        wide = written(crowded.join(members.where("large").select("k"), "k", "left_semi"), "buckets")
+        labels = written(labels, "labels").unionByName(large_region_links(wide, contents, texts, idf, threshold))
+    labels = written(labels.where("node <> label"), "labels")
+    release(spark)
     classes = contents.select("content", "k").join(labels.withColumnRenamed("node", "k"), "k", "left").select("content", F.coalesce("label", "k").alias("class_k"))
     return signed.select("k", "content").join(classes, "content", "left").select("k", F.coalesce("class_k", "k").alias("class_k"))

@@ -1,6 +1,8 @@
 import random
 
 import numpy as np
+import pytest
+from pyspark.sql import functions as F
 
 from crowdgrid.llm import neardup as n
 from crowdgrid.llm.common import word_hashes
@@ -63,7 +65,8 @@ def test_components(spark):
     assert components(spark.createDataFrame([], "a long, b long")).count() == 0
 
 
-def test_classes_against_brute_force(spark):
+@pytest.mark.parametrize("block", [None, 7])
+def test_classes_against_brute_force(spark, monkeypatch, block):
     rng = random.Random(2)
     text = lambda m: " ".join(f"w{rng.randrange(4000)}" for _ in range(m))
 
@@ -79,8 +82,10 @@ def test_classes_against_brute_force(spark):
     docs = spark.createDataFrame(rows, "doc_id long, text string")
     idf = n.inverse_frequencies(docs, "text")
     expect = brute(rows, idf)
+    if block:  # regions larger than this go through stars and blocks
+        monkeypatch.setattr(n, "BLOCK", block)
     got = {}
-    for r in n.near_duplicates(docs).collect():
+    for r in n.near_duplicates(docs.withColumn("k", F.lit(1)).withColumn("label", F.lit("x"))).collect():
         got.setdefault(r.k.id, r.class_k)
     for k, (i, _) in enumerate(rows):
         for m in range(k):
@@ -94,15 +99,16 @@ def test_chained_bucket_is_settled(spark, monkeypatch):
     key = lambda k: (k, 0)
     sig = lambda k: np.full(48, k, "<u2").tobytes()
     same = {3: 9, 4: 9, 6: 9}
-    contents = [(key(k), sig(same.get(k, k)), [1, k]) for k in range(1, 8)] + [(key(k), sig(1), [k, 2]) for k in (8, 9)] + [(key(k), sig(3), [9, 7]) for k in (20, 21)]
-    crowded = [((0, 1), key(k), 50) for k in range(1, 8)] + [((1, 2), key(k), 50) for k in (8, 9)] + [((1, 7), key(k), 50) for k in (20, 21)]  # the first shared bucket of 20 and 21 is another
+    contents = [(key(k), sig(same.get(k, k))) for k in range(1, 8)] + [(key(k), sig(1)) for k in (8, 9)] + [(key(k), sig(3)) for k in (20, 21)]
+    crowded = [((0, 1), key(k), 50, key(1)) for k in range(1, 8)] + [((0, 2), key(k), 50, key(8)) for k in (8, 9)] + [((1, 7), key(k), 50, key(20)) for k in (20, 21)]  # the first shared bucket of 20 and 21 is another
     labels = [(key(2), key(1)), (key(1), key(1)), (key(8), key(8)), (key(9), key(8))]
     kind = "struct<id:long,h:long>"
     paired = n.block_pairs(
-        spark.createDataFrame(crowded, f"bucket struct<band:int,key:long>, k {kind}, size long"),
+        spark.createDataFrame(crowded, f"bucket struct<band:int,key:long>, k {kind}, size long, a {kind}"),
         spark.createDataFrame(labels, f"node {kind}, label {kind}"),
-        spark.createDataFrame(contents, f"k {kind}, sig binary, bands array<long>"),
+        spark.createDataFrame(contents, f"k {kind}, sig binary"),
     )
+    assert not paired.where("bucket.key = 2").count()  # all of the head's component
     left = n.with_candidates(paired)
     assert {r.k.id for r in left.collect()} == {3, 4, 6}
     idf = spark.sparkContext.broadcast(np.ones(n.BUCKETS, np.float32))
@@ -130,6 +136,6 @@ def test_floor_keeps_pairs_that_only_few_samples_show():
     found = {}
     for same in (27, 28, 31):
         sig = [np.arange(48, dtype="<u2"), np.where(np.arange(48) < same, np.arange(48), 99).astype("<u2")]
-        rows = [{"bucket": {"band": 0}, "i": 0, "j": 0, "own": 0, "k": k, "label": {"id": k, "h": k}, "sig": x.tobytes(), "bands": [1] * 12} for k, x in enumerate(sig)]
+        rows = [{"bucket": {"band": 0}, "i": 0, "j": 0, "own": 0, "k": k, "label": {"id": k, "h": k}, "sig": x.tobytes()} for k, x in enumerate(sig)]
         found[same] = len(neardup.agreeing(pa.Table.from_pylist(rows))[1])
     assert found == {27: 0, 28: 1, 31: 1}
