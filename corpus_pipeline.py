@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from crowdgrid.llm.common import table, with_row_key, written
+from crowdgrid.llm.common import table, with_membership, with_row_key, without_keys, written
 from crowdgrid.llm.decontaminate import contamination
 from crowdgrid.llm.langid import identify
 from crowdgrid.llm.neardup import near_duplicates
@@ -24,15 +24,23 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def one_of_each(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each near-duplicate class stays: the one with the least id (of repeated rows, one)."""
-    kept = near_duplicates(docs).where("k = class_k").select("k").distinct()
-    return with_row_key(docs, "doc_id", "text", "k").join(kept, "k", "left_semi").dropDuplicates(["k"]).select(*docs.columns)
+    """One document of each near-duplicate class stays: the one with the least id (of repeated rows, one).
+
+    Only rows that go, or are repeated, are shuffled. Null texts stay, each id once; an empty table stays empty.
+    """
+    classes = written(near_duplicates(docs), "classes")
+    keyed = with_row_key(docs, "doc_id", "text", "_row_key")
+    gone = classes.where("k <> class_k").select(F.col("k").alias("_row_key"))
+    repeated = classes.groupBy(F.col("k").alias("_row_key")).count().where("count > 1").select("_row_key")
+    left = with_membership(without_keys(keyed, gone, "_row_key"), repeated, "_row_key", "_repeated")
+    return left.where("not _repeated").unionByName(left.where("_repeated").dropDuplicates(["_row_key"])).select(*docs.columns)
 
 
 def clean_of_tests(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that hold a window of a benchmark item go."""
-    hit = contamination(docs, table(spark, sf_dir, "benchmark")).where("contaminated").select("doc_id", "text_hash").distinct()
-    return docs.join(hit, docs["doc_id"].eqNullSafe(hit["doc_id"]) & (F.xxhash64(docs["text"]) == hit["text_hash"]), "left_anti").select(*docs.columns)
+    """Documents that hold a window of a benchmark item go; null texts, null ids and rows that only share an id stay."""
+    found = written(contamination(docs, table(spark, sf_dir, "benchmark")).where("contaminated").select("doc_id", "text_hash"), "contaminated")
+    hit = found.select(F.struct(F.col("doc_id").cast(docs.schema["doc_id"].dataType).alias("id"), F.col("text_hash").alias("h")).alias("_row_key"))
+    return without_keys(with_row_key(docs, "doc_id", "text", "_row_key"), hit, "_row_key").select(*docs.columns)
 
 
 def surrogates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
