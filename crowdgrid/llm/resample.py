@@ -4,16 +4,20 @@ Features are a text's words and word pairs, hashed into ``BUCKETS`` buckets. Two
 (texts labelled good) and the raw corpus's (all texts), each a distribution over buckets from summed counts with additive
 smoothing. A text's log weight is the sum over its features of ``ln target - ln raw``. Sampling without replacement in
 proportion to the weights takes the k texts with the largest ``log weight + Gumbel noise``; the noise comes from a keyed
-hash of the row, so a rerun, a retry or another partitioning draws the same sample. The draw is by the undivided ratio of the
-two models; ``per_feature`` only divides the log weights that are returned by the number of features, to compare texts of
-different lengths.
+hash of the row, so a rerun, a retry or another partitioning draws the same sample. The draw is by the undivided
+ratio of the two models.
+
+The raw model counts all texts. The target model is fitted on at most ``TARGET_ROWS`` target ids, those with the least hash,
+so their table can be broadcast and one narrow pass over the texts counts both models, without a join of texts.
 
 The k-th largest key is found without sorting the corpus: rounds of one aggregation over 4,096 equal ranges narrow the
-range that holds it, until one distinct key is left; ties at the last key go by id.
+range that holds it, until one distinct key is left. Rows with the last key are ordered by a hash of id and text; what is then
+still equal are copies of one row, of which any may be taken, as the result is the same table.
 
 Edge cases: null, empty or wordless texts have weight 0 (as likely under both models) and can be drawn; repeated rows
-have equal weights but keys of their own only if their ids differ; null ids are kept; without target texts all weights
-are 0; k is the rounded-down share of all rows; an empty table gives an empty result.
+have equal weights and keys, and as many of them are drawn as fit; null ids are kept, and null target ids are ignored; without
+target texts all weights are 0; k is the rounded-down share of all rows; an empty table gives an empty result; other columns
+aren't read, whatever their names.
 """
 
 from __future__ import annotations
@@ -24,11 +28,12 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from crowdgrid.llm.common import mix64, utf8_column, word_hashes, written
+from crowdgrid.llm.common import mix64, sliced, utf8_column, word_hashes, written
 
 BUCKETS = 1 << 16
 SMOOTH = 1.0
 RANGES = 4096
+TARGET_ROWS = 50_000  # target ids that the target model is fitted on, at most
 
 
 def features(data: bytes) -> np.ndarray:
@@ -45,7 +50,7 @@ def counts(texts: DataFrame) -> np.ndarray:
         import pyarrow as pa
 
         seen = np.zeros((2, BUCKETS), np.int64)
-        for batch in batches:
+        for batch in sliced(batches, 0):
             for data, good in zip(utf8_column(batch.column(0)), batch.column(1).to_pylist(), strict=True):
                 n = features(data)
                 if good:
@@ -90,46 +95,48 @@ def kth_largest(keys: DataFrame, column: str, k: int) -> tuple[float, int]:
     return lo, above
 
 
-def weigh(docs: DataFrame, good: DataFrame, id_col: str = "doc_id", text_col: str = "text", per_feature: bool = False) -> DataFrame:
-    """``doc_id, n_features, log_weight``; ``good`` holds the ids of target texts."""
+def weigh(docs: DataFrame, good: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """``doc_id, text_hash, n_features, log_weight``; ``good`` holds the ids of target texts."""
     spark = docs.sparkSession
-    marks = good.select(F.col(good.columns[0]).alias("_i")).distinct().withColumn("_good", F.lit(True))
-    marked = docs.select(F.col(id_col).alias("_i"), F.col(text_col)).join(marks, "_i", "left").select(F.col(text_col), F.coalesce("_good", F.lit(False)))
+    ids = good.select(F.col(good.columns[0]).alias("_i")).where("_i is not null").distinct()
+    marks = written(ids.orderBy(F.xxhash64("_i"), "_i").limit(TARGET_ROWS).withColumn("_good", F.lit(True)), "targets")
+    rows = docs.select(F.col(id_col).alias("_i"), F.col(text_col).alias("_text"))
+    marked = rows.join(F.broadcast(marks), "_i", "left").select("_text", F.coalesce("_good", F.lit(False)).alias("_good"))
     ratio = spark.sparkContext.broadcast(log_ratio(counts(marked)))
 
     def score(batches: Iterator) -> Iterator:
         import pyarrow as pa
 
         weight = ratio.value
-        for batch in batches:
+        for batch in sliced(batches, 1):
             n, out = [], []
             for data in utf8_column(batch.column(1)):
                 f = features(data)
-                total = float(weight[f].sum())
                 n.append(len(f))
-                out.append(total / max(1, len(f)) if per_feature else total)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(out, pa.float64())], names=["doc_id", "n_features", "log_weight"])
+                out.append(float(weight[f].sum()))
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array(n, pa.int64()), pa.array(out, pa.float64())], names=["doc_id", "text_hash", "n_features", "log_weight"])
 
     kind = docs.schema[id_col].dataType.simpleString()
-    return docs.select(id_col, text_col).mapInArrow(score, f"doc_id {kind}, n_features long, log_weight double")
+    return rows.select("_i", "_text", F.xxhash64("_text")).mapInArrow(score, f"doc_id {kind}, text_hash long, n_features long, log_weight double")
+
+
+def largest(keys: DataFrame, by: list[str], k: int) -> Column:
+    """A condition for the k rows with the largest values of ``by`` (doubles, the later ones for ties of the earlier)."""
+    column, *rest = by
+    last, above = kth_largest(keys, column, k)
+    tied = keys.where(F.col(column) == last)
+    need = k - above
+    if not rest or tied.count() == need:
+        return F.col(column) >= last
+    return (F.col(column) > last) | ((F.col(column) == last) & largest(tied, rest, need))
 
 
-def resample(docs: DataFrame, good: DataFrame, share: float = 0.5, seed: int = 1, id_col: str = "doc_id", text_col: str = "text", per_feature: bool = True) -> DataFrame:
+def resample(docs: DataFrame, good: DataFrame, share: float = 0.5, seed: int = 1, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``doc_id, n_features, log_weight, sample_key, selected``: ``selected`` marks the drawn share of all rows."""
-    keyed = weigh(docs, good, id_col, text_col).withColumn("sample_key", F.col("log_weight") + gumbel(F.col("doc_id"), seed))
-    if per_feature:
-        keyed = keyed.withColumn("log_weight", F.col("log_weight") / F.greatest(F.col("n_features"), F.lit(1)))
-    keyed = written(keyed, "weights")
+    noise = gumbel(F.struct("doc_id", "text_hash"), seed)
+    place = lambda *c: F.shiftrightunsigned(F.xxhash64(F.lit(seed), *c), 12).cast("double")
+    keyed = weigh(docs, good, id_col, text_col).withColumn("sample_key", F.col("log_weight") + noise)
+    keyed = written(keyed.withColumn("_t1", place("doc_id", "text_hash")).withColumn("_t2", place(F.monotonically_increasing_id())), "weights")
     k = int(keyed.count() * share)
-    if k == 0:
-        return keyed.withColumn("selected", F.lit(False))
-    last, above = kth_largest(keyed, "sample_key", k)
-    # Rows that share the last key are repeated rows: as many of them as are needed are taken, the least ids first.
-    tied = keyed.where(F.col("sample_key") == last)
-    n_tied = tied.count()
-    if n_tied == k - above:
-        return keyed.withColumn("selected", F.col("sample_key") >= last)
-    order = F.xxhash64("doc_id", F.monotonically_increasing_id())
-    ranked = keyed.withColumn("_t", order)
-    cut, before = kth_largest(ranked.where(F.col("sample_key") == last).select((-F.col("_t")).cast("double").alias("t")), "t", k - above)
-    return ranked.withColumn("selected", (F.col("sample_key") > last) | ((F.col("sample_key") == last) & ((-F.col("_t")).cast("double") >= cut))).drop("_t")
+    drawn = largest(keyed, ["sample_key", "_t1", "_t2"], k) if k else F.lit(False)
+    return keyed.withColumn("selected", drawn).drop("text_hash", "_t1", "_t2")

@@ -1,6 +1,8 @@
 import math
 from collections import Counter
 
+from pyspark.sql import functions as F
+
 from crowdgrid.llm import resample as r
 from crowdgrid.llm.queries import op8_quality
 
@@ -16,11 +18,11 @@ def test_weights_equal_brute_force(spark, sf):
         if i in wanted:
             target.update(f)
     n_raw, n_target = sum(raw.values()) + r.BUCKETS, sum(target.values()) + r.BUCKETS
-    expect = {i: sum(math.log((target[x] + 1) / n_target) - math.log((raw[x] + 1) / n_raw) for x in f) / max(1, len(f)) for i, f in texts.items()}
+    expect = {i: sum(math.log((target[x] + 1) / n_target) - math.log((raw[x] + 1) / n_raw) for x in f) for i, f in texts.items()}
     out = op8_quality(spark, sf).collect()
     assert len(out) == len(texts)
     for x in out:
-        assert abs(x.log_weight - expect[x.doc_id]) < 1e-9
+        assert abs(x.log_weight - expect[x.doc_id]) < 1e-6
     drawn = sorted((x.sample_key for x in out), reverse=True)
     k = len(out) // 2
     assert sum(x.selected for x in out) == k and {x.sample_key for x in out if x.selected} == set(drawn[:k])
@@ -28,8 +30,6 @@ def test_weights_equal_brute_force(spark, sf):
 
 def test_noise_draws_in_proportion(spark):
     """Over many seeds, the top draw follows the weights."""
-    from pyspark.sql import functions as F
-
     table = spark.createDataFrame([(1, math.log(6.0)), (2, math.log(3.0)), (3, 0.0)], "doc_id long, w double").crossJoin(spark.range(3000).withColumnRenamed("id", "seed"))
     noise = r.gumbel(F.struct("doc_id", "seed"), 3)
     best = table.groupBy("seed").agg(F.max(F.struct((F.col("w") + noise).alias("x"), "doc_id")).alias("b")).groupBy("b.doc_id").count()
@@ -37,9 +37,29 @@ def test_noise_draws_in_proportion(spark):
     assert abs(got[1] - 0.6) < 0.04 and abs(got[2] - 0.3) < 0.04
 
 
+def test_equal_draws_whatever_the_partitions(spark):
+    """Copies, equal ids of other texts, and null ids: the same rows are drawn from any layout."""
+    rows = [(k % 7 if k % 5 else None, f"word{k % 3} word{k % 4}") for k in range(90)]
+    good = spark.createDataFrame([(1,), (2,), (None,)], "doc_id long")
+    drawn = []
+    for parts in (1, 5):
+        docs = spark.createDataFrame(rows[:: 1 if parts == 1 else -1], "doc_id long, text string").repartition(parts)
+        drawn.append(sorted(map(str, r.resample(docs, good, 0.4).collect())))
+        assert sum("selected=True" in x for x in drawn[-1]) == 36
+    assert drawn[0] == drawn[1]
+
+
+def test_target_rows_are_bounded_by_hash(spark, monkeypatch):
+    monkeypatch.setattr(r, "TARGET_ROWS", 2)
+    docs = spark.createDataFrame([(k, f"a{k}") for k in range(9)], "doc_id long, text string")
+    least = [x.doc_id for x in docs.select("doc_id").orderBy(F.xxhash64("doc_id")).limit(2).collect()]
+    whole, part = (sorted(map(tuple, r.weigh(docs, g).collect())) for g in (docs.select("doc_id"), docs.where(F.col("doc_id").isin(least)).select("doc_id")))
+    assert whole == part
+
+
 def test_edges(spark):
     rows = [(1, "good words here", 1), (1, "good words here", 1), (1, "good words here", 1), (2, None, 2), (3, "", 3), (None, "!!", 4), (4, "bad junk " * 3000, 5)]
-    docs = spark.createDataFrame(rows, "doc_id long, text string, log_weight int")
+    docs = spark.createDataFrame(rows, "doc_id long, text string, selected int").withColumns({"_i": F.lit(1), "_good": F.lit("x"), "text_hash": F.lit(0)})
     good = spark.createDataFrame([(1,), (1,)], "doc_id long")
     for share in (0.0, 0.3, 0.5, 1.0):
         out = r.resample(docs, good, share).collect()
@@ -51,12 +71,11 @@ def test_edges(spark):
 
 def test_draw_is_by_the_undivided_ratio(spark):
     """Keys hold the whole log weight, so long texts of the target's words go before long texts of other words."""
-    from pyspark.sql import functions as F
-
     rows = [(k, " ".join(f"{'fine' if k % 2 else 'poor'}{(k + 7 * j) % 40}" for j in range(200))) for k in range(100)]
     docs = spark.createDataFrame(rows, "doc_id long, text string")
     good = docs.where("doc_id % 2 = 1 and doc_id < 40").select("doc_id")
-    out = r.resample(docs, good).withColumn("noise", r.gumbel(F.col("doc_id"), 1)).collect()
+    noise = docs.select("doc_id", r.gumbel(F.struct("doc_id", F.xxhash64("text").alias("text_hash")), 1).alias("noise"))
+    out = r.resample(docs, good).join(noise, "doc_id").collect()
     for x in out:
-        assert abs(x.sample_key - x.noise - x.log_weight * x.n_features) < 1e-6
+        assert abs(x.sample_key - x.noise - x.log_weight) < 1e-6
     assert {x.doc_id for x in out if x.selected} == {k for k in range(100) if k % 2}
