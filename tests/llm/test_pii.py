@@ -72,5 +72,29 @@ def test_small_spaces_and_other_scripts_end(spark):
     out = {r.doc_id: r.text for r in pii.pseudonymize(docs, "k").collect()}
     assert len(set(out.values())) == len(names) and not set(out.values()) & set(names)
     assert all(re.fullmatch(r"\S+@(\S+\.)?example\.com", x) for x in out.values())
+    other = spark.createDataFrame([(1, "bob@firma.de, BOB@MAIL.FIRMA.DE")], "doc_id long, text string")
+    assert re.fullmatch(r"[a-z]{3}@[a-z]{5}\.example, [A-Z]{3}@[A-Z]{4}\.[A-Z]{5}\.EXAMPLE", pii.pseudonymize(other, "k").first().text)
     for k in (60, 61, 62):
         assert not set(names[k].split("@")[0]) & set(out[k].split("@")[0])
+
+
+def test_very_long_matches(spark):
+    """A name of 100,000 labels, a long local part, digits and letters: no deep recursion, and time in proportion to length."""
+    import time
+
+    rows = [(1, "x a@" + "b." * 100_000 + "com"), (2, "a" * 100_000 + "@mail.example.org"), (3, "+1 " + "23 " * 50_000), (4, "Mr " + "A" + "b" * 100_000), (5, "1234 " * 40_000), (6, "token = " + "aZ9" * 40_000), (7, "a." * 100_000)]
+    start = time.time()
+    out = {r.doc_id: r for r in pii.pseudonymize(spark.createDataFrame(rows, "doc_id long, text string"), "k").collect()}
+    assert time.time() - start < 120
+    assert out[1].n_entities == 1 and out[1].text.endswith("com") and "example" in out[1].text
+    assert re.fullmatch(r"[a-z]{100000}@[a-z]{4}\.example\.org", out[2].text) and out[2].text[:20] != "a" * 20
+    assert re.fullmatch(r"Mr [A-Z][a-z]+", out[4].text) and len(out[4].text) < 40
+    assert out[7].text == rows[6][1] and len(out[6].text) == len(rows[5][1])
+
+
+def test_forms_of_one_entity_stay_apart_from_others(spark, monkeypatch):
+    """An entity's second form meets another entity's surrogate: one of them takes a later round, in all its forms."""
+    rows = [("name", "ann lee", "Ann Lee"), ("name", "ann lee", "Mrs Ann Lee"), ("name", "bo ray", "Mr Bo Ray")]
+    monkeypatch.setattr(pii, "surrogate", lambda m, kind, normal, turn, key: pii.F.when(turn > 0, pii.F.concat(normal, pii.F.lit(" later"))).when(m == "Ann Lee", "Own One").otherwise("Same One"))
+    got = pii.exceptions_of(spark.createDataFrame(rows, "kind string, normal string, m string"), "k").collect()
+    assert [(r.normal, r.turn) for r in got] == [("bo ray", 1)]
