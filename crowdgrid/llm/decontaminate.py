@@ -7,14 +7,16 @@ list is ever gathered in one place, however common the term. The index is a tabl
 Search. Test items are cut into windows. In a segment, a window's terms are taken from the rarest on: the rarest's list,
 shifted back by the term's place in the window, gives possible starts, and each further list, shifted alike, keeps those
 it holds. What is left are the exact phrase matches. With a slop, a list keeps a start if the term stands at most that
-many words from its place (proximity match).
+many words from its place (proximity match); the gap between documents is wider than a match can reach, a match belongs to
+the document of its rarest term, and it covers places of that document only.
 
-Items are queries: they are broadcast in blocks of at most ``BLOCK_WORDS`` words (a checked bound), one pass over the
-index for each block. Terms that no item has are left out of the index when the items are known (``terms``).
+Items are queries: the driver reads them one block of at most ``BLOCK_WORDS`` words at a time (a checked bound), broadcasts it
+and makes one pass over the index, whose hits are written. Blocks change the work, not the result: a row's hits meet by id and
+text hash. Terms that no item has are left out of the index if one block holds all items (``terms``).
 
 Words: A-Z in lower case, runs of digits, a-z and bytes from 0x80 up. Edge cases: null or wordless texts have no words and
 no hits; null ids are kept; items without words match nothing; repeated items count once for each id; repeated rows give
-repeated results; an empty table on either side gives no hits.
+repeated results; an empty table on either side gives no hits; other columns aren't read, whatever their names.
 """
 
 from __future__ import annotations
@@ -28,7 +30,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from xxhash import xxh3_64_intdigest
 
-from crowdgrid.llm.common import utf8_column, words_of, written
+from crowdgrid.llm.common import sliced, utf8_column, words_of, written
 
 SEGMENT = 1 << 20
 BLOCK_WORDS = 2_000_000
@@ -40,10 +42,11 @@ def term_key(word: bytes) -> int:
     return xxh3_64_intdigest(word) - (1 << 63)
 
 
-def build_index(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", terms: set[bytes] | None = None, gap: int = WINDOW) -> DataFrame:
-    """The index's segments, one a row; ``terms`` (at most BLOCK_WORDS) limits the lists that are kept, not the places."""
+def build_index(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", terms: set[bytes] | None = None, size: int = WINDOW, slop: int = 0) -> DataFrame:
+    """The index's segments, one a row, for windows of up to ``size`` words and a slop of up to ``slop``; ``terms`` (at most BLOCK_WORDS) limits the lists that are kept, not the places."""
     if terms is not None and len(terms) > BLOCK_WORDS:
         terms = None
+    gap = size + 2 * slop
     known = docs.sparkSession.sparkContext.broadcast({w: k for k, w in enumerate(sorted(terms))} if terms is not None else None)
     keys = np.array([term_key(w) for w in sorted(terms)], np.int64) if terms is not None else None
 
@@ -53,10 +56,10 @@ def build_index(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
         number = known.value
 
         def row(ids: list, sizes: list[int], kept: list[np.ndarray], hashes: list[int]):
-            size = np.array(sizes, np.int64)
-            starts = np.cumsum(size + gap) - size - gap
+            words = np.array(sizes, np.int64)
+            starts = np.cumsum(words + gap) - words - gap
             term = np.concatenate(kept)
-            inside = np.concatenate([np.arange(n) for n in sizes]) + np.repeat(starts, size)
+            inside = np.concatenate([np.arange(n) for n in sizes]) + np.repeat(starts, words)
             if number is not None:
                 inside, term = inside[term >= 0], term[term >= 0]
             order = np.argsort(term.astype(np.uint16) if number is not None and len(number) <= 1 << 16 else term, kind="stable")
@@ -78,7 +81,7 @@ def build_index(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
             )
 
         ids, sizes, kept, hashes, total = [], [], [], [], 0
-        for batch in batches:
+        for batch in sliced(batches, 1):
             for i, data, mark in zip(batch.column(0).to_pylist(), utf8_column(batch.column(1)), batch.column(2).to_pylist(), strict=True):
                 words = words_of(data)
                 if number is None:
@@ -106,17 +109,17 @@ class Segment:
         self.places = np.frombuffer(places, "<i4").astype(np.int64)
         self.span = dict(zip(terms, zip([0, *ends[:-1]], ends, strict=True), strict=True)) if terms else {}
 
-    def matches(self, window: tuple[int, ...], slop: int = 0) -> np.ndarray:
-        """Starts of a window's matches, by intersecting its terms' shifted lists from the rarest on."""
+    def matches(self, window: tuple[int, ...], slop: int = 0) -> tuple[np.ndarray, int]:
+        """Starts of a window's matches, by intersecting its terms' shifted lists from the rarest on, and that term's place in the window."""
         spans = []
         for offset, term in enumerate(window):
             span = self.span.get(term)
             if span is None:
-                return np.zeros(0, np.int64)
+                return np.zeros(0, np.int64), 0
             spans.append((span[1] - span[0], offset, span))
         spans.sort()
-        _, offset, (a, b) = spans[0]
-        starts = self.places[a:b] - offset
+        _, rarest, (a, b) = spans[0]
+        starts = self.places[a:b] - rarest
         for _, offset, (a, b) in spans[1:]:
             if not len(starts):
                 break
@@ -125,7 +128,7 @@ class Segment:
             ok = at < len(held)
             starts, at = starts[ok], at[ok]
             starts = starts[held[at] <= starts + offset + slop]
-        return starts
+        return starts, rarest
 
 
 def windows_of(items: list[tuple], size: int) -> dict[tuple[int, ...], list[int]]:
@@ -153,14 +156,16 @@ def search(index: DataFrame, items: list[tuple], size: int = WINDOW, slop: int =
                 ids, starts, sizes, terms, ends, places, hashes = (batch.column(k)[row].as_py() for k in range(7))
                 segment = Segment(terms, ends, places)
                 starts = np.array(starts, np.int64)
-                cover = np.zeros(int(starts[-1]) + sizes[-1] + size + slop + 1, np.int32)
+                ends_at = starts + np.array(sizes, np.int64)
+                cover = np.zeros(int(ends_at[-1]) + 1, np.int32)
                 named: dict[int, set[int]] = {}
                 for window, which in found.value:
-                    hits = segment.matches(window, slop)
+                    hits, rarest = segment.matches(window, slop)
                     if len(hits):
-                        np.add.at(cover, hits, 1)
-                        np.add.at(cover, hits + len(window), -1)
-                        for d in np.unique(np.searchsorted(starts, hits, "right") - 1).tolist():
+                        of = np.searchsorted(starts, hits + rarest, "right") - 1
+                        np.add.at(cover, np.maximum(hits, starts[of]), 1)
+                        np.add.at(cover, np.minimum(hits + len(window), ends_at[of]), -1)
+                        for d in np.unique(of).tolist():
                             named.setdefault(d, set()).update(which)
                 covered = np.cumsum(cover) > 0
                 held = [np.flatnonzero(covered[a : a + n]).tolist() if k in named else [] for k, (a, n) in enumerate(zip(starts.tolist(), sizes, strict=True))]
@@ -194,18 +199,20 @@ def blocks_of(items: DataFrame, id_col: str, text_col: str) -> Iterator[list[tup
 
 def contamination(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_id: str = "item_id", item_text: str = "text", size: int = WINDOW) -> DataFrame:
     """Per document: ``doc_id, n_words, n_hit, n_items, items_sha256, contaminated``, and ``hit``, ``items``, ``text_hash`` (with the id, a key of the row)."""
-    blocks = list(blocks_of(items, item_id, item_text))
-    terms = {w for _, text in blocks[0] for w in words_of((text or "").encode("utf-8", "surrogatepass"))} if len(blocks) == 1 else None
-    index = written(build_index(docs, id_col, text_col, terms if blocks else set(), size), "index")
-    found = search(index, blocks[0] if blocks else [], size)
-    if len(blocks) > 1:  # a row's hits from all blocks meet by its id and its text's hash: repeated rows share their (equal) hits
-        parts = [found, *(search(index, b, size) for b in blocks[1:])]
-        every = parts[0]
-        for p in parts[1:]:
-            every = every.unionByName(p)
-        every = written(every, "hits")
+    blocks = blocks_of(items, item_id, item_text)
+    block, after = next(blocks, []), next(blocks, None)
+    terms = {w for _, text in block for w in words_of((text or "").encode("utf-8", "surrogatepass"))} if after is None else None
+    index = written(build_index(docs, id_col, text_col, terms, size), "index")
+    found = search(index, block, size)
+    if after is not None:
+        rows = lambda found: written(found.where("size(items) > 0").dropDuplicates(["doc_id", "text_hash"]), "hits")
+        every = rows(found)
+        while after is not None:
+            every, after = every.unionByName(rows(search(index, after, size))), next(blocks, None)
         merged = every.groupBy(F.col("doc_id").alias("_i"), F.col("text_hash").alias("_h")).agg(F.array_sort(F.array_distinct(F.flatten(F.collect_list("hit")))).alias("hit"), F.array_sort(F.array_distinct(F.flatten(F.collect_list("items")))).alias("items"))
-        found = search(index, [], size).select("doc_id", "n_words", "text_hash").join(merged, F.col("doc_id").eqNullSafe(F.col("_i")) & (F.col("text_hash") == F.col("_h")))
+        empty = search(index, [], size).drop("hit", "items")
+        none = lambda c, kind: F.coalesce(c, F.array().cast(kind)).alias(c)
+        found = empty.join(merged, F.col("doc_id").eqNullSafe(F.col("_i")) & F.col("text_hash").eqNullSafe(F.col("_h")), "left").select("doc_id", "n_words", none("hit", "array<int>"), none("items", "array<string>"), "text_hash")
     return found.select(
         "doc_id",
         "n_words",

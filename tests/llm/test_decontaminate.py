@@ -67,17 +67,25 @@ def test_edges_segments_and_blocks(spark, monkeypatch):
 
 def test_proximity(spark):
     table = spark.createDataFrame([(1, "alpha beta extra gamma"), (2, "alpha beta gamma"), (3, "alpha b c d beta gamma")], "doc_id long, text string")
-    index = d.build_index(table)
+    index = d.build_index(table, slop=3)
     found = lambda slop: {r.doc_id for r in d.search(index, [(1, "alpha beta gamma")], slop=slop).collect() if r.items}
     assert found(0) == {2} and found(1) == {1, 2} and found(3) == {1, 2, 3}
 
 
+def test_proximity_stays_in_its_document(spark):
+    """A wide slop reaches neither the next document nor places before the first."""
+    table = spark.createDataFrame([(1, "gamma one alpha beta"), (2, "gamma delta"), (3, "delta x alpha beta gamma")], "doc_id long, text string").repartition(1)
+    index = d.build_index(table, slop=10)
+    got = {r.doc_id: r.hit for r in d.search(index, [(1, "alpha beta gamma delta")], slop=10).collect() if r.items}
+    assert list(got) == [3] and got[3] == [2, 3, 4]
+
+
 def test_rows_with_one_id_keep_their_own_hits_across_blocks(spark, tmp_path, monkeypatch):
     from corpus_pipeline import clean_of_tests
     from crowdgrid.llm import decontaminate as dc
 
     bad, good = " ".join(f"w{k}" for k in range(12)), " ".join(f"v{k}" for k in range(12))
-    docs = spark.createDataFrame([(1, bad), (1, good), (None, bad), (None, good), (2, None)], "doc_id long, text string")
+    docs = spark.createDataFrame([(1, bad), (1, good), (None, bad), (None, good), (2, None)], "doc_id long, text string").withColumns({"items": dc.F.lit("x"), "text_hash": dc.F.lit(1)})
     items = spark.createDataFrame([(1, bad), (2, "some other words that no row holds at all in this table")], "item_id long, text string")
     want = sorted([(1, bad, 12), (1, good, 0), (None, bad, 12), (None, good, 0), (2, None, 0)], key=str)
     text = docs.selectExpr("doc_id as i", "text", "xxhash64(text) as h")
@@ -87,5 +95,5 @@ def test_rows_with_one_id_keep_their_own_hits_across_blocks(spark, tmp_path, mon
         got = out.join(text, out.doc_id.eqNullSafe(text.i) & (out.text_hash == text.h)).select("doc_id", "text", "n_hit").collect()
         assert sorted(map(tuple, got), key=str) == want
     items.write.parquet(f"{tmp_path}/benchmark.parquet")
-    kept = clean_of_tests(spark, docs, str(tmp_path)).collect()
+    kept = clean_of_tests(spark, docs, str(tmp_path)).select("doc_id", "text").collect()
     assert sorted(map(tuple, kept), key=str) == sorted([(1, good), (None, good), (2, None)], key=str)
