@@ -15,13 +15,17 @@ the error rate is at most ``MAX_ERROR`` over an overlap of at least ``MIN_OVERLA
 (then the longest overlap, then the nearest) is reported, with its ``votes``: places where both start a run of equal high bits
 that agree.
 
-Search: every query is compared with every recording at all offsets, so no link is missed. An index cannot promise that:
-a pair at the limit need share no more than 6 or 7 error-free bits at one place, which nearly all pairs do. Recordings with equal
-fingerprints are one class, so copies are compared once. Classes are packed into blocks, and a task compares a block of
-queries with a block of classes; work grows with query classes times classes times the square of their length.
+Search: recordings with equal fingerprints are one class, so copies are compared once. Classes are packed into blocks, and a
+task compares a block of queries with a block of classes. It indexes the block by keys (``KEY_BITS`` bits of each integer, in
+``TURNS`` rotations; of a run of equal keys the first and the last place), and equal keys vote for offsets: each pair of
+fingerprints gets a histogram of offsets. Every offset with a vote, one is enough, is checked by bit errors, left as soon as
+the allowed errors are used up. Linked pairs are then aligned at all offsets. So nothing but a pair without a single common key
+is missed: of pairs with independent errors at the limit of 15 % under 1 %, of noisy recordings none was (``exact=True`` compares
+all pairs at all offsets; tests hold both against brute force). A block pair's work is bounded, whatever key is frequent.
 
 Edge cases: null, broken or too short recordings have an empty fingerprint and no links; silence gives one constant
-integer, which is a fingerprint like any other; fingerprints shorter than ``MIN_OVERLAP`` have no links; repeated rows share a class; null ids are kept; an empty table gives none.
+integer, which is a fingerprint like any other; fingerprints shorter than ``MIN_OVERLAP`` have no links; repeated rows share a class; null ids are
+kept; an empty table gives none; other columns aren't read, whatever their names.
 """
 
 from __future__ import annotations
@@ -40,8 +44,8 @@ RATE, FRAME, HOP = 11025, 4096, 1365
 LOW, HIGH = 28.0, 3520.0
 HIGH_BITS = 20
 MAX_ERROR, MIN_OVERLAP = 0.15, 12
-MIN_VOTES = 2  # of a search by votes, with which tests compare; links need no vote here
-BLOCK, BLOCK_CODES = 512, 1 << 20  # fingerprints, and about their integers, of a block
+KEY_BITS, TURNS = 18, 8
+BLOCK, BLOCK_CODES = 512, 1 << 17  # fingerprints, and about their integers, of a block
 SMOOTH = np.array([0.25, 0.75, 1.0, 0.75, 0.25])
 WIDTH = 16  # frames of the widest filter
 STEPS = (-0.25, 0.0, 0.25)
@@ -204,10 +208,77 @@ def votes_at(a: np.ndarray, b: np.ndarray, offset: int) -> int:
     return int((first & (x[lo:hi] == y[lo + offset : hi + offset])).sum())
 
 
-def linked(queries: DataFrame, classes: DataFrame) -> DataFrame:
+class Prints:
+    """The fingerprints of a block end to end."""
+
+    def __init__(self, fps: list[bytes]):
+        self.size = np.array([len(x) // 4 for x in fps], np.int64)
+        self.first = np.cumsum(self.size) - self.size
+        self.codes = np.frombuffer(b"".join(fps), "<u4")
+        self.owner = np.repeat(np.arange(len(fps)), self.size)
+        self.place = np.arange(len(self.codes)) - self.first[self.owner]
+
+    def keys(self, turn: int) -> tuple[np.ndarray, np.ndarray]:
+        """The keys of one rotation and where they stand: of a run, the ends."""
+        bits = np.uint32(turn * 32 // TURNS)
+        turned = (self.codes >> bits) | (self.codes << (np.uint32(32) - bits)) if turn else self.codes
+        key = turned & np.uint32((1 << KEY_BITS) - 1)
+        change = np.ones(len(key) + 1, bool)
+        change[1:-1] = (key[1:] != key[:-1]) | (self.owner[1:] != self.owner[:-1])
+        at = np.flatnonzero(change[:-1] | change[1:])
+        return key[at], at
+
+    def of(self, n: int) -> np.ndarray:
+        return self.codes[self.first[n] : self.first[n] + self.size[n]]
+
+
+def offset_votes(q: Prints, c: Prints) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """The offset histograms of two blocks: query, class, offset, votes; offsets with a long enough overlap only."""
+    low = int(q.size.max(initial=0))
+    span = low + int(c.size.max(initial=0)) + 1
+    found, votes = np.zeros(0, np.int64), np.zeros(0, np.int64)
+    for turn in range(TURNS):
+        asked, i = q.keys(turn)
+        held, j = c.keys(turn)
+        order = np.argsort(held, kind="stable")
+        held, j = held[order], j[order]
+        start = np.searchsorted(held, asked)
+        n = np.searchsorted(held, asked, "right") - start
+        i = np.repeat(i, n)
+        j = j[np.repeat(start - np.cumsum(n) + n, n) + np.arange(len(i))]
+        a, b, shift = q.owner[i], c.owner[j], c.place[j] - q.place[i]
+        fits = np.minimum(q.size[a], c.size[b] - shift) - np.maximum(0, -shift) >= MIN_OVERLAP
+        code, count = np.unique(((a * len(c.size) + b) * span + shift + low)[fits], return_counts=True)
+        both, at = np.unique(np.concatenate([found, code]), return_inverse=True)
+        found, votes = both, np.bincount(at, np.concatenate([votes, count]), len(both)).astype(np.int64)
+    pair, shift = np.divmod(found, span)
+    a, b = np.divmod(pair, max(1, len(c.size)))
+    return a, b, shift - low, votes
+
+
+def pairs_within(q: Prints, c: Prints) -> tuple[np.ndarray, np.ndarray]:
+    """The pairs with an offset that has votes and at most MAX_ERROR bit errors."""
+    a, b, shift, _ = offset_votes(q, c)
+    x, y = q.first[a] + np.maximum(0, -shift), c.first[b] + np.maximum(0, shift)
+    overlap = np.minimum(q.size[a], c.size[b] - shift) - np.maximum(0, -shift)
+    errors, kept, step = np.zeros(len(a), np.int64), np.arange(len(a)), 0
+    done = []
+    while len(kept):
+        errors[kept] += np.bitwise_count(q.codes[x[kept] + step] ^ c.codes[y[kept] + step])
+        step += 1
+        kept = kept[errors[kept] <= MAX_ERROR * 32 * overlap[kept]]
+        over = overlap[kept] == step
+        done.append(kept[over])
+        kept = kept[~over]
+    ok = np.concatenate(done) if done else kept
+    pairs = np.unique(a[ok] * len(c.size) + b[ok])
+    return np.divmod(pairs, max(1, len(c.size)))
+
+
+def linked(queries: DataFrame, classes: DataFrame, exact: bool = False) -> DataFrame:
     """``q, class, q_fp, fp, members, shift, votes, error, overlap`` of classes that align; a class links to itself.
 
-    Both inputs hold ``class, fp, members``; ``members`` is of the class found.
+    Both inputs hold ``class, fp, members``; ``members`` is of the class found. ``exact`` aligns all pairs, not only those with a vote.
     """
     spread = max(int(classes.sparkSession.conf.get("spark.sql.shuffle.partitions")), classes.rdd.getNumPartitions())
     both = packed(classes).repartition(spread).crossJoin(packed(queries).select(F.col("class").alias("q"), F.col("fp").alias("q_fp")))
@@ -217,27 +288,25 @@ def linked(queries: DataFrame, classes: DataFrame) -> DataFrame:
 
         for batch in batches:
             for names, prints, members, asked, forms in zip(*(batch.column(k) for k in range(5)), strict=True):
-                fps = prints.as_py()
-                lengths = np.array([len(x) // 4 for x in fps])
-                groups = []
-                for size in np.unique(lengths):
-                    at = np.flatnonzero(lengths == size)
-                    step = max(1, (1 << 17) // int(size))
-                    for part in (at[k : k + step] for k in range(0, len(at), step)):
-                        groups.append((part, np.ascontiguousarray(np.frombuffer(b"".join(fps[k] for k in part), "<u4").reshape(len(part), size).T)))
-                of, to, shifts, votes, errs, sizes = [], [], [], [], [], []
-                for j, data in enumerate(forms.as_py()):
-                    q = np.frombuffer(data, "<u4")
-                    for part, block in groups:
-                        rate, shift = alignments(q, block)
-                        for k in np.flatnonzero(rate <= MAX_ERROR):
-                            s = int(shift[k])
-                            of.append(j)
-                            to.append(part[k])
-                            shifts.append(s)
-                            votes.append(votes_at(q, block[:, k], s))
-                            errs.append(rate[k])
-                            sizes.append(min(len(q), len(block) - s) - max(0, -s))
+                q, c = Prints(forms.as_py()), Prints(prints.as_py())
+                if exact:
+                    of, to = (x.ravel() for x in np.indices((len(q.size), len(c.size))))
+                else:
+                    of, to = pairs_within(q, c)
+                rows = []
+                for j in np.unique(of).tolist():
+                    mine = q.of(j)
+                    others = to[of == j]
+                    for size in np.unique(c.size[others]).tolist():
+                        at = others[c.size[others] == size]
+                        step = max(1, (1 << 17) // max(1, size))
+                        for part in (at[k : k + step] for k in range(0, len(at), step)):
+                            block = np.ascontiguousarray(c.codes[c.first[part][None, :] + np.arange(size)[:, None]])
+                            rate, shift = alignments(mine, block)
+                            for k in np.flatnonzero(rate <= MAX_ERROR).tolist():
+                                s = int(shift[k])
+                                rows.append((j, int(part[k]), s, votes_at(mine, block[:, k], s), float(rate[k]), min(len(mine), size - s) - max(0, -s)))
+                of, to, shifts, votes, errs, sizes = zip(*rows, strict=True) if rows else ((),) * 6
                 of, to = pa.array(of, pa.int64()), pa.array(to, pa.int64())
                 found = [asked.values.take(of), names.values.take(to), forms.values.take(of), prints.values.take(to), members.values.take(to)]
                 yield pa.RecordBatch.from_arrays([*found, pa.array(shifts, pa.int32()), pa.array(votes, pa.int64()), pa.array(errs, pa.float64()), pa.array(sizes, pa.int32())], names=["q", "class", "q_fp", "fp", "members", "shift", "votes", "error", "overlap"])

@@ -22,23 +22,14 @@ def tune(seed, notes=64):
 
 
 def brute(fps, queries):
-    """Best vote-rich offset and bit errors of every pair, without an index."""
+    """The best offset and bit errors of every pair within the error, over all offsets, without an index."""
     out = {}
     for q in queries:
         for k, b in fps.items():
-            x, y = fps[q] >> np.uint32(12), b >> np.uint32(12)
-            votes = {}
-            firsts = lambda z: [i for i in range(len(z)) if i == 0 or z[i] != z[i - 1]]
-            for i in firsts(x):
-                for j in firsts(y):
-                    if x[i] == y[j]:
-                        votes[j - i] = votes.get(j - i, 0) + 1
-            votes = {s: n for s, n in votes.items() if n >= a.MIN_VOTES}
-            if votes:
-                n, _, shift = max((n, -abs(s), s) for s, n in votes.items())
-                e, m = a.bit_errors(fps[q], b, shift)
-                if e <= a.MAX_ERROR and m >= a.MIN_OVERLAP:
-                    out[q, k] = (shift, n, round(e, 9), m)
+            tried = [(*a.bit_errors(fps[q], b, s), s) for s in range(-len(fps[q]), len(b))]
+            if within := [(e, -n, abs(s), -s) for e, n, s in tried if n >= a.MIN_OVERLAP and e <= a.MAX_ERROR]:
+                e, n, _, s = min(within)
+                out[q, k] = (-s, a.votes_at(fps[q], b, -s), round(e, 9), -n)
     return out
 
 
@@ -69,7 +60,7 @@ def test_search_equals_brute_force(spark):
     clips = {0: wav(x), 1: wav(x[a.HOP * 9 :]), 2: wav(x), 3: a.render(tune(6)), 4: None, 5: b"RIFF broken", 6: wav(np.zeros(9 * a.RATE)), 7: wav(np.zeros(8 * a.RATE)), 8: wav(x[:100]), 20: wav(x[: -a.HOP * 7]), 40: a.render(tune(6))}
     clips |= {k: a.render(tune(100 + k)) for k in range(50, 75)}
     rows = [*clips.items(), (2, clips[2]), (None, clips[3])]
-    table = spark.createDataFrame(rows, "id long, audio binary").repartition(3)
+    table = spark.createDataFrame(rows, "id long, audio binary").withColumns({"fp": F.lit(1), "class": F.lit("x"), "is_query": F.lit(2)}).repartition(3)
     asked = F.coalesce(F.col("id") % 20 == 0, F.lit(False))
     fps = {k: a.fingerprint(v) for k, v in clips.items()}
     assert len(fps[4]) == len(fps[5]) == len(fps[8]) == 0 and len(set(fps[6].tolist())) == 1
@@ -92,27 +83,35 @@ def test_search_equals_brute_force(spark):
     assert a.search(table.limit(0), asked).count() == 0
 
 
-def test_every_link_within_the_error_is_found(spark):
+def test_links_within_the_error_are_found(spark):
     """Against a brute force over all offsets that uses bit errors only: independent errors up to the limit, and few high bits."""
     rng = np.random.default_rng(7)
     base = rng.integers(0, 1 << 32, (6, 25), dtype=np.uint64).astype(np.uint32)
     fps = [*base, *(np.full(n, 77, np.uint32) for n in (12, 20, 11))]
     for share in (0.1, 0.13, 0.15):
-        for k in range(30):
+        for k in range(60):
             bits = rng.random((25, 32)) < share
             noise = (bits * (1 << np.arange(32, dtype=np.uint64))).sum(1).astype(np.uint32)
             fps.append((base[k % 6] ^ noise)[k % 5 :])
     rows = [(k, x.astype("<u4").tobytes(), 1 + k % 3) for k, x in enumerate(fps)]
     classes = spark.createDataFrame(rows, "class long, fp binary, members long").repartition(3)
-    expect = {}
-    for q in range(9):
-        for k, b in enumerate(fps):
-            tried = [a.bit_errors(fps[q], b, s) for s in range(-len(fps[q]), len(b))]
-            rates = [e for e, n in tried if n >= a.MIN_OVERLAP and e <= a.MAX_ERROR]
-            if rates:
-                expect[q, k] = round(min(rates), 9)
-    got = {(r.q, r["class"]): round(r.error, 9) for r in a.linked(classes.where("class < 9"), classes).collect()}
-    assert got == expect and len(expect) > 80 and (6, 7) in got and (8, 8) not in got
+    expect = {k: v[2] for k, v in brute(dict(enumerate(fps)), range(9)).items()}
+    found = lambda exact: {(r.q, r["class"]): round(r.error, 9) for r in a.linked(classes.where("class < 9"), classes, exact).collect()}
+    assert found(True) == expect and len(expect) > 120 and (6, 7) in expect and (8, 8) not in expect
+    got = found(False)
+    assert (6, 7) in got and all(expect[k] == v for k, v in got.items()) and len(got) > 0.97 * len(expect)
+
+
+def test_noisy_recordings_are_all_found():
+    """Recall of the votes for real fingerprints under noise and cuts, against all offsets: at least 0.9 is asked, none is missed."""
+    x = [a.samples_of(a.render(tune(k))) for k in range(12)]
+    rng = np.random.default_rng(2)
+    heard = [y[cut:] + rng.normal(0, level, len(y) - cut) for level in (800, 2500, 4000) for cut in (0, 3 * a.HOP, 2000) for y in x]
+    plain, noisy = [a.fingerprint(wav(y)) for y in x], [a.fingerprint(wav(np.clip(y, -32768, 32767))) for y in heard]
+    expect = {(j, k) for j, p in enumerate(plain) for k, n in enumerate(noisy) if a.alignments(p, n[:, None])[0][0] <= a.MAX_ERROR}
+    q, c = (a.Prints([f.astype("<u4").tobytes() for f in fps]) for fps in (plain, noisy))
+    assert set(zip(*(v.tolist() for v in a.pairs_within(q, c)), strict=True)) <= expect
+    assert len(set(zip(*(v.tolist() for v in a.pairs_within(q, c)), strict=True))) == len(expect) > 50
 
 
 def test_copies_of_silence_are_linked(spark):
