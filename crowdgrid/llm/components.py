@@ -1,8 +1,8 @@
 """Connected components of a table of links, without gathering any group: minimum labels with pointer jumping.
 
-Each round every node takes the least label among its own and its neighbours' (a join and a partial aggregation, so a hub
-is only a skewed join key), then the label of its label. Rounds are written to the shared folder, so lineage stays short
-and a lost executor costs one round at most.
+Each round every node takes the least label among its own, its neighbours' and its label's (one join and one partial
+aggregation, so a hub is only a skewed join key, which Spark splits). Rounds are written to the shared folder, so lineage
+stays short and a lost executor costs one round at most.
 """
 
 from __future__ import annotations
@@ -14,15 +14,15 @@ from crowdgrid.llm.common import written
 
 
 def components(links: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
-    """``node, label`` for every node of a link; the label is the least node of its component."""
-    both = links.select(F.col(a).alias("x"), F.col(b).alias("y"))
-    both = written(both.unionByName(both.select(F.col("y").alias("x"), F.col("x").alias("y"))).distinct(), "links")
+    """``node, label`` for every node of a link; the label is the least node of its component. ``links`` is read several times."""
+    to = lambda x, y: links.select(F.col(x).alias("x"), F.col(y).alias("y"))
+    both = to(a, b).unionByName(to(b, a))
     labels = written(both.groupBy(F.col("x").alias("node")).agg(F.least(F.min("y"), F.min("x")).alias("label")), "labels")
     while True:
-        near = both.join(labels.withColumnRenamed("node", "y"), "y").groupBy(F.col("x").alias("node")).agg(F.min("label").alias("near"))
-        hooked = labels.join(near, "node").select("node", F.col("label").alias("old"), F.least("label", "near").alias("label"))
-        jump = hooked.select(F.col("node").alias("label"), F.col("label").alias("next"))
-        moved = written(hooked.join(jump, "label", "left").select("node", "old", F.least("label", F.coalesce("next", "label")).alias("label")), "labels")
+        asked = both.unionByName(labels.select(F.col("node").alias("x"), F.col("label").alias("y")))
+        heard = asked.join(labels.withColumnRenamed("node", "y"), "y").select(F.col("x").alias("node"), "label", F.lit(None).cast(labels.schema["label"].dataType).alias("old"))
+        own = labels.select("node", "label", F.col("label").alias("old"))
+        moved = written(heard.unionByName(own).groupBy("node").agg(F.min("label").alias("label"), F.max("old").alias("old")), "labels")
         labels = moved.select("node", "label")
         if moved.where("label <> old").isEmpty():
             return labels

@@ -22,8 +22,7 @@ Work, in order:
    the bucket that it shares most with one, in groups of ``PART`` contents. That settles real copies in linear work. In each
    bucket, contents that are still apart from its head's component are compared by signatures with all of the bucket, in
    blocks; those of the head's component aren't compared among each other. Contents with candidates come back with their texts
-   and are verified as above. A pair belongs to the first band that it shares; the bands come in ``BATCHES``, so most of a
-   group is settled before the later ones. No candidate is dropped by a cap.
+   and are verified as above. A pair belongs to the first band that it shares. No candidate is dropped by a cap.
 
 By the binomial ``FLOOR`` misses 0.02 % of the pairs exactly at the threshold and the bands miss 0.18 %, so 99.8 % of those
 are found, and 99.98 % at 0.85.
@@ -47,7 +46,7 @@ from crowdgrid.llm.components import components
 SHINGLE, BANDS, ROWS, THRESHOLD = 5, 12, 4, 0.8
 BUCKETS = 1 << 18
 BLOCK, BLOCK_BYTES, FLOOR = 2048, 16 << 20, 28 / 48
-STAR_ROUNDS, PART, BATCHES = 2, 256, ((0, 3), (3, BANDS))
+STAR_ROUNDS, PART = 2, 256
 CHUNK = 2048
 
 
@@ -340,24 +339,17 @@ def settled_links(candidates: DataFrame, texts: DataFrame, idf, threshold: float
     return by_runs(candidates.join(texts, "k").select(*candidates.columns, "text"), ["bucket", "i", "j"], f"a {kind}, b {kind}, similarity double", settle)
 
 
-def large_region_links(crowded: DataFrame, contents: DataFrame, texts: DataFrame, idf, threshold: float) -> DataFrame:
+def large_region_labels(crowded: DataFrame, votes: DataFrame, contents: DataFrame, texts: DataFrame, idf, threshold: float) -> DataFrame:
     """``node, label`` of the contents of large regions that have a link: stars first, then blocks of what is still apart."""
-    spark = crowded.sparkSession
-    votes = written(crowded.where("k <> a").groupBy("a", F.col("k").alias("b")).agg(F.count("*").alias("n")), "votes")
     links = tried = labels = None
     for _ in range(STAR_ROUNDS):
         pairs = written(star_pairs(votes, labels, tried), "pairs")
         found = written(star_links(pairs, texts, idf, threshold), "links")
         links, tried = (found, pairs) if links is None else (links.unionByName(found), tried.unionByName(pairs))
         labels = components(links)
-        release(spark)
-    for first, end in BATCHES:
-        part = crowded.where((F.col("bucket.band") >= first) & (F.col("bucket.band") < end))
-        left = written(with_candidates(block_pairs(part, labels, contents)), "candidates")
-        links = links.unionByName(written(settled_links(left, texts, idf, threshold), "links"))
-        labels = components(links)
-        release(spark)
-    return labels
+        release(crowded.sparkSession)
+    left = written(with_candidates(block_pairs(crowded, labels, contents)), "candidates")
+    return components(links.unionByName(written(settled_links(left, texts, idf, threshold), "links")))
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshold: float = THRESHOLD) -> DataFrame:
@@ -369,7 +361,8 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     contents = written(signed.where("content is not null").groupBy("content").agg(F.min(F.struct("k", "sig", "size")).alias("r")).select("content", "r.*"), "contents")
     crowded = written(buckets_of(contents), "buckets")
     release(spark)
-    regions = components(crowded.where("k <> a").select("a", F.col("k").alias("b")).distinct())
+    votes = written(crowded.where("k <> a").groupBy("a", F.col("k").alias("b")).agg(F.count("*").alias("n")), "votes")
+    regions = components(votes)
     members = regions.select(F.col("node").alias("k"), F.col("label").alias("region")).join(contents.select("k", "sig", "size"), "k")
     sizes = members.groupBy("region").agg(F.count("*").alias("n"), F.sum("size").alias("bytes"))
     large = (F.col("n") > BLOCK) | (F.col("bytes") > BLOCK_BYTES)
@@ -378,8 +371,9 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     release(spark)
     labels = region_classes(members.where("not large").join(texts, "k"), idf, threshold)
     if not members.where("large").isEmpty():
-        wide = written(crowded.join(members.where("large").select("k"), "k", "left_semi"), "buckets")
-        labels = written(labels, "labels").unionByName(large_region_links(wide, contents, texts, idf, threshold))
+        wide = members.where("large").select("k")
+        crowded, votes = written(crowded.join(wide, "k", "left_semi"), "buckets"), votes.join(wide.withColumnRenamed("k", "b"), "b", "left_semi")
+        labels = written(labels, "labels").unionByName(large_region_labels(crowded, votes, contents, texts, idf, threshold))
     labels = written(labels.where("node <> label"), "labels")
     release(spark)
     classes = contents.select("content", "k").join(labels.withColumnRenamed("node", "k"), "k", "left").select("content", F.coalesce("label", "k").alias("class_k"))
