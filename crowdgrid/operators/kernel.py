@@ -3,15 +3,22 @@
 A square can be slid right and then up until its left or lower edge meets a point, the far border or a taken square, and
 loses no point that way (windows are half-open). So left edges need to be tried only at points' x, at the last place that
 fits, and at a side's length before a taken square; lower edges alike. Edges are tried in ascending order, so the first
-hit is the least square by x, then y.
+hit is the least square by x, then y. With a ``step``, windows start at the region's edge and every ``step`` units instead: the
+literal counting, which can miss squares between two steps.
 """
 
 from __future__ import annotations
 
 import numpy as np
 
+from crowdgrid.operators.filtering import BLOCK, CONFLICTS, X_PAIR, Y_PAIR
 
-def slide_2d(px: np.ndarray, py: np.ndarray, x0: int, y0: int, w: int, h: int, l: int, n_min: int, taken: np.ndarray) -> tuple[int, int, int] | None:  # noqa: E741
+#: Regions of a block (shape, part) in the order of the search: pairs before the whole block.
+PAIRS_FIRST = ((X_PAIR, 0), (X_PAIR, 1), (Y_PAIR, 0), (Y_PAIR, 1), (BLOCK, 0))
+WHOLE_BLOCK = ((BLOCK, 0),)
+
+
+def slide_2d(px: np.ndarray, py: np.ndarray, x0: int, y0: int, w: int, h: int, l: int, n_min: int, taken: np.ndarray, step: int = 0) -> tuple[int, int, int] | None:  # noqa: E741
     """The first dense square (x, y, points) inside the region at (x0, y0) of w by h that overlaps no taken square, or None.
 
     Type 2 is a region of two cells side by side (h = l), type 3 of two above each other, type 4 a whole block.
@@ -21,14 +28,14 @@ def slide_2d(px: np.ndarray, py: np.ndarray, x0: int, y0: int, w: int, h: int, l
     order = np.argsort(px, kind="stable")
     px, py = px[order], py[order]
     top_x, top_y = x0 + w - l, y0 + h - l
-    lefts = np.concatenate([px, [top_x], taken[:, 0] - l] if len(taken) else [px, [top_x]])
+    lefts = np.arange(x0, top_x + 1, step) if step else np.concatenate([px, [top_x], taken[:, 0] - l] if len(taken) else [px, [top_x]])
     lefts = np.unique(lefts[(lefts >= x0) & (lefts <= top_x)])
     begin, end = np.searchsorted(px, lefts), np.searchsorted(px, lefts + l)
     enough = end - begin >= n_min
     for a, i, j in zip(lefts[enough].tolist(), begin[enough].tolist(), end[enough].tolist(), strict=True):
         ys = np.sort(py[i:j])
         near = taken[np.abs(taken[:, 0] - a) < l, 1] if len(taken) else taken
-        lows = np.concatenate([ys, [top_y], near - l] if len(near) else [ys, [top_y]])
+        lows = np.arange(y0, top_y + 1, step) if step else np.concatenate([ys, [top_y], near - l] if len(near) else [ys, [top_y]])
         lows = np.unique(lows[(lows >= y0) & (lows <= top_y)])
         n = np.searchsorted(ys, lows + l) - np.searchsorted(ys, lows)
         ok = n >= n_min
@@ -40,11 +47,11 @@ def slide_2d(px: np.ndarray, py: np.ndarray, x0: int, y0: int, w: int, h: int, l
     return None
 
 
-def every_square(px, py, x0, y0, w, h, l, n_min, taken) -> list[tuple[int, int, int]]:  # noqa: E741
+def every_square(px, py, x0, y0, w, h, l, n_min, taken, step=0) -> list[tuple[int, int, int]]:  # noqa: E741
     """Squares found one after another, each taken before the next search, until none is left; taken points drop out."""
     found = []
     taken = np.asarray(taken, np.int64).reshape(-1, 2)
-    while (hit := slide_2d(px, py, x0, y0, w, h, l, n_min, taken)) is not None:
+    while (hit := slide_2d(px, py, x0, y0, w, h, l, n_min, taken, step)) is not None:
         found.append(hit)
         taken = np.concatenate([taken, [[hit[0], hit[1]]]])
         left = ~((px >= hit[0]) & (px < hit[0] + l) & (py >= hit[1]) & (py < hit[1] + l))
@@ -52,11 +59,11 @@ def every_square(px, py, x0, y0, w, h, l, n_min, taken) -> list[tuple[int, int,
     return found
 
 
-def block_squares(px, py, bx: int, by: int, l: int, side: int, n_min: int, taken) -> list[tuple[int, int, int]]:  # noqa: E741
-    """All squares of a block: those of its pairs of cells first, then those that need the whole block."""
+def block_squares(px, py, bx: int, by: int, l: int, side: int, n_min: int, taken, regions=PAIRS_FIRST) -> list[tuple[int, int, int]]:  # noqa: E741
+    """All squares of a block (cells bx, bx + 1 by by, by + 1): those of its pairs of cells first, then those that need the whole block."""
     found: list[tuple[int, int, int]] = []
     taken = np.asarray(taken, np.int64).reshape(-1, 2)
-    for shape, part in ((2, 0), (2, 1), (3, 0), (3, 1), (4, 0)):
+    for shape, part in regions:
         x0, y0, w, h = region_of(bx, by, shape, part, l, side)
         inside = (px >= x0) & (px < x0 + w) & (py >= y0) & (py < y0 + h)
         hits = every_square(px[inside], py[inside], x0, y0, w, h, l, n_min, taken)
@@ -81,21 +88,26 @@ def region_of(bx: int, by: int, shape: int, part: int, l: int, side: int) -> tup
     return cx * l, cy * l, min(w, side - cx * l), min(h, side - cy * l)
 
 
-def scan(cells: dict[tuple[int, int], float], px: np.ndarray, py: np.ndarray, l: int, side: int, n_min: int, cells_first: bool) -> tuple[list[tuple[int, int, int, int]], dict[str, int]]:  # noqa: E741
+def scan(cells: dict[tuple[int, int], float], px: np.ndarray, py: np.ndarray, l: int, side: int, n_min: int, cells_first: bool = False, prune: bool = True, combos: str = "blocks", step: int = 0) -> tuple[list[tuple[int, int, int, int]], dict[str, int]]:  # noqa: E741
     """The sequential scan over cells from left to right, top to bottom: answers (x, y, n, shape) and counters.
 
-    In the literal order a dense corner cell is reported and the rest of its block skipped; with ``cells_first`` all dense
-    cells are reported before any pair. Counts are lowered by each answer; fetched cells are kept in a pool.
+    A visited cell is the top left corner of its block: the block reaches one cell to the right and one down, so no later
+    block needs the corner, which leaves the pool. In the literal order a dense corner is reported and the rest of its block
+    skipped; with ``cells_first`` all dense cells are reported before any pair. Shapes that conflict with what a block has given
+    aren't searched. Counts are lowered by each answer. Without ``prune`` counts aren't read: every block gets a window query
+    (the sweep), with ``combos`` "all" also every cell and pair by itself.
+
+    Counters: windows and movers fetched, areas found in the pool, refinements, the most cells that the pool held.
     """
     size = -(-side // l)
-    left = dict(cells)
+    left = dict(cells) if prune else {}
     where: dict[tuple[int, int], list[int]] = {}
     for k, c in enumerate(zip((px // l).tolist(), (py // l).tolist(), strict=True)):
         where.setdefault(c, []).append(k)
     used = np.zeros(len(px), bool)
     answers: list[tuple[int, int, int, int]] = []
     near: dict[tuple[int, int], list[tuple[int, int]]] = {}
-    io = {"windows": 0, "fetched": 0, "pool_hits": 0, "refinements": 0}
+    io = {"windows": 0, "fetched": 0, "pool_hits": 0, "refinements": 0, "pool_peak": 0}
     pool: set[tuple[int, int]] = set()
 
     def fetch(area: list[tuple[int, int]]) -> list[int]:
@@ -104,6 +116,7 @@ def scan(cells: dict[tuple[int, int], float], px: np.ndarray, py: np.ndarray, l:
         io["windows"] += bool(new)
         io["fetched"] += sum(len(where.get(c, ())) for c in new)
         pool.update(new)
+        io["pool_peak"] = max(io["pool_peak"], len(pool))
         return [k for c in area for k in where.get(c, ()) if not used[k]]
 
     def report(x: int, y: int, n: int) -> None:
@@ -113,37 +126,62 @@ def scan(cells: dict[tuple[int, int], float], px: np.ndarray, py: np.ndarray, l:
             for k in where.get(c, ()):
                 if not used[k] and x <= px[k] < x + l and y <= py[k] < y + l:
                     used[k] = True
-                    left[c] = left.get(c, 0) - 1
+                    if prune:
+                        left[c] = left.get(c, 0) - 1
 
     def free(x: int, y: int, area: list[tuple[int, int]]) -> bool:
         return all(abs(x - ex) >= l or abs(y - ey) >= l for c in area for ex, ey in near.get(c, ()))
 
-    def refine(bx: int, by: int, shape: int, part: int) -> bool:
+    def refine(bx: int, by: int, shape: int, part: int) -> set[int]:
+        """Shapes of the squares found in a region of the block whose lower left cell is (bx, by)."""
         x0, y0, w, h = region_of(bx, by, shape, part, l, side)
         area = [(cx, cy) for cx in range(x0 // l, -(-(x0 + w) // l)) for cy in range(y0 // l, -(-(y0 + h) // l))]
         io["refinements"] += 1
         at = fetch(area)
         taken = np.array(sorted({e for c in area for e in near.get(c, ())}), np.int64).reshape(-1, 2)
-        hits = every_square(px[at], py[at], x0, y0, w, h, l, n_min, taken)
+        hits = every_square(px[at], py[at], x0, y0, w, h, l, n_min, taken, step)
         for x, y, n in hits:
             report(x, y, n)
-        return bool(hits)
+        return {shape_of(x, y, l) for x, y, _ in hits}
 
-    if cells_first:
+    if cells_first and prune:
         for cx, cy in sorted(cells, key=lambda c: (-c[1], c[0])):
             if cells[cx, cy] >= n_min and cx * l + l <= side and cy * l + l <= side:
                 report(cx * l, cy * l, len(where.get((cx, cy), ())))
-    for by in range(size - 1, -1, -1):
+    for top in range(size - 1, -1, -1):
         for bx in range(size):
-            n = {(i, j): left.get((bx + i, by + j), 0) for i in (0, 1) for j in (0, 1)}
+            by = max(top - 1, 0)  # the row below; the lowest row is a block of its own, without one
+            rows = (0,) if top == 0 else (0, 1)
+            corner = (bx, top)
+            if not prune:
+                if combos == "all":
+                    for i, j in ((i, j) for i in (0, 1) for j in rows):
+                        fetch([(bx + i, by + j)])
+                    pairs = [(X_PAIR, j) for j in rows] + ([(Y_PAIR, 0), (Y_PAIR, 1)] if top else [])
+                    for shape, part in pairs:
+                        refine(bx, by, shape, part)
+                refine(bx, by, BLOCK if top else X_PAIR, 0)
+                pool.discard(corner)
+                continue
+            n = {(i, j): left.get((bx + i, by + j), 0) for i in (0, 1) for j in rows}
+            at = (0, rows[-1])  # the corner in its block
             if sum(n.values()) < n_min:
+                pool.discard(corner)
                 continue
-            fits = bx * l + l <= side and by * l + l <= side
-            if not cells_first and n[0, 0] >= n_min and fits and free(bx * l, by * l, [(bx, by)]):
-                report(bx * l, by * l, len([k for k in where.get((bx, by), ()) if not used[k]]))
+            fits = bx * l + l <= side and top * l + l <= side
+            if not cells_first and n[at] >= n_min and fits and free(bx * l, top * l, [corner]):
+                report(bx * l, top * l, len([k for k in where.get(corner, ()) if not used[k]]))
+                pool.discard(corner)
                 continue
-            hit_x = any([refine(bx, by, 2, j) for j in (0, 1) if n[0, j] + n[1, j] >= n_min])
-            hit_y = not hit_x and any([refine(bx, by, 3, i) for i in (0, 1) if n[i, 0] + n[i, 1] >= n_min])
-            if not hit_x and not hit_y:
-                refine(bx, by, 4, 0)
+            found: set[int] = set()
+            allowed = lambda shape: all((f, shape) not in CONFLICTS for f in found)  # noqa: E731, B023
+            for j in reversed(rows):
+                if n[0, j] + n[1, j] >= n_min and allowed(X_PAIR):
+                    found |= refine(bx, by, X_PAIR, j)
+            for i in (0, 1) if top else ():
+                if n[i, 0] + n[i, 1] >= n_min and allowed(Y_PAIR):
+                    found |= refine(bx, by, Y_PAIR, i)
+            if top and allowed(BLOCK):
+                refine(bx, by, BLOCK, 0)
+            pool.discard(corner)
     return answers, io

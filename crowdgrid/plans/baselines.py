@@ -7,13 +7,17 @@ from pyspark.sql import functions as F
 
 from crowdgrid.operators.filtering import block_counts, candidates, dense_cells
 from crowdgrid.operators.histogram import count_cells
+from crowdgrid.operators.kernel import PAIRS_FIRST, WHOLE_BLOCK
 from crowdgrid.params import DenseQuery, TimeSpec
 from crowdgrid.plans.dense import dense_squares
 
 
-def block_sweep(movers: DataFrame, query: DenseQuery, time: TimeSpec | None = None) -> DataFrame:
-    """The same refinement without counts to prune by: every block of four cells is searched."""
-    return dense_squares(movers, query, time, prune=False)
+COMBOS = {"blocks": WHOLE_BLOCK, "all": PAIRS_FIRST}
+
+
+def block_sweep(movers: DataFrame, query: DenseQuery, time: TimeSpec | None = None, combos: str = "blocks", costs: list[DataFrame] | None = None) -> DataFrame:
+    """The same refinement without counts to prune by: every block of four cells is searched, with ``combos`` "all" each pair before it."""
+    return dense_squares(movers, query, time, prune=False, regions=COMBOS[combos], costs=costs)
 
 
 def cells_only(movers: DataFrame, query: DenseQuery, time: TimeSpec | None = None) -> DataFrame:

@@ -2,11 +2,14 @@
 
 ``colours`` (default) is the parallel plan. Dense cells are answers first; they are disjoint. Then four rounds take the
 blocks of one parity class each: two blocks of a class share no cell, so their squares can't overlap, and each round is one
-grouped pass. A round sees the answers of earlier rounds near its blocks as taken area; inside a block squares are found
-until none is left. Every block has then been searched with all that was known, and later answers only take more, so the
+pass grouped by block. A round sees the answers of earlier rounds near its blocks as taken area; inside a block squares are
+found until none is left. Every block has then been searched with all that was known, and later answers only take more, so the
 set is maximal after a constant number of rounds. Each round's answers are written to the shared folder, which keeps plans
-flat and limits what a lost executor costs. Movers of dense cells have left before, so a block holds fewer than four
-times the least number of movers, however skewed the data.
+flat and limits what a lost executor costs. Movers of dense cells have left before, so a block, which is what a group holds,
+has fewer than four times the least number of movers, however skewed the data.
+
+Real positions come from a scan of the movers (``dense_squares``), or by key ranges of a motion index, for the cells of
+candidate blocks only, with counts from spectra (``dense_squares_indexed``): the two-phase plan as a whole.
 
 ``figure`` and ``cells_first`` run the sequential scan in one group: a reference for small grids, whose answers differ but
 are as valid.
@@ -14,22 +17,28 @@ are as valid.
 
 from __future__ import annotations
 
+import time as clock
+from collections.abc import Callable
+
 import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from crowdgrid.functions.dct import counts_at
 from crowdgrid.functions.grid import assign_cells
 from crowdgrid.functions.motion import live_at, positions_at
-from crowdgrid.operators.filtering import block_counts, candidates, dense_cells
+from crowdgrid.operators.filtering import candidates, dense_cells
 from crowdgrid.operators.histogram import count_cells
-from crowdgrid.operators.kernel import block_squares, scan, shape_of
-from crowdgrid.params import DenseQuery, TimeSpec
-from crowdgrid.workspace import written
+from crowdgrid.operators.index import MotionIndex
+from crowdgrid.operators.kernel import PAIRS_FIRST, block_squares, scan, shape_of
+from crowdgrid.params import DenseQuery, GridSpec, TimeSpec
+from crowdgrid.workspace import by_runs, written
 
 ORDERS = ("colours", "cells_first", "figure")
 CLASSES = ((0, 0), (1, 0), (0, 1), (1, 1))
-TILE = 16  # blocks of a class, along each axis, that one group holds: at most TILE * TILE * 4 * n_min movers
 FOUND = "x0 long, y0 long, n long, shape int"
+SEARCHED = "query_id int, x0 long, y0 long, n long, shape int, blocks long, points long, nanos long"
+BROADCAST_CELLS = 1 << 20  # cells of candidates that are broadcast, at most
 
 
 def placed(movers: DataFrame, query: DenseQuery, time: TimeSpec | None) -> DataFrame:
@@ -38,105 +47,170 @@ def placed(movers: DataFrame, query: DenseQuery, time: TimeSpec | None) -> DataF
     return assign_cells(positions_at(live, query.at), query.grid).select("px", "py", "cx", "cy")
 
 
+def block_cells(blocks: DataFrame, *keys: str) -> DataFrame:
+    """The different cells ``cx, cy`` of blocks ``bx, by`` (by ``keys``)."""
+    four = F.array(*[F.struct((F.col("bx") + i).alias("cx"), (F.col("by") + j).alias("cy")) for i in (0, 1) for j in (0, 1)])
+    return blocks.select(*keys, F.explode(four).alias("c")).select(*keys, "c.cx", "c.cy").distinct()
+
+
 def fetch(positions: DataFrame, blocks: DataFrame, gone: DataFrame) -> DataFrame:
     """Positions in cells of candidate blocks, without those of cells that are answers."""
-    cells = blocks.select(F.explode(F.array(*[F.struct((F.col("bx") + i).alias("cx"), (F.col("by") + j).alias("cy")) for i in (0, 1) for j in (0, 1)])).alias("c")).select("c.cx", "c.cy").distinct()
-    return positions.join(cells, ["cx", "cy"], "left_semi").join(gone.select("cx", "cy"), ["cx", "cy"], "left_anti")
+    return positions.join(block_cells(blocks), ["cx", "cy"], "left_semi").join(gone.select("cx", "cy"), ["cx", "cy"], "left_anti")
 
 
-def round_of(points: DataFrame, answers: DataFrame, query: DenseQuery, parity: tuple[int, int], n_min: int) -> DataFrame:
-    """Squares of one class of blocks; points and nearby answers meet in tiles of blocks."""
-    l, side = query.grid.l, query.grid.side  # noqa: E741
+def round_of(points: DataFrame, answers: DataFrame, grid: GridSpec, parity: tuple[int, int], regions=PAIRS_FIRST) -> DataFrame:
+    """Squares of one class of blocks, as SEARCHED rows: an answer, or (without place) what a batch of blocks took.
+
+    ``points`` holds ``query_id, need, cx, cy, px, py``, ``answers`` ``query_id, x0, y0``. A point belongs to one block of the class.
+    """
+    l, side = grid.l, grid.side  # noqa: E741
     px, py = parity
     own = lambda c, p: F.col(c) - F.pmod(F.col(c) - p, F.lit(2))
-    mine = points.select(own("cx", px).alias("bx"), own("cy", py).alias("by"), F.col("px").alias("x"), F.col("py").alias("y"), F.lit(0).alias("taken"))
-    steps = [-1, 0, 1]
+    mine = points.select("query_id", own("cx", px).alias("bx"), own("cy", py).alias("by"), F.col("px").alias("x"), F.col("py").alias("y"), F.lit(0).alias("taken"), "need")
     ax, ay = F.floor(F.col("x0") / l), F.floor(F.col("y0") / l)
-    around = F.array(*[F.struct((ax + i).alias("bx"), (ay + j).alias("by")) for i in steps for j in steps])
-    near = answers.select(F.explode(around).alias("b"), F.col("x0").alias("x"), F.col("y0").alias("y")).where((F.pmod(F.col("b.bx"), F.lit(2)) == px) & (F.pmod(F.col("b.by"), F.lit(2)) == py)).select("b.bx", "b.by", "x", "y", F.lit(1).alias("taken"))
-    both = mine.unionByName(near).where("bx >= 0 and by >= 0")
-    tiles = both.withColumns({"tx": F.floor(F.col("bx") / (2 * TILE)), "ty": F.floor(F.col("by") / (2 * TILE))})
-
-    def search(table):
-        import pyarrow as pa
-
-        bx, by, x, y, taken = (table.column(c).to_numpy() for c in ("bx", "by", "x", "y", "taken"))
-        order = np.lexsort((by, bx))
-        bx, by, x, y, taken = bx[order], by[order], x[order], y[order], taken[order] == 1
-        cut = np.flatnonzero((np.diff(bx, prepend=bx[:1] - 1) != 0) | (np.diff(by, prepend=by[:1]) != 0))
+    around = F.array(*[F.struct((ax + i).alias("bx"), (ay + j).alias("by")) for i in (-1, 0, 1) for j in (-1, 0, 1)])
+    near = answers.select("query_id", F.explode(around).alias("b"), F.col("x0").alias("x"), F.col("y0").alias("y")).where((F.pmod(F.col("b.bx"), F.lit(2)) == px) & (F.pmod(F.col("b.by"), F.lit(2)) == py))
+    near = near.select("query_id", "b.bx", "b.by", "x", "y", F.lit(1).alias("taken"), F.lit(0).cast("long").alias("need"))
+    both = mine.unionByName(near).where("bx >= -1 and by >= -1")
+
+    def search(c: dict[str, np.ndarray], starts: np.ndarray) -> dict[str, np.ndarray]:
+        began = clock.perf_counter_ns()
         found = []
-        for a, z in zip(cut.tolist(), [*cut[1:].tolist(), len(bx)], strict=True):
-            if z - a < n_min:
+        for a, z in zip(starts.tolist(), [*starts[1:].tolist(), len(c["x"])], strict=True):
+            held = c["taken"][a:z] == 1
+            need = int(c["need"][a:z].max(initial=0))
+            if not 0 < need <= (z - a) - int(held.sum()):
                 continue
-            held = taken[a:z]
-            found += block_squares(x[a:z][~held], y[a:z][~held], int(bx[a]), int(by[a]), l, side, n_min, np.stack([x[a:z][held], y[a:z][held]], 1))
-        return pa.table({"x0": pa.array([f[0] for f in found], pa.int64()), "y0": pa.array([f[1] for f in found], pa.int64()), "n": pa.array([f[2] for f in found], pa.int64()), "shape": pa.array([shape_of(f[0], f[1], l) for f in found], pa.int32())})
+            x, y = c["x"][a:z], c["y"][a:z]
+            found += [(int(c["query_id"][a]), *f) for f in block_squares(x[~held], y[~held], int(c["bx"][a]), int(c["by"][a]), l, side, need, np.stack([x[held], y[held]], 1), regions)]
+        n = len(found) + 1
+        out = {k: np.ma.masked_all(n, t) for k, t in (("query_id", np.int32), ("x0", np.int64), ("y0", np.int64), ("n", np.int64), ("shape", np.int32), ("blocks", np.int64), ("points", np.int64), ("nanos", np.int64))}
+        for k, (q, x0, y0, m) in enumerate(found):
+            out["query_id"][k], out["x0"][k], out["y0"][k], out["n"][k], out["shape"][k] = q, x0, y0, m, shape_of(x0, y0, l)
+        out["blocks"][-1], out["points"][-1], out["nanos"][-1] = len(starts), int((c["taken"] == 0).sum()), clock.perf_counter_ns() - began
+        return out
 
-    return tiles.select("tx", "ty", "bx", "by", "x", "y", "taken").groupBy("tx", "ty").applyInArrow(search, FOUND)
+    return by_runs(both, ["query_id", "bx", "by"], SEARCHED, search)
 
 
-def probe(points: DataFrame, query: DenseQuery, n_min: int) -> DataFrame:
-    """``bx, by`` of blocks that hold enough of the fetched points; taken area only lowers what can be found there."""
-    return block_counts(points.groupBy("cx", "cy").agg(F.count("*").alias("n")), query.grid.cells).where(F.col("n_block") >= n_min).select("bx", "by")
+def refined(points: DataFrame, found: DataFrame, avoid: DataFrame | None, grid: GridSpec, regions=PAIRS_FIRST, costs: list[DataFrame] | None = None) -> DataFrame:
+    """``found`` (``query_id, x0, y0, n, shape``) and the squares of four rounds; ``costs`` gets each round's rows of work."""
+    taken = found.select("query_id", "x0", "y0")
+    if avoid is not None:
+        taken = taken.unionByName(avoid.select("query_id", "x0", "y0"))
+    for parity in CLASSES:
+        new = written(round_of(points, taken, grid, parity, regions), "round")
+        if costs is not None:
+            costs.append(new.where("x0 is null").select("blocks", "points", "nanos"))
+        new = new.where("x0 is not null").select("query_id", "x0", "y0", "n", "shape")
+        found, taken = found.unionByName(new), taken.unionByName(new.select("query_id", "x0", "y0"))
+    return found
+
+
+def _whole(grid: GridSpec):
+    return (F.col("cx") * grid.l + grid.l <= grid.side) & (F.col("cy") * grid.l + grid.l <= grid.side)
 
 
-def dense_squares(movers: DataFrame, query: DenseQuery, time: TimeSpec | None = None, order: str = "colours", counts: DataFrame | None = None, verify_cells: bool = True, prune: bool = True, avoid: DataFrame | None = None) -> DataFrame:
-    """``x0, y0, side, tick, n, shape`` of the answer squares.
+def two_phases(counts: DataFrame, fetched: Callable[[DataFrame], DataFrame], query: DenseQuery, verify: bool, prune: bool = True, avoid: DataFrame | None = None, regions=PAIRS_FIRST, costs: list[DataFrame] | None = None) -> DataFrame:
+    """Filter by ``counts`` (``cx, cy, n``), then refine positions that ``fetched(cells)`` gives for the cells of candidates.
 
-    ``counts`` (from spectra or a tally) replaces the exact counts of the filter. Estimated dense cells are checked against
-    real positions if ``verify_cells``, else trusted (the source of false positives). Without ``prune`` all blocks are
-    searched: the block sweep. ``avoid`` holds squares (``x0, y0``) of the same side that answers must not overlap.
+    With ``verify`` the counts are estimates, and dense cells are checked against their movers' positions.
     """
-    if order not in ORDERS:
-        raise ValueError(f"order is one of {ORDERS}")
     l, need = query.grid.l, query.n_min  # noqa: E741
-    positions = placed(movers, query, time)
-    exact = written(positions.groupBy("cx", "cy").agg(F.count("*").alias("n")), "counts")
-    counts = exact if counts is None else counts
-    if order != "colours":
-        return _finish(_scanned(positions, counts, query, order == "cells_first"), query)
-    whole = (F.col("cx") * l + l <= query.grid.side) & (F.col("cy") * l + l <= query.grid.side)
-    dense = dense_cells(counts, need).where(whole).select("cx", "cy")
-    if verify_cells:
-        dense = dense_cells(exact, need).where(whole).join(dense, ["cx", "cy"], "left_semi").select("cx", "cy")
+    dense = dense_cells(counts, need).where(_whole(query.grid))
     if avoid is not None:
         cell = avoid.select(F.explode(F.array(*[F.struct(F.floor((F.col("x0") + i * (l - 1)) / l).alias("cx"), F.floor((F.col("y0") + j * (l - 1)) / l).alias("cy")) for i in (0, 1) for j in (0, 1)])).alias("c")).select("c.cx", "c.cy").distinct()
         dense = dense.join(cell, ["cx", "cy"], "left_anti")
-    dense = written(dense, "dense")
-    found = dense.join(exact, ["cx", "cy"], "left").select((F.col("cx") * l).alias("x0"), (F.col("cy") * l).alias("y0"), F.coalesce("n", F.lit(0)).cast("long").alias("n"), F.lit(1).alias("shape"))
-    rest = counts.join(dense, ["cx", "cy"], "left_anti")
+    if verify:
+        dense = dense_cells(fetched(written(dense.select("cx", "cy"), "asked")).groupBy("cx", "cy").agg(F.count("*").alias("n")), need)
+    dense = written(dense.select("cx", "cy", F.round("n").cast("long").alias("n")), "dense")
+    found = dense.select(F.lit(0).alias("query_id"), (F.col("cx") * l).alias("x0"), (F.col("cy") * l).alias("y0"), "n", F.lit(1).alias("shape"))
     if prune:
-        blocks = candidates(rest, query).where("shape = 4").select("bx", "by")
-        points = written(fetch(positions, blocks, dense), "points")
+        rest = counts.join(dense.select("cx", "cy"), ["cx", "cy"], "left_anti")
+        cells = written(block_cells(candidates(rest, query).where("shape = 4")).join(dense.select("cx", "cy"), ["cx", "cy"], "left_anti"), "cells")
+        points = fetched(cells)
     else:
-        points = written(positions.join(dense, ["cx", "cy"], "left_anti"), "points")
-    taken = found.select("x0", "y0") if avoid is None else found.select("x0", "y0").unionByName(avoid.select("x0", "y0"))
-    for parity in CLASSES:
-        new = written(round_of(points, taken, query, parity, need), "round")
-        found = found.unionByName(new)
-        taken = taken.unionByName(new.select("x0", "y0"))
-    return _finish(found, query)
+        points = fetched(counts.select("cx", "cy")).join(dense.select("cx", "cy"), ["cx", "cy"], "left_anti")
+    points = written(points.select(F.lit(0).alias("query_id"), F.lit(need).cast("long").alias("need"), "cx", "cy", "px", "py"), "points")
+    avoided = None if avoid is None else avoid.select(F.lit(0).alias("query_id"), "x0", "y0")
+    return _finish(refined(points, found, avoided, query.grid, regions, costs), query)
+
+
+def dense_squares(movers: DataFrame, query: DenseQuery, time: TimeSpec | None = None, order: str = "colours", counts: DataFrame | None = None, verify_cells: bool = True, prune: bool = True, avoid: DataFrame | None = None, issued: int = 0, regions=PAIRS_FIRST, costs: list[DataFrame] | None = None) -> DataFrame:
+    """``x0, y0, side, tick, n, shape`` of the answer squares, from a scan of the movers.
+
+    With ``time``, only valid movers count, and a tick outside the look-ahead of ``issued`` is refused. ``counts`` (from spectra
+    or a tally) replaces the exact counts of the filter. Estimated dense cells are checked against real positions if
+    ``verify_cells``, else trusted (the source of false positives). Without ``prune`` all blocks are searched: the block
+    sweep. ``avoid`` holds squares (``x0, y0``) of the same side that answers must not overlap.
+    """
+    if order not in ORDERS:
+        raise ValueError(f"order is one of {ORDERS}")
+    if time:
+        time.check(issued, query.at)
+    positions = placed(movers, query, time)
+    estimated = counts is not None
+    if not estimated:
+        counts = written(positions.groupBy("cx", "cy").agg(F.count("*").alias("n")), "counts")
+    if order != "colours":
+        return _finish(_scanned(positions, counts, query, order == "cells_first"), query)
+    fetched = lambda cells: positions.join(cells, ["cx", "cy"], "left_semi")
+    return two_phases(counts, fetched, query, estimated and verify_cells, prune, avoid, regions, costs)
+
+
+def dense_squares_indexed(index: MotionIndex, spectra: DataFrame, query: DenseQuery, time: TimeSpec, issued: int = 0, verify_cells: bool = True, costs: list[DataFrame] | None = None) -> DataFrame:
+    """The two-phase query as a whole: counts restored from spectra with the query's error factor, positions by the index.
+
+    Movers are never scanned: key ranges of the candidates' cells are pushed down to the index's files.
+    """
+    time.check(issued, query.at)
+    counts = written(counts_at(spectra, query.at, query.error_factor).where("n > 0"), "counts")
+    return two_phases(counts, lambda cells: index.in_cells(cells, query.at, query.grid, time), query, verify_cells, costs=costs)
 
 
 def _finish(found: DataFrame, query: DenseQuery) -> DataFrame:
     return found.select("x0", "y0", F.lit(query.grid.l).cast("long").alias("side"), F.lit(query.at).cast("long").alias("tick"), F.col("n").cast("long").alias("n"), F.col("shape").cast("int").alias("shape"))
 
 
+def _one_group(positions: DataFrame, counts: DataFrame, schema: str, search) -> DataFrame:
+    """``search(cells, px, py)`` on all counts and positions at once."""
+    cells = counts.select("cx", "cy", F.lit(None).cast("long").alias("px"), F.lit(None).cast("long").alias("py"), F.col("n").cast("double").alias("n"))
+    points = positions.select("cx", "cy", "px", "py", F.lit(None).cast("double").alias("n"))
+
+    def run(pdf):
+        c = pdf[pdf.n.notna()]
+        p = pdf[pdf.n.isna()]
+        return search(dict(zip(zip(c.cx.tolist(), c.cy.tolist(), strict=True), c.n.tolist(), strict=True)), p.px.to_numpy(np.int64), p.py.to_numpy(np.int64))
+
+    return cells.unionByName(points).withColumn("whole", F.lit(1)).groupBy("whole").applyInPandas(run, schema)
+
+
 def _scanned(positions: DataFrame, counts: DataFrame, query: DenseQuery, cells_first: bool) -> DataFrame:
     """The sequential scan as one group; only for grids whose counts and candidates fit one task."""
     l, side, need = query.grid.l, query.grid.side, query.n_min  # noqa: E741
-    cells = counts.select("cx", "cy", F.lit(None).cast("long").alias("px"), F.lit(None).cast("long").alias("py"), F.col("n").cast("double").alias("n"))
-    points = positions.select("cx", "cy", "px", "py", F.lit(None).cast("double").alias("n"))
 
-    def search(pdf):
+    def search(cells, px, py):
         import pandas as pd
 
-        c = pdf[pdf.n.notna()]
-        p = pdf[pdf.n.isna()]
-        answers, _ = scan(dict(zip(zip(c.cx.tolist(), c.cy.tolist(), strict=True), c.n.tolist(), strict=True)), p.px.to_numpy(np.int64), p.py.to_numpy(np.int64), l, side, need, cells_first)
-        return pd.DataFrame(answers, columns=["x0", "y0", "n", "shape"])
+        return pd.DataFrame(scan(cells, px, py, l, side, need, cells_first)[0], columns=["x0", "y0", "n", "shape"])
+
+    return _one_group(positions, counts, FOUND, search)
 
-    return cells.unionByName(points).withColumn("whole", F.lit(1)).groupBy("whole").applyInPandas(search, FOUND)
+
+def scan_counters(movers: DataFrame, query: DenseQuery, time: TimeSpec | None = None, **more) -> DataFrame:
+    """``answers, windows, fetched, pool_hits, refinements, pool_peak, nanos`` of the sequential scan (``more`` as for ``kernel.scan``)."""
+    positions = placed(movers, query, time)
+    counts = written(positions.groupBy("cx", "cy").agg(F.count("*").alias("n")), "counts")
+    l, side, need = query.grid.l, query.grid.side, query.n_min  # noqa: E741
+
+    def search(cells, px, py):
+        import pandas as pd
+
+        began = clock.perf_counter_ns()
+        answers, io = scan(cells, px, py, l, side, need, **more)
+        return pd.DataFrame([{"answers": len(answers), **io, "nanos": clock.perf_counter_ns() - began}])
+
+    return _one_group(positions, counts, "answers long, windows long, fetched long, pool_hits long, refinements long, pool_peak long, nanos long", search)
 
 
 def dense_squares_multi(movers: DataFrame, query: DenseQuery, levels: int, time: TimeSpec | None = None) -> DataFrame:
@@ -144,8 +218,6 @@ def dense_squares_multi(movers: DataFrame, query: DenseQuery, levels: int, time:
 
     A larger answer is avoided as the smaller squares that tile it, so each size stays one run of the same plan.
     """
-    from crowdgrid.params import GridSpec
-
     out, avoid = None, None
     for k in reversed(range(levels)):
         side = query.grid.l << k
@@ -158,55 +230,33 @@ def dense_squares_multi(movers: DataFrame, query: DenseQuery, levels: int, time:
     return out
 
 
-def dense_squares_batch(movers: DataFrame, queries: DataFrame, grid, time: TimeSpec | None = None) -> DataFrame:
+def dense_squares_batch(movers: DataFrame, queries: DataFrame, grid: GridSpec, time: TimeSpec | None = None, costs: list[DataFrame] | None = None) -> DataFrame:
     """Answers of many queries (``query_id, n_min, at``) as one plan: keys are prefixed by the query.
 
-    Positions are made once for each different tick, and fetched once for each query's candidate cells; rounds run for
-    all queries together.
+    Positions are made once for each different tick; rounds run for all queries together. Cells of candidates are
+    broadcast up to BROADCAST_CELLS, so positions are dealt out to queries without a shuffle.
     """
-    l, side = grid.l, grid.side  # noqa: E741
-    asked = F.broadcast(queries.select("query_id", F.col("n_min").cast("long").alias("need"), F.col("at").cast("long").alias("at")))
+    l = grid.l  # noqa: E741
+    asked = F.broadcast(queries.select(F.col("query_id").cast("int"), F.col("n_min").cast("long").alias("need"), F.col("at").cast("long").alias("at")))
     ticks = F.broadcast(queries.select(F.col("at").cast("long").alias("at")).distinct())
     at = movers.crossJoin(ticks)
     if time:
         at = at.where((F.col("at") >= F.col("t_upd")) & (F.col("at") < F.col("t_upd") + time.horizon))
     where = assign_cells(positions_at(at, F.col("at")), grid).select("at", "px", "py", "cx", "cy")
     counts = written(where.groupBy("at", "cx", "cy").agg(F.count("*").alias("n")), "counts").join(asked, "at")
-    whole = (F.col("cx") * l + l <= side) & (F.col("cy") * l + l <= side)
-    dense = written(counts.where((F.col("n") >= F.col("need")) & whole).select("query_id", "cx", "cy", "n"), "dense")
+    dense = written(counts.where((F.col("n") >= F.col("need")) & _whole(grid)).select("query_id", "cx", "cy", "n"), "dense")
     rest = counts.join(dense, ["query_id", "cx", "cy"], "left_anti")
     around = F.array(*[F.struct((F.col("cx") - i).alias("bx"), (F.col("cy") - j).alias("by")) for i in (0, 1) for j in (0, 1)])
     blocks = rest.select("query_id", "need", "n", F.explode(around).alias("b")).where("b.bx >= 0 and b.by >= 0").groupBy("query_id", "b.bx", "b.by").agg(F.sum("n").alias("n"), F.max("need").alias("need")).where("n >= need")
-    cells = blocks.select("query_id", F.explode(F.array(*[F.struct((F.col("bx") + i).alias("cx"), (F.col("by") + j).alias("cy")) for i in (0, 1) for j in (0, 1)])).alias("c")).select("query_id", "c.cx", "c.cy").distinct().join(dense.select("query_id", "cx", "cy"), ["query_id", "cx", "cy"], "left_anti").join(asked, "query_id")
+    cells = written(block_cells(blocks, "query_id").join(dense.select("query_id", "cx", "cy"), ["query_id", "cx", "cy"], "left_anti").join(asked, "query_id"), "cells")
+    if cells.count() <= BROADCAST_CELLS:
+        cells = F.broadcast(cells)
     points = written(where.join(cells, ["at", "cx", "cy"]).select("query_id", "need", "cx", "cy", "px", "py"), "points")
     found = dense.select("query_id", (F.col("cx") * l).alias("x0"), (F.col("cy") * l).alias("y0"), "n", F.lit(1).alias("shape"))
-    for px, py in CLASSES:
-        own = lambda c, p: F.col(c) - F.pmod(F.col(c) - p, F.lit(2))
-        mine = points.select("query_id", "need", own("cx", px).alias("bx"), own("cy", py).alias("by"), F.col("px").alias("x"), F.col("py").alias("y"), F.lit(0).alias("taken"))
-        ax, ay = F.floor(F.col("x0") / l), F.floor(F.col("y0") / l)
-        near = found.select("query_id", F.lit(0).cast("long").alias("need"), F.explode(F.array(*[F.struct((ax + i).alias("bx"), (ay + j).alias("by")) for i in (-1, 0, 1) for j in (-1, 0, 1)])).alias("b"), F.col("x0").alias("x"), F.col("y0").alias("y")).where((F.pmod(F.col("b.bx"), F.lit(2)) == px) & (F.pmod(F.col("b.by"), F.lit(2)) == py)).select("query_id", "need", "b.bx", "b.by", "x", "y", F.lit(1).alias("taken"))
-        both = mine.unionByName(near).where("bx >= 0 and by >= 0").withColumns({"tx": F.floor(F.col("bx") / (2 * TILE)), "ty": F.floor(F.col("by") / (2 * TILE))})
-        new = written(both.groupBy("query_id", "tx", "ty").applyInPandas(_tile_search(l, side), "query_id int, " + FOUND), "round")
-        found = found.unionByName(new)
+    found = refined(points, found, None, grid, costs=costs)
     return found.join(asked.select("query_id", "at"), "query_id").select("query_id", "x0", "y0", F.lit(l).cast("long").alias("side"), F.col("at").alias("tick"), "n", "shape")
 
 
-def _tile_search(l: int, side: int):  # noqa: E741
-    def search(pdf):
-        import pandas as pd
-
-        need, rows = int(pdf.need.max()), []
-        if need > 0:
-            for (bx, by), g in pdf.groupby(["bx", "by"], sort=True):
-                if len(g) >= need:
-                    held = g.taken.to_numpy() == 1
-                    x, y = g.x.to_numpy(np.int64), g.y.to_numpy(np.int64)
-                    rows += [(int(pdf.query_id.iloc[0]), *f, shape_of(f[0], f[1], l)) for f in block_squares(x[~held], y[~held], int(bx), int(by), l, side, need, np.stack([x[held], y[held]], 1))]
-        return pd.DataFrame(rows, columns=["query_id", "x0", "y0", "n", "shape"])
-
-    return search
-
-
 def threshold(counts: DataFrame, tenths: int) -> int:
     """Least number of movers: ``tenths / 10`` times the mean count of non-empty cells, rounded up."""
     total, cells = counts.agg(F.sum("n"), F.count("*")).first()
@@ -214,7 +264,5 @@ def threshold(counts: DataFrame, tenths: int) -> int:
 
 
 def query_by_mean(movers: DataFrame, tenths: int, at: int = 15, grid=None, time: TimeSpec | None = None, **more) -> DenseQuery:
-    from crowdgrid.params import GridSpec
-
     grid = grid or GridSpec()
     return DenseQuery.of_count(threshold(count_cells(movers, at, grid, time), tenths), at, grid, **more)

@@ -6,7 +6,9 @@ import atexit
 import shutil
 import tempfile
 import uuid
+from collections.abc import Callable, Iterator
 
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 
 _OWN: list[str] = []
@@ -16,6 +18,8 @@ atexit.register(lambda: [shutil.rmtree(p, ignore_errors=True) for p in _OWN])
 def shared_folder(spark: SparkSession) -> str:
     given = spark.conf.get("spark.checkpoint.dir", None)
     if not given:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
         _OWN.append(tempfile.mkdtemp(prefix="crowdgrid-"))
         given = f"file://{_OWN[-1]}"
         spark.conf.set("spark.checkpoint.dir", given)
@@ -30,3 +34,41 @@ def written(df: DataFrame, what: str) -> DataFrame:
     path = fresh_folder(df.sparkSession, what)
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def by_runs(df: DataFrame, keys: list[str], schema: str, make: Callable[[dict[str, np.ndarray], np.ndarray], dict[str, np.ndarray]]) -> DataFrame:
+    """``make(columns, starts)`` over whole runs of equal ``keys``; rows are dealt by the keys and sorted by them.
+
+    Columns are numeric and come as arrays; ``starts`` are the places at which runs begin. A task gets as many runs at once as a
+    batch holds, and keeps only an unfinished run from one batch to the next, so small groups cost little and no group is
+    larger than a run.
+    """
+    names = df.columns
+
+    def walk(batches: Iterator) -> Iterator:
+        import pyarrow as pa
+
+        held: dict[str, np.ndarray] | None = None
+
+        def done(columns: dict[str, np.ndarray], starts: np.ndarray):
+            out = make(columns, starts)
+            return pa.RecordBatch.from_arrays([pa.array(v) for v in out.values()], names=list(out))
+
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            columns = {c: batch.column(c).to_numpy(zero_copy_only=False) for c in names}
+            if held is not None:
+                columns = {c: np.concatenate([held[c], v]) for c, v in columns.items()}
+            new = np.zeros(len(columns[names[0]]), bool)
+            new[0] = True
+            for k in keys:
+                new[1:] |= columns[k][1:] != columns[k][:-1]
+            starts = np.flatnonzero(new)
+            held = {c: v[starts[-1] :] for c, v in columns.items()}
+            if len(starts) > 1:
+                yield done({c: v[: starts[-1]] for c, v in columns.items()}, starts[:-1])
+        if held is not None:
+            yield done(held, np.zeros(1, np.int64))
+
+    return df.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(walk, schema)

@@ -12,7 +12,7 @@ from crowdgrid.carriers import movers
 from crowdgrid.functions import dct, motion
 from crowdgrid.functions.grid import cell_runs
 from crowdgrid.operators import filtering, histogram, kernel, maintain, period
-from crowdgrid.operators.index import MotionIndex, PageBuffer, curve_point, pages
+from crowdgrid.operators.index import MotionIndex, PageBuffer, curve_point
 from crowdgrid.params import DenseQuery, GridSpec, TimeSpec
 from crowdgrid.plans import baselines, dense, measures, workloads
 
@@ -241,7 +241,6 @@ def test_index_equals_scan(spark, sf):
         assert "PushedFilters: [Or" in plan or "curve_key" in plan.split("PushedFilters")[1][:400]
     keys = [curve_point("hilbert", x, y, 3) for x in range(8) for y in range(8)]
     assert sorted(keys) == list(range(64))
-    assert pages(401) == 3
     buffer = PageBuffer(2)
     for p in "abacb":
         buffer.touch(p)
