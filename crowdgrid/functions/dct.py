@@ -135,8 +135,12 @@ def estimate_at(t, error_factor: float = 0.0, slack_kind: str = "paper", round_c
 
 
 def counts_at(spectra: DataFrame, t: int, error_factor: float = 0.0, **more) -> DataFrame:
-    """``cx, cy, n`` (double) from spectra: what the filter reads in place of counts."""
-    return spectra.select("cx", "cy", estimate_at(t, error_factor, **more).alias("n"))
+    """``cx, cy, n`` (double) from spectra: what the filter reads in place of counts.
+
+    Six decimals, so that float noise of the transform doesn't part a whole count from a threshold; at factor 1 rounding is up.
+    """
+    n = estimate_at(t, error_factor, **more)
+    return spectra.select("cx", "cy", F.round(n + 5e-7 if error_factor else n, 6).alias("n"))
 
 
 def restore_all(spectra: DataFrame) -> DataFrame:

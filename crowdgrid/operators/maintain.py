@@ -1,6 +1,6 @@
 """Upkeep of spectra under location updates: delete the old trajectory, insert the new one, for whole batches at a time.
 
-A cell touched by a batch is unwrapped once: its lifespan starts now, restored counts get the batch's net changes from now
+Cells that a batch doesn't touch are left as they are. A touched cell is unwrapped once: its lifespan starts now, restored counts get the batch's net changes from now
 on, an insertion extends the lifespan to the report's tick plus the horizon with zeros, and the first g coefficients are
 made anew. A batch of one update is the per-update form. ``carry`` adds up the largest bound of each spectrum that was
 unwrapped, so estimates with error factor 1 stay upper bounds after lossy upkeep.
@@ -47,62 +47,99 @@ def net_changes(updates: DataFrame, grid: GridSpec, time: TimeSpec, now: Column)
     return lists.join(ends, ["cx", "cy"], "left")
 
 
-def maintain(spectra: DataFrame, updates: DataFrame, grid: GridSpec, time: TimeSpec, now: int, g: int) -> DataFrame:
-    """Spectra after the updates (``old_m, new_m``; either may be null) that arrive by ``now``."""
+LIFESPANS = ("shrink", "pad")
+
+
+def _arrays(batch) -> dict[str, np.ndarray]:
+    """Numeric columns of a batch as arrays; a missing spectrum has length 0, a missing end is 0."""
+    out = {c: batch.column(c).to_numpy(zero_copy_only=False) for c in ("cx", "cy")}
+    for c, kind in (("life_start", np.int64), ("life_len", np.int64), ("tail_max", np.float64), ("carry", np.float64), ("until", np.int64)):
+        out[c] = batch.column(c).fill_null(0).to_numpy(zero_copy_only=False).astype(kind)
+    return out
+
+
+def maintain(spectra: DataFrame, updates: DataFrame, grid: GridSpec, time: TimeSpec, now: int, g: int, lifespan: str = "shrink") -> DataFrame:
+    """Spectra after the updates (``old_m, new_m``; either may be null) that arrive by ``now``.
+
+    Cells that no update touches pass by. The others are worked on in Arrow batches: one matrix product for all cells with one
+    lifespan, and one for all with one new length. Lifespans ``shrink`` to what is known, or are filled up with zeros to
+    the whole horizon (``pad``, which takes one basis only but compacts less well).
+    """
+    if lifespan not in LIFESPANS:
+        raise ValueError(f"the lifespan is one of {LIFESPANS}")
+    h = time.horizon
     changes = net_changes(updates, grid, time, F.lit(now).cast("long"))
-    joined = spectra.join(changes, ["cx", "cy"], "full")
+    touched = changes.join(spectra, ["cx", "cy"], "left")
 
     def apply(batches: Iterator) -> Iterator:
         import pyarrow as pa
 
         for batch in batches:
-            rows = []
-            for r in batch.to_pylist():
-                if r["steps"] is None:
-                    rows.append(r)
-                    continue
-                start, length = r["life_start"], r["life_len"] or 0
-                end = max(start + length if length else now, r["until"] or now)
-                size = end - now
-                if size <= 0:
-                    continue
-                v, carry = np.zeros(size), r["carry"] or 0.0
-                if length:
-                    coef = np.array(r["coef"])
-                    old = inverse(coef, length)
-                    skip = now - start
-                    if skip < 0:
-                        raise ValueError("a lifespan starts after now")
-                    v[: max(0, length - skip)] = old[skip:]
-                    if len(coef) < length and skip < length:
-                        carry += float(slack(np.array([[r["tail_max"]]]), len(coef), length)[0][skip:].max(initial=0))
-                d = np.zeros(size + 1)
-                for s in r["steps"]:
-                    if s["tick"] < end:
-                        d[max(0, s["tick"] - now)] += s["d"]
-                out = forward(v + np.cumsum(d[:size]))
-                keep = min(g, size)
-                rows.append({"cx": r["cx"], "cy": r["cy"], "life_start": now, "life_len": size, "coef": out[:keep].tolist(), "tail_max": float(np.abs(out[keep:]).max(initial=0)), "carry": carry})
-            kinds = {"cx": pa.int64(), "cy": pa.int64(), "life_start": pa.int64(), "life_len": pa.int32(), "coef": pa.list_(pa.float64()), "tail_max": pa.float64(), "carry": pa.float64()}
-            yield pa.RecordBatch.from_arrays([pa.array([x[c] for x in rows], k) for c, k in kinds.items()], names=list(kinds))
-
-    return joined.select("cx", "cy", "life_start", "life_len", "coef", "tail_max", "carry", "steps", "until").mapInArrow(apply, SPECTRUM)
+            c = _arrays(batch)
+            start, length = c["life_start"], c["life_len"]
+            if (start[length > 0] > now).any():
+                raise ValueError("a lifespan starts after now")
+            end = np.maximum(np.where(length > 0, start + length, now), np.where(c["until"] > 0, c["until"], now))
+            end = np.full_like(end, now + h) if lifespan == "pad" else end
+            size = end - now
+            width = int(max(0, size.max(initial=0)))
+            values, carry = np.zeros((batch.num_rows, width + 1)), c["carry"].copy()
+            coefs = batch.column("coef")
+            kept_before = np.array([len(x) if x is not None else 0 for x in coefs.to_pylist()])
+            for s, n, kept in {*zip(start.tolist(), length.tolist(), kept_before.tolist(), strict=True)}:
+                skip = now - s
+                if not 0 <= skip < n:
+                    continue  # nothing is left of the lifespan
+                at = np.flatnonzero((start == s) & (length == n) & (kept_before == kept))
+                old = inverse(np.array(coefs.take(pa.array(at)).to_pylist(), np.float64), n)[:, skip:]
+                values[at, : old.shape[1]] = old[:, :width]
+                if kept < n:
+                    carry[at] += slack(c["tail_max"][at][:, None], kept, n)[:, skip:].max(1, initial=0)
+            steps = batch.column("steps")
+            row = np.repeat(np.arange(batch.num_rows), steps.value_lengths().to_numpy(zero_copy_only=False))
+            flat = steps.flatten()
+            tick, d = flat.field("tick").to_numpy(zero_copy_only=False), flat.field("d").to_numpy(zero_copy_only=False)
+            inside = tick < end[row]
+            change = np.zeros_like(values)
+            np.add.at(change, (row[inside], np.maximum(0, tick[inside] - now)), d[inside])
+            values += np.cumsum(change, axis=1)
+            coef: list = [None] * batch.num_rows
+            tail = np.zeros(batch.num_rows)
+            for n in np.unique(size[size > 0]).tolist():
+                at = np.flatnonzero(size == n)
+                out = forward(values[at, :n])
+                kept = min(g, n)
+                tail[at] = np.abs(out[:, kept:]).max(1, initial=0)
+                for k, v in zip(at.tolist(), out[:, :kept], strict=True):
+                    coef[k] = v
+            live = np.flatnonzero(size > 0)
+            columns = {"cx": c["cx"][live], "cy": c["cy"][live], "life_start": np.full(len(live), now, np.int64), "life_len": size[live].astype(np.int32), "coef": pa.array([coef[k] for k in live], pa.list_(pa.float64())), "tail_max": tail[live], "carry": carry[live]}
+            yield pa.RecordBatch.from_arrays([v if k == "coef" else pa.array(v) for k, v in columns.items()], names=list(columns))
+
+    rows = touched.select("cx", "cy", "life_start", "life_len", "coef", "tail_max", "carry", "steps", "until")
+    return spectra.join(changes.select("cx", "cy"), ["cx", "cy"], "left_anti").unionByName(rows.mapInArrow(apply, SPECTRUM))
 
 
 def empty_spectra(spark) -> DataFrame:
     return spark.createDataFrame([], SPECTRUM)
 
 
-def run_batches(spectra: DataFrame, pairs: DataFrame, grid: GridSpec, time: TimeSpec, g: int, batches: int) -> DataFrame:
+def run_batches(spectra: DataFrame, pairs: DataFrame, grid: GridSpec, time: TimeSpec, g: int, batches: int, lifespan: str = "shrink") -> DataFrame:
     """Batches in order, each written before the next; a batch's time is that of its last report."""
-    for k in range(batches):
-        batch = written(pairs.where(F.col("batch_no") == k).select("old_m", "new_m"), "batch")
-        now = batch.agg(F.max("new_m.t_upd")).first()[0]
-        if now is not None:
-            spectra = written(maintain(spectra, batch, grid, time, now, g), "spectra")
+    times = dict(pairs.where(F.col("batch_no") < batches).groupBy("batch_no").agg(F.max("new_m.t_upd")).collect())  # one row a batch
+    for k in sorted(k for k, now in times.items() if now is not None):
+        batch = pairs.where(F.col("batch_no") == k).select("old_m", "new_m")
+        spectra = written(maintain(spectra, batch, grid, time, times[k], g, lifespan), "spectra")
     return spectra
 
 
+def maintain_linear(coefficients: DataFrame, updates: DataFrame, grid: GridSpec, time: TimeSpec, g: int, start: int, length: int, now: int) -> DataFrame:
+    """``cx, cy, k, coef`` after the updates, for one fixed lifespan: the transform is linear, so stays from ``now`` on are added and taken off."""
+    first, last = F.greatest(F.col("t_upd"), F.lit(now).cast("long")), F.least(F.col("t_upd") + time.horizon - 1, F.lit(start + length - 1).cast("long"))
+    part = lambda c, sign: linear_coefficients(cell_runs(updates.where(F.col(c).isNotNull()).select(f"{c}.*"), grid, first, last, []), g, start, length).withColumn("coef", sign * F.col("coef"))
+    return coefficients.unionByName(part("old_m", -1)).unionByName(part("new_m", 1)).groupBy("cx", "cy", "k").agg(F.sum("coef").alias("coef"))
+
+
 def linear_coefficients(runs: DataFrame, g: int, start: int, length: int) -> DataFrame:
     """``cx, cy, k, coef``: coefficients straight from runs, as the transform is linear; no unwrapping, no drift.
 

@@ -9,13 +9,18 @@ from pyspark.sql import functions as F
 
 from crowdgrid.carriers import movers
 from crowdgrid.functions.dct import compress, counts_at, restore_all, truncate
-from crowdgrid.operators.filtering import candidates, dense_cells
+from crowdgrid.functions.grid import assign_cells
+from crowdgrid.functions.motion import latest as motion_latest
+from crowdgrid.functions.motion import positions_at
+from crowdgrid.operators.filtering import dense_cells
 from crowdgrid.operators.histogram import build_tally, count_cells, pack, tally_at
-from crowdgrid.operators.maintain import empty_spectra, maintain, maintenance_cost, run_batches
+from crowdgrid.operators.index import MotionIndex
+from crowdgrid.operators.maintain import empty_spectra, maintain, maintenance_cost, run_batches, update_pairs
 from crowdgrid.params import PARAMS, DenseQuery, GridSpec, TimeSpec
 from crowdgrid.plans.baselines import cells_only, io_counters
-from crowdgrid.plans.dense import dense_squares, placed, query_by_mean, threshold
-from crowdgrid.plans.measures import fn_rate, set_rates
+from crowdgrid.plans.dense import dense_squares, dense_squares_indexed, placed, query_by_mean, threshold
+from crowdgrid.plans.measured import kernel_time, page_reads
+from crowdgrid.plans.measures import fn_rate, fp_rate, set_rates
 from crowdgrid.workspace import written
 
 TENTHS = tuple(int(10 * m) for m in PARAMS["multiples"])
@@ -30,7 +35,7 @@ def query_set(spark: SparkSession, counts: DataFrame, n: int = 100) -> DataFrame
 def example_snapshot(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The example map: 50 destinations, side 25, twice the mean."""
     m = movers(spark, sf_dir, "orders")
-    return dense_squares(m, query_by_mean(m, 20))
+    return dense_squares(m, query_by_mean(m, 20), TimeSpec())
 
 
 def full_spectra(m: DataFrame, grid: GridSpec, time: TimeSpec) -> tuple[DataFrame, DataFrame]:
@@ -158,22 +163,126 @@ def threshold_size_sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out
 
 
-def size_sweep(spark: SparkSession, sf_dir: str, steps: int = 6, answers: bool = False) -> DataFrame:
-    """Growing shares of ``lineitem`` at one density threshold; with ``answers`` the query itself runs and is timed."""
+def doubled(m: DataFrame) -> DataFrame:
+    """Twice the movers: each again, a third of the space away."""
+    moved = m.withColumns({c: F.pmod(F.col(c) + 333_333, F.lit(1_000_000).cast("long")) for c in ("x", "y")})
+    return m.unionByName(moved)
+
+
+def size_sweep(spark: SparkSession, sf_dir: str, steps: int = 6) -> DataFrame:
+    """Growing shares of ``lineitem`` at one density threshold, and in the end all of it doubled (share ``2 * steps``)."""
     grid = GridSpec()
-    whole = written(count_cells(movers(spark, sf_dir, "lineitem"), 15, grid), "counts")
-    need, out = threshold(whole, 16), None
-    for j in range(1, steps + 1):
-        where = f" WHERE l_orderkey % {steps} < {j}"
-        row = pruning_compare(spark, sf_dir, "lineitem", tenths=(16,), need=need, where=where).withColumn("share", F.lit(j))
-        if answers:
-            began = clock.perf_counter()
-            n = dense_squares(movers(spark, sf_dir, "lineitem", where=where), DenseQuery.of_count(need, 15, grid)).count()
-            row = row.withColumns({"squares": F.lit(n), "seconds": F.lit(clock.perf_counter() - began)})
+    whole = movers(spark, sf_dir, "lineitem")
+    need, out = threshold(written(count_cells(whole, 15, grid), "counts"), 16), None
+    q = DenseQuery.of_count(need, 15, grid)
+    for j in (*range(1, steps + 1), 2 * steps):
+        m = doubled(whole) if j > steps else movers(spark, sf_dir, "lineitem", where=f" WHERE l_orderkey % {steps} < {j}")
+        counts = written(count_cells(m, 15, grid), "counts")
+        total = counts.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
+        row = io_counters(counts, q).select(F.lit(j).alias("share"), F.lit(need).cast("long").alias("n_min"), F.lit(total).cast("long").alias("movers"), "*")
         out = row if out is None else out.unionByName(row)
     return out
 
 
+def measured_reads(spark: SparkSession, m: DataFrame, grid: GridSpec, tenths: tuple[int, ...], ticks: int = 30, need: int | None = None) -> DataFrame:
+    """``tenths`` and the mean page reads of a query, over ``ticks`` look-aheads, of the two-phase query and the sweep.
+
+    100 queries use each look-ahead and threshold in turn; queries with the same two cost the same, so each is run once.
+    """
+    time = TimeSpec()
+    index = MotionIndex.build(m, time)
+    at = m.crossJoin(F.broadcast(spark.range(ticks).withColumnRenamed("id", "at")))
+    counts = written(assign_cells(positions_at(at, F.col("at")), grid).groupBy("at", "cx", "cy").agg(F.count("*").alias("n")), "counts")
+    first = counts.where("at = 15") if ticks > 15 else counts.where("at = 0")
+    needs = {x: need or threshold(first, x) for x in tenths}
+    asked = spark.createDataFrame([(n, t) for n in sorted(set(needs.values())) for t in range(ticks)], "n_min long, at long")
+    per = written(page_reads(index, counts, asked, grid), "reads")
+    names = spark.createDataFrame(list(needs.items()), "tenths int, n_min long")
+    mean = lambda c: F.round(F.avg(c), 2).alias(c)
+    return per.join(F.broadcast(names), "n_min").groupBy("tenths", "n_min").agg(*[mean(f"{k}_{p}") for p in ("two_phase", "sweep") for k in ("windows", "touched", "reads")])
+
+
+def pruning_measured(spark: SparkSession, sf_dir: str, tenths: tuple[int, ...] = TENTHS) -> DataFrame:
+    """Page reads of both plans for each threshold, over all look-aheads, and their ratio."""
+    got = measured_reads(spark, movers(spark, sf_dir, "orders"), GridSpec(), tenths)
+    return got.withColumn("ratio", F.round(F.col("reads_sweep") / F.greatest(F.col("reads_two_phase"), F.lit(1.0)), 2))
+
+
+def threshold_size_measured(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Page reads and kernel time by threshold and window side, one look-ahead for the time."""
+    m, out = movers(spark, sf_dir, "orders"), None
+    for l in PARAMS["side"]:  # noqa: E741
+        row = measured_reads(spark, m, GridSpec(l), TENTHS).withColumn("side", F.lit(l))
+        out = row if out is None else out.unionByName(row)
+    times = [(l, x, *kernel_time(m, query_by_mean(m, x, 15, GridSpec(l)))) for l in PARAMS["side"] for x in (TENTHS[0], TENTHS[-1])]  # noqa: E741
+    return out.join(spark.createDataFrame(times, "side int, tenths int, ms_two_phase double, ms_sweep double, points_two_phase long, points_sweep long"), ["side", "tenths"], "left")
+
+
+def skew_measured(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Page reads and kernel time by the number of destinations, at one threshold."""
+    need, out, times = threshold(count_cells(movers(spark, sf_dir, "orders"), 15, GridSpec()), 16), None, []
+    for d in PARAMS["destinations"]:
+        m = movers(spark, sf_dir, "orders", d)
+        row = measured_reads(spark, m, GridSpec(), (16,), need=need).withColumn("destinations", F.lit(d))
+        out = row if out is None else out.unionByName(row)
+        times.append((d, *kernel_time(m, DenseQuery.of_count(need, 15, GridSpec()))))
+    return out.join(spark.createDataFrame(times, "destinations int, ms_two_phase double, ms_sweep double, points_two_phase long, points_sweep long"), "destinations")
+
+
+def size_measured(spark: SparkSession, sf_dir: str, steps: int = 6, ticks: int = 5) -> DataFrame:
+    """Page reads and kernel time by the number of movers (``lineitem`` in shares, then doubled), at one threshold."""
+    grid = GridSpec()
+    whole = movers(spark, sf_dir, "lineitem")
+    need, out, times = threshold(count_cells(whole, 15, grid), 16), None, []
+    for j in (*range(2, steps + 1, 2), 2 * steps):
+        m = doubled(whole) if j > steps else movers(spark, sf_dir, "lineitem", where=f" WHERE l_orderkey % {steps} < {j}")
+        row = measured_reads(spark, m, grid, (16,), ticks, need).withColumn("share", F.lit(j))
+        out = row if out is None else out.unionByName(row)
+        times.append((j, *kernel_time(m, DenseQuery.of_count(need, 15, grid))))
+    return out.join(spark.createDataFrame(times, "share int, ms_two_phase double, ms_sweep double, points_two_phase long, points_sweep long"), "share")
+
+
+def answer_rates(spark: SparkSession, sf_dir: str, gs: tuple[int, ...] = (1, 5, 10, 20), tenths: tuple[int, ...] = (16, 20, 24), at: int = 15) -> DataFrame:
+    """``g, tenths, squares, fp_rate, fn_rate`` of the answer squares that the query gives on spectra, with trusted cells.
+
+    False positives are reported squares with too few movers; misses are squares of the exact query that no reported one overlaps.
+    """
+    grid, time = GridSpec(), TimeSpec()
+    m = movers(spark, sf_dir, "orders")
+    tally, full = full_spectra(m, grid, time)
+    exact, index, rows = written(tally_at(tally, at), "counts"), MotionIndex.build(m, time), []
+    for x in tenths:
+        q = DenseQuery.of_count(threshold(exact, x), at, grid)
+        positions, truth = placed(m, q, time), written(dense_squares(m, q, time), "truth")
+        for g in gs:
+            got = written(dense_squares_indexed(index, truncate(full, g), q, time, verify_cells=False), "answers")
+            rows.append((g, x, got.count(), fp_rate(got, positions, grid.l, q.n_min), fn_rate(got, truth, grid.l)))
+    return spark.createDataFrame(rows, "g int, tenths int, squares long, fp_rate double, fn_rate double")
+
+
+def drift_events(spark: SparkSession, sf_dir: str, g: int = 20, batch: int = 1000, probes: int = 4) -> DataFrame:
+    """Accuracy while the event stream keeps spectra up to date in batches: after each of ``probes`` equal parts of the batches.
+
+    Movers whose report is older than the horizon are gone; ``expired`` counts them.
+    """
+    grid, time = GridSpec(50_000), TimeSpec()
+    reports = movers(spark, sf_dir, "events", extra=", event_id")
+    pairs = written(update_pairs(reports, batch), "pairs")
+    last = pairs.agg(F.max("batch_no")).first()[0]
+    spectra, rows = empty_spectra(spark), []
+    for k in range(0 if last is None else last + 1):
+        part = written(pairs.where(F.col("batch_no") == k).select("old_m", "new_m"), "batch")
+        now = part.agg(F.max("new_m.t_upd")).first()[0]
+        if now is not None:
+            spectra = written(maintain(spectra, part, grid, time, now, g), "spectra")
+        if now is not None and (k + 1) * probes % (last + 1) < probes:
+            newest = motion_latest(reports.where(F.col("event_id") < (k + 1) * batch), now)
+            exact = written(count_cells(newest, now, grid, time), "counts")
+            r = set_rates(dense_cells(counts_at(spectra, now), 2), dense_cells(exact, 2), ["cx", "cy"]).first()
+            rows.append((k, int(now), newest.where(F.col("t_upd") + time.horizon <= now).count(), float(r.fp_rate), float(r.fn_rate)))
+    return spark.createDataFrame(rows, "batch_no int, tick long, expired long, fp_rate double, fn_rate double")
+
+
 def skew_sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Numbers of destinations: fewer make the movers more skewed. The threshold is that of 50 destinations at 1.6 times the mean."""
     need = threshold(count_cells(movers(spark, sf_dir, "orders"), 15, GridSpec()), 16)
@@ -184,6 +293,27 @@ def skew_sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out
 
 
+def upkeep_cost(spark: SparkSession, sf_dir: str, batch: int = 1000) -> DataFrame:
+    """``update, horizon``, cells touched and milliseconds of an insertion and of a deletion, by one batch of each on the spectra of all orders."""
+    rows = []
+    for u in PARAMS["update"]:
+        time, grid = TimeSpec(u, PARAMS["ahead"]), GridSpec()
+        m = movers(spark, sf_dir, "orders", update=u)
+        spectra = written(compress(pack(build_tally(m, grid, time), 0, time.horizon), 20), "spectra")
+        reports = in_batches(re_reports(m, 1, u), batch).where("batch_no = 0")
+        for kind, gone in (("insert", "old_m"), ("delete", "new_m")):
+            part = written(reports.select(*[F.lit(None).cast(reports.schema[c].dataType).alias(c) if c == gone else F.col(c) for c in ("old_m", "new_m")]), "batch")
+            n, now = part.count(), reports.agg(F.max("new_m.t_upd")).first()[0]
+            if not n:
+                continue
+            began = clock.perf_counter()
+            written(maintain(spectra, part, grid, time, min(int(now), u), 20), "spectra")
+            spent = (clock.perf_counter() - began) * 1000 / n
+            cost = maintenance_cost(part.select(F.coalesce("new_m", "old_m").alias("new_m")), grid, time).first()
+            rows.append((u, time.horizon, kind, n, float(cost.cells_per_update), spent))
+    return spark.createDataFrame(rows, "update int, horizon int, kind string, updates long, cells_per_update double, ms_per_update double")
+
+
 def maintenance_sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
     """``update, horizon`` and the cells that an update touches."""
     out = None
@@ -193,16 +323,3 @@ def maintenance_sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
         row = maintenance_cost(re_reports(m, 1, u), GridSpec(), time).select(F.lit(u).alias("update"), F.lit(time.horizon).alias("horizon"), "updates", F.round("cells_per_update", 6).alias("cells_per_update"), "most_cells")
         out = row if out is None else out.unionByName(row)
     return out
-
-
-def spectra_from_updates(spark: SparkSession, updates: DataFrame, grid: GridSpec, time: TimeSpec, now: int, g: int) -> DataFrame:
-    """Spectra of a population that reports for the first time: maintenance of nothing by insertions only."""
-    return maintain(empty_spectra(spark), updates, grid, time, now, g)
-
-
-def candidate_counts(counts: DataFrame, query: DenseQuery) -> DataFrame:
-    return candidates(counts, query).groupBy("shape").agg(F.count("*").alias("n"))
-
-
-def positions_of(m: DataFrame, query: DenseQuery, time: TimeSpec | None = None) -> DataFrame:
-    return placed(m, query, time)
