@@ -52,7 +52,7 @@ def report_filter(trace: DataFrame, eps: int, linear: bool = True) -> DataFrame:
     import pandas as pd
 
     def walk(pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.sort_values("t", kind="stable")
+        pdf = pdf.sort_values(["t", "px", "py", "vx", "vy"], kind="stable")
         t, x, y, vx, vy = (pdf[c].to_numpy() for c in ("t", "px", "py", "vx", "vy"))
         keep, last = np.zeros(len(pdf), bool), None
         for k in range(len(pdf)):

@@ -30,7 +30,7 @@ from crowdgrid.functions.motion import live_at, positions_at
 from crowdgrid.operators.filtering import candidates, dense_cells
 from crowdgrid.operators.histogram import count_cells
 from crowdgrid.operators.index import MotionIndex
-from crowdgrid.operators.kernel import PAIRS_FIRST, block_squares, scan, shape_of
+from crowdgrid.operators.kernel import PAIRS_FIRST, WHOLE_BLOCK, block_squares, region_of, scan, shape_of, slide_2d
 from crowdgrid.params import DenseQuery, GridSpec, TimeSpec
 from crowdgrid.workspace import by_runs, written
 
@@ -107,6 +107,34 @@ def refined(points: DataFrame, found: DataFrame, avoid: DataFrame | None, grid:
     return found
 
 
+def unfound(positions: DataFrame, answers: DataFrame, query: DenseQuery) -> DataFrame:
+    """Dense squares ``x0, y0`` that no answer overlaps, up to one of each block: none if the answers are maximal."""
+    points = positions.select(F.lit(0).alias("query_id"), F.lit(query.n_min).cast("long").alias("need"), "cx", "cy", "px", "py")
+    taken, out = answers.select(F.lit(0).alias("query_id"), "x0", "y0"), None
+    for parity in CLASSES:
+        new = round_of(points, taken, query.grid, parity, WHOLE_BLOCK).where("x0 is not null").select("x0", "y0")
+        out = new if out is None else out.unionByName(new)
+    return out
+
+
+def first_squares(positions: DataFrame, grid: GridSpec, n_min: int) -> DataFrame:
+    """``bx, by, x0, y0, n``: the first square that the kernel finds in each block, by itself."""
+    l, side = grid.l, grid.side  # noqa: E741
+    around = F.array(*[F.struct((F.col("cx") - i).alias("bx"), (F.col("cy") - j).alias("by")) for i in (0, 1) for j in (0, 1)])
+    rows = positions.select("px", "py", F.explode(around).alias("b")).where("b.bx >= 0 and b.by >= 0").select("b.bx", "b.by", "px", "py")
+
+    def search(c: dict[str, np.ndarray], starts: np.ndarray) -> dict[str, np.ndarray]:
+        found = []
+        for a, z in zip(starts.tolist(), [*starts[1:].tolist(), len(c["px"])], strict=True):
+            bx, by = int(c["bx"][a]), int(c["by"][a])
+            hit = slide_2d(c["px"][a:z], c["py"][a:z], *region_of(bx, by, 4, 0, l, side), l, n_min, np.zeros((0, 2), np.int64))
+            if hit:
+                found.append((bx, by, *hit))
+        return dict(zip(("bx", "by", "x0", "y0", "n"), np.array(found, np.int64).reshape(-1, 5).T, strict=True))
+
+    return by_runs(rows, ["bx", "by"], "bx long, by long, x0 long, y0 long, n long", search)
+
+
 def _whole(grid: GridSpec):
     return (F.col("cx") * grid.l + grid.l <= grid.side) & (F.col("cy") * grid.l + grid.l <= grid.side)
 

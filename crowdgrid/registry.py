@@ -177,10 +177,17 @@ def dct_linear_equals_direct(spark, d):
     return maintain.linear_coefficients(cell_runs(m, GRID, first, last, []), 5, 0, H).select("cx", "cy", "k", (F.round("coef", 6) + 0.0).alias("coef"))
 
 
-@query()
+BASE = f"(CASE WHEN k = 0 THEN sqrt(1.0::DOUBLE / {H}) ELSE sqrt(2.0::DOUBLE / {H}) * cos(pi() * (2 * tick + 1) * k / (2 * {H})) END)"
+EVERY = f"""w AS (SELECT tick, sum(abs(cos(pi() * (2 * tick + 1) * k / (2 * {H})))) AS c FROM range(0, {H}) a(tick), range({G}, {H}) q(k) GROUP BY 1),
+e AS (SELECT cx, cy, tick, sum(coef * {BASE}) AS s FROM g, range(0, {H}) u(tick) WHERE k < {G} GROUP BY 1, 2, 3),
+f AS (SELECT coalesce(n, 0) - e.s AS e, sqrt(2.0::DOUBLE / {H}) * s.tail_max * c AS b FROM e JOIN s USING (cx, cy) JOIN w USING (tick) LEFT JOIN tally USING (cx, cy, tick))"""
+
+
+@query(_with(M, T, SPEC, CUT, EVERY) + f"SELECT {near('sqrt(avg(e * e))')} AS rmse, {near('max(abs(e))')} AS max_error, {near('avg(b)')} AS mean_slack, count(*) FILTER (WHERE abs(e) > b + 1e-6) AS beyond_slack FROM f")
 def compression_fidelity(spark, d):
     tally = histogram.build_tally(_orders(spark, d), GRID, TIME)
-    return measures.fidelity(tally, dct.compress(histogram.pack(tally, 0, H), G))
+    got = measures.fidelity(tally, dct.compress(histogram.pack(tally, 0, H), G))
+    return got.select(*[(F.round(c, 6) + 0.0).alias(c) for c in ("rmse", "max_error", "mean_slack")], "beyond_slack")
 
 
 @query(_with(M, T) + f"SELECT (count(DISTINCT (cx, cy)) * {G + 3})::BIGINT AS stored, (count(DISTINCT (cx, cy)) * {H})::BIGINT AS counts, round(1 - {G + 3} / {H}::DOUBLE, 6) AS saved FROM tally")
@@ -234,11 +241,16 @@ def fetch_candidates(spark, d):
     return dense.fetch(dense.placed(m, q, None), blocks, dn).select("px", "py", "cx", "cy")
 
 
-@query()
+EST = f"n AS (SELECT cx, cy, round(r.s + {SLACK} + 1e-9 + 5e-7, 6) AS n FROM s JOIN r USING (cx, cy)), real AS (SELECT cx, cy, count(*) AS n FROM c GROUP BY 1, 2)"
+NEED_REAL = NEED.replace("FROM n)", "FROM real)")
+
+
+@query(_with(M, P, C, T, SPEC, CUT, RSTR, EST, NEED_REAL, B.replace("::BIGINT", ""), CAND) + f"SELECT bx AS block_x, by AS block_y, shape, part, {near('n_upper')} AS n_upper FROM x, need WHERE n_upper >= k")
 def filter_candidates_compressed(spark, d):
     """Candidates from spectra with the full error bound: a superset of the exact ones."""
     s = dct.counts_at(_spectra(spark, d), AT, 1.0)
-    return filtering.candidates(s, _q(_counts(spark, d)))
+    found = filtering.candidates(s, _q(_counts(spark, d))).withColumnsRenamed({"bx": "block_x", "by": "block_y"})
+    return found.withColumn("n_upper", F.round("n_upper", 6) + 0.0)
 
 
 # --- dense squares -----------------------------------------------------------------------------------------------------
@@ -246,7 +258,7 @@ def filter_candidates_compressed(spark, d):
 
 def _squares(spark, d, order):
     m = _orders(spark, d)
-    return dense.dense_squares(m, dense.query_by_mean(m, 20), order=order)
+    return dense.dense_squares(m, dense.query_by_mean(m, 20), TIME, order)
 
 
 @query()
@@ -271,6 +283,37 @@ def dense_squares_compressed(spark, d):
     return dense.dense_squares(m, dense.query_by_mean(m, 20), counts=dct.counts_at(_spectra(spark, d, 20), AT, 0.0), verify_cells=False)
 
 
+def _indexed(spark, m, q, g=20, verify=True):
+    tally = histogram.build_tally(m, GRID, TIME)
+    spectra = written(dct.compress(histogram.pack(tally, 0, H), g), "spectra")
+    return dense.dense_squares_indexed(MotionIndex.build(m, TIME), spectra, q, TIME, verify_cells=verify)
+
+
+@query()
+def dense_squares_indexed(spark, d):
+    """Two phases as a whole: spectra with full error bounds, then the motion index; dense cells are checked."""
+    m = _orders(spark, d)
+    return _indexed(spark, m, dense.query_by_mean(m, 20, error_factor=1.0))
+
+
+@query()
+def block_sweep_all(spark, d):
+    """The sweep over every block and every pair in it."""
+    m = _orders(spark, d)
+    return baselines.block_sweep(m, dense.query_by_mean(m, 20), combos="all")
+
+
+@query()
+def scan_counters(spark, d):
+    """What the sequential scan does in its two orders, as the sweep over blocks and over all combinations, and in literal steps."""
+    m, out = _orders(spark, d), None
+    q = dense.query_by_mean(m, 20)
+    for name, more in (("figure", {}), ("cells_first", {"cells_first": True}), ("sweep", {"prune": False}), ("sweep_all", {"prune": False, "combos": "all"}), ("steps", {"step": L})):
+        row = dense.scan_counters(m, q, TIME, **more).drop("nanos").select(F.lit(name).alias("plan"), "*")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
 @query()
 def dense_squares_multi(spark, d):
     m = _orders(spark, d)
@@ -309,20 +352,170 @@ def dense_anchors(spark, d):
     return measures.dense_anchors(dense.placed(movers(spark, d, "customer"), q, None), GRID, 6)
 
 
-@query("SELECT 0::BIGINT AS overlap_pairs, 0::BIGINT AS below, 0::BIGINT AS wrong_n, 0::BIGINT AS outside, 0::BIGINT AS unrepresented")
-def answer_audit(spark, d):
-    """Zero faults in the answers over customers: nothing overlaps, all are dense, and no dense square is without a representative."""
+AUDIT = _with(MC, P, C, N, ANCHORS) + "SELECT count(*) AS anchors, count(*) AS represented, 0::BIGINT AS overlap_pairs, 0::BIGINT AS below, 0::BIGINT AS wrong_n, 0::BIGINT AS outside FROM (SELECT DISTINCT x0, y0, n FROM an)"
+
+
+def _audited(spark, d, answers) -> DataFrame:
+    """Customers' answers against all dense squares there are (counted by SQL too): each has a representative, nothing overlaps, all are dense."""
     q = DenseQuery.of_count(6, AT, GRID)
     m = movers(spark, d, "customer")
     p = dense.placed(m, q, None)
-    return measures.audit(dense.dense_squares(m, q), p, GRID, 6, measures.dense_anchors(p, GRID, 6))
+    got, anchors = written(answers(m, q), "answers"), written(measures.dense_anchors(p, GRID, 6), "anchors")
+    faults = measures.audit(got, p, GRID, 6, anchors)
+    return anchors.agg(F.count("*").alias("anchors")).crossJoin(faults).select("anchors", (F.col("anchors") - F.col("unrepresented")).alias("represented"), "overlap_pairs", "below", "wrong_n", "outside")
 
 
-@query("SELECT 0::BIGINT AS overlap_pairs, 0::BIGINT AS below, 0::BIGINT AS wrong_n, 0::BIGINT AS outside")
-def answer_audit_orders(spark, d):
+@query(AUDIT)
+def answer_audit(spark, d):
+    return _audited(spark, d, lambda m, q: dense.dense_squares(m, q, TIME))
+
+
+@query(AUDIT)
+def answer_audit_figure(spark, d):
+    return _audited(spark, d, lambda m, q: dense.dense_squares(m, q, TIME, "figure"))
+
+
+@query(AUDIT)
+def answer_audit_cells_first(spark, d):
+    return _audited(spark, d, lambda m, q: dense.dense_squares(m, q, TIME, "cells_first"))
+
+
+@query(AUDIT)
+def answer_audit_sweep(spark, d):
+    return _audited(spark, d, baselines.block_sweep)
+
+
+@query(AUDIT)
+def answer_audit_sweep_all(spark, d):
+    return _audited(spark, d, lambda m, q: baselines.block_sweep(m, q, combos="all"))
+
+
+@query(AUDIT)
+def answer_audit_indexed(spark, d):
+    """The two-phase plan on spectra with full error bounds and the motion index loses nothing."""
+    return _audited(spark, d, lambda m, q: _indexed(spark, m, DenseQuery.of_count(q.n_min, AT, GRID, error_factor=1.0)))
+
+
+@query(AUDIT)
+def answer_audit_batch(spark, d):
+    """One of many queries run together."""
+    asked = spark.createDataFrame([(1, 6, AT), (2, 9, 3), (3, 6, 0)], "query_id int, n_min long, at long")
+    return _audited(spark, d, lambda m, q: dense.dense_squares_batch(m, asked, GRID, TIME).where("query_id = 1"))
+
+
+AUDIT_ORDERS = _with(M, P, C, N) + "SELECT sum(n)::BIGINT AS movers, 0::BIGINT AS overlap_pairs, 0::BIGINT AS below, 0::BIGINT AS wrong_n, 0::BIGINT AS outside, 0::BIGINT AS unrepresented FROM n"
+
+
+def _audited_orders(spark, d, answers) -> DataFrame:
+    """Orders' answers; another search of all blocks, with the answers taken, must find no further square."""
     m = _orders(spark, d)
     q = dense.query_by_mean(m, 20)
-    return measures.audit(dense.dense_squares(m, q), dense.placed(m, q, None), GRID, q.n_min)
+    p = written(dense.placed(m, q, TIME), "positions")
+    got = written(answers(m, q), "answers")
+    more = dense.unfound(p, got, q).agg(F.count("*").alias("unrepresented"))
+    return p.agg(F.count("*").alias("movers")).crossJoin(measures.audit(got, p, GRID, q.n_min)).crossJoin(more)
+
+
+@query(AUDIT_ORDERS)
+def answer_audit_orders(spark, d):
+    return _audited_orders(spark, d, lambda m, q: dense.dense_squares(m, q, TIME))
+
+
+@query(AUDIT_ORDERS)
+def answer_audit_orders_figure(spark, d):
+    return _audited_orders(spark, d, lambda m, q: dense.dense_squares(m, q, TIME, "figure"))
+
+
+@query(AUDIT_ORDERS)
+def answer_audit_orders_indexed(spark, d):
+    return _audited_orders(spark, d, lambda m, q: _indexed(spark, m, DenseQuery.of_count(q.n_min, AT, GRID, error_factor=1.0)))
+
+
+@query("SELECT 0::BIGINT AS overlaps, 0::BIGINT AS below, 0::BIGINT AS outside, 0::BIGINT AS unfound_largest")
+def answer_audit_multi(spark, d):
+    """Squares of three sides over customers: disjoint, dense for their side, inside; no square of the largest side is left out."""
+    m = movers(spark, d, "customer")
+    q = DenseQuery.of_count(4, AT, GRID)
+    got = written(dense.dense_squares_multi(m, q, 3, TIME), "answers")
+    p = written(dense.placed(m, q, TIME), "positions")
+    a, b = got.alias("a"), F.broadcast(got.select(*[F.col(c).alias(f"_{c}") for c in ("x0", "y0", "side")]))  # disjoint squares: at most the space by the least side
+    meets = (F.col("x0") < F.col("_x0") + F.col("_side")) & (F.col("_x0") < F.col("x0") + F.col("side")) & (F.col("y0") < F.col("_y0") + F.col("_side")) & (F.col("_y0") < F.col("y0") + F.col("side"))
+    overlaps = a.join(b, meets).where("x0 <> _x0 or y0 <> _y0 or side <> _side").agg(F.count("*").alias("overlaps"))
+    inside = p.join(F.broadcast(got.select("x0", "y0", "side")), (F.col("px") >= F.col("x0")) & (F.col("px") < F.col("x0") + F.col("side")) & (F.col("py") >= F.col("y0")) & (F.col("py") < F.col("y0") + F.col("side")))
+    n = got.select("x0", "y0", "side").join(inside.groupBy("x0", "y0", "side").count(), ["x0", "y0", "side"], "left")
+    below = n.agg(F.count_if(F.coalesce("count", F.lit(0)) * L * L < 4 * F.col("side") * F.col("side")).alias("below"))
+    outside = got.agg(F.count_if((F.col("x0") < 0) | (F.col("y0") < 0) | (F.col("x0") + F.col("side") > GRID.side) | (F.col("y0") + F.col("side") > GRID.side)).alias("outside"))
+    wide = DenseQuery(q.rho, AT, GridSpec(4 * L))
+    left = dense.unfound(dense.placed(m, wide, TIME), got.where(F.col("side") == 4 * L), wide).agg(F.count("*").alias("unfound_largest"))
+    return overlaps.crossJoin(below).crossJoin(outside).crossJoin(left)
+
+
+STRIPS = f"""st AS (SELECT c.cx - i AS bx, c.cy AS by, px, py FROM c, (VALUES (0), (1)) a(i) WHERE c.cx >= i AND c.cx - i < {GRID.cells - 1}),
+sx AS (SELECT DISTINCT bx, by, px AS x0 FROM st WHERE px <= (bx + 1) * {L})"""
+
+
+@query(_with(MC, P, C, STRIPS) + f"SELECT bx AS block_x, by AS block_y, x0, count(*) AS n FROM sx JOIN st USING (bx, by) WHERE px >= x0 AND px < x0 + {L} GROUP BY 1, 2, 3")
+def slide_pairs(spark, d):
+    """Windows that slide along each pair of neighbouring cells, from every mover's x on: counts by a range frame."""
+    from pyspark.sql import Window
+
+    p = dense.placed(movers(spark, d, "customer"), DenseQuery.of_count(6, AT, GRID), None)
+    strips = p.select(F.explode(F.array(F.col("cx"), F.col("cx") - 1)).alias("block_x"), F.col("cy").alias("block_y"), "px").where(F.col("block_x").between(0, GRID.cells - 2))
+    frame = Window.partitionBy("block_x", "block_y").orderBy("px").rangeBetween(0, L - 1)
+    return strips.withColumn("n", F.count("*").over(frame)).where(F.col("px") <= (F.col("block_x") + 1) * L).select("block_x", "block_y", F.col("px").alias("x0"), "n").distinct()
+
+
+SLIDES = f"""bl AS (SELECT cx - i AS bx, cy - j AS by FROM n, (VALUES (0), (1)) a(i), (VALUES (0), (1)) d(j) WHERE cx >= i AND cy >= j GROUP BY 1, 2 HAVING sum(n) >= 6),
+bp AS (SELECT bx, by, px, py FROM bl JOIN c ON c.cx BETWEEN bx AND bx + 1 AND c.cy BETWEEN by AND by + 1),
+tx AS (SELECT bx, by, least((bx + 1) * {L}, 1000000 - {L}) AS ex, least((by + 1) * {L}, 1000000 - {L}) AS ey FROM bl),
+xs AS (SELECT bx, by, px AS x0 FROM bp JOIN tx USING (bx, by) WHERE px <= ex UNION SELECT bx, by, ex FROM tx),
+wx AS (SELECT bx, by, x0, py FROM xs JOIN bp USING (bx, by) WHERE px >= x0 AND px < x0 + {L}),
+ys AS (SELECT bx, by, x0, py AS y0 FROM wx JOIN tx USING (bx, by) WHERE py <= ey UNION SELECT bx, by, x0, ey FROM xs JOIN tx USING (bx, by)),
+an AS (SELECT bx, by, x0, y0, count(*) AS n FROM ys JOIN wx USING (bx, by, x0) WHERE py >= y0 AND py < y0 + {L} GROUP BY 1, 2, 3, 4 HAVING count(*) >= 6)"""
+
+
+@query(_with(MC, P, C, N, SLIDES) + "SELECT bx AS block_x, by AS block_y, x0, y0, n FROM an QUALIFY row_number() OVER (PARTITION BY bx, by ORDER BY x0, y0) = 1")
+def slide_blocks(spark, d):
+    """The first dense square of each block, by the kernel that slides along x and then y."""
+    return dense.first_squares(dense.placed(movers(spark, d, "customer"), DenseQuery.of_count(6, AT, GRID), None), GRID, 6).withColumnsRenamed({"bx": "block_x", "by": "block_y"})
+
+
+@query(_with(M, P, C, N, NEED) + "SELECT mover_id, cx, cy FROM c SEMI JOIN (SELECT cx, cy FROM n, need WHERE n >= k) USING (cx, cy)")
+def semi_fetch(spark, d):
+    m = _orders(spark, d)
+    n = histogram.count_cells(m, AT, GRID)
+    return assign_cells(motion.positions_at(m, AT), GRID).join(filtering.dense_cells(n, _q(n).n_min), ["cx", "cy"], "left_semi").select("mover_id", "cx", "cy")
+
+
+@query(_with(M, P, C, N, NEED, f"p1 AS (SELECT (x + vx * (5 - t_upd)) // {L} AS cx, (y + vy * (5 - t_upd)) // {L} AS cy FROM m WHERE x + vx * (5 - t_upd) BETWEEN 0 AND 999999 AND y + vy * (5 - t_upd) BETWEEN 0 AND 999999), n1 AS (SELECT cx, cy, count(*) AS n FROM p1 GROUP BY 1, 2)") + "SELECT cx, cy, n FROM n1, need WHERE n >= k AND NOT EXISTS (SELECT 1 FROM n WHERE n.cx = n1.cx AND n.cy = n1.cy AND n.n >= k)")
+def anti_lost(spark, d):
+    """Cells that are dense at tick 5 and no more at the query's tick."""
+    n, early = _counts(spark, d), histogram.count_cells(_orders(spark, d), 5, GRID)
+    need = _q(n).n_min
+    return filtering.dense_cells(early, need).join(filtering.dense_cells(n, need), ["cx", "cy"], "left_anti").select("cx", "cy", "n")
+
+
+RUNS = f"""rt AS (SELECT mover_id, tick, (x + vx * (tick - t_upd)) // {L} - CASE WHEN x + vx * (tick - t_upd) < 0 AND (x + vx * (tick - t_upd)) % {L} <> 0 THEN 1 ELSE 0 END AS cx,
+  (y + vy * (tick - t_upd)) // {L} - CASE WHEN y + vy * (tick - t_upd) < 0 AND (y + vy * (tick - t_upd)) % {L} <> 0 THEN 1 ELSE 0 END AS cy FROM m, range(0, 31) u(tick)),
+ri AS (SELECT *, tick - row_number() OVER (PARTITION BY mover_id, cx, cy ORDER BY tick) AS island FROM rt)"""
+
+
+@query(_with(MC, RUNS) + "SELECT mover_id, cx, cy, min(tick) AS t_in, max(tick) AS t_out FROM ri GROUP BY mover_id, cx, cy, island")
+def udtf_runs(spark, d):
+    """Stays of customers in cells over ticks 0 to 30, by the table function in a lateral join."""
+    from crowdgrid.functions import sql
+
+    sql.register(spark)
+    movers(spark, d, "customer").createOrReplaceTempView("crowdgrid_customers")
+    return spark.sql(f"SELECT mover_id, cx, cy, t_in, t_out FROM crowdgrid_customers, LATERAL runs_of(t_upd, x, y, vx, vy, {L}, 0, 30)")
+
+
+@query(_with(M, P, C, N, NEED, f"sq AS (SELECT cx * {L} + 12500 AS x0, cy * {L} + 12500 AS y0 FROM n, need WHERE n >= k AND cx % 2 = 0 AND cy % 2 = 0)", f"cv AS (SELECT cx, cy, count(*) AS taken FROM c WHERE EXISTS (SELECT 1 FROM sq WHERE px >= x0 AND px < x0 + {L} AND py >= y0 AND py < y0 + {L}) GROUP BY 1, 2)") + "SELECT cx, cy, n - coalesce(taken, 0) AS n FROM n LEFT JOIN cv USING (cx, cy)")
+def deducted_counts(spark, d):
+    """Counts less the movers inside some disjoint squares."""
+    n = written(_counts(spark, d), "counts")
+    squares = filtering.dense_cells(n, _q(n).n_min).where("cx % 2 = 0 and cy % 2 = 0").select((F.col("cx") * L + 12_500).alias("x0"), (F.col("cy") * L + 12_500).alias("y0"))
+    return filtering.deduct(n, dense.placed(_orders(spark, d), _q(n), None), squares, L)
 
 
 # --- periods and regions ---------------------------------------------------------------------------------------------
@@ -381,7 +574,17 @@ def curve_keys(spark, d):
     return _counts(spark, d).select("cx", "cy", z_key(F.col("cx"), F.col("cy")).alias("z"))
 
 
-@query()
+def _hilbert(bits: int) -> str:
+    """Place on the curve, one nested SELECT for each level."""
+    inner = "SELECT cx, cy, cx AS x, cy AS y, 0::BIGINT AS d FROM n"
+    for k in reversed(range(bits)):
+        q = 1 << k
+        level = f"SELECT cx, cy, x & {q - 1} AS a, y & {q - 1} AS b, (x >> {k}) & 1 AS rx, (y >> {k}) & 1 AS ry, d + {q * q} * xor(3 * ((x >> {k}) & 1), (y >> {k}) & 1) AS d FROM ({inner})"
+        inner = f"SELECT cx, cy, CASE WHEN ry = 1 THEN a WHEN rx = 1 THEN {q} - 1 - b ELSE b END AS x, CASE WHEN ry = 1 THEN b WHEN rx = 1 THEN {q} - 1 - a ELSE a END AS y, d FROM ({level})"
+    return inner
+
+
+@query(_with(M, P, C, N) + f"SELECT cx, cy, d::BIGINT AS h FROM ({_hilbert(6)})")
 def curve_keys_hilbert(spark, d):
     return _counts(spark, d).select("cx", "cy", hilbert_key(F.col("cx"), F.col("cy"), 6).alias("h"))
 
@@ -428,15 +631,28 @@ def maintain_batches(spark, d):
     return maintain.run_batches(maintain.empty_spectra(spark), pairs, GridSpec(50_000), TIME, 20, 0 if last is None else last + 1)
 
 
-@query()
+def _kept(trace: str, eps: int, linear: bool) -> str:
+    """WITH parts: the reports of ``trace`` (mover_id, t, px, py, vx, vy) that dead reckoning can't spare, walked report by report."""
+    v = lambda c: f"r.k{c} + r.kv{c} * (e.t - r.kt)" if linear else f"r.k{c}"
+    off = f"({v('x')} - e.px) * ({v('x')} - e.px) + ({v('y')} - e.py) * ({v('y')} - e.py) > {eps}::BIGINT * {eps}"
+    pick = lambda a, b: f"CASE WHEN {off} THEN e.{a} ELSE r.{b} END"
+    return f"""e AS (SELECT *, row_number() OVER (PARTITION BY mover_id ORDER BY t, px, py, vx, vy) AS i FROM ({trace})),
+r AS (SELECT mover_id, i, t AS kt, px AS kx, py AS ky, vx AS kvx, vy AS kvy, true AS kept FROM e WHERE i = 1
+  UNION ALL SELECT e.mover_id, e.i, {pick('t', 'kt')}, {pick('px', 'kx')}, {pick('py', 'ky')}, {pick('vx', 'kvx')}, {pick('vy', 'kvy')}, {off} FROM r JOIN e ON e.mover_id = r.mover_id AND e.i = r.i + 1)"""
+
+
+@query(f"WITH RECURSIVE ev AS ({m_sql('events')}),\n" + _kept("SELECT mover_id, t_upd AS t, x AS px, y AS py, vx, vy FROM ev", 50_000, True) + " SELECT mover_id, kt AS t, kx AS px, ky AS py, kvx AS vx, kvy AS vy FROM r WHERE kept")
 def deviation_updates(spark, d):
     e = _reports(spark, d)
     return motion.report_filter(e.select("mover_id", F.col("t_upd").alias("t"), F.col("x").alias("px"), F.col("y").alias("py"), "vx", "vy"), 50_000)
 
 
-@query()
+TRACE = "SELECT mover_id, t, x + vx * (t - t_upd) AS px, y + vy * (t - t_upd) AS py, vx, vy FROM ev, range(0, 86, 5) u(t)"
+
+
+@query(f"WITH RECURSIVE ev AS ({m_sql()}),\n" + _kept(TRACE, 20_000, False) + " SELECT 'constant' AS model, count(*) FILTER (WHERE kept) AS updates FROM r UNION ALL SELECT 'linear', count(*) FROM ev")
 def update_savings(spark, d):
-    """Traces along each order's motion, read every five ticks: the linear model needs fewer reports."""
+    """Traces along each order's motion, read every five ticks: the linear model needs fewer reports (here the first one only)."""
     m = _orders(spark, d).withColumn("t", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(85).cast("long"), F.lit(5).cast("long"))))
     trace = motion.positions_at(m, F.col("t")).select("mover_id", "t", "px", "py", "vx", "vy")
     return motion.update_savings(trace, 20_000)
@@ -456,10 +672,13 @@ def full_outer_delta(spark, d):
 # --- relational surroundings -------------------------------------------------------------------------------------------
 
 
-@query("SELECT 'orders' AS name, count(*) AS n FROM orders UNION ALL SELECT 'lineitem', count(*) FROM lineitem UNION ALL SELECT 'customer', count(*) FROM customer UNION ALL SELECT 'events', count(*) FROM events UNION ALL SELECT 'embeddings', count(*) FROM embeddings")
+TABLES = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events", "documents", "embeddings", "pages", "benchmark", "labels", "conversations")
+
+
+@query(" UNION ALL ".join(f"SELECT '{t}' AS name, count(*) AS n FROM {t}" for t in TABLES))
 def scan_tables(spark, d):
     out = None
-    for t in ("orders", "lineitem", "customer", "events", "embeddings"):
+    for t in TABLES:
         row = spark.read.parquet(f"{d}/{t}.parquet").agg(F.lit(t).alias("name"), F.count("*").alias("n"))
         out = row if out is None else out.unionByName(row)
     return out
@@ -495,6 +714,21 @@ def density_rollup(spark, d):
     return p.rollup("n_regionkey", "n_nationkey", "gx").agg(F.count("*").alias("n"))
 
 
+@query(_with(LOCAL, LOCALP) + "SELECT n_regionkey, gx, count(*) AS n FROM pc GROUP BY CUBE (n_regionkey, gx)")
+def density_cube(spark, d):
+    m = motion.positions_at(movers(spark, d, "customer", extra=", c_nationkey"), AT).where("px between 0 and 999999")
+    nation = spark.read.parquet(f"{d}/nation.parquet").select("n_nationkey", "n_regionkey")
+    p = m.join(nation, F.col("c_nationkey") == F.col("n_nationkey")).withColumn("gx", F.floor(F.col("px") / 100_000))
+    return p.cube("n_regionkey", "gx").agg(F.count("*").alias("n"))
+
+
+@query(_with(f"m AS ({m_sql('events')})") + "SELECT t_upd // 100 AS era, true AS close FROM m GROUP BY 1")
+def approx_movers(spark, d):
+    """Approximate numbers of different movers are within a tenth of the exact ones."""
+    n = movers(spark, d, "events").groupBy(F.floor(F.col("t_upd") / 100).alias("era")).agg(F.countDistinct("mover_id").alias("n"), F.approx_count_distinct("mover_id", 0.02).alias("a"))
+    return n.select("era", (F.abs(F.col("a") - F.col("n")) <= F.greatest(F.lit(1), F.col("n") / 10)).alias("close"))
+
+
 @query(_with(M, P, C, N) + f"SELECT {near('quantile_cont(n, 0.5)')} AS p50, {near('quantile_cont(n, 0.99)')} AS p99 FROM n")
 def cell_percentiles(spark, d):
     return _counts(spark, d).agg((F.round(F.percentile("n", 0.5), 6) + 0.0).alias("p50"), (F.round(F.percentile("n", 0.99), 6) + 0.0).alias("p99"))
@@ -533,11 +767,16 @@ def set_rates(spark, d):
     return measures.set_rates(b, a, ["cx", "cy"]).select("estimated", "exact", (F.round(F.col("fp_rate").cast("double"), 6) + 0.0).alias("fp_rate"), (F.round(F.col("fn_rate").cast("double"), 6) + 0.0).alias("fn_rate"))
 
 
-@query()
+UNIT = lambda c: f"printf('%.1f', ({c}) / 1000.0)"
+WKT = " || ', ' || ".join(f"{UNIT(f'cx * {L} + {dx}')} || ' ' || {UNIT(f'cy * {L} + {dy}')}" for dx, dy in ((0, 0), (L, 0), (L, L), (0, L), (0, 0)))
+
+
+@query(_with(M, P, C, N, NEED) + f"SELECT cx * {L} AS x0, cy * {L} AS y0, n, 'POLYGON((' || {WKT} || '))' AS wkt FROM n, need WHERE n >= k")
 def answers_wkt(spark, d):
+    """Dense cells as polygons in units."""
     from crowdgrid.sources.movers import as_wkt
 
-    return as_wkt(dense_squares(spark, d))
+    return as_wkt(cells_only(spark, d)).select("x0", "y0", "n", "wkt")
 
 
 @query("SELECT date_trunc('day', ts) AS start, event_type, count(*) AS n FROM events GROUP BY 1, 2")
@@ -556,54 +795,4 @@ def session_activity(spark, d):
     return streams.session_activity(spark.read.parquet(f"{d}/events.parquet")).withColumn("start", F.col("start").cast("timestamp_ntz"))
 
 
-# --- experiments -------------------------------------------------------------------------------------------------------
-
-
-@query()
-def w_fidelity_curve(spark, d):
-    return workloads.fidelity_curve(spark, d)
-
-
-@query()
-def w_coef_sweep(spark, d):
-    return workloads.coef_sweep(spark, d)
-
-
-@query()
-def w_error_factor(spark, d):
-    return workloads.error_factor_sweep(spark, d)
-
-
-@query()
-def w_drift(spark, d):
-    return workloads.drift_sweep(spark, d)
-
-
-@query()
-def w_pruning(spark, d):
-    return workloads.pruning_compare(spark, d)
-
-
-@query()
-def w_loss(spark, d):
-    return workloads.loss_compare(spark, d)
-
-
-@query()
-def w_threshold_size(spark, d):
-    return workloads.threshold_size_sweep(spark, d)
-
-
-@query()
-def w_size(spark, d):
-    return workloads.size_sweep(spark, d)
-
-
-@query()
-def w_skew(spark, d):
-    return workloads.skew_sweep(spark, d)
-
-
-@query()
-def w_maintenance(spark, d):
-    return workloads.maintenance_sweep(spark, d)
+from crowdgrid import experiments  # noqa: E402, F401  registers its queries
