@@ -10,6 +10,7 @@ from __future__ import annotations
 import atexit
 import gc
 import os
+import re
 import shutil
 import tempfile
 import uuid
@@ -35,6 +36,8 @@ def shared_folder(spark: SparkSession) -> str:
     """The folder named by ``spark.checkpoint.dir`` or, where it is unset, a fresh temporary one."""
     given = spark.conf.get("spark.checkpoint.dir", None)
     if not given:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
         made = tempfile.mkdtemp(prefix="crowdgrid-")
         _OWN.append(made)
         given = f"file://{made}"
@@ -47,9 +50,30 @@ def fresh_folder(spark: SparkSession, what: str) -> str:
     return f"{shared_folder(spark)}/crowdgrid-{what}-{uuid.uuid4().hex}"
 
 
+_TABLES: list[tuple[SparkSession, str]] = []
+
+
+def _drop_tables() -> None:
+    """At the driver's end, delete the tables that were written to cut lineage."""
+    for spark, path in _TABLES:
+        try:
+            jvm = spark.sparkContext._jvm
+            where = jvm.org.apache.hadoop.fs.Path(path)
+            where.getFileSystem(spark._jsparkSession.sessionState().newHadoopConf()).delete(where, True)
+        except Exception:  # noqa: BLE001  the session may be over; the folder's owner clears it then
+            return
+
+
+atexit.register(_drop_tables)
+
+
 def written(df: DataFrame, what: str) -> DataFrame:
-    """Write ``df`` to the shared folder and read it back; cuts lineage without copies on one machine only."""
+    """Write ``df`` to the shared folder and read it back; cuts lineage without copies on one machine only.
+
+    The table goes when the driver ends.
+    """
     path = fresh_folder(df.sparkSession, what)
+    _TABLES.append((df.sparkSession, path))
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
@@ -91,6 +115,19 @@ def release(spark: SparkSession) -> None:
     spark.sparkContext._jvm.System.gc()
 
 
+#: Rows and bytes of whole texts that a task reads, or hands to Python, at once. With Spark's own settings (4,096 and 10,000 rows)
+#: a batch of long texts can outgrow an executor.
+BATCH_SETTINGS = {"spark.sql.parquet.columnarReaderBatchSize": 512, "spark.sql.execution.arrow.maxRecordsPerBatch": 2000, "spark.sql.execution.arrow.maxBytesPerBatch": 4 << 20}
+
+
+def text_batches(spark: SparkSession) -> None:
+    """Lower the session's batch sizes to BATCH_SETTINGS where they are larger (settings that can be changed at any time)."""
+    for name, most in BATCH_SETTINGS.items():
+        now = re.fullmatch(r"(-?[0-9]+)(b?)", spark.conf.get(name))
+        if now is None or not 0 < int(now[1]) <= most:
+            spark.conf.set(name, str(most))
+
+
 def local_path(uri: str) -> str | None:
     """The plain path of a ``file:`` URI or bare path; None for other schemes."""
     if uri.startswith("file:"):

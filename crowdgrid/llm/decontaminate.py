@@ -30,7 +30,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from xxhash import xxh3_64_intdigest
 
-from crowdgrid.llm.common import sliced, utf8_column, words_of, written
+from crowdgrid.llm.common import sliced, text_batches, utf8_column, words_of, written
 
 SEGMENT = 1 << 20
 BLOCK_WORDS = 2_000_000
@@ -199,6 +199,7 @@ def blocks_of(items: DataFrame, id_col: str, text_col: str) -> Iterator[list[tup
 
 def contamination(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_id: str = "item_id", item_text: str = "text", size: int = WINDOW) -> DataFrame:
     """Per document: ``doc_id, n_words, n_hit, n_items, items_sha256, contaminated``, and ``hit``, ``items``, ``text_hash`` (with the id, a key of the row)."""
+    text_batches(docs.sparkSession)
     blocks = blocks_of(items, item_id, item_text)
     block, after = next(blocks, []), next(blocks, None)
     terms = {w for _, text in block for w in words_of((text or "").encode("utf-8", "surrogatepass"))} if after is None else None

@@ -24,6 +24,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from crowdgrid.llm.common import text_batches
+
 DIM = 1024
 GAP = 1023  # the slot of anything that is no letter
 SAMPLE = 3000
@@ -192,5 +194,6 @@ def is_held_out(id_col: str = "doc_id") -> Column:
 
 def identify(docs: DataFrame, text_col: str = "text", lang_col: str = "lang", id_col: str = "doc_id", sample: int = SAMPLE) -> DataFrame:
     """Fit on the labelled texts outside the held-out fold, then predict every text."""
+    text_batches(docs.sparkSession)
     model = fit(docs.where(~is_held_out(id_col)), text_col, lang_col, id_col, sample)
     return predict(docs, model, text_col)

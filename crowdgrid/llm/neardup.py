@@ -40,7 +40,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from xxhash import xxh3_128_digest
 
-from crowdgrid.llm.common import by_runs, mix64, only_keys, release, sliced, utf8_column, window_hashes, with_row_key, word_hashes, words_of, written
+from crowdgrid.llm.common import by_runs, mix64, only_keys, release, sliced, text_batches, utf8_column, window_hashes, with_row_key, word_hashes, words_of, written
 from crowdgrid.llm.components import components
 
 SHINGLE, BANDS, ROWS, THRESHOLD = 5, 12, 4, 0.8
@@ -354,6 +354,7 @@ def large_region_labels(crowded: DataFrame, votes: DataFrame, contents: DataFram
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshold: float = THRESHOLD) -> DataFrame:
     """Per row: ``k`` (id and text hash) and ``class_k``, the least key of its class."""
+    text_batches(docs.sparkSession)
     spark = docs.sparkSession
     keyed = with_row_key(docs.select(F.col(id_col), F.col(text_col)), id_col, text_col, "k").select("k", F.col(text_col).alias("text"))
     idf = spark.sparkContext.broadcast(inverse_frequencies(keyed, "text"))

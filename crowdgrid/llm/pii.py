@@ -33,7 +33,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from crowdgrid.llm.common import with_membership, written
+from crowdgrid.llm.common import text_batches, with_membership, written
 
 # Titles and given names by gender, and syllables, for Latin and Cyrillic.
 TITLES_MALE = ["Mr", "Herr", "Monsieur", "Señor", "Signor", "г-н", "господин"]
@@ -269,6 +269,7 @@ def exceptions_of(entities: DataFrame, key: str) -> DataFrame:
 
 def pseudonymize(docs: DataFrame, key: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Replace ``text_col`` and append ``n_entities`` and ``kinds`` (sorted, different)."""
+    text_batches(docs.sparkSession)
     carried = [c for c in docs.columns if c.lower() not in ("n_entities", "kinds")]
     docs = docs.select(*carried)
     row = F.struct(F.col(id_col).alias("id"), F.xxhash64(F.col(text_col)).alias("h"))

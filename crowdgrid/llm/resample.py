@@ -28,7 +28,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from crowdgrid.llm.common import mix64, sliced, utf8_column, word_hashes, written
+from crowdgrid.llm.common import mix64, sliced, text_batches, utf8_column, word_hashes, written
 
 BUCKETS = 1 << 16
 SMOOTH = 1.0
@@ -97,6 +97,7 @@ def kth_largest(keys: DataFrame, column: str, k: int) -> tuple[float, int]:
 
 def weigh(docs: DataFrame, good: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``doc_id, text_hash, n_features, log_weight``; ``good`` holds the ids of target texts."""
+    text_batches(docs.sparkSession)
     spark = docs.sparkSession
     ids = good.select(F.col(good.columns[0]).alias("_i")).where("_i is not null").distinct()
     marks = written(ids.orderBy(F.xxhash64("_i"), "_i").limit(TARGET_ROWS).withColumn("_good", F.lit(True)), "targets")

@@ -24,6 +24,7 @@ shard and no rows; other columns of the input are not carried.
 from __future__ import annotations
 
 import bisect
+import json
 import re
 import struct
 import zlib
@@ -210,13 +211,18 @@ class WordTokenizer:
     stands between other text. So a text in which every space or line feed is followed and preceded by something else is
     encoded word by word. A word that is new is cut by the same rule (letters, digits and other marks apart) and each new
     part is given to the library once per worker. Any other text (a word that is empty or has white space at an end is
-    remembered as None), and one that holds a special token's string, goes to the library whole.
+    remembered as None), and one that holds a special token's string, goes to the library whole. All texts do if the file has a
+    normalizer, or any other step before the model than the plain byte-level one.
     """
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
+        with open(path, encoding="utf-8") as f:
+            steps = json.load(f)
+        before = steps.get("pre_tokenizer") or {}
+        self.by_words = steps.get("normalizer") is None and before.get("type") == "ByteLevel" and not before.get("add_prefix_space", True) and before.get("use_regex", True) and steps["model"].get("type") == "BPE" and not steps["model"].get("dropout")
         self.special = [t.content for t in self.library.get_added_tokens_decoder().values()]
         self.width = 2 if self.library.get_vocab_size(with_added_tokens=True) <= 1 << 16 else 4
         self.code = "H" if self.width == 2 else "I"
@@ -253,6 +259,8 @@ class WordTokenizer:
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """Each text's ids as packed integers."""
+        if not self.by_words:
+            return self._library(texts)
         for memo in (self.first, self.later, self.parts):
             if len(memo) > MEMO:
                 memo.clear()
