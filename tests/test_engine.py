@@ -272,11 +272,12 @@ def test_maintain_batches_takes_the_whole_stream(spark, monkeypatch):
 
 
 def test_drift_batches_and_registered_sweeps_are_whole(spark, sf, monkeypatch):
-    from crowdgrid import registry
+    from crowdgrid import experiments, registry
 
     reports = workloads.re_reports(movers(spark, sf, "orders"), 1, 60)
     rows = workloads.in_batches(reports, 1000).groupBy("batch_no").agg(F.count("*").alias("n"), F.min("new_m.t_upd").alias("lo"), F.max("new_m.t_upd").alias("hi")).orderBy("batch_no").collect()
     assert [(r.batch_no, r.n) for r in rows] == [(0, 1000), (1, 500)] and rows[0].hi <= rows[1].lo
+    monkeypatch.setattr(experiments, "_six", lambda rows: rows)
     for name in ("coef_sweep", "error_factor_sweep", "drift_sweep", "loss_compare"):
         monkeypatch.setattr(workloads, name, lambda *a, **k: (len(a), k))
     assert all(registry.QUERIES[q](spark, sf) == (2, {}) for q in ("w_coef_sweep", "w_error_factor", "w_drift", "w_loss"))
