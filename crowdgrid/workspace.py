@@ -30,8 +30,26 @@ def fresh_folder(spark: SparkSession, what: str) -> str:
     return f"{shared_folder(spark)}/crowdgrid-{what}-{uuid.uuid4().hex}"
 
 
+_TABLES: list[tuple[SparkSession, str]] = []
+
+
+def _drop_tables() -> None:
+    """At the driver's end, delete the tables that were written to cut lineage."""
+    for spark, path in _TABLES:
+        try:
+            where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+            where.getFileSystem(spark._jsparkSession.sessionState().newHadoopConf()).delete(where, True)
+        except Exception:  # noqa: BLE001  the session may be over; the folder's owner clears it then
+            return
+
+
+atexit.register(_drop_tables)
+
+
 def written(df: DataFrame, what: str) -> DataFrame:
+    """Write ``df`` to the shared folder and read it back; the table goes when the driver ends."""
     path = fresh_folder(df.sparkSession, what)
+    _TABLES.append((df.sparkSession, path))
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
