@@ -8,6 +8,7 @@ operands of whole-number division are non-negative, and signed steps are floors
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 CARRIERS = ("orders", "lineitem", "customer", "embeddings", "events")
 
@@ -61,6 +62,11 @@ def _fill(text: str, engine: str, update: int, big: str, real: str) -> str:
 
 
 def movers(spark: SparkSession, sf_dir: str, carrier: str = "orders", destinations: int = 50, update: int = 60, extra: str = "", where: str = "") -> DataFrame:
-    """The movers of a table; only the columns used are read."""
+    """The movers of a table; only the columns used are read.
+
+    Rows pass through a generator of one row each. Filters on positions would otherwise be pushed through the steps of the
+    SQL text, and each would write the whole derivation out anew, many times over: plans of megabytes.
+    """
     spark.read.parquet(f"{sf_dir}/{carrier}.parquet").createOrReplaceTempView(carrier)
-    return spark.sql(mover_sql(carrier, "spark", destinations, update, extra, where))
+    derived = spark.sql(mover_sql(carrier, "spark", destinations, update, extra, where))
+    return derived.select(F.inline(F.array(F.struct(*derived.columns))))

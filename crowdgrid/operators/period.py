@@ -6,6 +6,9 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from crowdgrid.functions.motion import positions_at
+from crowdgrid.workspace import written
+
+BROADCAST_RECTS = 1 << 18  # cells of rectangles that are broadcast, at most
 
 
 def period_dense_cells(tally: DataFrame, n_min: int, min_len: int = 1, l: int = 25_000, area_range: tuple[float, float] | None = None) -> DataFrame:  # noqa: E741
@@ -45,7 +48,9 @@ def period_region_density(movers: DataFrame, rects: DataFrame, t0: int, t1: int)
     cell = 50_000
     p = p.select("tick", "px", "py", F.floor(F.col("px") / cell).alias("gx"), F.floor(F.col("py") / cell).alias("gy"))
     xs, ys = (F.sequence(F.floor(F.col(a) / cell), F.floor((F.col(b) - 1) / cell)) for a, b in (("x0", "x1"), ("y0", "y1")))
-    spread = rects.withColumn("gx", F.explode(xs)).withColumn("gy", F.explode(ys))
+    spread = written(rects.withColumn("gx", F.explode(xs)).withColumn("gy", F.explode(ys)), "rects")
+    if spread.count() <= BROADCAST_RECTS:
+        spread = F.broadcast(spread)  # movers are looked up once a tick, without a shuffle of them
     n = spread.join(p, ["gx", "gy"]).where("px >= x0 and px < x1 and py >= y0 and py < y1").groupBy("rect_id", "tick").agg(F.count("*").alias("n"))
     per = n.groupBy("rect_id").agg(F.min("n").alias("n"), F.count("*").alias("ticks"))
     least = F.when(F.col("ticks") == t1 - t0 + 1, F.col("n")).otherwise(0)
