@@ -3,12 +3,16 @@
 A square can be slid right and then up until its left or lower edge meets a point, the far border or a taken square, and
 loses no point that way (windows are half-open). So left edges need to be tried only at points' x, at the last place that
 fits, and at a side's length before a taken square; lower edges alike. Edges are tried in ascending order, so the first
-hit is the least square by x, then y. With a ``step``, windows start at the region's edge and every ``step`` units instead: the
+hit is the least square by x, then y. Runs of left edges are passed over at once: what all their windows together hold bounds
+each of them, and halves of a run that the bound leaves are tried in order, so work hardly grows with the product of edges and
+points, and the hit is the same. With a ``step``, windows start at the region's edge and every ``step`` units instead: the
 literal counting, which can miss squares between two steps.
 """
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 
 from crowdgrid.operators.filtering import BLOCK, CONFLICTS, X_PAIR, Y_PAIR
@@ -32,7 +36,9 @@ def slide_2d(px: np.ndarray, py: np.ndarray, x0: int, y0: int, w: int, h: int, l
     lefts = np.unique(lefts[(lefts >= x0) & (lefts <= top_x)])
     begin, end = np.searchsorted(px, lefts), np.searchsorted(px, lefts + l)
     enough = end - begin >= n_min
-    for a, i, j in zip(lefts[enough].tolist(), begin[enough].tolist(), end[enough].tolist(), strict=True):
+    lefts, begin, end = lefts[enough], begin[enough], end[enough]
+    for k in _left_open(px, py, lefts, begin, end, y0, top_y, l, n_min, taken):
+        a, i, j = int(lefts[k]), int(begin[k]), int(end[k])
         ys = np.sort(py[i:j])
         near = taken[np.abs(taken[:, 0] - a) < l, 1] if len(taken) else taken
         lows = np.arange(y0, top_y + 1, step) if step else np.concatenate([ys, [top_y], near - l] if len(near) else [ys, [top_y]])
@@ -47,6 +53,47 @@ def slide_2d(px: np.ndarray, py: np.ndarray, x0: int, y0: int, w: int, h: int, l
     return None
 
 
+FEW = 4  # left edges that are tried one by one
+
+
+def _left_open(px, py, lefts, begin, end, y0: int, top_y: int, l: int, n_min: int, taken) -> Iterator[int]:  # noqa: E741
+    """Places of the left edges, ascending, whose windows the bound leaves. ``px`` ascends; a window is [begin, end) of the points.
+
+    A run's bound counts the points that lie in any of its windows and in no taken square, in the fullest square's height
+    that keeps clear of the taken squares that all of the run's squares would meet in x.
+    """
+    if not len(lefts):
+        return
+    if len(lefts) <= FEW:
+        yield from range(len(lefts))
+        return
+    free = np.ones(len(px), bool)
+    for tx, ty in taken.tolist():
+        free &= ~((px >= tx) & (px < tx + l) & (py >= ty) & (py < ty + l))
+    by_y = np.argsort(py, kind="stable")
+    by_y = by_y[free[by_y]]
+    runs = [(0, len(lefts), by_y)]
+    while runs:
+        a, z, at = runs.pop()
+        at = at[(at >= begin[a]) & (at < end[z - 1])]
+        if len(at) < n_min:
+            continue
+        ys = py[at]
+        met = taken[(taken[:, 0] > lefts[z - 1] - l) & (taken[:, 0] < lefts[a] + l), 1] if len(taken) else taken
+        lows = np.concatenate([ys, [top_y], met - l]) if len(met) else np.append(ys, top_y)
+        lows = lows[(lows >= y0) & (lows <= top_y)]
+        n = np.searchsorted(ys, lows + l) - np.searchsorted(ys, lows)
+        for ty in met.tolist():
+            n[np.abs(lows - ty) < l] = 0
+        if n.max(initial=0) < n_min:
+            continue
+        if z - a == 1:
+            yield a
+        else:
+            half = (a + z) // 2
+            runs += [(half, z, at), (a, half, at)]
+
+
 def every_square(px, py, x0, y0, w, h, l, n_min, taken, step=0) -> list[tuple[int, int, int]]:  # noqa: E741
     """Squares found one after another, each taken before the next search, until none is left; taken points drop out."""
     found = []
@@ -101,33 +148,37 @@ def scan(cells: dict[tuple[int, int], float], px: np.ndarray, py: np.ndarray, l:
     """
     size = -(-side // l)
     left = dict(cells) if prune else {}
-    where: dict[tuple[int, int], list[int]] = {}
-    for k, c in enumerate(zip((px // l).tolist(), (py // l).tolist(), strict=True)):
-        where.setdefault(c, []).append(k)
+    place = px // l * (size + 1) + py // l
+    order = np.argsort(place, kind="stable")
+    px, py, place = px[order], py[order], place[order]
+    edges = np.flatnonzero(np.diff(place, prepend=-1, append=-1)) if len(place) else np.zeros(0, np.int64)
+    where = {divmod(int(place[a]), size + 1): (a, z) for a, z in zip(edges[:-1].tolist(), edges[1:].tolist(), strict=True)}  # a cell's points are a slice
+    held = lambda c: where.get(c, (0, 0))
     used = np.zeros(len(px), bool)
     answers: list[tuple[int, int, int, int]] = []
     near: dict[tuple[int, int], list[tuple[int, int]]] = {}
     io = {"windows": 0, "fetched": 0, "pool_hits": 0, "refinements": 0, "pool_peak": 0}
     pool: set[tuple[int, int]] = set()
 
-    def fetch(area: list[tuple[int, int]]) -> list[int]:
+    def fetch(area: list[tuple[int, int]]) -> np.ndarray:
         new = [c for c in area if c not in pool]
         io["pool_hits"] += len(area) - len(new)
         io["windows"] += bool(new)
-        io["fetched"] += sum(len(where.get(c, ())) for c in new)
+        io["fetched"] += sum(z - a for a, z in map(held, new))
         pool.update(new)
         io["pool_peak"] = max(io["pool_peak"], len(pool))
-        return [k for c in area for k in where.get(c, ()) if not used[k]]
+        return np.concatenate([np.zeros(0, np.int64), *(a + np.flatnonzero(~used[a:z]) for a, z in map(held, area))])
 
     def report(x: int, y: int, n: int) -> None:
         answers.append((x, y, n, shape_of(x, y, l)))
         for c in {(cx, cy) for cx in (x // l, (x + l - 1) // l) for cy in (y // l, (y + l - 1) // l)}:
             near.setdefault(c, []).append((x, y))
-            for k in where.get(c, ()):
-                if not used[k] and x <= px[k] < x + l and y <= py[k] < y + l:
-                    used[k] = True
-                    if prune:
-                        left[c] = left.get(c, 0) - 1
+            a, z = held(c)
+            hit = ~used[a:z] & (px[a:z] >= x) & (px[a:z] < x + l) & (py[a:z] >= y) & (py[a:z] < y + l)
+            if hit.any():
+                used[a:z] |= hit
+                if prune:
+                    left[c] = left.get(c, 0) - int(hit.sum())
 
     def free(x: int, y: int, area: list[tuple[int, int]]) -> bool:
         return all(abs(x - ex) >= l or abs(y - ey) >= l for c in area for ex, ey in near.get(c, ()))
@@ -147,7 +198,7 @@ def scan(cells: dict[tuple[int, int], float], px: np.ndarray, py: np.ndarray, l:
     if cells_first and prune:
         for cx, cy in sorted(cells, key=lambda c: (-c[1], c[0])):
             if cells[cx, cy] >= n_min and cx * l + l <= side and cy * l + l <= side:
-                report(cx * l, cy * l, len(where.get((cx, cy), ())))
+                report(cx * l, cy * l, held((cx, cy))[1] - held((cx, cy))[0])
     for top in range(size - 1, -1, -1):
         for bx in range(size):
             by = max(top - 1, 0)  # the row below; the lowest row is a block of its own, without one
@@ -170,7 +221,7 @@ def scan(cells: dict[tuple[int, int], float], px: np.ndarray, py: np.ndarray, l:
                 continue
             fits = bx * l + l <= side and top * l + l <= side
             if not cells_first and n[at] >= n_min and fits and free(bx * l, top * l, [corner]):
-                report(bx * l, top * l, len([k for k in where.get(corner, ()) if not used[k]]))
+                report(bx * l, top * l, int((~used[slice(*held(corner))]).sum()))
                 pool.discard(corner)
                 continue
             found: set[int] = set()

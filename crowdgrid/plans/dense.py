@@ -201,16 +201,25 @@ def _finish(found: DataFrame, query: DenseQuery) -> DataFrame:
 
 
 def _one_group(positions: DataFrame, counts: DataFrame, schema: str, search) -> DataFrame:
-    """``search(cells, px, py)`` on all counts and positions at once."""
-    cells = counts.select("cx", "cy", F.lit(None).cast("long").alias("px"), F.lit(None).cast("long").alias("py"), F.col("n").cast("double").alias("n"))
-    points = positions.select("cx", "cy", "px", "py", F.lit(None).cast("double").alias("n"))
+    """``search(cells, px, py)`` on all counts and positions at once, in one task; it gives the columns of ``schema``."""
+    cells = counts.select(F.col("cx").alias("px"), F.col("cy").alias("py"), F.col("n").cast("double").alias("n"))
+    points = positions.select("px", "py", F.lit(None).cast("double").alias("n"))
 
-    def run(pdf):
-        c = pdf[pdf.n.notna()]
-        p = pdf[pdf.n.isna()]
-        return search(dict(zip(zip(c.cx.tolist(), c.cy.tolist(), strict=True), c.n.tolist(), strict=True)), p.px.to_numpy(np.int64), p.py.to_numpy(np.int64))
+    def run(batches):
+        import pyarrow as pa
 
-    return cells.unionByName(points).withColumn("whole", F.lit(1)).groupBy("whole").applyInPandas(run, schema)
+        parts, held = [], {}
+        for batch in batches:
+            x, y = (batch.column(c).to_numpy(zero_copy_only=False) for c in ("px", "py"))
+            at = batch.column("n").is_null().to_numpy(zero_copy_only=False)
+            parts.append((x[at], y[at]))
+            held |= zip(zip(x[~at].tolist(), y[~at].tolist(), strict=True), batch.column("n").to_numpy(zero_copy_only=False)[~at].tolist(), strict=True)
+        if parts:
+            px, py = (np.concatenate(v) for v in zip(*parts, strict=True))
+            parts.clear()
+            yield pa.RecordBatch.from_pydict(search(held, px, py))
+
+    return cells.unionByName(points).repartition(1).mapInArrow(run, schema)
 
 
 def _scanned(positions: DataFrame, counts: DataFrame, query: DenseQuery, cells_first: bool) -> DataFrame:
@@ -218,9 +227,8 @@ def _scanned(positions: DataFrame, counts: DataFrame, query: DenseQuery, cells_f
     l, side, need = query.grid.l, query.grid.side, query.n_min  # noqa: E741
 
     def search(cells, px, py):
-        import pandas as pd
-
-        return pd.DataFrame(scan(cells, px, py, l, side, need, cells_first)[0], columns=["x0", "y0", "n", "shape"])
+        found = np.array(scan(cells, px, py, l, side, need, cells_first)[0], np.int64).reshape(-1, 4).T
+        return dict(zip(("x0", "y0", "n", "shape"), (*found[:3], found[3].astype(np.int32)), strict=True))
 
     return _one_group(positions, counts, FOUND, search)
 
@@ -232,11 +240,9 @@ def scan_counters(movers: DataFrame, query: DenseQuery, time: TimeSpec | None =
     l, side, need = query.grid.l, query.grid.side, query.n_min  # noqa: E741
 
     def search(cells, px, py):
-        import pandas as pd
-
         began = clock.perf_counter_ns()
         answers, io = scan(cells, px, py, l, side, need, **more)
-        return pd.DataFrame([{"answers": len(answers), **io, "nanos": clock.perf_counter_ns() - began}])
+        return {k: [v] for k, v in {"answers": len(answers), **io, "nanos": clock.perf_counter_ns() - began}.items()}
 
     return _one_group(positions, counts, "answers long, windows long, fetched long, pool_hits long, refinements long, pool_peak long, nanos long", search)
 
