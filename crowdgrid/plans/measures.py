@@ -2,10 +2,14 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from collections.abc import Iterator
+
+import numpy as np
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from crowdgrid.params import GridSpec
+from crowdgrid.workspace import by_runs
 
 
 def _corner(side: int):
@@ -65,24 +69,125 @@ def set_rates(estimated: DataFrame, exact: DataFrame, keys: list[str]) -> DataFr
     return n.select("estimated", "exact", pct("fp", "estimated").alias("fp_rate"), pct("fn", "exact").alias("fn_rate"))
 
 
+ENTRIES = 1 << 20  # counts that are held at once: left edges by heights of a block's movers
+
+
+def window_counts(px: np.ndarray, py: np.ndarray, xs: np.ndarray, ys: np.ndarray, l: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:  # noqa: E741
+    """Some of the ascending left edges ``xs`` and, for each of them and each of the lower edges ``ys``, the points of the square of side l.
+
+    From one left edge to the next few points come and go, so a square costs a few sums whatever it holds.
+    """
+    if not len(xs) or not len(ys):
+        return
+    order = np.argsort(px, kind="stable")
+    px, heights = px[order], np.unique(py)
+    rank = np.searchsorted(heights, py[order])
+    begin, end = np.searchsorted(px, xs), np.searchsorted(px, xs + l)
+    lo, hi = np.searchsorted(heights, ys), np.searchsorted(heights, ys + l)
+    wide = len(heights) + 1
+    rows = max(1, ENTRIES // max(wide, len(ys)))
+    for a in range(0, len(xs), rows):
+        z = min(len(xs), a + rows)
+        steps = np.zeros((z - a, wide), np.int32)
+        np.add.at(steps, (0, rank[begin[a] : end[a]] + 1), 1)
+        for edges, d in ((end, 1), (begin, -1)):
+            moved = np.arange(edges[a], edges[z - 1])
+            np.add.at(steps, (np.searchsorted(edges[a:z], moved, side="right"), rank[moved] + 1), d)
+        below = np.cumsum(np.cumsum(steps, 0, dtype=np.int32), 1, dtype=np.int32)
+        yield xs[a:z], below[:, hi] - below[:, lo]
+
+
+def _edges(c: dict[str, np.ndarray], a: int, z: int, l: int, side: int) -> list[tuple[np.ndarray, np.ndarray, np.ndarray]]:  # noqa: E741
+    """For x and y: a block's movers, and the edges at movers or as far as the block goes; those on borders of cells come last."""
+    out = []
+    for p, b in (("px", "bx"), ("py", "by")):
+        v, first = c[p][a:z], int(c[b][a]) * l
+        last = min(first + l, side - l)
+        at = np.unique(np.append(v, last))
+        at = at[(at >= first) & (at <= last)]
+        out.append((v, at[at % l != 0], at[at % l == 0]))
+    return out
+
+
+def _around_blocks(positions: DataFrame, *more: Column) -> DataFrame:
+    around = F.array(*[F.struct((F.col("cx") - i).alias("bx"), (F.col("cy") - j).alias("by")) for i in (0, 1) for j in (0, 1)])
+    return positions.select("px", "py", *more, F.explode(around).alias("b")).where("b.bx >= 0 and b.by >= 0").select("b.bx", "b.by", "px", "py", *[m for m in ("taken",) if more])
+
+
+def _squares(edges: list[tuple[np.ndarray, np.ndarray, np.ndarray]], l: int, border: bool) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:  # noqa: E741
+    """Left edges, lower edges and counts (rows: left edges) of a block's squares: those with an edge on a border of cells, or the others."""
+    (px, xi, xb), (py, yi, yb) = edges
+    if not border:
+        for at, n in window_counts(px, py, xi, yi, l):
+            yield at, yi, n
+        return
+    ys = np.sort(np.concatenate([yi, yb]))
+    for at, n in window_counts(px, py, xb, ys, l):
+        yield at, ys, n
+    for at, n in window_counts(py, px, yb, xi, l):
+        yield xi, at, n.T
+
+
 def dense_anchors(positions: DataFrame, grid: GridSpec, n_min: int) -> DataFrame:
     """``x0, y0, n`` of every dense square whose left and lower edges are at movers' coordinates or as far as the block goes.
 
-    These are all dense squares up to sliding, most of them overlapping: what a disjoint answer avoids. Work is cubic in
-    a block's movers, so this is for small sets and audits.
+    These are all dense squares up to sliding, most of them overlapping: what a disjoint answer avoids. Their number grows
+    with the square of a block's movers. Only squares with an edge on a border of cells come from several blocks and
+    are made different by a shuffle; the others are handed over as they are found.
     """
     l, side = grid.l, grid.side  # noqa: E741
-    around = F.array(*[F.struct((F.col("cx") - i).alias("bx"), (F.col("cy") - j).alias("by")) for i in (0, 1) for j in (0, 1)])
-    p = positions.select("px", "py", F.explode(around).alias("b")).where("b.bx >= 0 and b.by >= 0").select("b.bx", "b.by", "px", "py")
-    blocks = p.groupBy("bx", "by").agg(F.count("*").alias("m")).where(F.col("m") >= n_min)
-    p = p.join(blocks.select("bx", "by"), ["bx", "by"])
-    x_end, y_end = F.least((F.col("bx") + 1) * l, F.lit(side - l)), F.least((F.col("by") + 1) * l, F.lit(side - l))
-    xs = p.select("bx", "by", F.col("px").alias("x0")).union(blocks.select("bx", "by", x_end)).distinct().where((F.col("x0") <= x_end) & (F.col("x0") >= F.col("bx") * l))
-    ys = p.select("bx", "by", F.col("py").alias("y0")).union(blocks.select("bx", "by", y_end)).distinct().where((F.col("y0") <= y_end) & (F.col("y0") >= F.col("by") * l))
-    wide = xs.join(p, ["bx", "by"]).where((F.col("px") >= F.col("x0")) & (F.col("px") < F.col("x0") + l))
-    enough = wide.groupBy("bx", "by", "x0").agg(F.count("*").alias("m")).where(F.col("m") >= n_min).select("bx", "by", "x0")
-    both = wide.join(enough, ["bx", "by", "x0"]).join(ys, ["bx", "by"]).where((F.col("py") >= F.col("y0")) & (F.col("py") < F.col("y0") + l))
-    return both.groupBy("bx", "by", "x0", "y0").agg(F.count("*").alias("n")).where(F.col("n") >= n_min).select("x0", "y0", "n").distinct()
+
+    def search(border: bool):
+        def make(c: dict[str, np.ndarray], starts: np.ndarray) -> Iterator[dict[str, np.ndarray]]:
+            for a, z in zip(starts.tolist(), [*starts[1:].tolist(), len(c["px"])], strict=True):
+                if z - a < n_min:
+                    continue
+                for xs, ys, n in _squares(_edges(c, a, z, l, side), l, border):
+                    i, j = np.nonzero(n >= n_min)
+                    if len(i):
+                        yield {"x0": xs[i], "y0": ys[j], "n": n[i, j].astype(np.int64)}
+
+        return make
+
+    found = [by_runs(_around_blocks(positions), ["bx", "by"], "x0 long, y0 long, n long", search(border)) for border in (False, True)]
+    return found[0].unionByName(found[1].distinct())
+
+
+def anchors_missed(positions: DataFrame, answers: DataFrame, grid: GridSpec, n_min: int) -> DataFrame:
+    """One row: ``anchors``, the number of ``dense_anchors``, and ``unrepresented``, that of those which no answer overlaps.
+
+    Blocks count their squares, with the answers around them at hand; no square is written out but those on borders of cells.
+    """
+    l, side = grid.l, grid.side  # noqa: E741
+    near = answers.select("x0", "y0", *_corner(l)).withColumn("b", F.explode(F.array(*[F.struct((F.col("ax") + i).alias("bx"), (F.col("ay") + j).alias("by")) for i in (-2, -1, 0, 1) for j in (-2, -1, 0, 1)])))
+    near = near.select("b.bx", "b.by", F.col("x0").alias("px"), F.col("y0").alias("py"), F.lit(1).alias("taken"))
+    rows = _around_blocks(positions, F.lit(0).alias("taken")).unionByName(near)
+
+    def search(border: bool):
+        def make(c: dict[str, np.ndarray], starts: np.ndarray) -> Iterator[dict[str, np.ndarray]]:
+            for a, z in zip(starts.tolist(), [*starts[1:].tolist(), len(c["px"])], strict=True):
+                held = c["taken"][a:z] == 1
+                if z - a - int(held.sum()) < n_min:
+                    continue
+                own = {k: c[k][a:z][~held] for k in ("bx", "by", "px", "py")}
+                taken = np.stack([c["px"][a:z][held], c["py"][a:z][held]], 1).tolist()
+                for xs, ys, n in _squares(_edges(own, 0, len(own["px"]), l, side), l, border):
+                    dense = n >= n_min
+                    lost = dense.copy()
+                    for tx, ty in taken:
+                        i, j = np.searchsorted(xs, [tx - l + 1, tx + l]), np.searchsorted(ys, [ty - l + 1, ty + l])
+                        lost[i[0] : i[1], j[0] : j[1]] = False
+                    if border:
+                        i, j = np.nonzero(dense)
+                        yield {"x0": xs[i], "y0": ys[j], "anchors": np.ones(len(i), np.int64), "unrepresented": lost[i, j].astype(np.int64)}
+                    else:
+                        yield {"x0": np.zeros(1, np.int64), "y0": np.zeros(1, np.int64), "anchors": np.array([dense.sum()], np.int64), "unrepresented": np.array([lost.sum()], np.int64)}
+
+        return make
+
+    inner, outer = (by_runs(rows, ["bx", "by"], "x0 long, y0 long, anchors long, unrepresented long", search(border)) for border in (False, True))
+    total = inner.unionByName(outer.distinct())
+    return total.agg(*[F.coalesce(F.sum(c), F.lit(0)).cast("long").alias(c) for c in ("anchors", "unrepresented")])
 
 
 def audit(answers: DataFrame, positions: DataFrame, grid: GridSpec, n_min: int, anchors: DataFrame | None = None) -> DataFrame:

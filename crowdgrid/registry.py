@@ -360,9 +360,9 @@ def _audited(spark, d, answers) -> DataFrame:
     q = DenseQuery.of_count(6, AT, GRID)
     m = movers(spark, d, "customer")
     p = dense.placed(m, q, None)
-    got, anchors = written(answers(m, q), "answers"), written(measures.dense_anchors(p, GRID, 6), "anchors")
-    faults = measures.audit(got, p, GRID, 6, anchors)
-    return anchors.agg(F.count("*").alias("anchors")).crossJoin(faults).select("anchors", (F.col("anchors") - F.col("unrepresented")).alias("represented"), "overlap_pairs", "below", "wrong_n", "outside")
+    got = written(answers(m, q), "answers")
+    faults = measures.anchors_missed(p, got, GRID, 6).crossJoin(measures.audit(got, p, GRID, 6))
+    return faults.select("anchors", (F.col("anchors") - F.col("unrepresented")).alias("represented"), "overlap_pairs", "below", "wrong_n", "outside")
 
 
 @query(AUDIT)

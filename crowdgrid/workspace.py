@@ -54,10 +54,10 @@ def written(df: DataFrame, what: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
-def by_runs(df: DataFrame, keys: list[str], schema: str, make: Callable[[dict[str, np.ndarray], np.ndarray], dict[str, np.ndarray]]) -> DataFrame:
+def by_runs(df: DataFrame, keys: list[str], schema: str, make: Callable[[dict[str, np.ndarray], np.ndarray], dict[str, np.ndarray] | Iterator[dict[str, np.ndarray]]]) -> DataFrame:
     """``make(columns, starts)`` over whole runs of equal ``keys``; rows are dealt by the keys and sorted by them.
 
-    Columns are numeric and come as arrays; ``starts`` are the places at which runs begin. A task gets as many runs at once as a
+    Columns are numeric and come as arrays; ``starts`` are the places at which runs begin. What is made comes at once or in parts. A task gets as many runs at once as a
     batch holds, and keeps only an unfinished run from one batch to the next, so small groups cost little and no group is
     larger than a run.
     """
@@ -66,27 +66,34 @@ def by_runs(df: DataFrame, keys: list[str], schema: str, make: Callable[[dict[st
     def walk(batches: Iterator) -> Iterator:
         import pyarrow as pa
 
-        held: dict[str, np.ndarray] | None = None
+        held: list[dict[str, np.ndarray]] = []  # parts of an unfinished run
 
-        def done(columns: dict[str, np.ndarray], starts: np.ndarray):
-            out = make(columns, starts)
-            return pa.RecordBatch.from_arrays([pa.array(v) for v in out.values()], names=list(out))
+        def joined() -> dict[str, np.ndarray]:
+            return held[0] if len(held) == 1 else {c: np.concatenate([h[c] for h in held]) for c in names}
+
+        def done(columns: dict[str, np.ndarray], starts: np.ndarray) -> Iterator:
+            made = make(columns, starts)
+            for out in [made] if isinstance(made, dict) else made:
+                yield pa.RecordBatch.from_arrays([pa.array(v) for v in out.values()], names=list(out))
 
         for batch in batches:
             if not batch.num_rows:
                 continue
             columns = {c: batch.column(c).to_numpy(zero_copy_only=False) for c in names}
-            if held is not None:
-                columns = {c: np.concatenate([held[c], v]) for c, v in columns.items()}
+            if held and all(held[0][k][0] == columns[k][-1] for k in keys):
+                held.append(columns)  # rows are sorted: the run goes on through the batch
+                continue
+            held.append(columns)
+            columns = joined()
             new = np.zeros(len(columns[names[0]]), bool)
             new[0] = True
             for k in keys:
                 new[1:] |= columns[k][1:] != columns[k][:-1]
             starts = np.flatnonzero(new)
-            held = {c: v[starts[-1] :] for c, v in columns.items()}
+            held = [{c: v[starts[-1] :] for c, v in columns.items()}]
             if len(starts) > 1:
-                yield done({c: v[: starts[-1]] for c, v in columns.items()}, starts[:-1])
-        if held is not None:
-            yield done(held, np.zeros(1, np.int64))
+                yield from done({c: v[: starts[-1]] for c, v in columns.items()}, starts[:-1])
+        if held:
+            yield from done(joined(), np.zeros(1, np.int64))
 
     return df.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(walk, schema)
