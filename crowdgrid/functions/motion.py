@@ -8,6 +8,7 @@ from pyspark.sql.window import WindowSpec
 
 from crowdgrid.params import TimeSpec
 from crowdgrid.schemas import require
+from crowdgrid.workspace import by_runs
 
 
 def positions_at(movers: DataFrame, t: int | Column) -> DataFrame:
@@ -46,25 +47,31 @@ def by_time() -> WindowSpec:
 def report_filter(trace: DataFrame, eps: int, linear: bool = True) -> DataFrame:
     """Rows of ``mover_id, t, px, py, vx, vy`` that must be sent: the first, and those off by more than eps from dead reckoning.
 
-    What is sent depends on what was sent last, so each mover's trace is walked in order; a trace is one object's readings.
+    What is sent depends on what was sent last, so each mover's trace is walked in order; all traces of a batch take a
+    step together. A trace is one object's readings.
     """
     import numpy as np
-    import pandas as pd
-
-    def walk(pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.sort_values(["t", "px", "py", "vx", "vy"], kind="stable")
-        t, x, y, vx, vy = (pdf[c].to_numpy() for c in ("t", "px", "py", "vx", "vy"))
-        keep, last = np.zeros(len(pdf), bool), None
-        for k in range(len(pdf)):
-            if last is not None:
-                gone = (t[k] - t[last]) if linear else 0
-                dx, dy = x[last] + vx[last] * gone - x[k], y[last] + vy[last] * gone - y[k]
-                if dx * dx + dy * dy <= eps * eps:
-                    continue
-            keep[k], last = True, k
-        return pdf[keep]
-
-    return trace.groupBy("mover_id").applyInPandas(walk, trace.schema)
+
+    names = trace.columns
+
+    def walk(c: dict[str, np.ndarray], starts: np.ndarray) -> dict[str, np.ndarray]:
+        t, x, y, vx, vy = (c[k] for k in ("t", "px", "py", "vx", "vy"))
+        keep = np.zeros(len(t), bool)
+        keep[starts] = True
+        lengths = np.diff(starts, append=len(t))
+        order = np.argsort(-lengths, kind="stable")
+        first, last = starts[order], starts[order].copy()
+        going = np.searchsorted(-lengths[order], -np.arange(lengths.max(initial=0)), side="left")  # traces longer than each step
+        for step in range(1, len(going)):
+            k, at = first[: going[step]] + step, last[: going[step]]
+            gone = t[k] - t[at] if linear else 0
+            dx, dy = x[at] + vx[at] * gone - x[k], y[at] + vy[at] * gone - y[k]
+            off = dx * dx + dy * dy > eps * eps
+            keep[k[off]] = True
+            at[off] = k[off]
+        return {n: c[n][keep] for n in names}
+
+    return by_runs(trace, ["mover_id"], trace.schema, walk, ["t", "px", "py", "vx", "vy"])
 
 
 def update_savings(trace: DataFrame, eps: int) -> DataFrame:

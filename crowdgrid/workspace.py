@@ -6,10 +6,11 @@ import atexit
 import shutil
 import tempfile
 import uuid
-from collections.abc import Callable, Iterator
+from collections.abc import Callable, Iterator, Sequence
 
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql.types import StructType
 
 _OWN: list[str] = []
 atexit.register(lambda: [shutil.rmtree(p, ignore_errors=True) for p in _OWN])
@@ -54,8 +55,8 @@ def written(df: DataFrame, what: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
-def by_runs(df: DataFrame, keys: list[str], schema: str, make: Callable[[dict[str, np.ndarray], np.ndarray], dict[str, np.ndarray] | Iterator[dict[str, np.ndarray]]]) -> DataFrame:
-    """``make(columns, starts)`` over whole runs of equal ``keys``; rows are dealt by the keys and sorted by them.
+def by_runs(df: DataFrame, keys: list[str], schema: str | StructType, make: Callable[[dict[str, np.ndarray], np.ndarray], dict[str, np.ndarray] | Iterator[dict[str, np.ndarray]]], order: Sequence[str] = ()) -> DataFrame:
+    """``make(columns, starts)`` over whole runs of equal ``keys``; rows are dealt by the keys and sorted by them, then by ``order``.
 
     Columns are numeric and come as arrays; ``starts`` are the places at which runs begin. What is made comes at once or in parts. A task gets as many runs at once as a
     batch holds, and keeps only an unfinished run from one batch to the next, so small groups cost little and no group is
@@ -96,4 +97,4 @@ def by_runs(df: DataFrame, keys: list[str], schema: str, make: Callable[[dict[st
         if held:
             yield from done(joined(), np.zeros(1, np.int64))
 
-    return df.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(walk, schema)
+    return df.repartition(*keys).sortWithinPartitions(*keys, *order).mapInArrow(walk, schema)

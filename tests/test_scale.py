@@ -37,3 +37,22 @@ def test_bound_leaves_the_first_square():
         some = any(free(x, y) and count(x, y) >= need for x in range(101) for y in range(101))
         assert (got is not None) == some
         assert got is None or (free(*got[:2]) and count(*got[:2]) == got[2] >= need)
+
+
+def test_traces_are_walked_together(spark):
+    from pyspark.sql import functions as F
+
+    from crowdgrid.functions.motion import report_filter
+
+    long = spark.range(20_000).select(F.lit(-1).cast("long").alias("mover_id"), F.col("id").alias("t"), (F.col("id") % 7 * 10).alias("px"))
+    rows = spark.range(60_000).select((F.col("id") % 20_000).alias("mover_id"), F.floor(F.col("id") / 20_000).alias("t"), (F.floor(F.col("id") / 20_000) * 8).alias("px")).unionByName(long)
+    rows = rows.select("mover_id", "t", "px", *[F.lit(0).cast("long").alias(c) for c in ("py", "vx", "vy")]).cache()
+    began = time.perf_counter()
+    sent = dict(report_filter(rows, 10, linear=False).groupBy("mover_id").count().collect())
+    assert time.perf_counter() - began < 12  # a call for each of 20,000 movers took longer
+    assert len(sent) == 20_001 and {n for k, n in sent.items() if k >= 0} == {2}
+    kept, last = 0, None
+    for k in range(20_000):
+        if last is None or abs(k % 7 * 10 - last) > 10:
+            kept, last = kept + 1, k % 7 * 10
+    assert sent[-1] == kept
