@@ -34,6 +34,22 @@ def update_pairs(reports: DataFrame, batch_size: int = 1000, sequence: str = "ev
     return reports.select("mover_id", F.col(sequence).alias("seq"), F.floor(F.col(sequence) / batch_size).cast("int").alias("batch_no"), F.lag(motion()).over(order).alias("old_m"), motion().alias("new_m"))
 
 
+def batch_changes(updates: DataFrame, grid: GridSpec, time: TimeSpec) -> DataFrame:
+    """``cx, cy, batch_no, now, tick, d, until``: the net changes of all batches at once (``batch_no, now, old_m, new_m``).
+
+    ``until``, the end of the lifespan that a batch's insertions ask of a cell, stands at each of its changes; 0 without one.
+    """
+    h, out = time.horizon, None
+    for c, sign in (("old_m", -1), ("new_m", 1)):
+        each = updates.where(F.col(c).isNotNull()).select("batch_no", "now", f"{c}.*")
+        runs = cell_runs(each, grid, F.greatest(F.col("t_upd"), F.col("now")), F.col("t_upd") + h - 1, ["batch_no", "now", "t_upd"])
+        until = F.col("t_upd") + h if sign > 0 else F.lit(0).cast("long")
+        ends = F.array(F.struct(F.col("t_in").alias("tick"), F.lit(sign).cast("long").alias("d")), F.struct((F.col("t_out") + 1).alias("tick"), F.lit(-sign).cast("long").alias("d")))
+        rows = runs.select("cx", "cy", "batch_no", "now", until.alias("until"), F.explode(ends).alias("e")).select("cx", "cy", "batch_no", "now", "until", "e.*")
+        out = rows if out is None else out.unionByName(rows)
+    return out.groupBy("cx", "cy", "batch_no", "now", "tick").agg(F.sum("d").alias("d"), F.max("until").alias("until"))
+
+
 def net_changes(updates: DataFrame, grid: GridSpec, time: TimeSpec, now: Column) -> DataFrame:
     """``cx, cy, steps`` (array of tick, d), ``until`` (end of the lifespan that insertions ask for; null without one)."""
     h = time.horizon
@@ -58,11 +74,50 @@ def _arrays(batch) -> dict[str, np.ndarray]:
     return out
 
 
+def unwrapped(c: dict[str, np.ndarray], coefs: list, now: int, h: int, g: int, lifespan: str) -> tuple[list, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Coefficients (a list), starts, lengths, trimmed maxima and carries of touched cells after the changes ``row, tick, d``.
+
+    One matrix product for all cells with one lifespan, and one for all with one new length, 0 where nothing is left.
+    """
+    start, length = c["life_start"], c["life_len"]
+    cells = len(start)
+    if (start[length > 0] > now).any():
+        raise ValueError("a lifespan starts after now")
+    end = np.maximum(np.where(length > 0, start + length, now), np.where(c["until"] > 0, c["until"], now))
+    end = np.full_like(end, now + h) if lifespan == "pad" else end
+    size = end - now
+    width = int(max(0, size.max(initial=0)))
+    values, carry = np.zeros((cells, width + 1)), c["carry"].copy()
+    kept_before = np.array([len(x) if x is not None else 0 for x in coefs])
+    for s, n, kept in {*zip(start.tolist(), length.tolist(), kept_before.tolist(), strict=True)}:
+        skip = now - s
+        if not 0 <= skip < n:
+            continue  # nothing is left of the lifespan
+        at = np.flatnonzero((start == s) & (length == n) & (kept_before == kept))
+        old = inverse(np.array([coefs[k] for k in at], np.float64), n)[:, skip:]
+        values[at, : old.shape[1]] = old[:, :width]
+        if kept < n:
+            carry[at] += slack(c["tail_max"][at][:, None], kept, n)[:, skip:].max(1, initial=0)
+    inside = c["tick"] < end[c["row"]]
+    change = np.zeros_like(values)
+    np.add.at(change, (c["row"][inside], np.maximum(0, c["tick"][inside] - now)), c["d"][inside])
+    values += np.cumsum(change, axis=1)
+    coef: list = [None] * cells
+    tail = np.zeros(cells)
+    for n in np.unique(size[size > 0]).tolist():
+        at = np.flatnonzero(size == n)
+        out = forward(values[at, :n])
+        kept = min(g, n)
+        tail[at] = np.abs(out[:, kept:]).max(1, initial=0)
+        for k, v in zip(at.tolist(), out[:, :kept], strict=True):
+            coef[k] = v
+    return coef, np.full(cells, now, np.int64), np.maximum(size, 0), tail, carry
+
+
 def maintain(spectra: DataFrame, updates: DataFrame, grid: GridSpec, time: TimeSpec, now: int, g: int, lifespan: str = "shrink") -> DataFrame:
     """Spectra after the updates (``old_m, new_m``; either may be null) that arrive by ``now``.
 
-    Cells that no update touches pass by. The others are worked on in Arrow batches: one matrix product for all cells with one
-    lifespan, and one for all with one new length. Lifespans ``shrink`` to what is known, or are filled up with zeros to
+    Cells that no update touches pass by. The others are worked on in Arrow batches. Lifespans ``shrink`` to what is known, or are filled up with zeros to
     the whole horizon (``pad``, which takes one basis only but compacts less well).
     """
     if lifespan not in LIFESPANS:
@@ -76,45 +131,15 @@ def maintain(spectra: DataFrame, updates: DataFrame, grid: GridSpec, time: TimeS
 
         for batch in batches:
             c = _arrays(batch)
-            start, length = c["life_start"], c["life_len"]
-            if (start[length > 0] > now).any():
-                raise ValueError("a lifespan starts after now")
-            end = np.maximum(np.where(length > 0, start + length, now), np.where(c["until"] > 0, c["until"], now))
-            end = np.full_like(end, now + h) if lifespan == "pad" else end
-            size = end - now
-            width = int(max(0, size.max(initial=0)))
-            values, carry = np.zeros((batch.num_rows, width + 1)), c["carry"].copy()
-            coefs = batch.column("coef")
-            kept_before = np.array([len(x) if x is not None else 0 for x in coefs.to_pylist()])
-            for s, n, kept in {*zip(start.tolist(), length.tolist(), kept_before.tolist(), strict=True)}:
-                skip = now - s
-                if not 0 <= skip < n:
-                    continue  # nothing is left of the lifespan
-                at = np.flatnonzero((start == s) & (length == n) & (kept_before == kept))
-                old = inverse(np.array(coefs.take(pa.array(at)).to_pylist(), np.float64), n)[:, skip:]
-                values[at, : old.shape[1]] = old[:, :width]
-                if kept < n:
-                    carry[at] += slack(c["tail_max"][at][:, None], kept, n)[:, skip:].max(1, initial=0)
             steps = batch.column("steps")
             row = np.repeat(np.arange(batch.num_rows), steps.value_lengths().to_numpy(zero_copy_only=False))
             flat = steps.flatten()
-            tick, d = flat.field("tick").to_numpy(zero_copy_only=False), flat.field("d").to_numpy(zero_copy_only=False)
-            inside = tick < end[row]
-            change = np.zeros_like(values)
-            np.add.at(change, (row[inside], np.maximum(0, tick[inside] - now)), d[inside])
-            values += np.cumsum(change, axis=1)
-            coef: list = [None] * batch.num_rows
-            tail = np.zeros(batch.num_rows)
-            for n in np.unique(size[size > 0]).tolist():
-                at = np.flatnonzero(size == n)
-                out = forward(values[at, :n])
-                kept = min(g, n)
-                tail[at] = np.abs(out[:, kept:]).max(1, initial=0)
-                for k, v in zip(at.tolist(), out[:, :kept], strict=True):
-                    coef[k] = v
-            live = np.flatnonzero(size > 0)
-            columns = {"cx": c["cx"][live], "cy": c["cy"][live], "life_start": np.full(len(live), now, np.int64), "life_len": size[live].astype(np.int32), "coef": pa.array([coef[k] for k in live], pa.list_(pa.float64())), "tail_max": tail[live], "carry": carry[live]}
-            yield pa.RecordBatch.from_arrays([v if k == "coef" else pa.array(v) for k, v in columns.items()], names=list(columns))
+            c |= {"row": row} | {k: flat.field(k).to_numpy(zero_copy_only=False) for k in ("tick", "d")}
+            coef, c["life_start"], c["life_len"], c["tail_max"], c["carry"] = unwrapped(c, batch.column("coef").to_pylist(), now, h, g, lifespan)
+            live = np.flatnonzero(c["life_len"] > 0)
+            columns = {k: pa.array(c[k][live].astype(np.int32) if k == "life_len" else c[k][live]) for k in ("cx", "cy", "life_start", "life_len")}
+            columns |= {"coef": pa.array([coef[k] for k in live], pa.list_(pa.float64())), "tail_max": pa.array(c["tail_max"][live]), "carry": pa.array(c["carry"][live])}
+            yield pa.RecordBatch.from_arrays(list(columns.values()), names=list(columns))
 
     rows = touched.select("cx", "cy", "life_start", "life_len", "coef", "tail_max", "carry", "steps", "until")
     return spectra.join(changes.select("cx", "cy"), ["cx", "cy"], "left_anti").unionByName(rows.mapInArrow(apply, SPECTRUM))
@@ -125,12 +150,75 @@ def empty_spectra(spark) -> DataFrame:
 
 
 def run_batches(spectra: DataFrame, pairs: DataFrame, grid: GridSpec, time: TimeSpec, g: int, batches: int, lifespan: str = "shrink") -> DataFrame:
-    """Batches in order, each written before the next; a batch's time is that of its last report."""
-    times = dict(pairs.where(F.col("batch_no") < batches).groupBy("batch_no").agg(F.max("new_m.t_upd")).collect())  # one row a batch
-    for k in sorted(k for k, now in times.items() if now is not None):
-        batch = pairs.where(F.col("batch_no") == k).select("old_m", "new_m")
-        spectra = written(maintain(spectra, batch, grid, time, times[k], g, lifespan), "spectra")
-    return spectra
+    """Spectra after the batches in order; a batch's time is that of its last report.
+
+    A cell's spectrum depends on its own changes only, and on the times of the batches that touch it. So there is one job for
+    all batches: each cell's changes are walked in the order of the batches, from its spectrum on.
+    """
+    if lifespan not in LIFESPANS:
+        raise ValueError(f"the lifespan is one of {LIFESPANS}")
+    h = time.horizon
+    times = pairs.where(F.col("batch_no") < batches).groupBy("batch_no").agg(F.max("new_m.t_upd").alias("now")).where("now is not null")
+    changes = batch_changes(pairs.join(times, "batch_no"), grid, time).withColumn("k", F.lit(0))
+    none = lambda kind: F.lit(None).cast(kind)
+    extra = ("life_start", "life_len", "coef", "tail_max", "carry")
+    begin = spectra.select("cx", "cy", F.lit(-1).alias("batch_no"), none("long").alias("now"), none("long").alias("tick"), none("long").alias("d"), none("long").alias("until"), F.lit(-1).alias("k"), *extra)
+    kinds = dict(spectra.dtypes)
+    rows = begin.unionByName(changes.select("cx", "cy", F.col("batch_no").cast("int").alias("batch_no"), "now", "tick", "d", "until", "k", *[none(kinds[c]).alias(c) for c in extra]))
+
+    def walk(parts: Iterator) -> Iterator:
+        import pyarrow as pa
+
+        key, state, open_, pending = None, None, None, []
+
+        def fold() -> None:
+            """Apply the open batch's changes to the cell's spectrum."""
+            nonlocal state, pending
+            if open_ is None:
+                return
+            tick, d, until = (np.concatenate([p[k] for p in pending]) for k in range(3))
+            s = state or (0, 0, None, 0.0, 0.0)
+            c = {"life_start": np.array([s[0]]), "life_len": np.array([s[1]]), "tail_max": np.array([s[3]]), "carry": np.array([s[4]]), "until": until.max(keepdims=True), "row": np.zeros(len(tick), np.int64), "tick": tick, "d": d}
+            coef, start, length, tail, carry = unwrapped(c, [s[2]], open_[1], h, g, lifespan)
+            state = (int(start[0]), int(length[0]), coef[0], float(tail[0]), float(carry[0])) if length[0] > 0 else None
+            pending = []
+
+        def row():
+            return [(*key, *state)] if key is not None and state is not None else []
+
+        def table(out: list):
+            cols = list(zip(*out, strict=True))
+            types = (pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.list_(pa.float64()), pa.float64(), pa.float64())
+            return pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(cols, types, strict=True)], names=["cx", "cy", *extra])
+
+        for batch in parts:
+            if not batch.num_rows:
+                continue
+            out = []
+            x, y, b, k = (batch.column(c).to_numpy(zero_copy_only=False) for c in ("cx", "cy", "batch_no", "k"))
+            now, tick, d, until = (batch.column(c).fill_null(0).to_numpy(zero_copy_only=False) for c in ("now", "tick", "d", "until"))
+            new = np.flatnonzero(np.concatenate([[True], (x[1:] != x[:-1]) | (y[1:] != y[:-1]) | (b[1:] != b[:-1])]))
+            for a, z in zip(new.tolist(), [*new[1:].tolist(), len(x)], strict=True):
+                here = (int(x[a]), int(y[a]))
+                if here != key:
+                    fold()
+                    out += row()
+                    key, state, open_, pending = here, None, None, []
+                if k[a] < 0:
+                    state = tuple(batch.column(c)[a].as_py() for c in extra)
+                    continue
+                if open_ is None or open_[0] != b[a]:
+                    fold()
+                    open_ = (int(b[a]), int(now[a]))
+                pending.append((tick[a:z], d[a:z], until[a:z]))
+            if out:
+                yield table(out)
+        fold()
+        if last := row():
+            yield table(last)
+
+    kept = rows.repartition("cx", "cy").sortWithinPartitions("cx", "cy", "k", "batch_no").mapInArrow(walk, SPECTRUM)
+    return written(kept, "spectra")
 
 
 def maintain_linear(coefficients: DataFrame, updates: DataFrame, grid: GridSpec, time: TimeSpec, g: int, start: int, length: int, now: int) -> DataFrame:

@@ -56,3 +56,23 @@ def test_traces_are_walked_together(spark):
         if last is None or abs(k % 7 * 10 - last) > 10:
             kept, last = kept + 1, k % 7 * 10
     assert sent[-1] == kept
+
+
+def test_all_batches_in_one_job_equal_one_after_another(spark, sf):
+    from crowdgrid.operators import maintain
+    from crowdgrid.params import TimeSpec
+
+    grid, limits = GridSpec(50_000), TimeSpec()
+    pairs = maintain.update_pairs(movers(spark, sf, "events", extra=", event_id").where("event_id < 90"), 30).cache()
+    one = maintain.empty_spectra(spark)
+    for k in range(3):
+        part = pairs.where(f"batch_no = {k}")
+        one = maintain.maintain(one, part, grid, limits, max(r.new_m.t_upd for r in part.collect()), 8).localCheckpoint()
+    began = sum("crowdgrid-spectra" in p for _, p in maintain.written.__globals__["_TABLES"])
+    got = maintain.run_batches(maintain.empty_spectra(spark), pairs, grid, limits, 8, 3)
+    assert sum("crowdgrid-spectra" in p for _, p in maintain.written.__globals__["_TABLES"]) == began + 1  # one table, not one for each batch
+    a, b = ({(r.cx, r.cy): r for r in s.collect()} for s in (one, got))
+    assert a.keys() == b.keys() and len(a) > 5
+    for k in a:
+        assert (a[k].life_start, a[k].life_len) == (b[k].life_start, b[k].life_len)
+        assert np.allclose(a[k].coef, b[k].coef, atol=1e-7) and np.allclose([a[k].tail_max, a[k].carry], [b[k].tail_max, b[k].carry], atol=1e-6)
