@@ -29,30 +29,57 @@ def slide_2d(px: np.ndarray, py: np.ndarray, x0: int, y0: int, w: int, h: int, l
     """
     if len(px) < n_min or w < l or h < l:
         return None
-    order = np.argsort(px, kind="stable")
-    px, py = px[order], py[order]
     top_x, top_y = x0 + w - l, y0 + h - l
-    lefts = np.arange(x0, top_x + 1, step) if step else np.concatenate([px, [top_x], taken[:, 0] - l] if len(taken) else [px, [top_x]])
-    lefts = np.unique(lefts[(lefts >= x0) & (lefts <= top_x)])
+    if top_x == x0:  # one left edge: nothing to put in order along x
+        inside = (px >= x0) & (px < x0 + l)
+        return _lowest(py[inside], x0, y0, top_y, l, n_min, taken, step)
+    order = np.argsort(px, kind="stable")  # points that came in order, or in a few runs, cost little
+    px, py = px[order], py[order]
+    lefts = _distinct(np.arange(x0, top_x + 1, step) if step else np.concatenate([px, [top_x], taken[:, 0] - l] if len(taken) else [px, [top_x]]), x0, top_x)
     begin, end = np.searchsorted(px, lefts), np.searchsorted(px, lefts + l)
     enough = end - begin >= n_min
     lefts, begin, end = lefts[enough], begin[enough], end[enough]
-    for k in _left_open(px, py, lefts, begin, end, y0, top_y, l, n_min, taken):
-        a, i, j = int(lefts[k]), int(begin[k]), int(end[k])
-        ys = np.sort(py[i:j])
-        near = taken[np.abs(taken[:, 0] - a) < l, 1] if len(taken) else taken
-        lows = np.arange(y0, top_y + 1, step) if step else np.concatenate([ys, [top_y], near - l] if len(near) else [ys, [top_y]])
-        lows = np.unique(lows[(lows >= y0) & (lows <= top_y)])
-        n = np.searchsorted(ys, lows + l) - np.searchsorted(ys, lows)
+    if top_y == y0:  # one lower edge: a window's points are a difference of sums
+        below = np.concatenate([[0], np.cumsum((py >= y0) & (py < y0 + l))])
+        n = below[end] - below[begin]
         ok = n >= n_min
-        if len(near):
-            ok &= (np.abs(lows[:, None] - near[None, :]) >= l).all(1)
-        if ok.any():
-            k = int(ok.argmax())
-            return a, int(lows[k]), int(n[k])
+        for tx, ty in taken.tolist():
+            if abs(ty - y0) < l:
+                ok &= np.abs(lefts - tx) >= l
+        k = int(ok.argmax()) if len(ok) else 0
+        return (int(lefts[k]), y0, int(n[k])) if ok.any() else None
+    for k in _left_open(px, py, lefts, begin, end, y0, top_y, l, n_min, taken):
+        hit = _lowest(py[int(begin[k]) : int(end[k])], int(lefts[k]), y0, top_y, l, n_min, taken, step)
+        if hit:
+            return hit
     return None
 
 
+def _distinct(values: np.ndarray, first: int, last: int) -> np.ndarray:
+    """The different values from first to last, ascending; values mostly in order cost little."""
+    values = np.sort(values[(values >= first) & (values <= last)], kind="stable")
+    keep = np.ones(len(values), bool)
+    np.not_equal(values[1:], values[:-1], out=keep[1:])
+    return values[keep]
+
+
+def _lowest(ys: np.ndarray, a: int, y0: int, top_y: int, l: int, n_min: int, taken: np.ndarray, step: int) -> tuple[int, int, int] | None:  # noqa: E741
+    """The lowest dense square with the left edge ``a``, among whose points along x are those of ``ys``."""
+    if len(ys) < n_min:
+        return None
+    ys = np.sort(ys)
+    near = taken[np.abs(taken[:, 0] - a) < l, 1] if len(taken) else taken
+    lows = _distinct(np.arange(y0, top_y + 1, step) if step else np.concatenate([ys, [top_y], near - l] if len(near) else [ys, [top_y]]), y0, top_y)
+    n = np.searchsorted(ys, lows + l) - np.searchsorted(ys, lows)
+    ok = n >= n_min
+    for ty in near.tolist() if len(near) else ():
+        ok &= np.abs(lows - ty) >= l
+    if not ok.any():
+        return None
+    k = int(ok.argmax())
+    return a, int(lows[k]), int(n[k])
+
+
 FEW = 4  # left edges that are tried one by one
 
 
@@ -70,7 +97,7 @@ def _left_open(px, py, lefts, begin, end, y0: int, top_y: int, l: int, n_min: in
     free = np.ones(len(px), bool)
     for tx, ty in taken.tolist():
         free &= ~((px >= tx) & (px < tx + l) & (py >= ty) & (py < ty + l))
-    by_y = np.argsort(py, kind="stable")
+    by_y = np.argsort(py)
     by_y = by_y[free[by_y]]
     runs = [(0, len(lefts), by_y)]
     while runs:
@@ -98,6 +125,9 @@ def every_square(px, py, x0, y0, w, h, l, n_min, taken, step=0) -> list[tuple[in
     """Squares found one after another, each taken before the next search, until none is left; taken points drop out."""
     found = []
     taken = np.asarray(taken, np.int64).reshape(-1, 2)
+    if w > l and len(px) >= n_min:
+        order = np.argsort(px, kind="stable")  # once: what hits leave stays in order
+        px, py = px[order], py[order]
     while (hit := slide_2d(px, py, x0, y0, w, h, l, n_min, taken, step)) is not None:
         found.append(hit)
         taken = np.concatenate([taken, [[hit[0], hit[1]]]])
@@ -149,7 +179,7 @@ def scan(cells: dict[tuple[int, int], float], px: np.ndarray, py: np.ndarray, l:
     size = -(-side // l)
     left = dict(cells) if prune else {}
     place = px // l * (size + 1) + py // l
-    order = np.argsort(place, kind="stable")
+    order = np.argsort(place * (side + 1) + px)  # along x within a cell, so an area's points are a few runs in order
     px, py, place = px[order], py[order], place[order]
     edges = np.flatnonzero(np.diff(place, prepend=-1, append=-1)) if len(place) else np.zeros(0, np.int64)
     where = {divmod(int(place[a]), size + 1): (a, z) for a, z in zip(edges[:-1].tolist(), edges[1:].tolist(), strict=True)}  # a cell's points are a slice

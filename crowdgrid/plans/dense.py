@@ -201,25 +201,40 @@ def _finish(found: DataFrame, query: DenseQuery) -> DataFrame:
 
 
 def _one_group(positions: DataFrame, counts: DataFrame, schema: str, search) -> DataFrame:
-    """``search(cells, px, py)`` on all counts and positions at once, in one task; it gives the columns of ``schema``."""
+    """``search(cells, px, py)`` on all counts and positions at once, in one task; it gives the columns of ``schema``.
+
+    Many tasks pack their batches into arrays first, so the one task is handed few rows, each an array's bytes.
+    """
     cells = counts.select(F.col("cx").alias("px"), F.col("cy").alias("py"), F.col("n").cast("double").alias("n"))
     points = positions.select("px", "py", F.lit(None).cast("double").alias("n"))
 
+    def pack(batches):
+        import pyarrow as pa
+
+        for batch in batches:
+            x, y, n = (batch.column(c).to_numpy(zero_copy_only=False) for c in ("px", "py", "n"))
+            at = batch.column("n").is_null().to_numpy(zero_copy_only=False)
+            rows = [(x[m].tobytes(), y[m].tobytes(), more) for m, more in ((at, None), (~at, n[~at].tobytes())) if m.any()]
+            yield pa.RecordBatch.from_arrays([pa.array(v, pa.binary()) for v in zip(*rows, strict=True)] if rows else [pa.array([], pa.binary())] * 3, names=["px", "py", "n"])
+
     def run(batches):
         import pyarrow as pa
 
         parts, held = [], {}
         for batch in batches:
-            x, y = (batch.column(c).to_numpy(zero_copy_only=False) for c in ("px", "py"))
-            at = batch.column("n").is_null().to_numpy(zero_copy_only=False)
-            parts.append((x[at], y[at]))
-            held |= zip(zip(x[~at].tolist(), y[~at].tolist(), strict=True), batch.column("n").to_numpy(zero_copy_only=False)[~at].tolist(), strict=True)
-        if parts:
-            px, py = (np.concatenate(v) for v in zip(*parts, strict=True))
+            for x, y, n in zip(*(batch.column(c).to_pylist() for c in ("px", "py", "n")), strict=True):
+                x, y = np.frombuffer(x, np.int64), np.frombuffer(y, np.int64)
+                if n is None:
+                    parts.append((x, y))
+                else:
+                    held |= zip(zip(x.tolist(), y.tolist(), strict=True), np.frombuffer(n).tolist(), strict=True)
+        if held or parts:
+            px, py = (np.concatenate(v) for v in zip(*parts, strict=True)) if parts else np.zeros((2, 0), np.int64)
             parts.clear()
             yield pa.RecordBatch.from_pydict(search(held, px, py))
 
-    return cells.unionByName(points).repartition(1).mapInArrow(run, schema)
+    packed = cells.unionByName(points).mapInArrow(pack, "px binary, py binary, n binary")
+    return packed.repartition(1).mapInArrow(run, schema)
 
 
 def _scanned(positions: DataFrame, counts: DataFrame, query: DenseQuery, cells_first: bool) -> DataFrame:

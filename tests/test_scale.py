@@ -76,3 +76,17 @@ def test_all_batches_in_one_job_equal_one_after_another(spark, sf):
     for k in a:
         assert (a[k].life_start, a[k].life_len) == (b[k].life_start, b[k].life_len)
         assert np.allclose(a[k].coef, b[k].coef, atol=1e-7) and np.allclose([a[k].tail_max, a[k].carry], [b[k].tail_max, b[k].carry], atol=1e-6)
+
+
+def test_kernel_orders_points_only_where_it_must(monkeypatch):
+    """One cell above another has one left edge, and two side by side one lower edge: neither needs both coordinates in order."""
+    sorts = []
+    argsort = np.argsort
+    monkeypatch.setattr(kernel.np, "argsort", lambda v, **more: sorts.append(bool(np.all(v[1:] >= v[:-1]))) or argsort(v, **more))
+    rng = np.random.default_rng(5)
+    px, py, none = rng.integers(0, 1000, 4000), rng.integers(0, 2000, 4000), np.zeros((0, 2), np.int64)
+    x, y, n = kernel.slide_2d(px, py, 0, 0, 1000, 2000, 1000, 1900, none)
+    assert not sorts and x == 0 and n == ((py >= y) & (py < y + 1000)).sum() >= 1900
+    assert all(((py >= low) & (py < low + 1000)).sum() < 1900 for low in py[py < y])
+    hits = kernel.every_square(py, px, 0, 0, 2000, 1000, 1000, 900, none)  # after the first search, points come in order
+    assert len(hits) == 2 and sorts.count(False) == 1
