@@ -31,6 +31,7 @@ from crowdgrid.llm.common import text_batches
 MARK = "▁"
 IN_STEP = 40  # longest chunk, in symbols, that is encoded as a matrix row
 MEMO = 600_000  # chunks a worker remembers
+ROWS = 2_048  # texts encoded together, at most; the batch they come in is small in bytes too (``text_batches``)
 NONE = np.int32(2**31 - 1)
 
 
@@ -197,6 +198,14 @@ class MergeVocabulary:
 _RUNS = re.compile(f"{MARK}+[^{MARK}]*|[^{MARK}]+")
 
 
+def decimals(ids: list[list[int]]) -> list[str]:
+    """Each text's ids as decimals joined by commas, made by columns: ids are many, and each would cost a Python string."""
+    import pyarrow as pa
+    import pyarrow.compute as pc
+
+    return pc.binary_join(pa.array(ids, pa.list_(pa.int32())).cast(pa.list_(pa.string())), ",").to_pylist()
+
+
 _LOADED: dict[str, MergeVocabulary] = {}
 
 
@@ -223,15 +232,15 @@ def encode_documents(docs: DataFrame, model_file: str | Callable[[], str], text_
 
         vocab = vocabulary(model_file if isinstance(model_file, str) else model_file())
         for whole in batches:
-            for start in range(0, whole.num_rows, 256):
-                batch = whole.slice(start, 256)
+            for start in range(0, whole.num_rows, ROWS):
+                batch = whole.slice(start, ROWS)
                 texts = [x or "" for x in batch.column(batch.num_columns - 1).to_pylist()]
                 ids = vocab.encode(texts, check_share)
                 decoded = vocab.library.decode(ids, num_threads=1) if ids else []
                 sha = lambda s: hashlib.sha256(s.encode()).hexdigest()
                 columns = batch.columns[:-1] + [
                     pa.array([len(x) for x in ids], pa.int64()),
-                    pa.array([sha(",".join(map(str, x))) for x in ids], pa.string()),
+                    pa.array([sha(x) for x in decimals(ids)], pa.string()),
                     pa.array([sha(x) for x in decoded], pa.string()),
                 ]
                 if keep_ids:

@@ -70,3 +70,10 @@ def test_token_files_round_trip(spark, texts):
 
 def test_token_files_empty(spark):
     assert read_tokens(write_tokens(spark.createDataFrame([], "doc_id long, text string"), BYTE_PAIRS)).count() == 0
+
+
+def test_ids_as_decimals():
+    from crowdgrid.llm.pieces import decimals
+
+    ids = [[], [5], [0, 31999, 7], []]
+    assert decimals(ids) == [",".join(map(str, x)) for x in ids] and decimals([]) == []
