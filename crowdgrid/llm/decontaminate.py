@@ -30,7 +30,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from xxhash import xxh3_64_intdigest
 
-from crowdgrid.llm.common import sliced, text_batches, utf8_column, words_of, written
+from crowdgrid.llm.common import sliced, text_batches, turn_to, utf8_column, words_of, written
 
 SEGMENT = 1 << 20
 BLOCK_WORDS = 2_000_000
@@ -53,6 +53,7 @@ def build_index(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     def segments(batches: Iterator) -> Iterator:
         import pyarrow as pa
 
+        turn_to("decontaminate")
         number = known.value
 
         def row(ids: list, sizes: list[int], kept: list[np.ndarray], hashes: list[int]):

@@ -24,7 +24,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from crowdgrid.llm.common import text_batches
+from crowdgrid.llm.common import keeps, text_batches, turn_to
 
 DIM = 1024
 GAP = 1023  # the slot of anything that is no letter
@@ -34,8 +34,18 @@ ROWS, CHARS = 128, 1 << 20  # texts and characters of a batch
 
 _slots: np.ndarray | None = None
 _letters: np.ndarray | None = None
-_runs = np.zeros(0, np.int64)
-_vectors = np.zeros((0, DIM), np.float32)
+_runs = np.zeros(0, np.int64)  # sorted
+_rows = np.zeros(0, np.int64)  # where each run's vector is in _vectors
+_vectors: np.ndarray | None = None
+
+
+def _forget() -> None:
+    global _slots, _letters, _runs, _rows, _vectors
+    _slots = _letters = _vectors = None
+    _runs, _rows = np.zeros(0, np.int64), np.zeros(0, np.int64)
+
+
+keeps("langid", _forget)
 
 
 def slots() -> np.ndarray:
@@ -59,23 +69,26 @@ def run_vectors(keys: np.ndarray) -> np.ndarray:
 
 
 def vectors_of(keys: np.ndarray) -> np.ndarray:
-    """Vectors of sorted different runs, most of which the worker has."""
-    global _runs, _vectors
+    """Vectors of sorted different runs, most of which the worker has. New ones are written behind the others, which stay in place."""
+    global _runs, _rows, _vectors
+    if _vectors is None:
+        _vectors = np.empty((KNOWN, DIM), np.float32)
     at = np.minimum(np.searchsorted(_runs, keys), max(0, len(_runs) - 1))
     have = _runs[at] == keys if len(_runs) else np.zeros(len(keys), bool)
     if not have.all():
-        new = keys[~have]
-        if len(_runs) + len(new) > KNOWN:
+        new, n = keys[~have], len(_runs)
+        if n + len(new) > KNOWN:
             out = np.empty((len(keys), DIM), np.float32)
-            if len(_runs):
-                out[have] = _vectors[at[have]]
+            if n:
+                out[have] = _vectors[_rows[at[have]]]
             out[~have] = run_vectors(new)
             return out
+        _vectors[n : n + len(new)] = run_vectors(new)
         merged = np.concatenate([_runs, new])
         order = np.argsort(merged)
-        _runs, _vectors = merged[order], np.concatenate([_vectors, run_vectors(new)])[order]
+        _runs, _rows = merged[order], np.concatenate([_rows, np.arange(n, n + len(new))])[order]
         at = np.searchsorted(_runs, keys)
-    return _vectors[at]
+    return _vectors[_rows[at]]
 
 
 def profiles(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
@@ -141,6 +154,7 @@ def fit(labelled: DataFrame, text_col: str = "text", lang_col: str = "lang", id_
     def sums(batches: Iterator) -> Iterator:
         import pyarrow as pa
 
+        turn_to("langid")
         total: dict[str, np.ndarray] = {}
         for batch in batches:
             langs = batch.column("lang").to_pylist()
@@ -170,6 +184,7 @@ def predict(docs: DataFrame, model: tuple[list[str], np.ndarray], text_col: str
     def label(batches: Iterator) -> Iterator:
         import pyarrow as pa
 
+        turn_to("langid")
         for batch in batches:
             langs, scores = [], []
             for _, texts in pieces(batch.column(at)):

@@ -40,7 +40,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from xxhash import xxh3_128_digest
 
-from crowdgrid.llm.common import by_runs, mix64, only_keys, release, sliced, text_batches, utf8_column, window_hashes, with_row_key, word_hashes, words_of, written
+from crowdgrid.llm.common import by_runs, mix64, only_keys, release, sliced, text_batches, turn_to, utf8_column, window_hashes, with_row_key, word_hashes, words_of, written
 from crowdgrid.llm.components import components
 
 SHINGLE, BANDS, ROWS, THRESHOLD = 5, 12, 4, 0.8
@@ -124,6 +124,7 @@ def inverse_frequencies(docs: DataFrame, text_col: str) -> np.ndarray:
     def count(batches: Iterator) -> Iterator:
         import pyarrow as pa
 
+        turn_to("neardup")
         seen = np.zeros(BUCKETS, np.int64)
         n = 0
         for batch in sliced(batches, 0):
@@ -148,6 +149,7 @@ def signatures(keyed: DataFrame, text_col: str, idf) -> DataFrame:
     def sign(batches: Iterator) -> Iterator:
         import pyarrow as pa
 
+        turn_to("neardup")
         weights = idf.value
         for batch in sliced(batches, 1):
             content, sig, size = [], [], []

@@ -26,7 +26,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from xxhash import xxh32_intdigest
 
-from crowdgrid.llm.common import text_batches
+from crowdgrid.llm.common import keeps, text_batches, turn_to
 
 MARK = "▁"
 IN_STEP = 40  # longest chunk, in symbols, that is encoded as a matrix row
@@ -207,6 +207,7 @@ def decimals(ids: list[list[int]]) -> list[str]:
 
 
 _LOADED: dict[str, MergeVocabulary] = {}
+keeps("pieces", _LOADED.clear)
 
 
 def vocabulary(model_file: str) -> MergeVocabulary:
@@ -230,6 +231,7 @@ def encode_documents(docs: DataFrame, model_file: str | Callable[[], str], text_
     def encode(batches: Iterator) -> Iterator:
         import pyarrow as pa
 
+        turn_to("pieces")
         vocab = vocabulary(model_file if isinstance(model_file, str) else model_file())
         for whole in batches:
             for start in range(0, whole.num_rows, ROWS):

@@ -42,3 +42,36 @@ def test_stages_keep_columns_and_survive_edges(spark, sf):
     empty = docs.limit(0)
     for _, stage in p.STAGES:
         assert stage(spark, empty, sf).count() == 0
+
+
+def test_workers_keep_the_tables_of_one_stage_only(spark, sf):
+    docs = spark.read.parquet(f"{sf}/documents.parquet").repartition(8)
+    assert identify(docs).count() == p.encoded(spark, docs, sf).count()
+    identify(docs).write.format("noop").mode("overwrite").save()
+    p.encoded(spark, docs, sf).write.format("noop").mode("overwrite").save()
+
+    def held(batches):
+        import pyarrow as pa
+
+        from crowdgrid.llm import langid, pieces
+
+        for _ in batches:
+            pass
+        yield pa.RecordBatch.from_pydict({"runs": [len(langid._runs)], "models": [len(pieces._LOADED)]})
+
+    rows = spark.range(8).repartition(8).mapInArrow(held, "runs long, models long").collect()
+    assert any(r.models for r in rows) and not any(r.runs and r.models for r in rows)
+
+
+def test_run_vectors_stay_right_as_a_worker_learns_more():
+    import numpy as np
+
+    from crowdgrid.llm import langid
+
+    langid._forget()
+    rng = np.random.default_rng(3)
+    for n in (50, 400, 3000):
+        keys = np.unique((rng.integers(0, 1024, n) << 20) | (rng.integers(0, 1024, n) << 10) | rng.integers(0, 1024, n))
+        assert (langid.vectors_of(keys) == langid.run_vectors(keys)).all()
+        assert (langid.vectors_of(keys[::2]) == langid.run_vectors(keys[::2])).all()
+    langid._forget()
