@@ -71,15 +71,13 @@ class MotionIndex:
         return self._spans(sorted(curve_point(self.curve, x, y, self.bits) for x in xs for y in ys))
 
     def _within(self, spans) -> Column:
-        """Rows whose key is in ``spans(phase, band, ticks to the label)``."""
-        keep = F.lit(False)
+        """Rows whose key is in ``spans(band, label)``; one SQL text, as a call to the JVM for each range takes longer than the read."""
+        hits = []
         for phase, label in self.labels.items():
             for band in range(BANDS):
-                hit = F.lit(False)
-                for a, b in spans(band, label):
-                    hit = hit | F.col("curve_key").between(a, b)
-                keep = keep | ((F.col("phase") == phase) & (F.col("band") == band) & hit)
-        return keep
+                keys = " OR ".join(f"curve_key BETWEEN {a} AND {b}" for a, b in spans(band, label))
+                hits += [f"(phase = {phase} AND band = {band} AND ({keys}))"] if keys else []
+        return F.expr(" OR ".join(hits) or "false")
 
     def rows(self) -> DataFrame:
         return self.spark.read.parquet(self.path)
