@@ -35,7 +35,7 @@ def slide_2d(px: np.ndarray, py: np.ndarray, x0: int, y0: int, w: int, h: int, l
         return _lowest(py[inside], x0, y0, top_y, l, n_min, taken, step)
     order = np.argsort(px, kind="stable")  # points that came in order, or in a few runs, cost little
     px, py = px[order], py[order]
-    lefts = _distinct(np.arange(x0, top_x + 1, step) if step else np.concatenate([px, [top_x], taken[:, 0] - l] if len(taken) else [px, [top_x]]), x0, top_x)
+    lefts = distinct(np.arange(x0, top_x + 1, step) if step else np.concatenate([px, [top_x], taken[:, 0] - l] if len(taken) else [px, [top_x]]), x0, top_x)
     begin, end = np.searchsorted(px, lefts), np.searchsorted(px, lefts + l)
     enough = end - begin >= n_min
     lefts, begin, end = lefts[enough], begin[enough], end[enough]
@@ -55,7 +55,7 @@ def slide_2d(px: np.ndarray, py: np.ndarray, x0: int, y0: int, w: int, h: int, l
     return None
 
 
-def _distinct(values: np.ndarray, first: int, last: int) -> np.ndarray:
+def distinct(values: np.ndarray, first: int, last: int) -> np.ndarray:
     """The different values from first to last, ascending; values mostly in order cost little."""
     values = np.sort(values[(values >= first) & (values <= last)], kind="stable")
     keep = np.ones(len(values), bool)
@@ -69,7 +69,7 @@ def _lowest(ys: np.ndarray, a: int, y0: int, top_y: int, l: int, n_min: int, tak
         return None
     ys = np.sort(ys)
     near = taken[np.abs(taken[:, 0] - a) < l, 1] if len(taken) else taken
-    lows = _distinct(np.arange(y0, top_y + 1, step) if step else np.concatenate([ys, [top_y], near - l] if len(near) else [ys, [top_y]]), y0, top_y)
+    lows = distinct(np.arange(y0, top_y + 1, step) if step else np.concatenate([ys, [top_y], near - l] if len(near) else [ys, [top_y]]), y0, top_y)
     n = np.searchsorted(ys, lows + l) - np.searchsorted(ys, lows)
     ok = n >= n_min
     for ty in near.tolist() if len(near) else ():

@@ -293,11 +293,12 @@ def dense_squares_batch(movers: DataFrame, queries: DataFrame, grid: GridSpec, t
         at = at.where((F.col("at") >= F.col("t_upd")) & (F.col("at") < F.col("t_upd") + time.horizon))
     where = assign_cells(positions_at(at, F.col("at")), grid).select("at", "px", "py", "cx", "cy")
     counts = written(where.groupBy("at", "cx", "cy").agg(F.count("*").alias("n")), "counts").join(asked, "at")
-    dense = written(counts.where((F.col("n") >= F.col("need")) & _whole(grid)).select("query_id", "cx", "cy", "n"), "dense")
-    rest = counts.join(dense, ["query_id", "cx", "cy"], "left_anti")
+    is_dense = (F.col("n") >= F.col("need")) & _whole(grid)
+    dense = written(counts.where(is_dense).select("query_id", "cx", "cy", "n"), "dense")
     around = F.array(*[F.struct((F.col("cx") - i).alias("bx"), (F.col("cy") - j).alias("by")) for i in (0, 1) for j in (0, 1)])
-    blocks = rest.select("query_id", "need", "n", F.explode(around).alias("b")).where("b.bx >= 0 and b.by >= 0").groupBy("query_id", "b.bx", "b.by").agg(F.sum("n").alias("n"), F.max("need").alias("need")).where("n >= need")
-    cells = written(block_cells(blocks, "query_id").join(dense.select("query_id", "cx", "cy"), ["query_id", "cx", "cy"], "left_anti").join(asked, "query_id"), "cells")
+    rest = counts.where(~is_dense).select("query_id", "need", "n", F.struct("at", "cx", "cy").alias("c"), F.explode(around).alias("b")).where("b.bx >= 0 and b.by >= 0")
+    blocks = rest.groupBy("query_id", "need", "b.bx", "b.by").agg(F.sum("n").alias("n"), F.collect_list("c").alias("cells")).where("n >= need")
+    cells = written(blocks.select("query_id", "need", F.explode("cells").alias("c")).select("query_id", "need", "c.*").distinct(), "cells")  # those with movers, which are not dense
     if cells.count() <= BROADCAST_CELLS:
         cells = F.broadcast(cells)
     points = written(where.join(cells, ["at", "cx", "cy"]).select("query_id", "need", "cx", "cy", "px", "py"), "points")

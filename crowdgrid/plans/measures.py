@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from crowdgrid.operators.kernel import distinct
 from crowdgrid.params import GridSpec
 from crowdgrid.workspace import by_runs
 
@@ -153,41 +154,142 @@ def dense_anchors(positions: DataFrame, grid: GridSpec, n_min: int) -> DataFrame
     return found[0].unionByName(found[1].distinct())
 
 
-def anchors_missed(positions: DataFrame, answers: DataFrame, grid: GridSpec, n_min: int) -> DataFrame:
-    """One row: ``anchors``, the number of ``dense_anchors``, and ``unrepresented``, that of those which no answer overlaps.
+LEFTS = 32  # left edges of a run that is counted square by square
+POINTS = 256  # points up to which that is a product of two small matrices
 
-    Blocks count their squares, with the answers around them at hand; no square is written out but those on borders of cells.
+
+def dense_pairs(px: np.ndarray, py: np.ndarray, xs: np.ndarray, ys: np.ndarray, l: int, n_min: int) -> int:  # noqa: E741
+    """How many squares of side l with a left edge of ``xs`` and a lower edge of ``ys`` (both ascending) hold ``n_min`` points.
+
+    For a run of left edges, the points that all of its windows share bound each square from below, and those that any of them
+    holds from above. Squares that the bounds leave open are counted in halves of the run, in short runs one by one.
     """
-    l, side = grid.l, grid.side  # noqa: E741
-    near = answers.select("x0", "y0", *_corner(l)).withColumn("b", F.explode(F.array(*[F.struct((F.col("ax") + i).alias("bx"), (F.col("ay") + j).alias("by")) for i in (-2, -1, 0, 1) for j in (-2, -1, 0, 1)])))
-    near = near.select("b.bx", "b.by", F.col("x0").alias("px"), F.col("y0").alias("py"), F.lit(1).alias("taken"))
-    rows = _around_blocks(positions, F.lit(0).alias("taken")).unionByName(near)
+    if not len(xs) or not len(ys) or len(px) < n_min:
+        return 0
+    if len(ys) == 1:
+        px, py, xs, ys = py, px, ys, xs
+    if len(xs) == 1:
+        v = np.sort(py[(px >= xs[0]) & (px < xs[0] + l)])
+        return int(np.count_nonzero(np.searchsorted(v, ys + l) - np.searchsorted(v, ys) >= n_min))
+    total, by_y = 0, np.argsort(py, kind="stable")
+    runs = [(xs, ys, px[by_y], py[by_y])]
+    while runs:
+        xs, ys, px, py = runs.pop()
+        some = (px >= xs[0]) & (px < xs[-1] + l)
+        px, py = px[some], py[some]
+        if len(px) < n_min:
+            continue
+        if len(xs) <= LEFTS:
+            if len(px) <= POINTS:
+                in_x, in_y = ((v >= e[:, None]) & (v < e[:, None] + l) for v, e in ((px, xs), (py, ys)))
+                total += int(np.count_nonzero(in_x.astype(np.float32) @ in_y.T.astype(np.float32) >= n_min))
+            else:
+                total += sum(int(np.count_nonzero(n >= n_min)) for _, n in window_counts(px, py, xs, ys, l))
+            continue
+        every = py[(px >= xs[-1]) & (px < xs[0] + l)]
+        least = np.searchsorted(every, ys + l) - np.searchsorted(every, ys)
+        most = np.searchsorted(py, ys + l) - np.searchsorted(py, ys)
+        total += len(xs) * int(np.count_nonzero(least >= n_min))
+        ys = ys[(least < n_min) & (most >= n_min)]
+        if len(ys):
+            half = len(xs) // 2
+            runs += [(xs[:half], ys, px, py), (xs[half:], ys, px, py)]
+    return total
+
+
+def lost_pairs(px: np.ndarray, py: np.ndarray, xs: np.ndarray, ys: np.ndarray, l: int, n_min: int, taken: np.ndarray) -> int:  # noqa: E741
+    """The same for squares that overlap none of the ``taken`` ones (rows of x, y)."""
+    if not len(xs) or not len(ys):
+        return 0
+    meets, over = np.abs(xs[:, None] - taken[:, 0]) < l, np.abs(taken[:, 1, None] - ys) < l
+    cuts = [0, *(np.flatnonzero((meets[1:] != meets[:-1]).any(1)) + 1).tolist(), len(xs)]
+    return sum(dense_pairs(px, py, xs[a:z], ys[~over[meets[a]].any(0)], l, n_min) for a, z in zip(cuts[:-1], cuts[1:], strict=True))
 
-    def search(border: bool):
-        def make(c: dict[str, np.ndarray], starts: np.ndarray) -> Iterator[dict[str, np.ndarray]]:
-            for a, z in zip(starts.tolist(), [*starts[1:].tolist(), len(c["px"])], strict=True):
-                held = c["taken"][a:z] == 1
-                if z - a - int(held.sum()) < n_min:
-                    continue
-                own = {k: c[k][a:z][~held] for k in ("bx", "by", "px", "py")}
-                taken = np.stack([c["px"][a:z][held], c["py"][a:z][held]], 1).tolist()
-                for xs, ys, n in _squares(_edges(own, 0, len(own["px"]), l, side), l, border):
-                    dense = n >= n_min
-                    lost = dense.copy()
-                    for tx, ty in taken:
-                        i, j = np.searchsorted(xs, [tx - l + 1, tx + l]), np.searchsorted(ys, [ty - l + 1, ty + l])
-                        lost[i[0] : i[1], j[0] : j[1]] = False
-                    if border:
-                        i, j = np.nonzero(dense)
-                        yield {"x0": xs[i], "y0": ys[j], "anchors": np.ones(len(i), np.int64), "unrepresented": lost[i, j].astype(np.int64)}
-                    else:
-                        yield {"x0": np.zeros(1, np.int64), "y0": np.zeros(1, np.int64), "anchors": np.array([dense.sum()], np.int64), "unrepresented": np.array([lost.sum()], np.int64)}
 
-        return make
+def _anchors_of(cell: Callable[[int, int], tuple[np.ndarray, np.ndarray]], cx: int, cy: int, l: int, side: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:  # noqa: E741
+    """Left and lower edges of ``dense_anchors`` with the corner in one cell; a square is in one of these products only.
 
-    inner, outer = (by_runs(rows, ["bx", "by"], "x0 long, y0 long, anchors long, unrepresented long", search(border)) for border in (False, True))
-    total = inner.unionByName(outer.distinct())
-    return total.agg(*[F.coalesce(F.sum(c), F.lit(0)).cast("long").alias(c) for c in ("anchors", "unrepresented")])
+    ``cell`` gives a cell's points. A corner on a border of cells comes from the blocks to the left or below as well, whose
+    edges go as far as that border.
+    """
+    first, most = (cx * l, cy * l), side - l
+    if min(cx, cy) < 0 or max(first) > most:
+        return
+    inner, at_border = {}, {}  # by axis and by how far the block lies off along the other axis or both
+    for axis in (0, 1):
+        for k in (0, 1):
+            along = (lambda i: cell(cx - k + i, cy)) if axis else (lambda i: cell(cx, cy - k + i))
+            v = np.concatenate([along(0)[axis], along(1)[axis]])
+            v = distinct(np.append(v, most) if most < first[axis] + l else v, first[axis], most)
+            on = len(v) > 0 and v[0] == first[axis]
+            inner[axis, k], at_border[axis, 0, k] = v[1:] if on else v, on
+            at_border[axis, 1, k] = first[axis] > 0
+    border = tuple(np.array([f]) for f in first)
+    from_blocks = lambda axis: [inner[1 - axis, off] for off in (0, 1) if at_border[axis, off, 0]]
+    yield inner[0, 0], inner[1, 0]
+    if v := from_blocks(0):
+        yield border[0], distinct(np.concatenate(v), 0, most)
+    if v := from_blocks(1):
+        yield distinct(np.concatenate(v), 0, most), border[1]
+    if any(at_border[0, i, j] and at_border[1, j, i] for i in (0, 1) if i <= cx for j in (0, 1) if j <= cy):
+        yield border
+
+
+SPAN = 4  # cells along a tile's edge
+FAULTS = ("anchors", "unrepresented", "overlap_pairs", "below", "wrong_n", "outside")
+
+
+def audit_all(positions: DataFrame, answers: DataFrame, grid: GridSpec, n_min: int) -> DataFrame:
+    """One row: ``anchors``, the number of ``dense_anchors``, ``unrepresented``, that of those which no answer overlaps, and the faults of ``audit``.
+
+    One pass over tiles of cells. A tile gets the movers and the answers of its cells and of the cells around it, and
+    speaks for the squares with their corner in it, so nothing has to be made different afterwards and no square is written out.
+    """
+    l, side = grid.l, grid.side  # noqa: E741
+    near = lambda c: f"explode(sequence(floor(({c} - 1) / {SPAN}), floor(({c} + 1) / {SPAN})))"
+    rows = positions.selectExpr("cx", "cy", "px", "py", "0 AS taken", "0L AS n").union(answers.selectExpr(f"floor(x0 / {l})", f"floor(y0 / {l})", "x0", "y0", "1", "coalesce(n, -1L)"))
+    rows = rows.selectExpr(f"{near('cx')} AS gx", "cy", "px", "py", "taken", "n").selectExpr("gx", f"{near('cy')} AS gy", "px", "py", "taken", "n")
+
+    def tile(gx: int, gy: int, px: np.ndarray, py: np.ndarray, squares: np.ndarray) -> np.ndarray:
+        place = (px // l - (gx * SPAN - 1)) * (SPAN + 2) + (py // l - (gy * SPAN - 1))
+        order = np.argsort(place, kind="stable")
+        px, py = px[order], py[order]
+        at = np.searchsorted(place[order], np.arange((SPAN + 2) ** 2 + 1))
+
+        def cell(cx: int, cy: int) -> tuple[np.ndarray, np.ndarray]:
+            k = (cx - gx * SPAN + 1) * (SPAN + 2) + cy - gy * SPAN + 1
+            return px[at[k] : at[k + 1]], py[at[k] : at[k + 1]]
+
+        def block(cx: int, cy: int) -> list[np.ndarray]:
+            return [np.concatenate(v) for v in zip(*(cell(cx + i, cy + j) for i in (0, 1) for j in (0, 1)), strict=True)]
+
+        corners, out = squares[:, :2] // l, np.zeros(len(FAULTS), np.int64)
+        for cx in range(gx * SPAN, gx * SPAN + SPAN):
+            for cy in range(gy * SPAN, gy * SPAN + SPAN):
+                x, y = block(cx, cy)
+                off = np.abs(corners - [cx, cy]).max(1)
+                beside, own = squares[off <= 1], squares[off == 0]
+                for xs, ys in _anchors_of(cell, cx, cy, l, side) if len(x) >= n_min else ():
+                    out[0] += dense_pairs(x, y, xs, ys, l, n_min)
+                    out[1] += 0 if len(own) else lost_pairs(x, y, xs, ys, l, n_min, beside)  # corners in one cell: the squares overlap
+                for x0, y0, n in own.tolist():
+                    true = np.count_nonzero((x >= x0) & (x < x0 + l) & (y >= y0) & (y < y0 + l))
+                    meets = beside[(np.abs(beside[:, :2] - [x0, y0]) < l).all(1), :2]
+                    # Each pair is seen from both squares, so in halves it is one; so are two answers at one place.
+                    out[2:] += [len(meets) - 1, true < n_min, true != n, x0 < 0 or y0 < 0 or x0 + l > side or y0 + l > side]
+        return out
+
+    def search(c: dict[str, np.ndarray], starts: np.ndarray) -> dict[str, np.ndarray]:
+        out = np.zeros(len(FAULTS), np.int64)
+        for a, z in zip(starts.tolist(), [*starts[1:].tolist(), len(c["px"])], strict=True):
+            taken = c["taken"][a:z] == 1
+            squares = np.stack([c[k][a:z][taken] for k in ("px", "py", "n")], 1)
+            out += tile(int(c["gx"][a]), int(c["gy"][a]), c["px"][a:z][~taken], c["py"][a:z][~taken], squares)
+        return {k: out[i : i + 1] for i, k in enumerate(FAULTS)}
+
+    found = by_runs(rows, ["gx", "gy"], ", ".join(f"{k} long" for k in FAULTS), search)
+    total = {k: f"coalesce(sum({k}), 0L)" for k in FAULTS} | {"overlap_pairs": "ceil(coalesce(sum(overlap_pairs), 0L) / 2)"}
+    return found.agg(*[F.expr(f"CAST({v} AS LONG)").alias(k) for k, v in total.items()])
 
 
 def audit(answers: DataFrame, positions: DataFrame, grid: GridSpec, n_min: int, anchors: DataFrame | None = None) -> DataFrame:

@@ -358,10 +358,8 @@ AUDIT = _with(MC, P, C, N, ANCHORS) + "SELECT count(*) AS anchors, count(*) AS r
 def _audited(spark, d, answers) -> DataFrame:
     """Customers' answers against all dense squares there are (counted by SQL too): each has a representative, nothing overlaps, all are dense."""
     q = DenseQuery.of_count(6, AT, GRID)
-    m = movers(spark, d, "customer")
-    p = dense.placed(m, q, None)
-    got = written(answers(m, q), "answers")
-    faults = measures.anchors_missed(p, got, GRID, 6).crossJoin(measures.audit(got, p, GRID, 6))
+    m = written(movers(spark, d, "customer"), "movers")  # derived once, for the answers and the audit
+    faults = measures.audit_all(dense.placed(m, q, None), answers(m, q), GRID, 6)
     return faults.select("anchors", (F.col("anchors") - F.col("unrepresented")).alias("represented"), "overlap_pairs", "below", "wrong_n", "outside")
 
 
@@ -399,7 +397,7 @@ def answer_audit_indexed(spark, d):
 @query(AUDIT)
 def answer_audit_batch(spark, d):
     """One of many queries run together."""
-    asked = spark.createDataFrame([(1, 6, AT), (2, 9, 3), (3, 6, 0)], "query_id int, n_min long, at long")
+    asked = spark.sql(f"VALUES (1, 6L, {AT}L), (2, 9L, 3L), (3, 6L, 0L) AS t(query_id, n_min, at)")  # rows of the plan: no job makes them
     return _audited(spark, d, lambda m, q: dense.dense_squares_batch(m, asked, GRID, TIME).where("query_id = 1"))
 
 

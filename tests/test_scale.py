@@ -90,3 +90,56 @@ def test_kernel_orders_points_only_where_it_must(monkeypatch):
     assert all(((py >= low) & (py < low + 1000)).sum() < 1900 for low in py[py < y])
     hits = kernel.every_square(py, px, 0, 0, 2000, 1000, 1000, 900, none)  # after the first search, points come in order
     assert len(hits) == 2 and sorts.count(False) == 1
+
+
+def jobs_of(spark, make):
+    group = f"jobs-{time.time_ns()}"
+    spark.sparkContext.setJobGroup(group, "")
+    try:
+        rows = make().collect()
+    finally:
+        spark.sparkContext.setLocalProperty("spark.jobGroup.id", None)
+    return len(spark.sparkContext.statusTracker().getJobIdsForGroup(group)), rows
+
+
+def test_audit_of_a_batch_takes_few_jobs(spark, sf):
+    from crowdgrid.registry import QUERIES
+
+    jobs, rows = jobs_of(spark, lambda: QUERIES["answer_audit_batch"](spark, sf))
+    assert jobs <= 32, jobs  # 42 when each check was a join of its own and Python rows made the queries
+    assert rows[0].anchors == rows[0].represented and {rows[0][k] for k in ("overlap_pairs", "below", "wrong_n", "outside")} == {0}
+
+
+def test_pairs_of_edges_are_counted_in_bounded_work():
+    from crowdgrid.plans.measures import dense_pairs, lost_pairs, window_counts
+
+    rng = np.random.default_rng(6)
+    for need in (5, 60, 75, 90, 200):
+        px, py, none = rng.integers(0, 2000, 300), rng.integers(0, 2000, 300), np.zeros((0, 3), np.int64)
+        xs, ys = np.unique(px[px <= 1000]), np.unique(py[py <= 1000])
+        dense = np.concatenate([n for _, n in window_counts(px, py, xs, ys, 1000)]) >= need
+        assert dense_pairs(px, py, xs, ys, 1000, need) == lost_pairs(px, py, xs, ys, 1000, need, none) == dense.sum()
+        taken = np.array([[-300, 200, 0], [900, -600, 0], [1600, 1700, 0]])
+        free = (np.abs(xs[:, None, None] - taken[:, 0]) >= 1000) | (np.abs(ys[:, None] - taken[:, 1]) >= 1000)
+        assert lost_pairs(px, py, xs, ys, 1000, need, taken) == (dense & free.all(2)).sum()
+    px, py = rng.integers(0, 200_000, 60_000), rng.integers(0, 200_000, 60_000)
+    xs, ys = np.unique(px[px <= 100_000]), np.unique(py[py <= 100_000])
+    began = time.perf_counter()
+    assert dense_pairs(px, py, xs, ys, 100_000, 10) == len(xs) * len(ys)
+    assert time.perf_counter() - began < 1  # a count for each of the pairs took 19 s
+
+
+def test_one_pass_audit_equals_squares_and_joins(spark):
+    from crowdgrid.plans import measures
+
+    rng = np.random.default_rng(7)
+    for side, l, n, need in ((1000, 100, 900, 12), (950, 100, 400, 6), (1000, 250, 300, 20)):  # noqa: E741
+        px, py, on = rng.integers(0, side, n), rng.integers(0, side, n), rng.integers(0, 4, n)
+        points = zip(np.where(on == 0, px // l * l, px).tolist(), np.where(on == 1, py // l * l, py).tolist(), strict=True)
+        p = assign_cells(spark.createDataFrame(list(points), "px long, py long"), GridSpec(l, side)).cache()
+        some = {(0, 0), (side - l, side - l), *map(tuple, rng.integers(-l // 2, side, (12, 2)).tolist())}
+        answers = spark.createDataFrame([(x, y, need) for x, y in some], "x0 long, y0 long, n long").cache()
+        anchors = measures.dense_anchors(p, GridSpec(l, side), need).cache()
+        want = measures.audit(answers, p, GridSpec(l, side), need, anchors).first().asDict() | {"anchors": anchors.count()}
+        assert measures.audit_all(p, answers, GridSpec(l, side), need).first().asDict() == want
+        assert want["unrepresented"] and want["below"] and want["outside"]
