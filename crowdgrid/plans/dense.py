@@ -32,7 +32,7 @@ from crowdgrid.operators.histogram import count_cells
 from crowdgrid.operators.index import MotionIndex
 from crowdgrid.operators.kernel import PAIRS_FIRST, WHOLE_BLOCK, block_squares, region_of, scan, shape_of, slide_2d
 from crowdgrid.params import DenseQuery, GridSpec, TimeSpec
-from crowdgrid.workspace import by_runs, written
+from crowdgrid.workspace import by_runs, write, written
 
 ORDERS = ("colours", "cells_first", "figure")
 CLASSES = ((0, 0), (1, 0), (0, 1), (1, 1))
@@ -65,13 +65,11 @@ def round_of(points: DataFrame, answers: DataFrame, grid: GridSpec, parity: tupl
     """
     l, side = grid.l, grid.side  # noqa: E741
     px, py = parity
-    own = lambda c, p: F.col(c) - F.pmod(F.col(c) - p, F.lit(2))
-    mine = points.select("query_id", own("cx", px).alias("bx"), own("cy", py).alias("by"), F.col("px").alias("x"), F.col("py").alias("y"), F.lit(0).alias("taken"), "need")
-    ax, ay = F.floor(F.col("x0") / l), F.floor(F.col("y0") / l)
-    around = F.array(*[F.struct((ax + i).alias("bx"), (ay + j).alias("by")) for i in (-1, 0, 1) for j in (-1, 0, 1)])
-    near = answers.select("query_id", F.explode(around).alias("b"), F.col("x0").alias("x"), F.col("y0").alias("y")).where((F.pmod(F.col("b.bx"), F.lit(2)) == px) & (F.pmod(F.col("b.by"), F.lit(2)) == py))
-    near = near.select("query_id", "b.bx", "b.by", "x", "y", F.lit(1).alias("taken"), F.lit(0).cast("long").alias("need"))
-    both = mine.unionByName(near).where("bx >= -1 and by >= -1")
+    own = lambda c, p: f"{c} - pmod({c} - {p}, 2)"
+    near = lambda c, p: f"explode(sequence({own(f'floor({c} / {l})', p)}, floor({c} / {l}) + 1, 2L))"  # noqa: E731  the class's blocks at the corner's cell or beside it
+    mine = points.selectExpr("query_id", f"{own('cx', px)} AS bx", f"{own('cy', py)} AS by", "px AS x", "py AS y", "0 AS taken", "need")
+    there = answers.selectExpr("query_id", f"{near('x0', px)} AS bx", "x0", "y0").selectExpr("query_id", "bx", f"{near('y0', py)} AS by", "x0", "y0", "1", "0L")
+    both = mine.union(there).where("bx >= -1 and by >= -1")
 
     def search(c: dict[str, np.ndarray], starts: np.ndarray) -> dict[str, np.ndarray]:
         began = clock.perf_counter_ns()
@@ -98,13 +96,13 @@ def refined(points: DataFrame, found: DataFrame, avoid: DataFrame | None, grid:
     taken = found.select("query_id", "x0", "y0")
     if avoid is not None:
         taken = taken.unionByName(avoid.select("query_id", "x0", "y0"))
+    read, paths, more = points.sparkSession.read.schema(SEARCHED), [], None
     for parity in CLASSES:
-        new = written(round_of(points, taken, grid, parity, regions), "round")
+        paths.append(write(round_of(points, taken if more is None else taken.unionByName(more.select("query_id", "x0", "y0")), grid, parity, regions), "round"))
         if costs is not None:
-            costs.append(new.where("x0 is null").select("blocks", "points", "nanos"))
-        new = new.where("x0 is not null").select("query_id", "x0", "y0", "n", "shape")
-        found, taken = found.unionByName(new), taken.unionByName(new.select("query_id", "x0", "y0"))
-    return found
+            costs.append(read.parquet(paths[-1]).where("x0 is null").select("blocks", "points", "nanos"))
+        more = read.parquet(*paths).where("x0 is not null")  # one table of all rounds, so plans don't grow by a union each
+    return found.unionByName(more.select("query_id", "x0", "y0", "n", "shape"))
 
 
 def unfound(positions: DataFrame, answers: DataFrame, query: DenseQuery) -> DataFrame:

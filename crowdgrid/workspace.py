@@ -47,11 +47,17 @@ def _drop_tables() -> None:
 atexit.register(_drop_tables)
 
 
-def written(df: DataFrame, what: str) -> DataFrame:
-    """Write ``df`` to the shared folder and read it back; the table goes when the driver ends."""
+def write(df: DataFrame, what: str) -> str:
+    """Write ``df`` to the shared folder; the table goes when the driver ends."""
     path = fresh_folder(df.sparkSession, what)
     _TABLES.append((df.sparkSession, path))
     df.write.parquet(path)
+    return path
+
+
+def written(df: DataFrame, what: str) -> DataFrame:
+    """``df`` written and read back."""
+    path = write(df, what)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 

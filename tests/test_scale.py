@@ -143,3 +143,17 @@ def test_one_pass_audit_equals_squares_and_joins(spark):
         want = measures.audit(answers, p, GridSpec(l, side), need, anchors).first().asDict() | {"anchors": anchors.count()}
         assert measures.audit_all(p, answers, GridSpec(l, side), need).first().asDict() == want
         assert want["unrepresented"] and want["below"] and want["outside"]
+
+
+def test_rounds_read_earlier_answers_as_one_table(spark, monkeypatch):
+    from crowdgrid.params import DenseQuery
+    from crowdgrid.plans import dense
+
+    scans, write = [], dense.write
+    monkeypatch.setattr(dense, "write", lambda df, what: scans.append(df._jdf.queryExecution().optimizedPlan().toString().count("Relation [")) or write(df, what))
+    rng = np.random.default_rng(8)
+    rows = [(i, 0, x, y, 0, 0) for i, (x, y) in enumerate(rng.integers(0, 1000, (600, 2)).tolist())]
+    m = spark.createDataFrame(rows, "mover_id long, t_upd long, x long, y long, vx long, vy long")
+    got = dense.dense_squares(m, DenseQuery.of_count(12, 15, GridSpec(100, 1000)), prune=False)
+    assert len(scans) == 4 and scans[3] == scans[1] > scans[0] > 0  # each round added a scan to the next one's plan
+    assert got.count() == got.select("x0", "y0").distinct().count() > 10
