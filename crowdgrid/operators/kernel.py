@@ -6,7 +6,7 @@ fits, and at a side's length before a taken square; lower edges alike. Edges are
 hit is the least square by x, then y. Runs of left edges are passed over at once: what all their windows together hold bounds
 each of them, and halves of a run that the bound leaves are tried in order, so work hardly grows with the product of edges and
 points, and the hit is the same. With a ``step``, windows start at the region's edge and every ``step`` units instead: the
-literal counting, which can miss squares between two steps.
+literal counting, which can miss squares between two steps, and misses none with steps of one, as places are whole numbers.
 """
 
 from __future__ import annotations

@@ -305,10 +305,10 @@ def block_sweep_all(spark, d):
 
 @query()
 def scan_counters(spark, d):
-    """What the sequential scan does in its two orders, as the sweep over blocks and over all combinations, and in literal steps."""
+    """What the sequential scan does in its two orders, as the sweep over blocks and over all combinations, and counting at every place in turn (steps of one, the least length)."""
     m, out = _orders(spark, d), None
     q = dense.query_by_mean(m, 20)
-    for name, more in (("figure", {}), ("cells_first", {"cells_first": True}), ("sweep", {"prune": False}), ("sweep_all", {"prune": False, "combos": "all"}), ("steps", {"step": L})):
+    for name, more in (("figure", {}), ("cells_first", {"cells_first": True}), ("sweep", {"prune": False}), ("sweep_all", {"prune": False, "combos": "all"}), ("steps", {"step": 1})):
         row = dense.scan_counters(m, q, TIME, **more).drop("nanos").select(F.lit(name).alias("plan"), "*")
         out = row if out is None else out.unionByName(row)
     return out
