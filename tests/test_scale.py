@@ -157,3 +157,28 @@ def test_rounds_read_earlier_answers_as_one_table(spark, monkeypatch):
     got = dense.dense_squares(m, DenseQuery.of_count(12, 15, GridSpec(100, 1000)), prune=False)
     assert len(scans) == 4 and scans[3] == scans[1] > scans[0] > 0  # each round added a scan to the next one's plan
     assert got.count() == got.select("x0", "y0").distinct().count() > 10
+
+
+def test_events_drift_writes_spectra_once_for_each_probe(spark, sf):
+    from crowdgrid.plans import workloads
+
+    tables = lambda: sum("crowdgrid-spectra" in p for _, p in workloads.written.__globals__["_TABLES"])
+    began = tables()
+    rows = workloads.drift_events(spark, sf, batch=100, probes=2).collect()
+    assert sorted(r.batch_no for r in rows) == [4, 9]
+    assert tables() - began == 2  # 10 when each batch was a job of its own
+
+
+def test_a_late_batch_does_not_turn_the_clock_back(spark):
+    """Reports of the second batch are older than the first one's time; as of that time they count all the same."""
+    from crowdgrid.operators import maintain
+    from crowdgrid.params import TimeSpec
+
+    grid, limits = GridSpec(100, 1000), TimeSpec(20, 10)
+    motion = "struct<t_upd: long, x: long, y: long, vx: long, vy: long>"
+    rows = [(0, None, (30, 150, 150, 0, 0)), (1, None, (5, 150, 150, 40, 0)), (1, None, (12, 150, 150, 10, 0)), (2, (30, 150, 150, 0, 0), (33, 550, 550, 0, 0))]
+    pairs = spark.createDataFrame(rows, f"batch_no int, old_m {motion}, new_m {motion}")
+    assert [r.now for r in maintain.batch_times(pairs).orderBy("batch_no").collect()] == [30, 30, 33]
+    got = {(r.cx, r.cy): r for r in maintain.run_batches(maintain.empty_spectra(spark), pairs, grid, limits, 99, 3).collect()}
+    ends = {k: (r.life_start, r.life_start + r.life_len) for k, r in got.items()}
+    assert ends == {(1, 1): (33, 60), (3, 1): (30, 42), (4, 1): (30, 42), (5, 5): (33, 63)}
