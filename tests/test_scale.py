@@ -182,3 +182,17 @@ def test_a_late_batch_does_not_turn_the_clock_back(spark):
     got = {(r.cx, r.cy): r for r in maintain.run_batches(maintain.empty_spectra(spark), pairs, grid, limits, 99, 3).collect()}
     ends = {k: (r.life_start, r.life_start + r.life_len) for k, r in got.items()}
     assert ends == {(1, 1): (33, 60), (3, 1): (30, 42), (4, 1): (30, 42), (5, 5): (33, 63)}
+
+
+def test_changes_are_one_row_for_each_batch_and_stripe(spark, sf):
+    from crowdgrid.operators import maintain
+    from crowdgrid.params import TimeSpec
+    from crowdgrid.plans import workloads
+
+    pairs = workloads.in_batches(workloads.re_reports(movers(spark, sf, "orders"), 1, 60), 500).cache()
+    changes = maintain.batch_changes(pairs.join(maintain.batch_times(pairs), "batch_no"), GridSpec(), TimeSpec()).collect()
+    assert len(changes) <= 3 * -(-1600 // maintain.STRIPE)  # there was one for each cell, batch and tick
+    cells = {(r.batch_no, k) for r in changes for k in np.frombuffer(r.cell, np.int64).tolist()}
+    assert len(cells) == sum(len(r.cell) // 8 for r in changes) > 3000
+    assert all(len(r.tick) // 4 == len(r.d) // 8 == np.frombuffer(r.steps, np.int32).sum() for r in changes)
+    assert sum(int(np.frombuffer(r.d, np.int64).sum()) for r in changes) == 0  # whoever enters leaves
