@@ -163,3 +163,23 @@ class PageBuffer:
             if len(self.held) >= self.size:
                 self.held.pop(next(iter(self.held)))
         self.held[page] = True
+
+    def touch_all(self, pages: np.ndarray) -> None:
+        """``touch`` each of the pages in turn, which are all different: only the few that are held before can be hits."""
+        before = list(self.held)[::-1]  # the latest first
+        where = {k: i for i, k in enumerate(before)}
+        known = np.flatnonzero(np.isin(pages, np.array(before, np.int64))) if before else np.zeros(0, np.int64)
+        seen: list[int] = []  # places among those held, of the ones touched so far
+        for at in known.tolist():
+            place = where[int(pages[at])]
+            since = place + at - sum(i < place for i in seen)  # other pages since it was touched last
+            self.reads -= since < self.size
+            seen.append(place)
+        self.reads += len(pages)
+        late = pages[max(0, len(pages) - self.size) :].tolist()
+        kept = {k: True for k in self.held}
+        for k in late:
+            kept.pop(k, None)
+        early = {int(pages[at]) for at in known.tolist()} - set(late)
+        kept = {k: True for k in kept if k not in early} | dict.fromkeys(late, True)
+        self.held = dict(list(kept.items())[-self.size :])

@@ -196,3 +196,35 @@ def test_changes_are_one_row_for_each_batch_and_stripe(spark, sf):
     assert len(cells) == sum(len(r.cell) // 8 for r in changes) > 3000
     assert all(len(r.tick) // 4 == len(r.d) // 8 == np.frombuffer(r.steps, np.int32).sum() for r in changes)
     assert sum(int(np.frombuffer(r.d, np.int64).sum()) for r in changes) == 0  # whoever enters leaves
+
+
+def test_windows_of_pages_are_touched_at_once():
+    from crowdgrid.operators.index import PageBuffer
+
+    rng = np.random.default_rng(13)
+    for size in (1, 3, 50):
+        one, many = PageBuffer(size), PageBuffer(size)
+        for _ in range(400):
+            pages = rng.permutation(int(rng.integers(1, 120)))[: int(rng.integers(0, 120))]
+            for k in pages.tolist():
+                one.touch(k)
+            many.touch_all(pages)
+            assert (one.reads, list(one.held)) == (many.reads, list(many.held))
+    many, pages = PageBuffer(50), np.arange(30_000)
+    began = time.perf_counter()
+    for _ in range(200):
+        many.touch_all(pages)
+    assert many.reads == 6_000_000 and time.perf_counter() - began < 1  # a step for each page took seconds
+
+
+def test_size_sweep_derives_movers_once(spark, sf, monkeypatch):
+    from crowdgrid.plans import workloads
+
+    got, derived = [], []
+    monkeypatch.setattr(workloads, "movers", lambda *a, **k: derived.append(a) or movers(*a, **k))
+    monkeypatch.setattr(workloads, "measured_reads", lambda s, m, grid, tenths, ticks, need: got.append(m.count()) or s.createDataFrame([(16, need)], "tenths int, n_min long"))
+    monkeypatch.setattr(workloads, "kernel_time", lambda m, q: (0.0, 0.0, m.count(), 0))
+    rows = {r.share: r.points_two_phase for r in workloads.size_measured(spark, sf).collect()}
+    want = [spark.read.parquet(f"{sf}/lineitem.parquet").where(f"l_orderkey % 6 < {j}").count() for j in (2, 4, 6)]
+    assert got == [*want, 2 * want[-1]] == [rows[j] for j in (2, 4, 6, 12)]
+    assert len(derived) == 1  # one for each share before
